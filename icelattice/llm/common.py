@@ -8,6 +8,7 @@ words.
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -18,6 +19,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 U64 = np.uint64
+
+try:
+    _TRIM = ctypes.CDLL(None).malloc_trim
+except (AttributeError, OSError):  # not glibc
+    _TRIM = None
 _MIX1 = U64(0xFF51AFD7ED558CCD)
 _MIX2 = U64(0xC4CEB9FE1A85EC53)
 
@@ -111,6 +117,13 @@ def slices(table: pa.Table | pa.RecordBatch, column: str, most: int) -> Iterator
         start = end
 
 
+def release() -> None:
+    """Give freed memory back to the system: Python workers live on, and share their executor's memory with its JVM."""
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
+
+
 def mix(h: np.ndarray) -> np.ndarray:
     """Finalise 64-bit hashes (a bijection)."""
     h = h ^ (h >> U64(33))

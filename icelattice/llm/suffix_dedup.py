@@ -17,7 +17,8 @@ hash. Equal strings name equal anchors, so only anchors met in two documents mat
 4. Buckets concatenate the stretches of an anchor and sort their suffixes (`lyndon.suffix_arrays`).
    Neighbours in the array that agree in `length` bytes are the same string; the smallest doc_id of
    each run goes back to the batches.
-5. Batches mark what is covered and cut it out.
+5. Batches mark what is covered and cut it out. Where each stretch was found comes back with the
+   answers, so that anchors are not computed a third time.
 
 Hashes only choose what is compared, so a collision costs time and changes nothing; the strings
 themselves are compared byte by byte. Every exchange is keyed by batch or by hash range; the
@@ -32,15 +33,16 @@ one document's parts and never remove each other's bytes; other columns are igno
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, _powers, mix, plain, slices, text_buffer, text_bytes
+from .common import U64, _powers, mix, plain, release, slices, text_buffer, text_bytes
 from .lyndon import suffix_arrays
 
 _HASH_BITS = 46
@@ -54,10 +56,10 @@ class Repeats:
 
     length: int = 50
     gram: int = 26
-    crowd: int = 64
-    batch_bytes: int = 4 << 20
-    bucket_bytes: int = 16 << 20
-    slice_bytes: int = 1 << 20
+    crowd: int = 512
+    batch_bytes: int = 2 << 20
+    bucket_bytes: int = 4 << 20
+    slice_bytes: int = 1 << 18
 
 
 def _rolling(data: np.ndarray, k: int) -> np.ndarray:
@@ -159,7 +161,7 @@ def _unpack6(data: bytes) -> np.ndarray:
 
 
 #: Documents that the two bits of a batch's count stand for.
-_CLASSES = np.array([1, 4, 64, 1 << 20])
+_CLASSES = np.array([1, 8, 64, 1 << 20])
 
 
 def _distinct(batch: _Batch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -208,7 +210,6 @@ class _Stretches:
     bucket: np.ndarray
     use: np.ndarray
     use_start: np.ndarray
-    use_row: np.ndarray
 
 
 def _stretches(batch: _Batch, replies: list[tuple[int, bytes]], p: Repeats, n_buckets: int) -> _Stretches:
@@ -259,7 +260,7 @@ def _stretches(batch: _Batch, replies: list[tuple[int, bytes]], p: Repeats, n_bu
     order = np.argsort(bucket, kind="stable")
     back = np.empty(len(order), np.int64)
     back[order] = np.arange(len(order))
-    return _Stretches(keys[order], [texts[i] for i in order], docs[order], bucket[order], back[use] if len(use) else use, starts, rows)
+    return _Stretches(keys[order], [texts[i] for i in order], docs[order], bucket[order], back[use] if len(use) else use, starts)
 
 
 def _sorted_replies(table: pa.Table, kind: int) -> list[tuple[int, bytes]]:
@@ -267,23 +268,37 @@ def _sorted_replies(table: pa.Table, kind: int) -> list[tuple[int, bytes]]:
     return sorted(found)
 
 
+#: What a row of the second round holds: stretches of a batch for a bucket, or where the batch uses its stretches.
+_PIECES = "batch long, bucket long, uses boolean, keys binary, sizes binary, docs binary, bytes binary"
+
+
 def _tell_stretches(docs: pa.Table, replies: pa.Table, p: Repeats, n_buckets: int) -> pa.Table:
-    rows: dict[str, list] = {"batch": [], "bucket": [], "keys": [], "sizes": [], "docs": [], "bytes": []}
+    rows: dict[str, list] = {"batch": [], "bucket": [], "uses": [], "keys": [], "sizes": [], "docs": [], "bytes": []}
+
+    def add(*values) -> None:
+        for column, value in zip(rows.values(), values):
+            column.append(value)
+
     if len(docs):
         found = _stretches(_load(docs, p), _sorted_replies(replies, 0), p, n_buckets)
         number = docs.column("batch")[0].as_py()
         cuts = np.searchsorted(found.bucket, np.arange(n_buckets + 1))
+        sizes = np.array([len(x) for x in found.texts], np.int32)
         for b in np.unique(found.bucket).tolist():
             lo, hi = cuts[b], cuts[b + 1]
-            mine = found.texts[lo:hi]
-            for name, value in zip(rows, (number, b, found.keys[lo:hi].tobytes(), np.array([len(x) for x in mine], np.int32).tobytes(), found.docs[lo:hi].tobytes(), b"".join(mine))):
-                rows[name].append(value)
-    kinds = [pa.int64(), pa.int64(), *[pa.binary()] * 4]
+            add(number, b, False, found.keys[lo:hi].tobytes(), sizes[lo:hi].tobytes(), found.docs[lo:hi].tobytes(), b"".join(found.texts[lo:hi]))
+        steps = np.diff(found.use_start, prepend=0).astype(np.int32)
+        add(number, number % n_buckets, True, np.diff(cuts).astype(np.int32).tobytes(), sizes.astype(np.uint16).tobytes(), steps.tobytes(), found.use.astype(np.int32).tobytes())
+    release()
+    kinds = [pa.int64(), pa.int64(), pa.bool_(), *[pa.binary()] * 4]
     return pa.table({k: pa.array(v, t) for (k, v), t in zip(rows.items(), kinds)})
 
 
 def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
-    """For each stretch sent, the smallest doc_id of each of its strings over all documents."""
+    """For each stretch sent, the smallest doc_id of each of its strings over all documents. Rows of uses go back as they came."""
+    carried = table.filter(table.column("uses"))
+    table = table.filter(pc.invert(table.column("uses")))
+    passed = [b"".join(len(x).to_bytes(4, "little") + x for x in row) for row in zip(*[carried.column(c).to_pylist() for c in ("keys", "sizes", "docs", "bytes")])]
     batches = table.column("batch").to_pylist()
     buckets = table.column("bucket").to_pylist()
     seen: dict[tuple[int, bytes], int] = {}
@@ -328,7 +343,15 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
         lines = [owners.get(j) for j in use.tolist()]
         many = np.array([x is not None for x in lines], bool)
         replies.append(least[use].tobytes() + np.packbits(many).tobytes() + b"".join(x.tobytes() for x in lines if x is not None))
-    return pa.table({"batch": pa.array(batches, pa.int64()), "kind": pa.array([1] * len(batches), pa.int32()), "bucket": pa.array(buckets, pa.int64()), "reply": pa.array(replies, pa.binary())})
+    release()
+    return pa.table(
+        {
+            "batch": pa.array(batches + carried.column("batch").to_pylist(), pa.int64()),
+            "kind": pa.array([1] * len(batches) + [2] * len(passed), pa.int32()),
+            "bucket": pa.array(buckets + carried.column("bucket").to_pylist(), pa.int64()),
+            "reply": pa.array(replies + passed, pa.binary()),
+        }
+    )
 
 
 def _least_by_string(of: np.ndarray, texts: list[bytes], block: np.ndarray, least: np.ndarray, length: int, owners: dict[int, np.ndarray]) -> None:
@@ -360,46 +383,63 @@ def _least_by_string(of: np.ndarray, texts: list[bytes], block: np.ndarray, leas
 _OUT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"
 
 
-def _cut(docs: pa.Table, replies: pa.Table, p: Repeats, n_buckets: int, keep: bool) -> pa.Table:
-    out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept")}
-    if len(docs):
-        batch = _load(docs, p)
-        found = _stretches(batch, _sorted_replies(replies, 0), p, n_buckets)
-        cover = np.zeros(len(batch.data) + 1, np.int32)
-        cuts = np.searchsorted(found.bucket, np.arange(n_buckets + 1))
-        sizes = np.array([len(x) for x in found.texts], np.int64)
+def _parts(blob: bytes) -> list[bytes]:
+    out, at = [], 0
+    while at < len(blob):
+        size = int.from_bytes(blob[at : at + 4], "little")
+        out.append(blob[at + 4 : at + 4 + size])
+        at += 4 + size
+    return out
+
+
+def _covered(docs: np.ndarray, offsets: np.ndarray, replies: pa.Table, p: Repeats) -> np.ndarray:
+    """Which bytes of a batch go."""
+    cover = np.zeros(int(offsets[-1]) + 1, np.int64)
+    for _, blob in _sorted_replies(replies, 2):
+        counts, sizes, steps, use = [np.frombuffer(x, kind) for x, kind in zip(_parts(blob), (np.int32, np.uint16, np.int32, np.int32))]
+        sizes, start = sizes.astype(np.int64), np.cumsum(steps, dtype=np.int64)
+        cuts = np.concatenate([[0], np.cumsum(counts)])
         least = np.zeros(len(sizes), np.int64)
-        strings: dict[int, np.ndarray] = {}
+        split = np.zeros(len(sizes), bool)
+        strings: list[np.ndarray] = []
         for b, reply in _sorted_replies(replies, 1):
             lo, hi = cuts[b], cuts[b + 1]
-            n = hi - lo
+            n = int(hi - lo)
             least[lo:hi] = np.frombuffer(reply, np.int64, n)
-            many = np.unpackbits(np.frombuffer(reply, np.uint8, (n + 7) // 8, 8 * n))[:n]
-            at = 8 * n + (n + 7) // 8
-            for j in (np.flatnonzero(many) + lo).tolist():
-                m = sizes[j] - p.length + 1
-                strings[j] = np.frombuffer(reply, np.int64, m, at)
-                at += 8 * m
-        mine = batch.docs[found.use_row] if len(found.use) else np.zeros(0, np.int64)
-        split = np.zeros(len(sizes), bool)
-        split[list(strings)] = True
-        for i in np.flatnonzero(split[found.use]).tolist() if len(found.use) else []:
-            hit = np.flatnonzero(strings[found.use[i]] < mine[i]) + found.use_start[i]
-            np.add.at(cover, hit, 1)
-            np.add.at(cover, hit + p.length, -1)
-        even = np.flatnonzero(~split[found.use] & (least[found.use] < mine)) if len(found.use) else np.zeros(0, np.int64)
-        np.add.at(cover, found.use_start[even], 1)
-        np.add.at(cover, found.use_start[even] + sizes[found.use[even]], -1)
-        gone = np.cumsum(cover[:-1]) > 0
-        for i, doc in enumerate(batch.docs.tolist()):
-            lo, hi = batch.offsets[i], batch.offsets[i + 1]
+            split[lo:hi] = np.unpackbits(np.frombuffer(reply, np.uint8, (n + 7) // 8, 8 * n))[:n]
+            strings.append(np.frombuffer(reply[8 * n + (n + 7) // 8 :], np.int64))
+        mine = docs[np.searchsorted(offsets, start, "right") - 1]
+        even = np.flatnonzero(~split[use] & (least[use] < mine))
+        n = len(cover)
+        cover += np.bincount(start[even], minlength=n) - np.bincount(start[even] + sizes[use[even]], minlength=n)
+        inside = np.where(split, sizes - p.length + 1, 0)
+        first = np.cumsum(inside) - inside
+        odd = np.flatnonzero(split[use])
+        times = inside[use[odd]]
+        step = np.arange(int(times.sum())) - np.repeat(np.cumsum(times) - times, times)
+        flat = np.concatenate(strings) if strings else np.zeros(0, np.int64)
+        hit = flat[np.repeat(first[use[odd]], times) + step] < np.repeat(mine[odd], times)
+        at = (np.repeat(start[odd], times) + step)[hit]
+        cover += np.bincount(at, minlength=n) - np.bincount(at + p.length, minlength=n)
+    return np.cumsum(cover[:-1]) > 0
+
+
+def _cut(table: pa.Table, replies: pa.Table, p: Repeats, keep: bool) -> pa.Table:
+    out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept")}
+    if len(table):
+        table = _ordered(table)
+        docs = table.column("doc_id").to_numpy()
+        data, offsets = text_buffer(table.column("text"))
+        gone = _covered(docs, offsets, replies, p)
+        for doc, lo, hi in zip(docs.tolist(), offsets[:-1].tolist(), offsets[1:].tolist()):
             mark = gone[lo:hi]
-            n = int(mark.sum())
-            rest = batch.data[lo:hi] if n == 0 else batch.data[lo:hi][~mark]
+            n = int(np.count_nonzero(mark))
+            rest = data[lo:hi] if n == 0 else data[lo:hi][~mark]
             spans = int(mark[0]) + int(np.count_nonzero(mark[1:] & ~mark[:-1])) if n else 0
             rest = rest.tobytes()
-            for name, value in zip(out, (doc, int(hi - lo), n, spans, hashlib.sha256(rest).hexdigest(), rest if keep else None)):
+            for name, value in zip(out, (doc, hi - lo, n, spans, hashlib.sha256(rest).hexdigest(), rest if keep else None)):
                 out[name].append(value)
+    release()
     kinds = [pa.int64()] * 4 + [pa.string(), pa.binary()]
     return pa.table({k: pa.array(v, t) for (k, v), t in zip(out.items(), kinds)})
 
@@ -415,10 +455,9 @@ def remove_repeats(docs: DataFrame, params: Repeats = Repeats(), keep_bytes: boo
     told = dealt.groupBy("batch").applyInArrow(lambda t: _tell_anchors(t, p, n_buckets), "batch long, bucket long, anchors binary")
     reply = "batch long, kind int, bucket long, reply binary"
     flags = told.groupBy("bucket").applyInArrow(lambda t: _judge_anchors(t, p), reply)
-    pieces = dealt.groupBy("batch").cogroup(flags.groupBy("batch")).applyInArrow(lambda a, b: _tell_stretches(a, b, p, n_buckets), "batch long, bucket long, keys binary, sizes binary, docs binary, bytes binary")
+    pieces = dealt.groupBy("batch").cogroup(flags.groupBy("batch")).applyInArrow(lambda a, b: _tell_stretches(a, b, p, n_buckets), _PIECES)
     owners = pieces.groupBy("bucket").applyInArrow(lambda t: _judge_stretches(t, p), reply)
-    answers = flags.unionByName(owners)
-    out = dealt.groupBy("batch").cogroup(answers.groupBy("batch")).applyInArrow(lambda a, b: _cut(a, b, p, n_buckets, keep_bytes), _OUT)
+    out = dealt.groupBy("batch").cogroup(owners.groupBy("batch")).applyInArrow(lambda a, b: _cut(a, b, p, keep_bytes), _OUT)
     return out if keep_bytes else out.drop("kept")
 
 
@@ -433,8 +472,7 @@ def without_repeats(docs: DataFrame, params: Repeats = Repeats()) -> DataFrame:
 
 def _whole_characters(column: str):
     @F.pandas_udf("string")
-    def decode(kept: Iterator) -> Iterator:
-        for part in kept:
-            yield part.map(lambda b: None if b is None else b.decode("utf-8", "ignore"))
+    def decode(kept: pd.Series) -> pd.Series:
+        return kept.map(lambda b: None if b is None else b.decode("utf-8", "ignore"))
 
     return decode(F.col(column))
