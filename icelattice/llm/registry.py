@@ -6,6 +6,8 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import license_scan, telephony
+from .minmax_dedup import MinMax, near_duplicates
 from .suffix_dedup import remove_repeats
 
 
@@ -17,9 +19,21 @@ def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents"), keep_bytes=False)
 
 
+def op2_license_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.scan(table(spark, sf_dir, "documents"))
+
+
+def op3_telephony_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return telephony.store_payloads(table(spark, sf_dir, "documents"))
+
+
+def op5_minmax_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "documents"), MinMax(k=4))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_suffix_dedup,)}
+    return {f.__name__: f for f in (op1_suffix_dedup, op2_license_digest, op3_telephony_media, op5_minmax_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_license_digest": license_scan.oracle()}
