@@ -7,7 +7,9 @@ How it scales. Sorting all suffixes of a corpus would move every position severa
 each string of `length` bytes names one anchor inside itself: the `gram` bytes with the smallest
 hash. Equal strings name equal anchors, so only anchors met in two documents matter.
 
-1. Documents are dealt into batches of about `batch_bytes`. Each batch sends the sorted distinct
+1. Documents are dealt into batches of about `batch_bytes` by a hash of their text, so that exact
+   copies meet and are treated once; texts whose copies fill more than a batch are spread over
+   several (there are fewer such texts than batches, and at most 65536). Each batch sends the sorted distinct
    46-bit hashes of its anchors, 6 bytes each, to buckets by hash range.
 2. A bucket answers two bits for each hash: met in one document, met in several, met in very many.
 3. Batches cut the stretch of text around each anchor met in several documents that holds all the
@@ -39,10 +41,11 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, _powers, mix, plain, release, slices, text_buffer, text_bytes
+from .common import U64, _powers, mix, plain, release, slices, staged, text_buffer
 from .lyndon import suffix_arrays
 
 _HASH_BITS = 46
@@ -55,7 +58,7 @@ class Repeats:
     """length: bytes of a string that counts as repeated; gram: bytes of an anchor; crowd: documents from which on an anchor's strings travel alone."""
 
     length: int = 50
-    gram: int = 26
+    gram: int = 20
     crowd: int = 512
     batch_bytes: int = 2 << 20
     bucket_bytes: int = 4 << 20
@@ -112,9 +115,14 @@ def _anchors(data: np.ndarray, offsets: np.ndarray, p: Repeats) -> tuple[np.ndar
     return h[at[starts]], starts, lasts, owner[starts].astype(np.int64)
 
 
-def _ordered(table: pa.Table) -> pa.Table:
-    """Rows in ascending doc_id, then text, so that each pass over a batch sees the same order."""
-    return table.sort_by([("doc_id", "ascending"), ("text", "ascending")])
+def _ordered(table: pa.Table) -> tuple[pa.Table, np.ndarray]:
+    """Rows in ascending doc_id, then text, so that each pass over a batch sees the same order; and for each row the first with its text."""
+    table = table.sort_by([("doc_id", "ascending"), ("text", "ascending")])
+    seen: dict[bytes, int] = {}
+    data, offsets = text_buffer(table.column("text"))
+    raw = data.tobytes()
+    first = [seen.setdefault(raw[a:b], i) for i, (a, b) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist()))]
+    return table, np.array(first, np.int64)
 
 
 @dataclass
@@ -131,7 +139,8 @@ class _Batch:
 
 
 def _load(table: pa.Table, p: Repeats) -> _Batch:
-    table = _ordered(table)
+    table, same = _ordered(table)
+    table = table.take(pa.array(np.unique(same)))
     docs = table.column("doc_id").to_numpy()
     data, offsets = text_buffer(table.column("text"))
     parts, row = [], 0
@@ -286,7 +295,7 @@ def _tell_stretches(docs: pa.Table, replies: pa.Table, p: Repeats, n_buckets: in
         sizes = np.array([len(x) for x in found.texts], np.int32)
         for b in np.unique(found.bucket).tolist():
             lo, hi = cuts[b], cuts[b + 1]
-            add(number, b, False, found.keys[lo:hi].tobytes(), sizes[lo:hi].tobytes(), found.docs[lo:hi].tobytes(), b"".join(found.texts[lo:hi]))
+            add(number, b, False, found.keys[lo:hi].tobytes(), sizes[lo:hi].tobytes(), found.docs[lo:hi].tobytes(), zstandard.compress(b"".join(found.texts[lo:hi]), 1))
         steps = np.diff(found.use_start, prepend=0).astype(np.int32)
         add(number, number % n_buckets, True, np.diff(cuts).astype(np.int32).tobytes(), sizes.astype(np.uint16).tobytes(), steps.tobytes(), found.use.astype(np.int32).tobytes())
     release()
@@ -307,7 +316,7 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
     docs: list[int] = []
     uses: list[np.ndarray] = []
     for k, s, d, b in zip(*[table.column(c).to_pylist() for c in ("keys", "sizes", "docs", "bytes")]):
-        at, use = 0, []
+        at, use, b = 0, [], zstandard.decompress(b)
         for key, size, doc in zip(np.frombuffer(k, np.uint64).tolist(), np.frombuffer(s, np.int32).tolist(), np.frombuffer(d, np.int64).tolist()):
             piece = b[at : at + size]
             at += size
@@ -427,12 +436,16 @@ def _covered(docs: np.ndarray, offsets: np.ndarray, replies: pa.Table, p: Repeat
 def _cut(table: pa.Table, replies: pa.Table, p: Repeats, keep: bool) -> pa.Table:
     out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept")}
     if len(table):
-        table = _ordered(table)
+        table, same = _ordered(table)
         docs = table.column("doc_id").to_numpy()
-        data, offsets = text_buffer(table.column("text"))
-        gone = _covered(docs, offsets, replies, p)
-        for doc, lo, hi in zip(docs.tolist(), offsets[:-1].tolist(), offsets[1:].tolist()):
+        leaders, leader = np.unique(same, return_inverse=True)
+        data, offsets = text_buffer(table.column("text").take(pa.array(leaders)))
+        gone = _covered(docs[leaders], offsets, replies, p)
+        for doc, i in zip(docs.tolist(), leader.tolist()):
+            lo, hi = int(offsets[i]), int(offsets[i + 1])
             mark = gone[lo:hi]
+            if doc != docs[leaders[i]] and hi - lo >= p.length:
+                mark = np.ones(hi - lo, bool)  # a copy of an earlier document goes whole
             n = int(np.count_nonzero(mark))
             rest = data[lo:hi] if n == 0 else data[lo:hi][~mark]
             spans = int(mark[0]) + int(np.count_nonzero(mark[1:] & ~mark[:-1])) if n else 0
@@ -448,10 +461,16 @@ def remove_repeats(docs: DataFrame, params: Repeats = Repeats(), keep_bytes: boo
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and (if wanted) the kept bytes of each document."""
     p = params
     docs = plain(docs, doc_id="long", text="string").filter(F.col("doc_id").isNotNull())
-    total = text_bytes(docs)
+    hashed = docs.withColumn("text_hash", F.xxhash64(F.coalesce("text", F.lit(""))))
+    by_text = staged(hashed.groupBy("text_hash").agg(F.sum(F.coalesce(F.octet_length("text"), F.lit(0)).cast("long")).alias("n")), "sizes")
+    total = by_text.agg(F.sum("n").alias("n")).first()["n"] or 0
     n_batches = max(1, -(-total // p.batch_bytes))
     n_buckets = max(1, -(-total // p.bucket_bytes))
-    dealt = docs.withColumn("batch", F.pmod(F.xxhash64("doc_id"), F.lit(n_batches)))
+    room = max(p.batch_bytes, total // 65536)
+    large = by_text.filter(F.col("n") > room).select("text_hash", F.ceil(F.col("n") / room).alias("parts")).collect()
+    spread = docs.sparkSession.createDataFrame(large, "text_hash long, parts long")
+    shift = F.pmod(F.xxhash64("doc_id"), F.coalesce("parts", F.lit(1)))
+    dealt = hashed.join(F.broadcast(spread), "text_hash", "left").select("doc_id", "text", F.pmod(F.col("text_hash") + shift, F.lit(n_batches)).alias("batch"))
     told = dealt.groupBy("batch").applyInArrow(lambda t: _tell_anchors(t, p, n_buckets), "batch long, bucket long, anchors binary")
     reply = "batch long, kind int, bucket long, reply binary"
     flags = told.groupBy("bucket").applyInArrow(lambda t: _judge_anchors(t, p), reply)
