@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from icelattice import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import license_scan, telephony
+from . import license_scan, telephony, token_files, url_filter
 from .minmax_dedup import MinMax, near_duplicates
 from .suffix_dedup import remove_repeats
 
@@ -27,12 +28,20 @@ def op3_telephony_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return telephony.store_payloads(table(spark, sf_dir, "documents"))
 
 
+def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_filter.judge(table(spark, sf_dir, "pages"))
+
+
 def op5_minmax_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), MinMax(k=4))
 
 
+def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_files.encoded(table(spark, sf_dir, "documents"), token_files.TokenFiles(str(_tokenizer_assets.path("byte_bpe_50k.json"))))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_suffix_dedup, op2_license_digest, op3_telephony_media, op5_minmax_dedup)}
+    return {f.__name__: f for f in (op1_suffix_dedup, op2_license_digest, op3_telephony_media, op4_url_filter, op5_minmax_dedup, op7_token_files)}
 
 
 def oracle_sql() -> dict[str, str]:
