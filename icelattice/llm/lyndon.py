@@ -56,21 +56,24 @@ def suffix_arrays(text: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     lengths = sizes[filled] + 1
     base = np.concatenate([[0], np.cumsum(lengths)])
     n = int(base[-1])
-    symbols = np.zeros(n, np.int64)
+    if n >= 1 << 31:
+        raise ValueError("blocks of 2 GB together are too long for one call")
+    symbols = np.zeros(n, np.int32)
     symbols[_flat(base[:-1], lengths - 1)] = text[_flat(offsets[:-1][filled], sizes[filled])]
-    block = np.repeat(np.arange(n_blocks), lengths)
+    block = np.repeat(np.arange(n_blocks, dtype=np.int32), lengths)
 
-    order = np.lexsort((symbols, block))
-    slot_of = np.empty(n, np.int64)
-    slot_of[order] = np.arange(n)
+    order = np.lexsort((symbols, block)).astype(np.int32)
+    slot_of = np.empty(n, np.int32)
+    slot_of[order] = np.arange(n, dtype=np.int32)
     new = np.ones(n, bool)
     new[1:] = (symbols[order][1:] != symbols[order][:-1]) | (block[order][1:] != block[order][:-1])
     heads = np.flatnonzero(new)
-    group = np.empty(n, np.int64)
+    group = np.empty(n, np.int32)
     group[order] = np.repeat(heads, np.diff(np.concatenate([heads, [n]])))
-    end = np.zeros(n + 1, np.int64)  # one past a group's last slot, by the group's first slot
+    del new, symbols, block
+    end = np.zeros(n + 1, np.int32)  # one past a group's last slot, by the group's first slot
     end[heads] = np.concatenate([heads[1:], [n]])
-    link = np.full(n, -1, np.int64)
+    link = np.full(n, -1, np.int32)
     first = base[:-1]
 
     live = np.arange(n_blocks)
@@ -129,10 +132,10 @@ def suffix_arrays(text: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         group[target] = np.repeat(fresh, size)
 
     # second pass: emit
-    result = np.full(n, -1, np.int64)
+    del slot_of, end, order
+    result = np.full(n, -1, np.int32)
     result[first] = base[1:] - 1  # the sentinels come first
-    front = group.copy()
-    fill = np.zeros(n, np.int64)
+    fill = np.zeros(n, np.int32)
     placed = np.zeros(n, bool)
     placed[base[1:] - 1] = True
     step = 0
@@ -147,7 +150,7 @@ def suffix_arrays(text: np.ndarray, offsets: np.ndarray) -> np.ndarray:
             at, low = at[go], low[go]
             if not len(at):
                 break
-            g = front[at]
+            g = group[at]
             result[g + fill[g]] = at
             fill[g] += 1
             placed[at] = True

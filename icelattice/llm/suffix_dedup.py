@@ -63,6 +63,7 @@ class Repeats:
     batch_bytes: int = 2 << 20
     bucket_bytes: int = 4 << 20
     slice_bytes: int = 1 << 18
+    sort_bytes: int = 1 << 19
 
 
 def _rolling(data: np.ndarray, k: int) -> np.ndarray:
@@ -337,9 +338,9 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
     crowd = np.flatnonzero(inside[block] > 1)
     crowd = crowd[np.argsort(block[crowd], kind="stable")]
     weight = np.bincount(block[crowd], weights=sizes[crowd] + 1, minlength=len(inside))
-    # blocks of like size are sorted together, about 1 MB at a time
+    # blocks of like size are sorted together, about p.sort_bytes at a time
     crowd = crowd[np.lexsort((block[crowd], weight[block[crowd]]))]
-    room = np.cumsum(sizes[crowd] + 1) // (1 << 20)
+    room = np.cumsum(sizes[crowd] + 1) // p.sort_bytes
     start = 0
     while start < len(crowd):
         stop = int(np.searchsorted(room, room[start], "right"))
@@ -370,7 +371,7 @@ def _least_by_string(of: np.ndarray, texts: list[bytes], block: np.ndarray, leas
     begins = np.concatenate([[0], np.cumsum(sizes + 1)])
     change = np.flatnonzero(np.concatenate([[True], block[of][1:] != block[of][:-1]]))
     offsets = np.concatenate([begins[change], begins[-1:]])
-    order = suffix_arrays(joined.astype(np.int64) + 1, offsets)
+    order = suffix_arrays(joined.astype(np.int32) + 1, offsets)
     piece = np.repeat(np.arange(len(of)), sizes + 1)
     whole = np.arange(len(joined)) + length <= (begins[:-1] + sizes)[piece]
     order = order[whole[order]]  # suffixes that are at least a string long
