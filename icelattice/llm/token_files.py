@@ -198,8 +198,10 @@ def write(docs: DataFrame, path: str, p: TokenFiles) -> None:
     n_shards = int(max(1, min(p.most_shards, -(-text_bytes(docs) // p.shard_bytes))))
     bounds = np.zeros(0, np.int64)
     if n_shards > 1:
-        found = docs.select(F.expr(f"approx_percentile(doc_id, transform(sequence(1, {n_shards - 1}), i -> double(i / {n_shards}D)), 10000)").alias("q")).first()["q"]
-        bounds = np.unique(np.array(found, np.int64))
+        # quantiles of doc_id, and evenly spaced ids between neighbouring quantiles
+        n = min(n_shards, 1000)
+        found = docs.select(F.percentile_approx("doc_id", [i / n for i in range(n + 1)], 10000).alias("q")).first()["q"]
+        bounds = np.unique(np.interp(np.arange(1, n_shards) * n / n_shards, np.arange(n + 1), np.array(found, float)).astype(np.int64))
     ids = docs.mapInArrow(_encoding(p, bounds), "shard long, doc_id long, ids binary")
     counts = ids.groupBy("shard").applyInArrow(_count_ids, "id int, n long").groupBy("id").agg(F.sum("n").alias("n"))
     # one row: the ids of the vocabulary that occur, most frequent first
