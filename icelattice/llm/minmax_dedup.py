@@ -11,10 +11,12 @@ How it scales.
   with the smallest doc_id goes on, so groups of exact copies cost one row each.
 * A band value that several classes share is never expanded into pairs. Each member is compared
   with the class of smallest doc_id (the centre) only. When these links have been followed to
-  components, band values whose members still lie in several components give more candidates:
-  members outside the component that holds most of them, against the members of other components.
-  A group of near copies has nothing left by then, so what is tried grows with its size, and no
-  link between different components is lost.
+  components, members outside the component that holds most of a band value are compared with a
+  few members of that component, drawn anew in each of a few turns. A group of near copies has
+  next to nothing left by then, so what is tried grows with its size. In the end every member
+  still outside is compared with all members of other components that share a band value, so no
+  link between different components is lost. (Many documents that all share band values but do not
+  link would make this last step grow with their square; the turns before cannot help there.)
 * Counts per band value are combined before the exchange. The joins that bring texts to candidates
   are plain joins, which adaptive execution splits where one centre has many members.
 * Components come from min-hooking and pointer jumping over tables in the shared folder. Nothing
@@ -50,6 +52,8 @@ class MinMax:
     bands: int = 24
     rows: int = 4
     seed: int = 20240229
+    turns: int = 4
+    draws: int = 2
     slice_bytes: int = 2 << 20
 
 
@@ -84,7 +88,7 @@ def _band_values(sig: np.ndarray, p: MinMax) -> np.ndarray:
     order = np.concatenate([np.arange(0, n, 2), np.arange(1, n, 2)]).reshape(p.rows, p.bands).T
     out = np.empty((len(sig), p.bands), np.uint64)
     for b in range(p.bands):
-        h = np.full(len(sig), U64(b + 1) * U64(0x9E3779B97F4A7C15))
+        h = np.full(len(sig), (b + 1) * 0x9E3779B97F4A7C15 & 0xFFFFFFFFFFFFFFFF, np.uint64)
         for c in order[b]:
             h = mix(h ^ sig[:, c].astype(np.uint64))
         out[:, b] = h
@@ -197,18 +201,47 @@ def near_duplicates(docs: DataFrame, params: MinMax = MinMax()) -> DataFrame:
 
     links = confirmed(tried)
     reached = components(links, keep)
-    placed = keep(members.join(reached.select(F.col("node").alias("doc"), "component"), "doc", "left").select("band", "doc", "size", F.coalesce("component", "doc").alias("component")))
-    parts = placed.groupBy("band", "component").agg(F.count(F.lit(1)).alias("n"))
-    split = parts.groupBy("band").agg(F.max_by("component", "n").alias("most"), F.count(F.lit(1)).alias("parts")).filter("parts > 1").select("band", "most")
-    open_ = keep(placed.join(split, "band"))
+
+    def open_bands() -> DataFrame:
+        """Members of the band values that still have several components, with the component that holds most of them."""
+        placed = members.join(reached.select(F.col("node").alias("doc"), "component"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
+        placed = keep(placed)
+        parts = placed.groupBy("band", "component").agg(F.count(F.lit(1)).alias("n"))
+        split = parts.groupBy("band").agg(F.max_by("component", F.struct("n", "component")).alias("most"), F.count(F.lit(1)).alias("parts")).filter("parts > 1").select("band", "most")
+        return keep(placed.join(split, "band"))
+
+    def untried(met: DataFrame) -> DataFrame:
+        fitting = met.filter("a <> b").filter(f"100L * least(a_size, b_size) >= {p.at_least}L * greatest(a_size, b_size)")
+        return keep(fitting.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
+
+    def follow(pairs: DataFrame) -> bool:
+        """Confirm more candidates; whether any linked."""
+        nonlocal links, reached, tried
+        if pairs.isEmpty():
+            return False
+        found = confirmed(pairs)
+        tried = tried.union(pairs)
+        if found.isEmpty():
+            return False
+        links = keep(links.union(found))
+        reached = components(links, keep)
+        return True
+
+    for turn in range(p.turns):
+        # those outside meet a few members of the largest component, others in each turn and band
+        open_ = open_bands()
+        inside = open_.filter("component = most")
+        drawn = [F.min_by(F.struct("doc", "size"), F.xxhash64("doc", "band", F.lit(turn * p.draws + k))).alias(f"c{k}") for k in range(p.draws)]
+        centres = inside.groupBy("band").agg(F.array(*[c for c in drawn]).alias("centres"))
+        outside = open_.filter("component <> most").select("band", F.col("doc").alias("a"), F.col("size").alias("a_size"))
+        met = outside.join(centres, "band").select("a", "a_size", F.explode("centres").alias("c")).select("a", "a_size", F.col("c.doc").alias("b"), F.col("c.size").alias("b_size"))
+        if not follow(untried(met)):
+            break
+    open_ = open_bands()
     few = open_.filter("component <> most").select("band", F.col("doc").alias("a"), F.col("size").alias("a_size"), F.col("component").alias("a_component"))
     rest = open_.select("band", F.col("doc").alias("b"), F.col("size").alias("b_size"), F.col("component").alias("b_component"))
-    met = few.join(rest, "band").filter("a_component <> b_component").filter(f"100L * least(a_size, b_size) >= {p.at_least}L * greatest(a_size, b_size)")
-    more = keep(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
-    if not more.isEmpty():
-        found = confirmed(more)
-        if not found.isEmpty():
-            reached = components(links.union(found), keep)
+    fits = f"100L * least(a_size, b_size) >= {p.at_least}L * greatest(a_size, b_size)"
+    follow(untried(few.join(rest, "band").filter("a_component <> b_component").filter(fits)))
     grouped = classes.join(reached.select(F.col("node").alias("rep"), "component"), "rep", "left").select("set_id", F.coalesce("component", "rep").alias("component"))
     return sketches.join(grouped, "set_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), (F.coalesce("component", "doc_id") == F.col("doc_id")).alias("kept"))
 
