@@ -159,10 +159,8 @@ def judged(docs: DataFrame, labels: DataFrame, fit: Fit = Fit(), threshold: floa
     return found.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
-def without_bad(docs: DataFrame, labels: DataFrame, fit: Fit = Fit(), threshold: float = 0.3) -> DataFrame:
+def filtered(docs: DataFrame, model: QualityModel, threshold: float = 0.3) -> DataFrame:
     """The documents that are not rejected, all columns as they were. Scored within the row's own batch, so that texts are not moved."""
-    model = fit_model(docs, labels, fit)
-    names = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -172,4 +170,4 @@ def without_bad(docs: DataFrame, labels: DataFrame, fit: Fit = Fit(), threshold:
             if texts:
                 yield batch.filter(pa.array(score_texts(texts, model) >= threshold))
 
-    return docs.mapInArrow(run, docs.schema).select(*names)
+    return docs.mapInArrow(run, docs.schema)

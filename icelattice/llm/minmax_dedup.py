@@ -247,6 +247,6 @@ def near_duplicates(docs: DataFrame, params: MinMax = MinMax()) -> DataFrame:
 
 
 def without_near_duplicates(docs: DataFrame, params: MinMax = MinMax()) -> DataFrame:
-    """One document of each group, all columns as they were."""
-    kept = near_duplicates(docs, params).filter("kept").select(F.col("doc_id").alias("_id"))
-    return docs.join(kept, docs["doc_id"] == kept["_id"], "left_semi")
+    """One document of each group, all columns as they were; documents with a null doc_id stay."""
+    gone = near_duplicates(docs, params).filter(~F.col("kept")).select(F.col("doc_id").alias("_id")).distinct()
+    return docs.join(gone, docs["doc_id"] == gone["_id"], "left_anti")

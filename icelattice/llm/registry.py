@@ -7,7 +7,7 @@ from collections.abc import Callable
 from icelattice import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import license_scan, telephony, token_files, url_filter
+from . import compress_quality, html_blocks, license_scan, piece_transducer, telephony, template_leaks, token_files, url_filter
 from .minmax_dedup import MinMax, near_duplicates
 from .suffix_dedup import remove_repeats
 
@@ -36,12 +36,49 @@ def op5_minmax_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), MinMax(k=4))
 
 
+def op6_template_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return template_leaks.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.encoded(table(spark, sf_dir, "documents"), token_files.TokenFiles(str(_tokenizer_assets.path("byte_bpe_50k.json"))))
 
 
+def op8_compress_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return compress_quality.judged(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op9_piece_transducer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return piece_transducer.encoded(table(spark, sf_dir, "documents"), str(_tokenizer_assets.path("piece_bpe_32k.model")))
+
+
+def op10_html_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_blocks.main_text(table(spark, sf_dir, "pages"))
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_suffix_dedup, op2_license_digest, op3_telephony_media, op4_url_filter, op5_minmax_dedup, op7_token_files)}
+    return {
+        f.__name__: f
+        for f in (
+            op1_suffix_dedup,
+            op2_license_digest,
+            op3_telephony_media,
+            op4_url_filter,
+            op5_minmax_dedup,
+            op6_template_leaks,
+            op7_token_files,
+            op8_compress_quality,
+            op9_piece_transducer,
+            op10_html_blocks,
+            pipeline,
+        )
+    }
 
 
 def oracle_sql() -> dict[str, str]:

@@ -38,12 +38,12 @@ import hashlib
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from .common import U64, _powers, mix, plain, release, slices, staged, text_buffer
 from .lyndon import suffix_arrays
@@ -390,9 +390,6 @@ def _least_by_string(of: np.ndarray, texts: list[bytes], block: np.ndarray, leas
         owners[j] = by_start[begins[i] : begins[i] + sizes[i] - length + 1]
 
 
-_OUT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"
-
-
 def _parts(blob: bytes) -> list[bytes]:
     out, at = [], 0
     while at < len(blob):
@@ -434,15 +431,18 @@ def _covered(docs: np.ndarray, offsets: np.ndarray, replies: pa.Table, p: Repeat
     return np.cumsum(cover[:-1]) > 0
 
 
-def _cut(table: pa.Table, replies: pa.Table, p: Repeats, keep: bool) -> pa.Table:
-    out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept")}
+def _cut(table: pa.Table, replies: pa.Table, p: Repeats, schema: pa.Schema) -> pa.Table:
+    """The columns of schema: measures of what is left of each document, what is left as bytes or text, and the row's other columns."""
+    out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", "text")}
     if len(table):
         table, same = _ordered(table)
         docs = table.column("doc_id").to_numpy()
         leaders, leader = np.unique(same, return_inverse=True)
         data, offsets = text_buffer(table.column("text").take(pa.array(leaders)))
         gone = _covered(docs[leaders], offsets, replies, p)
-        for doc, i in zip(docs.tolist(), leader.tolist()):
+        missing = table.column("text").is_null().to_pylist()
+        keep = "kept" in schema.names or "text" in schema.names
+        for doc, i, null in zip(docs.tolist(), leader.tolist(), missing):
             lo, hi = int(offsets[i]), int(offsets[i + 1])
             mark = gone[lo:hi]
             if doc != docs[leaders[i]] and hi - lo >= p.length:
@@ -451,18 +451,20 @@ def _cut(table: pa.Table, replies: pa.Table, p: Repeats, keep: bool) -> pa.Table
             rest = data[lo:hi] if n == 0 else data[lo:hi][~mark]
             spans = int(mark[0]) + int(np.count_nonzero(mark[1:] & ~mark[:-1])) if n else 0
             rest = rest.tobytes()
-            for name, value in zip(out, (doc, hi - lo, n, spans, hashlib.sha256(rest).hexdigest(), rest if keep else None)):
+            text = None if null or not keep else rest.decode("utf-8", "ignore")
+            for name, value in zip(out, (doc, hi - lo, n, spans, hashlib.sha256(rest).hexdigest(), rest if keep else None, text)):
                 out[name].append(value)
     release()
-    kinds = [pa.int64()] * 4 + [pa.string(), pa.binary()]
-    return pa.table({k: pa.array(v, t) for (k, v), t in zip(out.items(), kinds)})
+    columns = [table.column(f.name).combine_chunks() if f.name == "rest" else pa.array(out[f.name], f.type) for f in schema]
+    return pa.table(columns, names=schema.names)
 
 
-def remove_repeats(docs: DataFrame, params: Repeats = Repeats(), keep_bytes: bool = True) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and (if wanted) the kept bytes of each document."""
-    p = params
-    docs = plain(docs, doc_id="long", text="string").filter(F.col("doc_id").isNotNull())
-    hashed = docs.withColumn("text_hash", F.xxhash64(F.coalesce("text", F.lit(""))))
+_MEASURES = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())]
+
+
+def _exchanged(docs: DataFrame, p: Repeats, fields: list[tuple[str, pa.DataType]], schema: str) -> DataFrame:
+    """The five steps, over doc_id, text and (if there) rest; the result has the fields given."""
+    hashed = docs.filter(F.col("doc_id").isNotNull()).withColumn("text_hash", F.xxhash64(F.coalesce("text", F.lit(""))))
     by_text = staged(hashed.groupBy("text_hash").agg(F.sum(F.coalesce(F.octet_length("text"), F.lit(0)).cast("long")).alias("n")), "sizes")
     total = by_text.agg(F.sum("n").alias("n")).first()["n"] or 0
     n_batches = max(1, -(-total // p.batch_bytes))
@@ -471,28 +473,37 @@ def remove_repeats(docs: DataFrame, params: Repeats = Repeats(), keep_bytes: boo
     large = by_text.filter(F.col("n") > room).select("text_hash", F.ceil(F.col("n") / room).alias("parts")).collect()
     spread = docs.sparkSession.createDataFrame(large, "text_hash long, parts long")
     shift = F.pmod(F.xxhash64("doc_id"), F.coalesce("parts", F.lit(1)))
-    dealt = hashed.join(F.broadcast(spread), "text_hash", "left").select("doc_id", "text", F.pmod(F.col("text_hash") + shift, F.lit(n_batches)).alias("batch"))
+    dealt = hashed.join(F.broadcast(spread), "text_hash", "left").select(*docs.columns, F.pmod(F.col("text_hash") + shift, F.lit(n_batches)).alias("batch"))
     told = dealt.groupBy("batch").applyInArrow(lambda t: _tell_anchors(t, p, n_buckets), "batch long, bucket long, anchors binary")
     reply = "batch long, kind int, bucket long, reply binary"
     flags = told.groupBy("bucket").applyInArrow(lambda t: _judge_anchors(t, p), reply)
     pieces = dealt.groupBy("batch").cogroup(flags.groupBy("batch")).applyInArrow(lambda a, b: _tell_stretches(a, b, p, n_buckets), _PIECES)
     owners = pieces.groupBy("bucket").applyInArrow(lambda t: _judge_stretches(t, p), reply)
-    out = dealt.groupBy("batch").cogroup(owners.groupBy("batch")).applyInArrow(lambda a, b: _cut(a, b, p, keep_bytes), _OUT)
-    return out if keep_bytes else out.drop("kept")
+    wanted = pa.schema(fields)
+    return dealt.groupBy("batch").cogroup(owners.groupBy("batch")).applyInArrow(lambda a, b: _cut(a, b, p, wanted), schema)
 
 
-def without_repeats(docs: DataFrame, params: Repeats = Repeats()) -> DataFrame:
-    """The documents with repeated passages cut out of their texts; characters cut in two go whole. All columns of documents stay."""
-    kept = remove_repeats(docs, params).select(F.col("doc_id").alias("_id"), F.col("n_removed").alias("_gone"), F.col("kept").alias("_kept"))
-    text = _whole_characters("_kept")
-    joined = docs.join(kept, docs["doc_id"].eqNullSafe(kept["_id"]), "left")
-    changed = joined.withColumn("text", F.when(F.col("_gone") > 0, text).otherwise(F.col("text")))
-    return changed.withColumn("n_chars", F.when(F.col("_gone") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))).select(*docs.columns)
-
+def remove_repeats(docs: DataFrame, params: Repeats = Repeats(), keep_bytes: bool = True) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and (if wanted) the kept bytes of each document."""
+    docs = plain(docs, doc_id="long", text="string")
+    fields = _MEASURES + ([("kept", pa.binary())] if keep_bytes else [])
+    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if keep_bytes else "")
+    return _exchanged(docs, params, fields, schema)
 
-def _whole_characters(column: str):
-    @F.pandas_udf("string")
-    def decode(kept: pd.Series) -> pd.Series:
-        return kept.map(lambda b: None if b is None else b.decode("utf-8", "ignore"))
 
-    return decode(F.col(column))
+def without_repeats(docs: DataFrame, params: Repeats = Repeats()) -> DataFrame:
+    """The documents with repeated passages cut out of their texts; characters cut in two go whole.
+
+    All columns of docs stay, in the one exchange of the texts; n_chars, where there is one, follows
+    the text. Documents with a null doc_id stay as they are.
+    """
+    others = [c for c in docs.columns if c not in ("doc_id", "text")]
+    rest = F.struct(*[F.col(f"`{c}`") for c in others]) if others else F.struct(F.lit(1).alias("none"))
+    packed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), rest.alias("rest"))
+    kind = packed.schema["rest"].dataType
+    fields = [("doc_id", pa.int64()), ("n_removed", pa.int64()), ("text", pa.string()), ("rest", to_arrow_type(kind))]
+    cut = _exchanged(packed, params, fields, f"doc_id long, n_removed long, text string, rest {kind.simpleString()}")
+    length = F.when(F.col("n_removed") > 0, F.length("text").cast("long")).otherwise(F.col("rest.n_chars").cast("long")) if "n_chars" in others else None
+    columns = [F.col(c) if c in ("doc_id", "text") else length.alias(c) if c == "n_chars" else F.col(f"rest.`{c}`").alias(c) for c in docs.columns]
+    nameless = docs.filter(F.col("doc_id").isNull())
+    return cut.select(*columns).unionByName(nameless)
