@@ -35,10 +35,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import BASE, U64, _BASE_INVERSE, _powers, mix, plain, slices
+from .common import BASE, U64, IntMap, _BASE_INVERSE, _powers, mix, plain, slices
 
 META = "▁"
-_NONE = np.int64(-1)
 UNIGRAM, MERGES = 1, 2
 
 
@@ -112,54 +111,6 @@ def load_model(path: str) -> PieceModel:
     return PieceModel(tuple(pieces), tuple(scores), tuple(kinds), kind, prefix, squeeze)
 
 
-# ---------------------------------------------------------------- a hash map in numpy
-
-
-class IntMap:
-    """64-bit integers to integers, looked up and filled by arrays. -1 is never a key and means missing as a value."""
-
-    def __init__(self, room: int = 1 << 12):
-        self.keys, self.values, self.n = np.full(room, _NONE), np.full(room, _NONE), 0
-
-    def get(self, keys: np.ndarray) -> np.ndarray:
-        mask = len(self.keys) - 1
-        at = (mix(keys.astype(np.uint64)) & U64(mask)).astype(np.int64)
-        have = self.keys[at]
-        out = np.where(have == keys, self.values[at], _NONE)
-        open_ = np.flatnonzero((have != keys) & (have != _NONE))
-        while len(open_):
-            at[open_] = (at[open_] + 1) & mask
-            have, wanted = self.keys[at[open_]], keys[open_]
-            hit = have == wanted
-            out[open_[hit]] = self.values[at[open_[hit]]]
-            open_ = open_[~hit & (have != _NONE)]
-        return out
-
-    def put(self, keys: np.ndarray, values: np.ndarray) -> None:
-        """Add distinct keys that are not in the map."""
-        while 2 * (self.n + len(keys)) > len(self.keys):
-            old = self.keys != _NONE
-            k, v = self.keys[old], self.values[old]
-            self.__init__(2 * len(self.keys))
-            self._fill(k, v)
-        self._fill(keys, values)
-
-    def _fill(self, keys: np.ndarray, values: np.ndarray) -> None:
-        mask = len(self.keys) - 1
-        at = (mix(keys.astype(np.uint64)) & U64(mask)).astype(np.int64)
-        open_ = np.arange(len(keys))
-        while len(open_):
-            free = open_[self.keys[at[open_]] == _NONE]
-            self.keys[at[free]] = keys[free]
-            won = free[self.keys[at[free]] == keys[free]]
-            self.values[at[won]] = values[won]
-            done = np.zeros(len(keys), bool)
-            done[won] = True
-            open_ = open_[~done[open_]]
-            at[open_] = (at[open_] + 1) & mask
-        self.n += len(keys)
-
-
 # ---------------------------------------------------------------- compiling
 
 
@@ -447,7 +398,7 @@ def encode(t: Transducer, texts: list[str], remember: int = 500_000) -> tuple[np
     sums = np.zeros(len(points) + 1, np.uint64)
     np.cumsum(mix(points.astype(np.uint64) + U64(77)) * _powers(BASE, len(points)), out=sums[1:])
     h = mix((sums[ends] - sums[starts]) * _powers(_BASE_INVERSE, len(points) + 1)[starts] + (ends - starts).astype(np.uint64)).view(np.int64)
-    h[h == _NONE] = 0
+    h[h == -1] = 0
     distinct, where, inverse = np.unique(h, return_index=True, return_inverse=True)
     if t.n_words > remember:
         t.words, t.flat, t.sizes, t.n_words = IntMap(), [], [], 0

@@ -37,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import plain, release, slices, text_bytes, work_path
+from .common import IntMap, plain, release, slices, span_hashes, text_buffer, text_bytes, work_path
 
 
 @dataclass(frozen=True)
@@ -47,14 +47,14 @@ class TokenFiles:
     shard_bytes: int = 8 << 20
     most_shards: int = 65536
     chunk_ids: int = 1 << 18
-    remember: int = 400_000
+    remember: int = 2_000_000
 
 
 # ---------------------------------------------------------------- encoding
 
 
 class PieceEncoder:
-    """Ids of whole texts, with memory for pieces between single spaces."""
+    """Ids of whole texts, with memory for pieces between single spaces: 64-bit hashes and ids in arrays, about 50 bytes a piece."""
 
     def __init__(self, path: str, remember: int):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # cores belong to Spark's tasks
@@ -71,39 +71,56 @@ class PieceEncoder:
         self.mark, self.remember = mark[0], remember
         special = [t.content for t in self.whole.get_added_tokens_decoder().values()]
         self.odd = regex.compile("|".join([r"\s ", "\x00", *map(regex.escape, special)]))
-        self.known: dict[str, bytes] = {}
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian 16-bit ids of each text."""
-        plain_ = [None if self.odd.search(t) else t.split(" ") for t in texts]
-        wanted: set[str] = set()
-        for i, pieces in enumerate(plain_):
-            if pieces is not None:
-                pieces[1:] = [" " + x for x in pieces[1:]]
-                wanted.update(pieces)
-        known = self.known
-        if len(known) > self.remember:
-            known.clear()
-        missing = [x for x in wanted if x not in known]
-        known.update(zip(missing, self._pieces(missing)))
-        out = []
-        for text, pieces in zip(texts, plain_):
-            if pieces is None:
-                out.append(np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u2").tobytes())
-            else:
-                out.append(b"".join(map(known.__getitem__, pieces)))
-        return out
-
-    def _pieces(self, pieces: list[str]) -> list[bytes]:
-        out: list[bytes] = []
+        self._forget()
+
+    def _forget(self) -> None:
+        self.known, self.flat, self.sizes = IntMap(), np.zeros(0, np.uint16), np.zeros(0, np.int64)
+
+    def encode(self, texts: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
+        """16-bit ids of all texts in a row, and n + 1 offsets."""
+        strings = [t or "" for t in texts.to_pylist()]
+        odd = np.array([self.odd.search(t) is not None for t in strings], bool)
+        data, offsets = text_buffer(texts)
+        head = data == 32
+        head[offsets[:-1][offsets[:-1] < offsets[1:]]] = True
+        starts = np.flatnonzero(head)
+        owner = np.searchsorted(offsets, starts, "right") - 1
+        ends = np.concatenate([starts[1:], [len(data)]]).astype(np.int64)
+        use = ~odd[owner]
+        starts, ends, owner = starts[use], ends[use], owner[use]
+        h = span_hashes(data, starts, ends).view(np.int64)
+        h[h == -1] = 0
+        distinct, where, inverse = np.unique(h, return_index=True, return_inverse=True)
+        if len(self.sizes) > self.remember:
+            self._forget()
+        at = self.known.get(distinct)
+        new = np.flatnonzero(at < 0)
+        if len(new):
+            raw = data.tobytes()
+            self._learn(distinct[new], [raw[a:b].decode() for a, b in zip(starts[where[new]].tolist(), ends[where[new]].tolist())])
+            at = self.known.get(distinct)
+        begins = np.cumsum(self.sizes) - self.sizes
+        piece = at[inverse]
+        counts = self.sizes[piece]
+        total = np.concatenate([[0], np.cumsum(counts)])
+        ids = self.flat[np.arange(int(total[-1])) + np.repeat(begins[piece] - total[:-1], counts)]
+        cuts = total[np.searchsorted(owner, np.arange(len(strings) + 1))]
+        if not odd.any():
+            return ids, cuts
+        parts = [np.array(self.whole.encode(t, add_special_tokens=False).ids, np.uint16) if o else ids[a:b] for t, o, a, b in zip(strings, odd.tolist(), cuts[:-1].tolist(), cuts[1:].tolist())]
+        return np.concatenate(parts), np.concatenate([[0], np.cumsum([len(x) for x in parts])])
+
+    def _learn(self, hashes: np.ndarray, pieces: list[str]) -> None:
+        n = len(self.sizes)
+        flat, sizes = [self.flat], [self.sizes]
         for at in range(0, len(pieces), 20_000):
             part = pieces[at : at + 20_000]
-            ids = np.array(self.parts.encode_batch_fast(["\x00".join(part)], add_special_tokens=False)[0].ids, "<u2")
+            ids = np.array(self.parts.encode_batch_fast(["\x00".join(part)], add_special_tokens=False)[0].ids, np.uint16)
             cuts = np.flatnonzero(ids == self.mark)
-            data = ids.tobytes()
-            bounds = [0, *(2 * (cuts + 1)).tolist(), len(data) + 2]
-            out += [data[a : b - 2] for a, b in zip(bounds[:-1], bounds[1:])]
-        return out
+            sizes.append(np.diff(np.concatenate([[-1], cuts, [len(ids)]])) - 1)
+            flat.append(np.delete(ids, cuts))
+        self.flat, self.sizes = np.concatenate(flat), np.concatenate(sizes)
+        self.known.put(hashes, np.arange(n, n + len(hashes)))
 
 
 @lru_cache(maxsize=2)
@@ -112,16 +129,16 @@ def _encoder(path: str, remember: int) -> PieceEncoder:
 
 
 def _encoding(p: TokenFiles, bounds: np.ndarray):
-    end = np.array([p.end_id], "<u2").tobytes()
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = _encoder(p.tokenizer, p.remember)
         for batch in batches:
             for part in slices(batch, "text", 1 << 20):
                 docs = part.column("doc_id").to_numpy()
-                ids = encoder.encode([t or "" for t in part.column("text").to_pylist()])
+                ids, cuts = encoder.encode(part.column("text"))
+                raw = np.insert(ids, cuts[1:], p.end_id).astype("<u2").tobytes()
+                cuts = 2 * (cuts + np.arange(len(cuts)))
                 shard = np.searchsorted(bounds, docs, "right")
-                yield pa.RecordBatch.from_arrays([pa.array(shard, pa.int64()), part.column("doc_id"), pa.array([x + end for x in ids], pa.binary())], names=["shard", "doc_id", "ids"])
+                yield pa.RecordBatch.from_arrays([pa.array(shard, pa.int64()), part.column("doc_id"), pa.array([raw[a:b] for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())], pa.binary())], names=["shard", "doc_id", "ids"])
 
     return run
 
