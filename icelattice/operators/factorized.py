@@ -33,22 +33,63 @@ LOCAL_ROWS = 200_000
 BUCKET_ROWS = 400_000
 
 
+#: Dictionary entries of all dimensions that are ranked on the driver and broadcast; more are ranked by range partitions and joined as Spark chooses.
+SMALL_DICTIONARIES = 100_000
+
+
 class Coded:
-    """A relation in codes: dictionaries, tuples with weights, and the heads of the count lists."""
+    """A relation in codes: dictionaries (code, value, cnt), tuples with weights, and what is known of the counts."""
 
-    def __init__(self, df: DataFrame, spec: CubeSpec, tables: WorkTables, compress: bool = True):
+    def __init__(self, df: DataFrame, spec: CubeSpec, tables: WorkTables, compress: bool = True, small: int = SMALL_DICTIONARIES):
         self.spec = spec
         base = df.select(*[F.col(f"`{d}`") for d in spec.dims])
-        self.dictionaries = [tables.keep(encode.with_codes(tables.keep(encode.dictionary(base, d, spec.min_sup)))) for d in spec.dims]
+        self.small = self._rank_here(base, small)
+        if not self.small:
+            self.dictionaries = [tables.keep(encode.with_codes(tables.keep(encode.dictionary(base, d, spec.min_sup)))) for d in spec.dims]
         coded = encode.encode(base, spec.dims, self.dictionaries)
         self.rows = tables.keep(encode.compress(coded) if compress else coded.withColumn("w", F.lit(1).cast("long")))
         seen = self.rows.agg(F.coalesce(F.sum("w"), F.lit(0)).alias("t"), F.count(F.lit(1)).alias("n")).first()
         self.tuples, self.distinct = int(seen["t"]), int(seen["n"])
 
+    def _rank_here(self, base: DataFrame, small: int) -> bool:
+        """One pass counts all dimensions; where the survivors are few (by their measured number) they are ranked on the driver."""
+        n, spark = self.spec.n, base.sparkSession
+        names = [f"d{i}" for i in range(n)]
+        each = base.toDF(*names)
+        counts = each.groupingSets([[F.col(c)] for c in names], *names).agg(F.grouping_id().alias("gid"), F.count(F.lit(1)).alias("cnt")).filter(F.col("cnt") >= self.spec.min_sup)
+        found = counts.limit(small + 1).collect()
+        if len(found) > small:
+            return False
+        self.counts: list[list[int]] = []
+        self.dictionaries = []
+        full = (1 << n) - 1
+        for i, name in enumerate(names):
+            rows = [(r["cnt"], r[name]) for r in found if r["gid"] == full ^ (1 << (n - 1 - i))]
+            rows.sort(key=lambda r: (-r[0], repr(r[1])))
+            kind = each.schema[name].dataType.simpleString()
+            self.counts.append([r[0] for r in rows])
+            self.dictionaries.append(F.broadcast(spark.createDataFrame([(k + 1, value, cnt) for k, (cnt, value) in enumerate(rows)], f"code int, value {kind}, cnt long")))
+        return True
+
     def heads(self, limit: int) -> list[list[int]]:
         """Counts of each dimension, most frequent first, as far as a table of the limit could have majors."""
+        if self.small:
+            return [c[:limit] for c in self.counts]
         return [[r["cnt"] for r in d.filter(F.col("code") <= limit).orderBy("code").select("cnt").collect()] for d in self.dictionaries]
 
+    def survivors(self) -> list[tuple[int, int]]:
+        """Values with a code and their tuples, by dimension."""
+        if self.small:
+            return [(len(c), sum(c)) for c in self.counts]
+        found = [d.agg(F.count(F.lit(1)).alias("n"), F.sum("cnt").alias("t")).first() for d in self.dictionaries]
+        return [(int(r["n"]), int(r["t"] or 0)) for r in found]
+
+    def above(self, tuples: int) -> list[int]:
+        """How many values of each dimension have more tuples than that."""
+        if self.small:
+            return [sum(x > tuples for x in c) for c in self.counts]
+        return [int(d.filter(F.col("cnt") > tuples).count()) for d in self.dictionaries]
+
 
 def _finish(calls: DataFrame, n: int, min_sup: int, v: Variant, n_buckets: int) -> DataFrame:
     """Cells of calls (key, c0.., w) that fit in a task, bucket by bucket."""
@@ -107,18 +148,18 @@ def iceberg_codes(coded: Coded, v: Variant, tables: WorkTables, local_rows: int
     limit = v.limit(coded.tuples)
     heads = coded.heads(limit)
     if mc is None:
-        cards = [d.count() for d in coded.dictionaries] if v.low_cardinality else None
+        cards = [n for n, _ in coded.survivors()] if v.low_cardinality else None
         mc = majors.select(heads, coded.tuples, v, cards)
     out: list[DataFrame] = []
     if parts != "sparse":
         out.append(dense.collapse(dense.base_cells(coded.rows, mc), mc, spec.min_sup))
     if parts != "dense":
-        survivors = [d.agg(F.count(F.lit(1)).alias("n"), F.sum("cnt").alias("t")).first() for d in coded.dictionaries]
-        mass = [int(s["t"] or 0) - sum(h[:m]) for s, h, m in zip(survivors, heads, mc)]
-        if any(int(s["n"]) > m for s, m in zip(survivors, mc)):
+        survivors = coded.survivors()
+        mass = [t - sum(h[:m]) for (_, t), h, m in zip(survivors, heads, mc)]
+        if any(found > m for (found, _), m in zip(survivors, mc)):
             children = sparse.expand_root(coded.rows, mc, sparse.root_order(mc, v.reorder, mass))
             # codes are ranks: minors with more than local_rows tuples are those up to a rank
-            big = [int(d.filter(F.col("cnt") > local_rows).count()) for d in coded.dictionaries]
+            big = coded.above(local_rows)
             key = F.array(*[F.when(F.col("dim") == i, F.col("code")).otherwise(F.lit(0)) for i in range(n)]).alias("key")
             calls = children.select("dim", "code", key, *[f"c{i}" for i in range(n)], "w")
             is_big = F.lit(False)
