@@ -12,11 +12,10 @@ How it scales.
 * A band value that several classes share is never expanded into pairs. Each member is compared
   with the class of smallest doc_id (the centre) only. When these links have been followed to
   components, members outside the component that holds most of a band value are compared with a
-  few members of that component, drawn anew in each of a few turns. A group of near copies has
-  next to nothing left by then, so what is tried grows with its size. In the end every member
-  still outside is compared with all members of other components that share a band value, so no
-  link between different components is lost. (Many documents that all share band values but do not
-  link would make this last step grow with their square; the turns before cannot help there.)
+  few members of that component, drawn at random. In the end every member still outside is compared
+  with all members at the same component, in blocks: a task holds a block of outside members and a
+  part of all members as sets, takes all overlaps from one inverted index, and gives back links only.
+  No pair of documents is a row before it links, and no link between components is lost.
 * Counts per band value are combined before the exchange. The joins that bring texts to candidates
   are plain joins, which adaptive execution splits where one centre has many members.
 * Components come from min-hooking and pointer jumping over tables in the shared folder. Nothing
@@ -40,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LOWER, U64, mix, plain, shingle_hashes, slices, span_hashes, text_buffer, word_spans, work_path
+from .common import LOWER, U64, mix, plain, release, shingle_hashes, slices, span_hashes, text_buffer, word_spans, work_path
 
 
 @dataclass(frozen=True)
@@ -52,9 +51,10 @@ class MinMax:
     bands: int = 24
     rows: int = 4
     seed: int = 20240229
-    turns: int = 4
+    turns: int = 1
     draws: int = 2
-    slice_bytes: int = 2 << 20
+    block: int = 512
+    slice_bytes: int = 1 << 19
 
 
 def shingles(column: pa.Array | pa.ChunkedArray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -114,6 +114,7 @@ def _sketcher(p: MinMax):
                         bands[i] = row
                         digest[i] = hashlib.blake2b(h[offsets[i] : offsets[i + 1]].tobytes(), digest_size=16).digest()
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(digest, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], names=["doc_id", "n_shingles", "set_id", "bands"])
+            release()
 
     return sketch
 
@@ -132,10 +133,61 @@ def _confirmer(p: MinMax):
                     both = len(np.intersect1d(x, y, assume_unique=True))
                     keep.append(100 * both >= p.at_least * (len(x) + len(y) - both))
                 yield part.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+            release()
 
     return confirm
 
 
+def _set_maker(p: MinMax):
+    def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, "text", p.slice_bytes):
+                h, at = shingles(part.column("text"), p.k)
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([h[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary())], names=["doc", "set"])
+
+    return make
+
+
+def _linked(table: pa.Table, p: MinMax) -> pa.Table:
+    """Links of a block of outside members (asks) with a part of all members at their place: one for each outside member and component.
+
+    Overlaps of all sets come from one inverted index of the block: no pair is made before it links.
+    """
+    asks = np.array(table.column("asks").to_pylist(), bool)
+    docs, comps = table.column("doc").to_numpy(), table.column("component").to_numpy()
+    sets = [np.frombuffer(x, np.uint64) for x in table.column("set").to_pylist()]
+    mine, others = np.flatnonzero(asks), np.flatnonzero(~asks)
+    rows: list[tuple[int, int]] = []
+    if len(mine) and len(others):
+        posted = np.concatenate([sets[i] for i in mine])
+        owner = np.repeat(np.arange(len(mine)), [len(sets[i]) for i in mine])
+        order = np.argsort(posted, kind="stable")
+        posted, owner = posted[order], owner[order]
+        sizes = np.array([len(sets[i]) for i in mine])
+        for j in others.tolist():
+            lo, hi = np.searchsorted(posted, sets[j], "left"), np.searchsorted(posted, sets[j], "right")
+            times = hi - lo
+            at = np.arange(int(times.sum())) + np.repeat(lo - (np.cumsum(times) - times), times)
+            both = np.bincount(owner[at], minlength=len(mine))
+            hit = np.flatnonzero((100 * both >= p.at_least * (sizes + len(sets[j]) - both)) & (comps[mine] != comps[j]))
+            rows += [(int(docs[mine[i]]), int(docs[j]), int(comps[j])) for i in hit.tolist()]
+    first = {(a, c): b for a, b, c in reversed(rows)}
+    return pa.table({"a": pa.array([min(a, b) for (a, _), b in first.items()], pa.int64()), "b": pa.array([max(a, b) for (a, _), b in first.items()], pa.int64())})
+
+
+def _met(outside: DataFrame, everyone: DataFrame, texts: DataFrame, p: MinMax, keep) -> DataFrame:
+    """Links between the members outside a component and all members at the same place, in blocks of bounded size."""
+    counts = keep(everyone.groupBy("at").agg(F.count(F.lit(1)).alias("n")).join(outside.groupBy("at").agg(F.count(F.lit(1)).alias("n_out")), "at"))
+    grid = counts.select("at", F.ceil(F.col("n_out") / p.block).alias("blocks"), F.ceil(F.col("n") / (4 * p.block)).alias("parts"))
+    of = F.pmod(F.xxhash64("doc"), F.lit(1 << 40))
+    asks = outside.join(grid, "at").select("at", "doc", "component", F.lit(True).alias("asks"), (of % F.col("blocks")).alias("block"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"))
+    answers = everyone.join(grid, "at").select("at", "doc", "component", F.lit(False).alias("asks"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"), (of % F.col("parts")).alias("part"))
+    used = everyone.select(F.col("doc").alias("doc_id")).distinct()
+    sets = keep(texts.join(used, "doc_id", "left_semi").mapInArrow(_set_maker(p), "doc long, set binary"))
+    rows = asks.unionByName(answers).join(sets, "doc")
+    return rows.groupBy("at", "block", "part").applyInArrow(lambda t: _linked(t, p), "a long, b long")
+
+
 class _Tables:
     """Work tables in the shared folder."""
 
@@ -238,10 +290,12 @@ def near_duplicates(docs: DataFrame, params: MinMax = MinMax()) -> DataFrame:
         if not follow(untried(met)):
             break
     open_ = open_bands()
-    few = open_.filter("component <> most").select("band", F.col("doc").alias("a"), F.col("size").alias("a_size"), F.col("component").alias("a_component"))
-    rest = open_.select("band", F.col("doc").alias("b"), F.col("size").alias("b_size"), F.col("component").alias("b_component"))
-    fits = f"100L * least(a_size, b_size) >= {p.at_least}L * greatest(a_size, b_size)"
-    follow(untried(few.join(rest, "band").filter("a_component <> b_component").filter(fits)))
+    outside = keep(open_.filter("component <> most").groupBy(F.col("most").alias("at"), "doc", "component").agg(F.min("size").alias("size")))
+    if not outside.isEmpty():
+        inside = open_.filter("component = most").groupBy(F.col("most").alias("at"), "doc", "component").agg(F.min("size").alias("size"))
+        found = keep(_met(outside, keep(inside.unionByName(outside)), texts, p, keep))
+        if not found.isEmpty():
+            reached = components(links.union(found), keep)
     grouped = classes.join(reached.select(F.col("node").alias("rep"), "component"), "rep", "left").select("set_id", F.coalesce("component", "rep").alias("component"))
     return sketches.join(grouped, "set_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), (F.coalesce("component", "doc_id") == F.col("doc_id")).alias("kept"))
 
