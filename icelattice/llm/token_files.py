@@ -47,7 +47,7 @@ class TokenFiles:
     shard_bytes: int = 8 << 20
     most_shards: int = 65536
     chunk_ids: int = 1 << 18
-    remember: int = 2_000_000
+    remember: int = 2_500_000
 
 
 # ---------------------------------------------------------------- encoding
@@ -90,17 +90,17 @@ class PieceEncoder:
         starts, ends, owner = starts[use], ends[use], owner[use]
         h = span_hashes(data, starts, ends).view(np.int64)
         h[h == -1] = 0
-        distinct, where, inverse = np.unique(h, return_index=True, return_inverse=True)
         if len(self.sizes) > self.remember:
             self._forget()
-        at = self.known.get(distinct)
-        new = np.flatnonzero(at < 0)
+        piece = self.known.get(h)
+        new = np.flatnonzero(piece < 0)
         if len(new):
+            distinct, where = np.unique(h[new], return_index=True)
+            where = new[where]
             raw = data.tobytes()
-            self._learn(distinct[new], [raw[a:b].decode() for a, b in zip(starts[where[new]].tolist(), ends[where[new]].tolist())])
-            at = self.known.get(distinct)
+            self._learn(distinct, [raw[a:b].decode() for a, b in zip(starts[where].tolist(), ends[where].tolist())])
+            piece[new] = self.known.get(h[new])
         begins = np.cumsum(self.sizes) - self.sizes
-        piece = at[inverse]
         counts = self.sizes[piece]
         total = np.concatenate([[0], np.cumsum(counts)])
         ids = self.flat[np.arange(int(total[-1])) + np.repeat(begins[piece] - total[:-1], counts)]
