@@ -60,10 +60,10 @@ class Repeats:
     length: int = 50
     gram: int = 20
     crowd: int = 512
-    batch_bytes: int = 2 << 20
-    bucket_bytes: int = 4 << 20
-    slice_bytes: int = 1 << 18
-    sort_bytes: int = 1 << 19
+    batch_bytes: int = 1 << 20
+    bucket_bytes: int = 2 << 20
+    slice_bytes: int = 1 << 17
+    sort_bytes: int = 1 << 18
 
 
 def _rolling(data: np.ndarray, k: int) -> np.ndarray:
