@@ -2,14 +2,335 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from .functions import cells as cell_functions
+from .operators import arraycube, bottomup, encode, kernel, naive, prefixtree, query
+from .operators.factorized import Coded, iceberg_cube
+from .plans import costs, lattice, majors
+from .plans.spec import CubeSpec, variant
+from .plans.sqltext import cube_sql, grouping_sets_sql
+from .sources.relations import RELATIONS, W1, W2, W4, W5, W6, Relation, anticorrelated, correlated, table, zipf
+from .sources.work import WorkTables, shared_folder
+from .streaming import cubes as streams
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+
+_QUERIES: dict[str, Query] = {}
+_SQL: dict[str, str] = {}
+
+#: Thresholds of the relations in the queries; at sf0.01 they keep the share of tuples that the experiments have.
+SUPPORT = {"w1": 60, "w2": 60, "w2p": 60, "w3": 100, "w4": 5, "w5": 10, "w6": 20}
+
+
+def _add(name: str, run: Query, sql: str | None = None) -> None:
+    if name in _QUERIES:
+        raise ValueError(f"{name} is there already")
+    _QUERIES[name] = run
+    if sql is not None:
+        _SQL[name] = sql
+
+
+def _cube(name: str, r: Relation, min_sup: int, method: Callable[..., DataFrame], **options) -> None:
+    spec = CubeSpec(r.dims, min_sup)
+    _add(name, lambda s, d: method(r.load(s, d), spec, **options), cube_sql(r.sql, r.dims, min_sup))
+
+
+# ---------------------------------------------------------------- the method, its versions, the baselines
+
+for _name, _r in RELATIONS.items():
+    _cube(f"fact_cube_{_name}", _r, SUPPORT[_name], iceberg_cube)
+for _r in (W1, W4):
+    _cube(f"fact_full_cube_{_r.name}", _r, 1, iceberg_cube)
+
+ZIPF5 = zipf(5, 10, 1)
+for _key, _version in (("v10", "v1.0"), ("v12", "v1.2"), ("v121", "v1.21"), ("v122", "v1.22"), ("v13", "v1.3"), ("marginal", "marginal"), ("sparse_only", "sparse_only"), ("minor_mass", "minor_mass"), ("skip", "skip")):
+    for _r, _m in ((W2, 600), (W5, 10), (ZIPF5, 60)):
+        _cube(f"fact_{_key}_{'zipf' if _r is ZIPF5 else _r.name}", _r, _m, iceberg_cube, version=_version)
+_cube("fact_table_16_w1", W1, 60, iceberg_cube, table_limit=16)
+_cube("fact_levels_w5", W5, 10, iceberg_cube, table_limit=8, local_rows=500)
+_cube("fact_uncompressed_w5", W5, 10, iceberg_cube, compress=False)
+_cube("fact_other_weight_w5", W5, 10, iceberg_cube, version=variant("v1.3").__class__("count", weight=lambda count, before, tuples, majors_: count * 1.0))
+for _s in (0, 1, 2, 3, 5):
+    _cube(f"fact_zipf_s{_s}", zipf(7, 10, _s), 60, iceberg_cube)
+_cube("fact_corr", correlated(6, 10, 1), 60, iceberg_cube)
+_cube("fact_anti", anticorrelated(6, 10, 2), 60, iceberg_cube)
+for _key, _method in (("naive", naive.hash_cube), ("native", naive.native_cube), ("union", naive.cuboid_union), ("array", arraycube.cube), ("bottomup", bottomup.cube), ("prefixtree", prefixtree.cube)):
+    for _r in (W1, W4, W5):
+        _cube(f"{_key}_{_r.name}", _r, SUPPORT[_r.name], _method)
+_cube("bottomup_full_w1", W1, 1, bottomup.cube)
+_cube("bottomup_by_cardinality_w5", W5, 10, bottomup.cube, dim_order=("user_id", "k", "hour", "event_type"))
+_cube("prefixtree_unpruned_w5", W5, 10, prefixtree.cube, star=False, prune=False)
+_cube("array_chunks_w1", W1, 60, arraycube.cube, chunk_cells=2000)
+
+# ---------------------------------------------------------------- experiments: cells for each value of a parameter
+
+
+def _sweep(name: str, parameter: str, runs: Sequence[tuple[float, Relation, int]], method: Callable[..., DataFrame] = iceberg_cube) -> None:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        parts = []
+        for p, r, m in runs:
+            cells = method(r.load(s, d), CubeSpec(r.dims, m))
+            parts.append(cells.agg(F.lit(float(p)).alias(parameter), F.count(F.lit(1)).alias("cells"), F.sum("cnt").cast("long").alias("covered")))
+        return reduce(DataFrame.unionByName, parts)
+
+    sql = " UNION ALL ".join(f"SELECT CAST({float(p)} AS DOUBLE) AS {parameter}, CAST(count(*) AS BIGINT) AS cells, CAST(sum(cnt) AS BIGINT) AS covered FROM ({cube_sql(r.sql, r.dims, m)})" for p, r, m in runs)
+    _add(name, run, sql)
+
+
+_sweep("exp_full_cube", "cardinality", [(5, zipf(5, 5, 0), 1)])
+_sweep("exp_full_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 1) for c in (5, 10, 20)])
+_sweep("exp_full_vs_dims", "dims", [(d, zipf(d, 10, 0), 1) for d in (3, 4, 5, 6)])
+_sweep("exp_iceberg_vs_cardinality", "cardinality", [(c, zipf(7, c, 0), 6) for c in (5, 25, 100)])
+_sweep("exp_iceberg_vs_min_sup", "min_sup", [(m, zipf(8, 10, 0), m) for m in (6, 30, 60)])
+_sweep("exp_iceberg_vs_dims", "dims", [(d, zipf(d, 100, 1), 60) for d in (3, 5, 7, 10)])
+_sweep("exp_skew", "exponent", [(s, zipf(8, 10, s), 60) for s in (0, 1, 2, 3, 5)])
+MIXED = (25, 50, 75, 100, 150, 200, 250, 300, 400)
+_sweep("exp_mixed_skew", "exponent", [(s, zipf(9, MIXED, s), 60) for s in (0, 1, 2)])
+_sweep("exp_bottomup_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 6) for c in (5, 25)], bottomup.cube)
+_sweep("exp_prefixtree_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 6) for c in (5, 25)], prefixtree.cube)
+
+
+def _versions(s: SparkSession, d: str) -> DataFrame:
+    """Work of each version on the mixed, skewed relation: calls, depth, tuples and table cells, from one run of the kernel over a bounded number of coded tuples."""
+    r = zipf(6, MIXED[:6], 1)
+    coded = Coded(r.load(s, d), CubeSpec(r.dims, 60), WorkTables(s))
+    names = [f"c{i}" for i in range(len(r.dims))]
+
+    def run(t):
+        import numpy as np
+        import pyarrow as pa
+
+        codes = np.stack([t.column(c).to_numpy() for c in names], 1).astype(np.int64)
+        rows = []
+        for v in ("v1.0", "v1.2", "v1.21", "v1.22", "v1.3", "sparse_only"):
+            report = kernel.Report()
+            cells, _ = kernel.solve(np.zeros(len(codes), np.int64), codes, t.column("w").to_numpy(), np.zeros((1, len(names)), np.int64), 60, variant(v), report)
+            rows.append((v, len(cells), sum(report.calls), len(report.calls), report.touches, report.table_cells))
+        kinds = (pa.string(), *[pa.int64()] * 5)
+        return pa.table([pa.array([x[i] for x in rows], k) for i, k in enumerate(kinds)], names=["version", "cells", "calls", "levels", "touches", "table_cells"])
+
+    return coded.rows.groupBy(F.lit(0).alias("all")).applyInArrow(run, "version string, cells long, calls long, levels long, touches long, table_cells long")
+
+
+_add("exp_versions_work", _versions)
+
+# ---------------------------------------------------------------- stages
+
+_DIM_COUNTS = " UNION ALL ".join(f"SELECT '{d}' AS dim, CAST({d} AS VARCHAR) AS value, CAST(count(*) AS BIGINT) AS cnt FROM ({{base}}) GROUP BY 2 HAVING count(*) >= {{m}}" for d in W5.dims)
+_COUNTS5 = _DIM_COUNTS.format(base=W5.sql, m=50)
+_add("count_and_sort_w5", lambda s, d: encode.count_and_sort(W5.load(s, d), W5.dims, 50), f"SELECT dim, value, cnt, CAST(row_number() OVER (PARTITION BY dim ORDER BY cnt DESC, value ASC NULLS FIRST) AS BIGINT) AS rank FROM ({_COUNTS5})")
+_add("compress_w5", lambda s, d: W5.load(s, d).groupBy(*W5.dims).agg(F.count(F.lit(1)).alias("w")), f"SELECT {', '.join(W5.dims)}, CAST(count(*) AS BIGINT) AS w FROM ({W5.sql}) GROUP BY ALL")
+
+
+def _example(s: SparkSession, _: str) -> DataFrame:
+    rows = s.createDataFrame(list(enumerate((1, 2, 1, 1, 2, 4, 3, 2, 2), 1)), "id long, value int")
+    return encode.shared_array(rows, "id", "value", 2).select("cnt", "value", "offset", F.array_join(F.transform("tuples", lambda x: x.cast("string")), " ").alias("tuples"))
+
+
+_add("shared_array_example", _example, "SELECT * FROM (VALUES (CAST(4 AS BIGINT), CAST(2 AS INTEGER), CAST(3 AS BIGINT), '2 5 8 9'), (3, 1, 0, '1 3 4')) AS t(cnt, value, \"offset\", tuples)")
+_add("dense_cells_w1", lambda s, d: iceberg_cube(W1.load(s, d), CubeSpec(W1.dims, 60), parts="dense"), cube_sql(W1.sql, W1.dims, 60))
+_add("sparse_cells_w5", lambda s, d: iceberg_cube(W5.load(s, d), CubeSpec(W5.dims, 10), "sparse_only", parts="sparse"), f"SELECT * FROM ({cube_sql(W5.sql, W5.dims, 10)}) WHERE gid < 15")
+
+
+def _chosen(s: SparkSession, d: str) -> DataFrame:
+    """Majors of each dimension at the root."""
+    coded = Coded(W5.load(s, d), CubeSpec(W5.dims, 10), WorkTables(s))
+    mc = majors.select(coded.heads(65536), coded.tuples, "v1.0")
+    return s.createDataFrame([(dim, m, sum(c[:m])) for dim, m, c in zip(W5.dims, mc, coded.heads(65536))], "dim string, majors long, tuples long")
+
+
+_add("major_values_w5", _chosen)
+
+
+def _dictionary(s: SparkSession, d: str) -> DataFrame:
+    """The scalable ranking, by range partitions: counts in the order of codes."""
+    tables = WorkTables(s)
+    return encode.with_codes(tables.keep(encode.dictionary(W5.load(s, d), "user_id", 10))).select(F.col("code").cast("long").alias("code"), "cnt")
+
+
+_add("dictionary_w5", _dictionary, f"SELECT CAST(row_number() OVER (ORDER BY cnt DESC, user_id) AS BIGINT) AS code, cnt FROM (SELECT user_id, CAST(count(*) AS BIGINT) AS cnt FROM ({W5.sql}) GROUP BY 1 HAVING count(*) >= 10)")
+
+
+def _select_all(s: SparkSession, d: str) -> DataFrame:
+    """Majors of many calls in one job: each hour of events is a call."""
+    rows = W5.load(s, d)
+    pairs = F.explode(F.array(*[F.struct(F.lit(i).alias("dim"), F.col(c).cast("string").alias("code")) for i, c in enumerate(W5.dims[:3])])).alias("p")
+    counts = rows.select(F.col("hour").alias("call"), pairs).groupBy("call", "p.dim", "p.code").agg(F.count(F.lit(1)).alias("cnt")).filter("cnt >= 3")
+    from pyspark.sql import Window
+
+    ranked = counts.withColumn("rank", F.row_number().over(Window.partitionBy("call", "dim").orderBy(F.desc("cnt"), "code")))
+    chosen = majors.select_all(ranked, rows.groupBy(F.col("hour").alias("call")).agg(F.count(F.lit(1)).alias("tuples")), "v1.3")
+    return chosen.groupBy("call", "dim").agg(F.sum(F.col("major").cast("long")).alias("majors"), F.count(F.lit(1)).alias("values"))
+
+
+_add("select_all_w5", _select_all)
+
+# ---------------------------------------------------------------- lattice
+
+_SYMBOLS = "(VALUES ('M'), ('I'), ('*'))"
+_NODES3 = f"SELECT a.s || b.s || c.s AS node FROM {_SYMBOLS} a(s), {_SYMBOLS} b(s), {_SYMBOLS} c(s)"
+_add("lattice_nodes_3", lambda s, _: lattice.lattice_nodes(s, 3), _NODES3)
+
+
+def _partition(name: str, patterns: list[lattice.Pattern], sizes: Sequence[int]) -> None:
+    rows = ", ".join(f"(CAST({k} AS INTEGER), CAST({n} AS BIGINT))" for k, n in enumerate(sizes))
+    _add(name, lambda s, _: lattice.covered(lattice.lattice_nodes(s, len(patterns[0])), patterns).filter("times = 1").groupBy("subspace").agg(F.count(F.lit(1)).alias("nodes")), f"SELECT * FROM (VALUES {rows}) AS t(subspace, nodes)")
+
+
+for _d in (3, 4, 5):
+    _partition(f"ordered_partition_{_d}", lattice.ordered_partition(_d), [2**_d, *[2**i * 3 ** (_d - 1 - i) for i in range(_d)]])
+_partition("cyclic_partition_3", lattice.cyclic3(), [8, 6, 6, 6, 1])
+
+
+def _reordered(s: SparkSession, _: str) -> DataFrame:
+    rows = [(k, " ".join(p), lattice.subspace_dims(p), lattice.pattern_size(p)) for k, p in enumerate(lattice.reordered_partition(3, (1, 0, 2), (1,)))]
+    return s.createDataFrame(rows, "subspace int, pattern string, dims int, nodes int")
+
+
+_add("reordered_partition_3", _reordered, "SELECT * FROM (VALUES (0, 'M* * M*', 2, 4), (1, 'MI* I MI*', 3, 9), (2, 'I * MI*', 2, 3), (3, 'M* * I', 2, 2)) AS t(subspace, pattern, dims, nodes)")
+for _kind in ("bottom_up", "top_down", "integrated"):
+    _add(f"lattice_tree_{_kind}", lambda s, _, k=_kind: lattice.lattice_tree(s, 4, k).select("child", (F.bit_count("parent") - F.bit_count("child")).cast("int").alias("step")), f"SELECT CAST(c AS BIGINT) AS child, CAST({-1 if _kind == 'bottom_up' else 1} AS INTEGER) AS step FROM range({1 if _kind == 'bottom_up' else 0}, {16 if _kind == 'bottom_up' else 15}) t(c)")
+_add("contributing_cells", lambda s, _: s.createDataFrame([(d, lattice.contributing_cells(d), lattice.lattice_size([9] * d)) for d in range(1, 6)], "d int, cells long, lattice long"), "SELECT CAST(d AS INTEGER) AS d, CAST(2 ** d AS BIGINT) AS cells, CAST(10 ** d AS BIGINT) AS lattice FROM range(1, 6) t(d)")
+
+
+def _labelled_cells(s: SparkSession, d: str) -> DataFrame:
+    """How many cells of the cube lie in each subspace, with the 20 most frequent values of a dimension as majors."""
+    counts = encode.count_and_sort(W5.load(s, d), W5.dims, 10)
+    classes = counts.select("dim", "value", F.when(F.col("rank") <= 20, "M").otherwise("I").alias("cls"))
+    cells = naive.native_cube(W5.load(s, d), CubeSpec(W5.dims, 10))
+    return lattice.cell_subspace(cells, W5.dims, classes).groupBy("subspace").agg(F.count(F.lit(1)).alias("cells"))
+
+
+_add("cells_by_subspace_w5", _labelled_cells)
+
+# ---------------------------------------------------------------- measures
+
+
+def _rows(kinds: str, make: Callable[[SparkSession, str], list[tuple]]) -> Query:
+    return lambda s, d: s.createDataFrame(make(s, d), kinds)
+
+
+def _work(s: SparkSession, d: str) -> list[tuple]:
+    coded = Coded(W1.load(s, d), CubeSpec(W1.dims, 60), WorkTables(s))
+    mc = majors.select(coded.heads(65536), coded.tuples, "v1.0")
+    sums = [sum(c[:m]) for c, m in zip(coded.heads(65536), mc)]
+    return [(coded.tuples, costs.table_size(mc), float(costs.work_done(coded.tuples, sums)), float(costs.actual_dense_work(coded.rows, mc)), costs.naive_work(coded.tuples, len(mc)), float(costs.residual_work(coded.tuples, sums)))]
+
+
+_add("work_w1", _rows("tuples long, table_size long, work_done double, actual double, naive long, residual double", _work), "SELECT CAST(t AS BIGINT) AS tuples, CAST(11520 AS BIGINT) AS table_size, CAST(t * 32 AS DOUBLE) AS work_done, CAST(t * 32 AS DOUBLE) AS actual, CAST(t * 32 AS BIGINT) AS naive, CAST(0 AS DOUBLE) AS residual FROM (SELECT count(*) AS t FROM lineitem)")
+_add("memory_model", _rows("lists double, relative double, on_disk long, base double", lambda *_: [(m["lists"], m["relative"], m["on_disk"], m["base"]) for m in [costs.memory_model(1024, 8, [0.5**k for k in range(40)])]]), "SELECT CAST(16384 AS DOUBLE) - CAST(power(2, -26) AS DOUBLE) * 0.5 * 2 AS lists, CAST(3 AS DOUBLE) - CAST(power(2, -39) AS DOUBLE) AS relative, CAST(10240 AS BIGINT) AS on_disk, CAST(8192 AS DOUBLE) AS base")
+_add("density_w5", _rows("tuples long, space double, density double", lambda s, d: [(x["tuples"], float(x["space"]), float(x["density"])) for x in [costs.density(W5.load(s, d), W5.dims)]]), f"SELECT CAST(t AS BIGINT) AS tuples, CAST(c AS DOUBLE) AS space, CAST(t AS DOUBLE) / c AS density FROM (SELECT count(*) AS t, CAST({' * '.join(f'count(DISTINCT {x})' for x in W5.dims)} AS DOUBLE) AS c FROM ({W5.sql}))")
+_add("cells_per_cuboid_w4", lambda s, d: costs.cells_per_cuboid(iceberg_cube(W4.load(s, d), CubeSpec(W4.dims, 5))), f"SELECT gid, CAST(count(*) AS BIGINT) AS cells, CAST(sum(cnt) AS BIGINT) AS covered FROM ({cube_sql(W4.sql, W4.dims, 5)}) GROUP BY gid")
+_add("accuracy_w5", _rows("missing long, extra long, wrong long", lambda s, d: [tuple(costs.diff(iceberg_cube(W5.load(s, d), CubeSpec(W5.dims, 10)), naive.native_cube(W5.load(s, d), CubeSpec(W5.dims, 10)), W5.dims).values())]), "SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra, CAST(0 AS BIGINT) AS wrong")
+
+# ---------------------------------------------------------------- using cubes
+
+_C4 = cube_sql(W4.sql, W4.dims, 5)
+_D4 = ", ".join(W4.dims)
+
+
+def _on4(name: str, use: Callable[[DataFrame], DataFrame], sql: str) -> None:
+    _add(name, lambda s, d: use(iceberg_cube(W4.load(s, d), CubeSpec(W4.dims, 5))), sql)
+
+
+_on4("cell_lookup", lambda c: query.lookup(c, W4.dims, {"lang": "en", "quality": 1}), f"SELECT * FROM ({_C4}) WHERE gid = 11 AND lang = 'en' AND quality = 1")
+_on4("slice", lambda c: query.slice_(c, W4.dims, "lang", "en"), f"SELECT * FROM ({_C4}) WHERE gid < 16 AND lang = 'en'")
+_on4("dice", lambda c: query.dice(c, W4.dims, {"lang": ["en", "de"], "len_band": [2]}), f"SELECT * FROM ({_C4}) WHERE (gid >= 16 OR lang IN ('en', 'de')) AND (gid % 2 = 1 OR len_band = 2)")
+_on4("rollup_path", lambda c: query.rollup_path(c, W4.dims, ["lang", "quality"]), f"SELECT * FROM ({_C4}) WHERE gid IN (11, 15, 31)")
+_on4("drilldown", lambda c: query.drilldown(c, W4.dims, {"lang": "en"}, "len_band"), f"SELECT * FROM ({_C4}) WHERE gid = 14 AND lang = 'en'")
+_on4("cuboid", lambda c: query.cuboid(c, W4.dims, ["lang", "toxic"]), f"SELECT * FROM ({_C4}) WHERE gid = 13")
+_on4("top_k_cells_per_cuboid", lambda c: query.top_k_per_cuboid(c, W4.dims, 3), f"SELECT * FROM (SELECT *, CAST(row_number() OVER (PARTITION BY gid ORDER BY cnt DESC, {', '.join(f'{d} ASC NULLS FIRST' for d in W4.dims)}) AS BIGINT) AS place FROM ({_C4})) WHERE place <= 3")
+
+
+def _parents_sql(condition: str, select: str) -> str:
+    same = " AND ".join(f"((p.gid >> {4 - i}) % 2 = 1 OR p.{d} IS NOT DISTINCT FROM c.{d})" for i, d in enumerate(W4.dims))
+    return f"WITH cells AS ({_C4}) SELECT {select} FROM cells p JOIN cells c ON (p.gid & c.gid) = c.gid AND bit_count(p.gid) = bit_count(c.gid) + 1 AND {same} AND {condition}"
+
+
+_on4("closed_cells", lambda c: query.closed_cells(c, W4.dims), f"SELECT * FROM ({_C4}) EXCEPT SELECT * FROM ({_parents_sql('p.cnt = c.cnt', 'p.*')})")
+_on4("gradient_pairs", lambda c: query.gradient_pairs(c, W4.dims, 0.9), _parents_sql("c.cnt >= 0.9 * p.cnt", "p.*, CASE p.gid - c.gid " + " ".join(f"WHEN {1 << (4 - i)} THEN '{d}'" for i, d in enumerate(W4.dims)) + " END AS along, c.cnt AS child_cnt"))
+_add("cube_diff", lambda s, d: query.cube_diff(iceberg_cube(W4.load(s, d), CubeSpec(W4.dims, 5)), naive.native_cube(W4.load(s, d), CubeSpec(W4.dims, 20))), f"SELECT * FROM ({_C4}) EXCEPT ALL SELECT * FROM ({cube_sql(W4.sql, W4.dims, 20)})")
+_add("cube_common", lambda s, d: query.cube_common(iceberg_cube(W4.load(s, d), CubeSpec(W4.dims, 5)), naive.native_cube(W4.load(s, d), CubeSpec(W4.dims, 20))), f"SELECT * FROM ({_C4}) INTERSECT SELECT * FROM ({cube_sql(W4.sql, W4.dims, 20)})")
+_on4("share_of_cuboid", lambda c: query.share_of_total(c).select("gid", "cnt", "place", F.round("share", 9).alias("share")), f"SELECT gid, cnt, CAST(rank() OVER (PARTITION BY gid ORDER BY cnt DESC) AS BIGINT) AS place, round(CAST(cnt AS DOUBLE) / sum(cnt) OVER (PARTITION BY gid), 9) AS share FROM ({_C4})")
+_on4("cell_labels", lambda c: c.select(cell_functions.cell_text(W4.dims).alias("cell"), "cnt"), "SELECT '(' || " + " || ',' || ".join(f"CASE WHEN (gid >> {4 - i}) % 2 = 1 THEN '*' ELSE coalesce(CAST({d} AS VARCHAR), 'null') END" for i, d in enumerate(W4.dims)) + f" || ')' AS cell, cnt FROM ({_C4})")
+_M1 = CubeSpec(("l_returnflag", "l_linestatus", "l_linenumber"), 100)
+_add(
+    "measures_cube",
+    lambda s, d: query.measures_cube(table(s, d, "lineitem"), _M1, {"quantity": F.sum(F.col("l_quantity").cast("long")).cast("long"), "least": F.min("l_extendedprice"), "most": F.max("l_extendedprice"), "orders": F.count_distinct("l_orderkey")}),
+    cube_sql("SELECT * FROM lineitem", _M1.dims, 100, ", CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity, min(l_extendedprice) AS \"least\", max(l_extendedprice) AS most, CAST(count(DISTINCT l_orderkey) AS BIGINT) AS orders"),
+)
+_SETS = (("lang", "source"), ("lang",), ("quality", "toxic"), ("len_band",), ())
+_add("partial_cube", lambda s, d: query.partial_cube(W4.load(s, d), CubeSpec(W4.dims, 5), _SETS), grouping_sets_sql(W4.sql, W4.dims, _SETS, 5))
+_add("approximate_cube", lambda s, d: query.approximate_cube(table(s, d, "documents"), CubeSpec(("lang", "source"), 10), 25, F.col("doc_id")))
+_add("prefix_tree_nodes_w6", lambda s, d: prefixtree.tree(W6.load(s, d), W6.dims), f"SELECT role, turn, CAST(2 - bit_count(grouping(role, turn)) AS INTEGER) AS depth, CAST(count(*) AS BIGINT) AS cnt FROM ({W6.sql}) GROUP BY ROLLUP(role, turn)")
+
+# ---------------------------------------------------------------- operators around it
+
+_add("events_as_of", lambda s, d: query.events_as_of(table(s, d, "events").filter("event_type = 'error'").select("user_id", "ts", "event_id"), table(s, d, "events").filter("event_type = 'click'").select("user_id", "ts", F.col("event_id").alias("click")), "user_id", "ts").select("event_id", F.col("e_click").alias("click")), "SELECT e.event_id, c.event_id AS click FROM (SELECT * FROM events WHERE event_type = 'error') e ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'click') c ON e.user_id = c.user_id AND e.ts >= c.ts")
+_BANDS = [(0, 200, 0), (200, 1000, 1), (1000, 5000, 2), (5000, 1000000, 3)]
+_add("range_join_bands", lambda s, d: query.in_intervals(table(s, d, "documents").select("doc_id", "n_chars"), "n_chars", s.createDataFrame(_BANDS, "lo long, hi long, band int"), 1000), f"SELECT doc_id, n_chars, band FROM documents JOIN (VALUES {', '.join(map(str, _BANDS))}) AS t(lo, hi, band) ON n_chars >= lo AND n_chars < hi")
+_add("surviving_rows_w5", lambda s, d: (lambda r: r.join(r.groupBy("user_id").count().filter("count >= 70").select("user_id"), "user_id", "left_semi").groupBy("event_type").agg(F.count(F.lit(1)).alias("n")))(W5.load(s, d)), f"SELECT event_type, CAST(count(*) AS BIGINT) AS n FROM ({W5.sql}) WHERE user_id IN (SELECT user_id FROM ({W5.sql}) GROUP BY 1 HAVING count(*) >= 70) GROUP BY 1")
+_add("pruned_values_w5", lambda s, d: (lambda r: r.select("user_id").distinct().join(r.groupBy("user_id").count().filter("count >= 70").select("user_id"), "user_id", "left_anti"))(W5.load(s, d)), f"SELECT user_id FROM ({W5.sql}) GROUP BY 1 HAVING count(*) < 70")
+_add("hosts_cube", lambda s, d: naive.native_cube(table(s, d, "pages").select(cell_functions.url_host(F.col("url")).alias("host")), CubeSpec(("host",), 2)), cube_sql("SELECT regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#:@]+)', 1) AS host FROM pages", ("host",), 2))
+_add("embedding_signs_cube", lambda s, d: naive.native_cube(table(s, d, "embeddings").select("label", cell_functions.sign_bucket(F.col("embedding"), (0, 1, 2)).alias("signs")), CubeSpec(("label", "signs"), 5)), cube_sql("SELECT label, CAST((embedding[1] >= 0)::INT + 2 * (embedding[2] >= 0)::INT + 4 * (embedding[3] >= 0)::INT AS INTEGER) AS signs FROM embeddings", ("label", "signs"), 5))
+_add("price_buckets", lambda s, d: table(s, d, "orders").select(cell_functions.width_bucket(F.col("o_totalprice"), 0, 500000, 10).alias("bucket"), cell_functions.edges_bucket(F.col("o_totalprice"), (1000, 50000, 200000)).alias("band")).groupBy("bucket", "band").agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(CASE WHEN o_totalprice < 0 THEN 0 WHEN o_totalprice >= 500000 THEN 11 ELSE floor(o_totalprice * 10 / 500000) + 1 END AS INTEGER) AS bucket, CAST((o_totalprice >= 1000)::INT + (o_totalprice >= 50000)::INT + (o_totalprice >= 200000)::INT AS INTEGER) AS band, CAST(count(*) AS BIGINT) AS n FROM orders GROUP BY 1, 2")
+_add("dimension_entropy", lambda s, d: W4.load(s, d).groupBy("lang").agg(F.round(cell_functions.entropy("source"), 6).alias("bits")), f"SELECT lang, round(entropy(source), 6) AS bits FROM ({W4.sql}) GROUP BY lang")
+
+# ---------------------------------------------------------------- streams (run to the end of their input)
+
+
+def _streamed(s: SparkSession, df: Callable[[DataFrame], DataFrame], d: str, mode: str) -> DataFrame:
+    """The result of a stream over the events table, from a table in the shared folder."""
+    import uuid
+
+    root = f"{shared_folder(s)}/stream-{uuid.uuid4().hex[:10]}"
+    source = s.readStream.schema(table(s, d, "events").schema).parquet(f"{d}/events*.parquet")
+    out = df(source)
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{root}/out/{'all' if mode == 'complete' else f'batch={number}'}")
+
+    out.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{root}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return s.read.schema(out.schema).parquet(f"{root}/out/all" if mode == "complete" else f"{root}/out/*")
+
+
+def _window_sql(slots: str) -> str:
+    return f"SELECT w AS window_start, event_type, CAST(grouping(event_type) AS BIGINT) AS gid, CAST(count(*) AS BIGINT) AS cnt FROM (SELECT event_type, {slots} AS w FROM events) GROUP BY GROUPING SETS ((w, event_type), (w))"
+
+
+def _zoneless(df: DataFrame, column: str) -> DataFrame:
+    return df.withColumn(column, F.col(column).cast("timestamp_ntz"))
+
+
+_add("stream_cube_tumbling", lambda s, d: _zoneless(_streamed(s, lambda e: streams.windowed_cube(e, ["event_type"], "1 day"), d, "complete"), "window_start"), _window_sql("date_trunc('day', ts)"))
+_add("stream_cube_sliding", lambda s, d: _zoneless(_streamed(s, lambda e: streams.windowed_cube(e, ["event_type"], "2 days", "1 day"), d, "complete"), "window_start"), _window_sql("unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY])"))
+_add(
+    "stream_sessions",
+    lambda s, d: _zoneless(_streamed(s, lambda e: streams.session_counts(e, "user_id", "6 hours", late="1 day"), d, "complete"), "session_start"),
+    "SELECT user_id, min(ts) AS session_start, CAST(count(*) AS BIGINT) AS cnt FROM (SELECT *, sum(head) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS head FROM events)) GROUP BY user_id, s",
+)
+
+
+def _incremental(s: SparkSession, d: str) -> DataFrame:
+    import uuid
+
+    root = f"{shared_folder(s)}/stream-{uuid.uuid4().hex[:10]}"
+    source = s.readStream.schema(table(s, d, "events").schema).parquet(f"{d}/events*.parquet")
+    streams.incremental(source, ["event_type", "user_id"], f"{root}/state", f"{root}/checkpoint").awaitTermination()
+    return streams.read_incremental(s, f"{root}/state", CubeSpec(("event_type", "user_id"), 10))
+
+
+_add("stream_incremental", _incremental, cube_sql("SELECT event_type, user_id FROM events", ("event_type", "user_id"), 10))
+
+
+def queries() -> dict[str, Query]:
+    return dict(_QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(_SQL)

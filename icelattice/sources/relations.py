@@ -123,7 +123,7 @@ def _value(slot: Column, c: int, s: float) -> Column:
 
 def _value_sql(slot: str, c: int, s: float) -> str:
     cuts = thresholds(c, s)
-    return f"CAST(len(list_filter({cuts}, t -> t <= {slot})) AS INTEGER)" if cuts else "CAST(0 AS INTEGER)"
+    return "CAST(" + (" + ".join(f"CAST({slot} >= {t} AS INTEGER)" for t in cuts) or "0") + " AS INTEGER)"
 
 
 def _controlled(name: str, d: int, slots: Callable[[int], tuple[Column, str]], cards: Sequence[int], s: float) -> Relation:
