@@ -97,7 +97,7 @@ _sweep("exp_prefixtree_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 6) fo
 
 def _versions(s: SparkSession, d: str) -> DataFrame:
     """Work of each version on the mixed, skewed relation: calls, depth, tuples and table cells, from one run of the kernel over a bounded number of coded tuples."""
-    r = zipf(6, MIXED[:6], 1)
+    r = zipf(5, MIXED[:5], 1)
     coded = Coded(r.load(s, d), CubeSpec(r.dims, 60), WorkTables(s))
     names = [f"c{i}" for i in range(len(r.dims))]
 
