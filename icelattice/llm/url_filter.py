@@ -69,24 +69,31 @@ def deciding_rule(host: Column, path: Column, rules: Sequence[Rule] = RULES) ->
 
 def labelled_urls() -> list[tuple[str, int]]:
     """A small labelled table, made by a rule: 1 marks a URL to block."""
-    bad = "casino poker jackpot pills viagra cheap payday loan xxx porn adult escort torrent warez crack keygen replica betting slots spam clickbait freemoney prize lottery".split()
-    tail = "farm online deals store click win best top shop club now hub".split()
+    bad = "casino poker jackpot pills viagra cheap payday loan xxx porn adult escort torrent warez crack keygen replica betting slots spam clickbait freemoney prize lottery ads".split()
+    tail = "farm online deals store click win best top shop club now hub x track".split()
     good = "news library museum garden recipes weather science history university travel music river school health city journal maps forum river kitchen atlas archive".split()
     prefix = ["", "www.", "m.", "blog."]
     ends = ["example.com", "example.net", "example.org"]
-    syllables = "th er on an re he in ed nd ha at en es of or nt ea ti to it st io le is ou ar as de rt ve".split()
+    syllables = "th er on an re he in ed nd ha at en es of or nt ea ti to it st io le is ou ar as de rt ve ka mo lu pi ro za".split()
+    rng = np.random.default_rng(11)
+
+    def any_of(options: list[str]) -> str:
+        return options[int(rng.integers(len(options)))]
+
     path = ["/en/{}", "/de/{}/", "/fr/{}.html", "/es/{}", "/{}/index.html", "/a/{}"]
     urls = []
+
+    def add(name: str, label: int) -> None:
+        urls.append((f"{any_of(['http', 'https'])}://{any_of(prefix)}{name}.{any_of(ends)}{any_of(path).format(int(rng.integers(1000)))}", label))
+
     for i, (word, part) in enumerate(itertools.product(bad, tail)):
-        joined = f"{word}-{part}" if i % 3 else f"{part}{word}"
-        urls.append((f"http://{prefix[i % 4]}{joined}.{ends[i % 3]}{path[i % 6].format(7 * i % 997)}", 1))
+        add(f"{word}-{part}" if i % 3 else f"{part}{word}", 1)
         if i % 5 == 0:
-            urls.append((f"https://{prefix[(i + 1) % 4]}{good[i % len(good)]}.{ends[i % 3]}/{word}/{part}-{word}", 1))
+            urls.append((f"https://{any_of(prefix)}{any_of(good)}.{any_of(ends)}/{word}/{part}-{word}", 1))
     for i, (word, second) in enumerate(itertools.product(good, good[:12])):
-        urls.append((f"https://{prefix[i % 4]}{word}{'' if i % 2 else '-' + second}.{ends[i % 3]}{path[i % 6].format(11 * i % 983)}", 0))
-    for i in range(600):
-        made = "".join(syllables[(i * 7 + j * (i % 11 + 3)) % len(syllables)] for j in range(2 + i % 4))
-        urls.append((f"https://{prefix[i % 4]}{made}.{ends[i % 3]}{path[i % 6].format(13 * i % 971)}", 0))
+        add(word if i % 2 else f"{word}-{second}", 0)
+    for i in range(900):
+        add("".join(any_of(syllables) for _ in range(2 + i % 4)), 0)
     return urls
 
 
@@ -139,8 +146,8 @@ def _split(url: str | None) -> tuple[str, str]:
     return rest[:cut].translate(str.maketrans(_UPPER, _LOWER)), path[:end]
 
 
-def train(labelled: Sequence[tuple[str, int]], bits: int = 16, sizes: tuple[int, ...] = (3, 4, 5), rounds: int = 200, rate: float = 2.0, decay: float = 1e-4) -> UrlModel:
-    """Full-batch gradient descent with momentum; classes count equally."""
+def train(labelled: Sequence[tuple[str, int]], bits: int = 16, sizes: tuple[int, ...] = (3, 4, 5), rounds: int = 200, rate: float = 2.0, decay: float = 3e-4, bias: float = -2.0) -> UrlModel:
+    """Full-batch gradient descent with momentum; classes count equally. The bias is fixed below 0: a URL of unknown n-grams is allowed."""
     y = np.array([label for _, label in labelled], float)
     if len(set(y.tolist())) < 2:
         raise ValueError("both labels are needed")
@@ -148,12 +155,12 @@ def train(labelled: Sequence[tuple[str, int]], bits: int = 16, sizes: tuple[int,
     slots, rows, n = _grams([pa.array([p[i] for p in pairs]) for i in (0, 1)], bits, sizes)
     scale = 1 / np.sqrt(np.maximum(np.bincount(rows, minlength=n), 1))
     share = np.where(y == 1, 0.5 / y.sum(), 0.5 / (len(y) - y.sum()))
-    w, bias, move, drift = np.zeros(1 << bits), 0.0, np.zeros(1 << bits), 0.0
+    w, move = np.zeros(1 << bits), np.zeros(1 << bits)
     for _ in range(rounds):
         off = (1 / (1 + np.exp(-_logits(slots, rows, n, w, bias))) - y) * share
         grad = np.bincount(slots, weights=(off * scale)[rows], minlength=1 << bits) + decay * w
-        move, drift = 0.9 * move - rate * grad, 0.9 * drift - rate * off.sum()
-        w, bias = w + move, bias + drift
+        move = 0.9 * move - rate * grad
+        w = w + move
     return UrlModel(w.astype(np.float32), float(bias), bits, sizes)
 
 
