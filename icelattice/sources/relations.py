@@ -126,14 +126,14 @@ def _value_sql(slot: str, c: int, s: float) -> str:
     return "CAST(" + (" + ".join(f"CAST({slot} >= {t} AS INTEGER)" for t in cuts) or "0") + " AS INTEGER)"
 
 
-def _controlled(name: str, d: int, slots: Callable[[int], tuple[Column, str]], cards: Sequence[int], s: float) -> Relation:
+def _controlled(name: str, d: int, slot: Callable[[int], Column], slot_sql: Callable[[int], str], cards: Sequence[int], s: float) -> Relation:
     dims = tuple(f"d{j + 1}" for j in range(d))
     # slots are columns of their own, so that each is computed once
-    inner = ", ".join(f"{slots(j)[1]} AS u{j + 1}" for j in range(d))
+    inner = ", ".join(f"{slot_sql(j)} AS u{j + 1}" for j in range(d))
     outer = ", ".join(f"{_value_sql(f'u{j + 1}', cards[j], s)} AS {dims[j]}" for j in range(d))
 
     def load(spark: SparkSession, sf: str) -> DataFrame:
-        base = table(spark, sf, "lineitem").select(*[slots(j)[0].alias(f"u{j + 1}") for j in range(d)])
+        base = table(spark, sf, "lineitem").select(*[slot(j).alias(f"u{j + 1}") for j in range(d)])
         return base.select(*[_value(F.col(f"u{j + 1}"), cards[j], s).alias(dims[j]) for j in range(d)])
 
     return Relation(name, dims, load, f"SELECT {outer} FROM (SELECT {inner} FROM lineitem)")
@@ -142,24 +142,32 @@ def _controlled(name: str, d: int, slots: Callable[[int], tuple[Column, str]], c
 def zipf(d: int, c: int | Sequence[int], s: float) -> Relation:
     """Independent dimensions; c is one cardinality or one for each dimension."""
     cards = [c] * d if isinstance(c, int) else list(c)
-    return _controlled(f"zipf_{d}_{c}_{s}", d, lambda j: (_slot(j + 1), _slot_sql(j + 1)), cards, s)
+    return _controlled(f"zipf_{d}_{c}_{s}", d, lambda j: _slot(j + 1), lambda j: _slot_sql(j + 1), cards, s)
 
 
 def correlated(d: int, c: int, s: float, percent: int = 80) -> Relation:
     """Best case: in so many percent of the tuples all dimensions take their value from one slot, so frequent values meet."""
-    common, csql = _slot("all"), _slot_sql("all")
-
-    def slot(j: int) -> tuple[Column, str]:
-        cut = SLOTS * percent // 100
-        return F.when(_slot(f"r{j + 1}") < cut, common).otherwise(_slot(j + 1)), f"CASE WHEN {_slot_sql(f'r{j + 1}')} < {cut} THEN {csql} ELSE {_slot_sql(j + 1)} END"
-
-    return _controlled("corr", d, slot, [c] * d, s)
+    cut = SLOTS * percent // 100
+    return _controlled(
+        "corr",
+        d,
+        lambda j: F.when(_slot(f"r{j + 1}") < cut, _slot("all")).otherwise(_slot(j + 1)),
+        lambda j: f"CASE WHEN {_slot_sql(f'r{j + 1}')} < {cut} THEN {_slot_sql('all')} ELSE {_slot_sql(j + 1)} END",
+        [c] * d,
+        s,
+    )
 
 
 def anticorrelated(d: int, c: int, s: float) -> Relation:
     """Worst case: where one half of the dimensions has frequent values, the other has rare ones."""
-    common, csql = _slot("all"), _slot_sql("all")
-    return _controlled("anti", d, lambda j: (common, csql) if j % 2 == 0 else (F.lit(SLOTS - 1) - common, f"({SLOTS - 1} - {csql})"), [c] * d, s)
+    return _controlled(
+        "anti",
+        d,
+        lambda j: _slot("all") if j % 2 == 0 else F.lit(SLOTS - 1) - _slot("all"),
+        lambda j: _slot_sql("all") if j % 2 == 0 else f"({SLOTS - 1} - {_slot_sql('all')})",
+        [c] * d,
+        s,
+    )
 
 
 RELATIONS = {r.name: r for r in (W1, W2, W2P, W3, W4, W5, W6)}

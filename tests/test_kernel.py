@@ -130,3 +130,14 @@ def test_specs_are_checked():
         CubeSpec(("a",), 0)
     with pytest.raises(ValueError):
         variant("v9")
+
+
+def test_entry_is_read_without_a_session():
+    """Names and SQL are there before any Spark session is."""
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    root = Path(__file__).resolve().parent.parent
+    said = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), set(e.oracle_sql()) <= set(e.queries()))"], cwd=root, capture_output=True, text=True)
+    assert said.returncode == 0 and said.stdout.split()[1] == "True", said.stderr[-500:]
