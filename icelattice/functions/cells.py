@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 from pyspark.sql.udtf import UserDefinedTableFunction
 
 
@@ -52,7 +53,7 @@ def sign_bucket(vector: Column, places: Sequence[int]) -> Column:
     return total.cast("int")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def entropy(codes: pd.Series) -> float:
     """Entropy in bits of a group's values (a grouped aggregate)."""
     p = codes.value_counts(dropna=False).to_numpy(dtype=float)
