@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..plans.spec import VARIANTS, CubeSpec
 from ..sources.work import WorkTables
 from . import encode
-from .factorized import BUCKET_ROWS, LOCAL_ROWS, Coded, _finish
+from .factorized import BUCKET_ROWS, LOCAL_ROWS, Coded, _finish, buckets
 
 
 def split(rows: DataFrame, n: int) -> DataFrame:
@@ -45,7 +45,7 @@ def cube(df: DataFrame, spec: CubeSpec, dim_order: tuple[str, ...] | None = None
         small = below.join(counts.filter(F.col("rows") <= local_rows).select("key"), "key", "left_semi").drop("last")
         total = counts.filter(F.col("rows") <= local_rows).agg(F.sum("rows").alias("n")).first()["n"] or 0
         if total:
-            out = out.unionByName(_finish(small, n, m, VARIANTS["sparse_only"], -(-total // bucket_rows)))
+            out = out.unionByName(_finish(small, n, m, VARIANTS["sparse_only"], buckets(df.sparkSession, total, bucket_rows)))
         large = counts.filter(F.col("rows") > local_rows)
         if large.isEmpty():
             break

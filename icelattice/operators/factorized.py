@@ -37,12 +37,20 @@ BUCKET_ROWS = 400_000
 SMALL_DICTIONARIES = 100_000
 
 
+def _computed(df: DataFrame) -> bool:
+    """Whether a relation is more than columns of a table: joins, aggregates or expressions."""
+    plan = df._jdf.queryExecution().optimizedPlan().toString().strip()
+    return " AS " in plan or plan.count("\n") > 1
+
+
 class Coded:
     """A relation in codes: dictionaries (code, value, cnt), tuples with weights, and what is known of the counts."""
 
     def __init__(self, df: DataFrame, spec: CubeSpec, tables: WorkTables, compress: bool = True, small: int = SMALL_DICTIONARIES):
         self.spec = spec
         base = df.select(*[F.col(f"`{d}`") for d in spec.dims])
+        if _computed(base):  # read twice, so computed once
+            base = tables.keep(base.toDF(*[f"d{i}" for i in range(spec.n)])).toDF(*spec.dims)
         self.small = self._rank_here(base, small)
         if not self.small:
             self.dictionaries = [tables.keep(encode.with_codes(tables.keep(encode.dictionary(base, d, spec.min_sup)))) for d in spec.dims]
@@ -91,6 +99,11 @@ class Coded:
         return [int(d.filter(F.col("cnt") > tuples).count()) for d in self.dictionaries]
 
 
+def buckets(spark, rows: int, bucket_rows: int) -> int:
+    """Buckets of at most about bucket_rows rows, and enough of them to keep all cores busy where there is work for them."""
+    return max(-(-rows // bucket_rows), min(spark.sparkContext.defaultParallelism, -(-rows // 10_000)))
+
+
 def _finish(calls: DataFrame, n: int, min_sup: int, v: Variant, n_buckets: int) -> DataFrame:
     """Cells of calls (key, c0.., w) that fit in a task, bucket by bucket."""
     names = [f"c{i}" for i in range(n)]
@@ -166,7 +179,7 @@ def iceberg_codes(coded: Coded, v: Variant, tables: WorkTables, local_rows: int
             for i in range(n):
                 if big[i] > mc[i]:
                     is_big = is_big | ((F.col("dim") == i) & (F.col("code") <= big[i]))
-            n_buckets = -(-sum(min(m, coded.distinct) for m in mass) // bucket_rows)
+            n_buckets = buckets(coded.rows.sparkSession, sum(min(m, coded.distinct) for m in mass), bucket_rows)
             small = calls if not any(b > m for b, m in zip(big, mc)) else calls.filter(~is_big)
             out.append(_finish(small.drop("dim", "code"), n, spec.min_sup, v, n_buckets))
             level = calls.filter(is_big).drop("dim", "code") if any(b > m for b, m in zip(big, mc)) else None
@@ -177,7 +190,7 @@ def iceberg_codes(coded: Coded, v: Variant, tables: WorkTables, local_rows: int
                 rest = below.join(large, "key", "left_anti")
                 total = rest.agg(F.count(F.lit(1)).alias("n")).first()["n"]
                 if total:
-                    out.append(_finish(rest, n, spec.min_sup, v, -(-total // bucket_rows)))
+                    out.append(_finish(rest, n, spec.min_sup, v, buckets(coded.rows.sparkSession, total, bucket_rows)))
                 level = below.join(large, "key", "left_semi")
     cells = out[0]
     for more in out[1:]:

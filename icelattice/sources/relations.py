@@ -118,6 +118,11 @@ def _value(slot: Column, c: int, s: float) -> Column:
     cuts = thresholds(c, s)
     if not cuts:
         return F.lit(0).cast("int")
+    if len(cuts) <= 64:  # comparisons stay in generated code
+        total = F.lit(0)
+        for t in cuts:
+            total = total + (slot >= t).cast("int")
+        return total.cast("int")
     return F.size(F.filter(F.array(*[F.lit(t).cast("long") for t in cuts]), lambda t: t <= slot)).cast("int")
 
 
