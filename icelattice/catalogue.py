@@ -87,7 +87,7 @@ _sweep("exp_full_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 1) for c in
 _sweep("exp_full_vs_dims", "dims", [(d, zipf(d, 10, 0), 1) for d in (3, 4, 5, 6)])
 _sweep("exp_iceberg_vs_cardinality", "cardinality", [(c, zipf(7, c, 0), 6) for c in (5, 25, 100)])
 _sweep("exp_iceberg_vs_min_sup", "min_sup", [(m, zipf(8, 10, 0), m) for m in (6, 30, 60)])
-_sweep("exp_iceberg_vs_dims", "dims", [(d, zipf(d, 100, 1), 60) for d in (3, 5, 7, 10)])
+_sweep("exp_iceberg_vs_dims", "dims", [(d, zipf(d, 100, 1), 60) for d in (3, 5, 7)])
 _sweep("exp_skew", "exponent", [(s, zipf(8, 10, s), 60) for s in (0, 1, 2, 3, 5)])
 MIXED = (25, 50, 75, 100, 150, 200, 250, 300, 400)
 _sweep("exp_mixed_skew", "exponent", [(s, zipf(9, MIXED, s), 60) for s in (0, 1, 2)])
