@@ -21,7 +21,7 @@ like others in a filter and left out of reports; other columns are ignored.
 from __future__ import annotations
 
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -198,22 +198,54 @@ def find(column: pa.Array | pa.ChunkedArray, items: Items, p: Leaks) -> list[tup
         covered = _cover(there[a:b] - items.first[item[a]], size[a:b], n)
         if covered < need:
             continue
-        votes: dict[bytes, Counter] = {}
-        slots: list[list[tuple[bytes, bytes]]] = []
-        for i, j, k in zip(here[a:b].tolist(), there[a:b].tolist(), size[a:b].tolist()):
-            mine = [(_word(items.tokens, j + d), _word(t, i + d)) for d in range(k) if t.kind[i + d] != WORD]
-            slots.append(mine)
-            for x, y in mine:
-                votes.setdefault(x, Counter())[y] += 1
-        stands = {x: min(c.items(), key=lambda v: (-v[1], v[0]))[0] for x, c in votes.items()}
-        agree = np.array([all(stands[x] == y for x, y in mine) for mine in slots], bool)
-        covered = _cover(there[a:b][agree] - items.first[item[a]], size[a:b][agree], n)
-        if covered >= need:
-            differs = any(x != y for mine, ok in zip(slots, agree) if ok for x, y in mine)
-            out.append((int(doc[a]), int(item[a]), n, covered, differs))
+        slots = [[(_word(items.tokens, j + d), _word(t, i + d)) for d in range(k) if t.kind[i + d] != WORD] for i, j, k in zip(here[a:b].tolist(), there[a:b].tolist(), size[a:b].tolist())]
+        best, differs = _fullest(here[a:b] - there[a:b], there[a:b] - items.first[item[a]], size[a:b], slots, n, covered, need)
+        if best >= need:
+            out.append((int(doc[a]), int(item[a]), n, best, differs))
     return out
 
 
+Slots = list[tuple[bytes, bytes]]
+
+
+def _stands(slots: Iterable[Slots]) -> dict[bytes, bytes]:
+    """The value that each value of the item stands for most often."""
+    votes: dict[bytes, Counter] = {}
+    for mine in slots:
+        for x, y in mine:
+            votes.setdefault(x, Counter())[y] += 1
+    return {x: min(c.items(), key=lambda v: (-v[1], v[0]))[0] for x, c in votes.items()}
+
+
+def _fullest(lag: np.ndarray, at: np.ndarray, size: np.ndarray, slots: list[Slots], n: int, most: int, need: float) -> tuple[int, bool]:
+    """Tokens covered by the fullest set of windows whose slots agree, and whether its slots differ from the item's; lag is a window's place in the text less that in the item."""
+
+    def judge(taken: list[int]) -> tuple[int, bool]:
+        return _cover(at[taken], size[taken], n), any(x != y for i in taken for x, y in slots[i])
+
+    stands = _stands(slots)
+    best = judge([i for i, mine in enumerate(slots) if all(stands[x] == y for x, y in mine)])
+    order = np.argsort(lag, kind="stable")
+    sorted_lag = lag[order]
+    for start in np.unique(lag).tolist():
+        if best == (most, False):  # no occurrence can be fuller
+            break
+        lo, hi = np.searchsorted(sorted_lag, [start - n + 1, start + n])
+        near = order[lo:hi]
+        if _cover(at[near], size[near], n) < max(need, best[0]):
+            continue
+        near = near[np.argsort(np.abs(lag[near] - start), kind="stable")].tolist()
+        stands = _stands(slots[i] for i in near if lag[i] == start)
+        taken = []
+        for i in near:  # nearest first: a window that contradicts none before it belongs here
+            mine = dict(slots[i])
+            if all(mine[x] == y for x, y in slots[i]) and all(stands.get(x, y) == y for x, y in slots[i]):
+                stands.update(mine)
+                taken.append(i)
+        best = max(best, judge(taken), key=lambda v: (v[0], not v[1]))
+    return best
+
+
 def _cover(at: np.ndarray, size: np.ndarray, n: int) -> int:
     marks = np.zeros(n + 1, np.int64)
     np.add.at(marks, at, 1)

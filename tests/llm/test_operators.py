@@ -247,6 +247,22 @@ def test_leaks(spark, hard, empty, sf):
     assert whole <= {(r["doc_id"], r["item_id"]) for r in template_leaks.leaks(given, items).collect()}
 
 
+def test_leaks_by_occurrence():
+    item = "If Tom has 5 apples and Ann has 9 pears then Tom buys 4 more apples from Ann"
+
+    def copy(tom, five, ann, nine, four):
+        return f"If {tom} has {five} apples and {ann} has {nine} pears then {tom} buys {four} more apples from {ann}"
+
+    one, two, three = copy("Bob", 7, "Eve", 3, 2), copy("Max", 8, "Zoe", 6, 1), copy("Jim", 1, "Kay", 2, 3)
+    moved = copy("Bob", 7, "Eve", 3, 2).replace("pears then", "pears and so then")
+    halves = "If Bob has 7 apples and Eve has 3 pears. If Max has 8 apples and Zoe has 6 pears"
+    p = template_leaks.Leaks()
+    items = template_leaks.index_items([1], [item], p)
+    rows = [f"{item}. {one}. {two}.", f"{one}. {two}.", f"{one}. {two}. {three}. {item}.", f"{moved}. {two}. {three}", one, halves]
+    found = {d: (c / n, differs) for d, _, n, c, differs in template_leaks.find(pa.array(rows), items, p)}
+    assert found == {0: (1.0, False), 1: (1.0, True), 2: (1.0, False), 3: (1.0, True), 4: (1.0, True)}
+
+
 # ---------------------------------------------------------------- 7
 
 
