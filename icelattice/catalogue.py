@@ -70,7 +70,7 @@ _cube("array_chunks_w1", W1, 60, arraycube.cube, chunk_cells=2000)
 # ---------------------------------------------------------------- experiments: cells for each value of a parameter
 
 
-def _sweep(name: str, parameter: str, runs: Sequence[tuple[float, Relation, int]], method: Callable[..., DataFrame] = iceberg_cube) -> None:
+def _sweep(name: str, parameter: str, runs: Sequence[tuple[float, Relation, int]], method: Callable[..., DataFrame] = iceberg_cube, with_sql: bool = True) -> None:
     def run(s: SparkSession, d: str) -> DataFrame:
         parts = []
         for p, r, m in runs:
@@ -79,7 +79,7 @@ def _sweep(name: str, parameter: str, runs: Sequence[tuple[float, Relation, int]
         return reduce(DataFrame.unionByName, parts)
 
     sql = " UNION ALL ".join(f"SELECT CAST({float(p)} AS DOUBLE) AS {parameter}, CAST(count(*) AS BIGINT) AS cells, CAST(sum(cnt) AS BIGINT) AS covered FROM ({cube_sql(r.sql, r.dims, m)})" for p, r, m in runs)
-    _add(name, run, sql)
+    _add(name, run, sql if with_sql else None)
 
 
 _sweep("exp_full_cube", "cardinality", [(5, zipf(5, 5, 0), 1)])
@@ -91,13 +91,17 @@ _sweep("exp_iceberg_vs_dims", "dims", [(d, zipf(d, 100, 1), 60) for d in (3, 5,
 _sweep("exp_skew", "exponent", [(s, zipf(8, 10, s), 60) for s in (0, 1, 2, 3, 5)])
 MIXED = (25, 50, 75, 100, 150, 200, 250, 300, 400)
 _sweep("exp_mixed_skew", "exponent", [(s, zipf(9, MIXED, s), 60) for s in (0, 1, 2)])
+# Figs. 8 to 10 at their printed sizes, thresholds scaled to sf0.01; tested by brute force, as ten dimensions are slow in SQL
+_sweep("exp_iceberg_vs_min_sup_d10", "min_sup", [(m, zipf(10, 10, 0), m) for m in (3, 6, 12, 30, 60)], with_sql=False)
+_sweep("exp_iceberg_vs_dims_d10", "dims", [(d, zipf(d, 100, 1), 60) for d in (3, 4, 5, 6, 7, 8, 9, 10)], with_sql=False)
+_sweep("exp_skew_d10", "exponent", [(s, zipf(10, 10, s), 6) for s in (0, 0.5, 1, 1.5, 2, 3, 4, 5)], with_sql=False)
 _sweep("exp_bottomup_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 6) for c in (5, 25)], bottomup.cube)
 _sweep("exp_prefixtree_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 6) for c in (5, 25)], prefixtree.cube)
 
 
 def _versions(s: SparkSession, d: str) -> DataFrame:
     """Work of each version on the mixed, skewed relation: calls, depth, tuples and table cells, from one run of the kernel over a bounded number of coded tuples."""
-    r = zipf(5, MIXED[:5], 1)
+    r = zipf(9, MIXED, 1)
     coded = Coded(r.load(s, d), CubeSpec(r.dims, 60), WorkTables(s))
     names = [f"c{i}" for i in range(len(r.dims))]
 

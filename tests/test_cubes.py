@@ -146,3 +146,17 @@ def test_no_cartesian_product_and_pruned_scan(spark, sf):
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
     scan = W1.load(spark, sf)._jdf.queryExecution().toString()
     assert "l_extendedprice" not in scan.split("== Physical Plan ==")[1]
+
+
+def test_experiments_at_printed_sizes(spark, sf, tmp_path):
+    from collections import Counter
+    from itertools import combinations
+
+    from icelattice import catalogue
+
+    spark.read.parquet(f"{sf}/lineitem.parquet").orderBy("l_orderkey", "l_linenumber").limit(1000).coalesce(1).write.parquet(f"{tmp_path}/lineitem.parquet")
+    base = [tuple(r) for r in zipf(9, catalogue.MIXED, 1).load(spark, str(tmp_path)).collect()]
+    counts = Counter((c, tuple(t[i] for i in c)) for t in base for k in range(10) for c in combinations(range(9), k))
+    found = catalogue.queries()["exp_versions_work"](spark, str(tmp_path)).collect()
+    assert len(found) == 6 and {r["cells"] for r in found} == {sum(n >= 60 for n in counts.values())}
+    assert {"exp_iceberg_vs_min_sup_d10", "exp_iceberg_vs_dims_d10", "exp_skew_d10"} <= set(catalogue.queries())
