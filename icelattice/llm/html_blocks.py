@@ -1,8 +1,8 @@
 """Main text of web pages by a recurrent block labeller (operator 10).
 
 A page becomes a sequence of leaf blocks: the text between two block-level tags, with the path of
-open tags above it. Each block is a vector (its hashed tag path and attributes, hashed words, and a
-few counts). A bidirectional LSTM in numpy reads the blocks of a page from both ends, so that each
+open tags above it. Each block is a vector (its hashed tag path and attributes, counts of all its
+words by hash, scaled to length one, and a few more counts). A bidirectional LSTM in numpy reads the blocks of a page from both ends, so that each
 block is labelled in the light of the whole page; blocks labelled as content are the main text.
 
 The network is trained here, on pages made by a rule (`training_pages`) that draws layouts with
@@ -23,6 +23,7 @@ from __future__ import annotations
 
 import html as entities
 import re
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import lru_cache
@@ -44,6 +45,7 @@ _WALLS = frozenset("table td th div article section body ul ol aside nav main he
 _TAG = re.compile(r"<(?:!--.*?(?:-->|$)|[!?][^>]*>?|(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*'|[\"'])*?)(/?)(?:>|$))", re.S)
 _ATTRIBUTE = re.compile(r"([A-Za-z_:][-\w:.]*)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))")
 _WORDS = re.compile(r"[A-Za-z]+")
+_TOKENS = re.compile(r"\w+|[^\w\s]")
 _WHITE = re.compile(r"\s+")
 
 
@@ -139,20 +141,15 @@ def blocks_of(page: str | None) -> list[Block]:
 
 # ---------------------------------------------------------------- vectors
 
-_PATH, _MARK, _WORD, _PLAIN = 128, 128, 96, 12
+_PATH, _MARK, _WORD, _PLAIN = 128, 128, 256, 12
 WIDTH = _PATH + _MARK + _WORD + _PLAIN
 
 
 @lru_cache(maxsize=1 << 16)
 def _slot(kind: str, word: str, room: int) -> int:
-    import zlib
-
     return zlib.crc32(f"{kind}:{word}".encode()) % room
 
 
-_TOPICS = "copyright all rights reserved cookie cookies accept privacy policy terms subscribe newsletter sign login register menu home about contact advertisement sponsored reply comment comments posted share search submit email related read more next previous".split()
-
-
 def vectors(blocks: list[Block]) -> np.ndarray:
     """One row for each block of a page."""
     x = np.zeros((len(blocks), WIDTH), np.float32)
@@ -165,10 +162,8 @@ def vectors(blocks: list[Block]) -> np.ndarray:
         for mark in b.marks:
             row[_PATH + _slot("mark", mark, _MARK)] = 1
         words = b.text.split()
-        lower = b.text[:400].lower()
-        for topic in _TOPICS:
-            if topic in lower:
-                row[_PATH + _MARK + _slot("word", topic, _WORD)] = 1
+        hashed = np.bincount([zlib.crc32(w.encode("utf-8", "replace")) % _WORD for w in _TOKENS.findall(b.text.lower())] or [0], minlength=_WORD)
+        row[_PATH + _MARK : _PATH + _MARK + _WORD] = hashed / np.sqrt(hashed @ hashed)
         n = len(b.text)
         row[-_PLAIN:] = (
             min(np.log1p(n) / 8, 1.5),

@@ -369,6 +369,14 @@ def test_page_labels_held_out():
     assert np.mean([t == "\n\n".join(m) for t, (_, m) in zip(found, made)]) > 0.9
 
 
+def test_every_word_of_a_block_is_read():
+    block = html_blocks.Block("word " * 200 + "末尾", ("p",), (), 0)
+    other = html_blocks.Block("word " * 200 + "另外", ("p",), (), 0)
+    a, b = html_blocks.vectors([block])[0], html_blocks.vectors([other])[0]
+    at = html_blocks._PATH + html_blocks._MARK
+    assert (a[at : at + html_blocks._WORD] > 0).sum() == 2 and (a != b).sum() == 2
+
+
 # ---------------------------------------------------------------- the pipeline
 
 
