@@ -15,7 +15,9 @@ decoded (also without a semicolon where HTML allows it), white space inside a bl
 space, and blocks are joined in page order by two newlines.
 
 Edges: null and empty pages give an empty text, as do pages without content blocks; unclosed and
-stray tags are repaired as a stack allows; very long pages are read whole; equal pages give equal
+stray tags are repaired as a stack allows (a head without end tag ends where a tag or text that it cannot
+hold begins, drawings end at a tag of text, a noscript that is never closed hides nothing; what follows
+an unclosed iframe, object, canvas, audio or video is its content in HTML too, and stays hidden); very long pages are read whole; equal pages give equal
 texts. Other columns are ignored.
 """
 
@@ -40,6 +42,11 @@ HIDDEN = frozenset("script style noscript template svg math head iframe object c
 RAW = frozenset("script style textarea title".split())
 VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
 CLOSES = {"p": {"p"}, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
+_HEAD = frozenset("html head base basefont bgsound link meta title noscript noframes style script template".split())  # may stand in a head
+_DRAWING = frozenset("svg math".split())
+_HTML_INSIDE = frozenset("foreignobject desc title annotation-xml mi mo mn ms mtext".split())  # parts of drawings that hold HTML
+_ENDS_DRAWING = frozenset("b big blockquote body br center code dd div dl dt em embed h1 h2 h3 h4 h5 h6 head hr i img li listing menu meta nobr ol p pre ruby s small span strong strike sub sup table tt u ul var".split())
+_NOSCRIPT_END = re.compile(r"</noscript\s*>", re.I)
 _ENDS_P = BLOCKS - {"option", "label", "button", "td", "th", "tr"}
 _WALLS = frozenset("table td th div article section body ul ol aside nav main header footer form blockquote".split())
 _TAG = re.compile(r"<(?:!--.*?(?:-->|$)|[!?][^>]*>?|(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*'|[\"'])*?)(/?)(?:>|$))", re.S)
@@ -84,11 +91,32 @@ def blocks_of(page: str | None) -> list[Block]:
             hidden -= tag in HIDDEN
             open_links -= tag == "a"
 
+    def end_hidden(tag: str) -> None:
+        """Close drawings and a head that cannot hold this tag."""
+        if tag in _ENDS_DRAWING:
+            outermost = None
+            for depth in range(len(stack) - 1, -1, -1):
+                if stack[depth][0] in _DRAWING:
+                    outermost = depth
+                elif stack[depth][0] in _HTML_INSIDE:
+                    break
+            if outermost is not None:
+                pop(outermost)
+        if tag not in _HEAD:
+            names = [t for t, _ in stack]
+            if "head" in names:
+                above = names[names.index("head") + 1 :]
+                if not above or (tag in ("body", "frameset") and "template" not in above):
+                    pop(names.index("head"))
+
     page = page or ""
     at = 0
+    last_noscript_end = max((m.start() for m in _NOSCRIPT_END.finditer(page)), default=-1)
     while True:
         found = _TAG.search(page, at)
         text = page[at : found.start()] if found else page[at:]
+        if hidden and stack[-1][0] == "head" and text.strip(" \t\n\f\r"):
+            pop(len(stack) - 1)
         if text and not hidden:
             parts.append(text)
             links += len(text) if open_links else 0
@@ -103,12 +131,14 @@ def blocks_of(page: str | None) -> list[Block]:
                 if stack[depth][0] == tag:
                     pop(depth)
                     break
-                if stack[depth][0] in _WALLS and tag not in _WALLS:
+                if stack[depth][0] in _WALLS and tag not in _WALLS and tag != "template":
                     break
             else:
                 if tag in BLOCKS:
                     flush()
             continue
+        if hidden:
+            end_hidden(tag)
         if tag == "br":
             if not hidden:
                 parts.append(" ")
@@ -131,6 +161,10 @@ def blocks_of(page: str | None) -> list[Block]:
             end = re.compile(rf"</{tag}\s*>", re.I).search(page, at)
             at = end.end() if end else len(page)
             continue
+        if tag == "noscript":
+            if at <= last_noscript_end:
+                at = _NOSCRIPT_END.search(page, at).end()
+            continue
         stack.append((tag, marks))
         hidden += tag in HIDDEN
         open_links += tag == "a"

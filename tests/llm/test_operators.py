@@ -377,6 +377,22 @@ def test_every_word_of_a_block_is_read():
     assert (a[at : at + html_blocks._WORD] > 0).sum() == 2 and (a != b).sum() == 2
 
 
+def test_unclosed_hidden_elements():
+    pages = {
+        "<html><head><title>T</title><body><article><p>Text.</article>": ["Text."],
+        "<html><head><meta charset=utf-8><title>T</title><p>Text.": ["Text."],
+        "<head><title>T</title> bare <p>Text.": ["bare", "Text."],
+        "<head><noscript><img src=x></noscript><title>T</title></head><body>Text.": ["Text."],
+        "<head><noscript><link rel=x><title>T</title><body><p>Text.": ["Text."],
+        "<body><svg><g><text>no</text><p>Text.": ["Text."],
+        "<body><svg><foreignObject><p>no</p></foreignObject></svg><p>Text.": ["Text."],
+        "<body><noscript>a<p>Text.": ["a", "Text."],
+        "<body><noscript>no<p>no</noscript><p>Text.": ["Text."],
+        "<head><template><body><p>no</template></head><p>Text.": ["Text."],
+    }
+    assert {p: [b.text for b in html_blocks.blocks_of(p)] for p in pages} == pages
+
+
 # ---------------------------------------------------------------- the pipeline
 
 
