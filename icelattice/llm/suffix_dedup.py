@@ -9,11 +9,12 @@ hash. Equal strings name equal anchors, so only anchors met in two documents mat
 
 1. Documents are dealt into batches of about `batch_bytes` by a hash of their text, so that exact
    copies meet and are treated once; texts whose copies fill more than a batch are spread over
-   several (there are fewer such texts than batches, and at most 65536). Each batch sends the sorted distinct
+   several (there are fewer such texts than batches). Each batch sends the sorted distinct
    46-bit hashes of its anchors, 6 bytes each, to buckets by hash range.
 2. A bucket answers two bits for each hash: met in one document, met in several, met in very many.
 3. Batches cut the stretch of text around each anchor met in several documents that holds all the
-   strings naming it, and send each distinct stretch once, with its smallest doc_id. Where an anchor
+   strings naming it, and send each distinct stretch once, with its smallest doc_id, as one
+   compressed row for each bucket. Where an anchor
    is met in very many documents (a common line), the strings themselves are sent, under keys of
    their own: no key then holds more than `crowd` stretches of one anchor.
 4. Buckets concatenate the stretches of an anchor and sort their suffixes (`lyndon.suffix_arrays`).
@@ -23,9 +24,12 @@ hash. Equal strings name equal anchors, so only anchors met in two documents mat
    answers, so that anchors are not computed a third time.
 
 Hashes only choose what is compared, so a collision costs time and changes nothing; the strings
-themselves are compared byte by byte. Every exchange is keyed by batch or by hash range; the
-numbers of both grow with the bytes of the input, and the batches of step 1, 3 and 5 are one
-exchange of the texts, reused.
+themselves are compared byte by byte. Every exchange is keyed by batch or by hash range, and the
+batches of step 1, 3 and 5 are one exchange of the texts, reused. A batch sends a row to each bucket,
+so batches and buckets both grow with the square root of the input: rows keep their size (about
+`row_bytes` before compression) and the number of rows grows with the input, not with its square.
+Batches stop growing at `most_bytes` (reached at some 180 GB of text); beyond, rows shrink, and texts
+of many TB want a larger `most_bytes` and tasks with memory of about 30 times that.
 
 Edges: a null or empty text has 0 bytes and nothing removed; texts under `length` bytes keep
 everything; rows with a null doc_id are not part of the table; documents that repeat a doc_id are
@@ -35,6 +39,7 @@ one document's parts and never remove each other's bytes; other columns are igno
 from __future__ import annotations
 
 import hashlib
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -61,10 +66,16 @@ class Repeats:
     gram: int = 20
     crowd: int = 512
     batch_bytes: int = 1 << 20
-    bucket_bytes: int = 2 << 20
+    most_bytes: int = 32 << 20
+    row_bytes: int = 6000
     slice_bytes: int = 1 << 17
     sort_bytes: int = 1 << 18
 
+    def sizes(self, total: int) -> tuple[int, int]:
+        """Bytes of text of a batch, and those whose anchors a bucket holds."""
+        batch = min(max(self.batch_bytes, math.isqrt(total * self.row_bytes)), max(self.batch_bytes, self.most_bytes))
+        return batch, 2 * batch
+
 
 def _rolling(data: np.ndarray, k: int) -> np.ndarray:
     """Hashes of all k-byte strings, by doubling."""
@@ -160,6 +171,12 @@ def _ranges(keys: np.ndarray, n: int, bits: int) -> np.ndarray:
     return ((keys >> U64(bits - 30)) * U64(n) >> U64(30)).astype(np.int64)
 
 
+def _spans(bucket: np.ndarray) -> list[tuple[int, int, int]]:
+    """Bucket, first and last + 1 of each run of a sorted array of buckets."""
+    cuts = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])) if len(bucket) else np.zeros(0, np.int64)
+    return list(zip(bucket[cuts].tolist(), cuts.tolist(), [*cuts[1:].tolist(), len(bucket)]))
+
+
 def _pack6(values: np.ndarray) -> bytes:
     return values.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
 
@@ -170,6 +187,26 @@ def _unpack6(data: bytes) -> np.ndarray:
     return wide.view("<u8").ravel()
 
 
+def _packed(*parts: np.ndarray | bytes) -> bytes:
+    """Arrays of integers and a run of bytes in one compressed blob; of integers the first bytes lie together, then the second ones, and so on."""
+    out = []
+    for x in parts:
+        if isinstance(x, np.ndarray):
+            x = x.view(np.uint8).reshape(-1, x.itemsize).T.tobytes()
+        out += [len(x).to_bytes(8, "little"), x]
+    return zstandard.compress(b"".join(out), 1)
+
+
+def _unpacked(blob: bytes, *kinds: type | None) -> list:
+    blob, at, out = zstandard.decompress(blob), 0, []
+    for kind in kinds:
+        size = int.from_bytes(blob[at : at + 8], "little")
+        x = blob[at + 8 : at + 8 + size]
+        at += 8 + size
+        out.append(x if kind is None else np.ascontiguousarray(np.frombuffer(x, np.uint8).reshape(np.dtype(kind).itemsize, -1).T).view(kind).ravel())
+    return out
+
+
 #: Documents that the two bits of a batch's count stand for.
 _CLASSES = np.array([1, 8, 64, 1 << 20])
 
@@ -187,8 +224,7 @@ def _tell_anchors(table: pa.Table, p: Repeats, n_buckets: int) -> pa.Table:
     values, n_docs, _ = _distinct(batch)
     level = np.searchsorted(_CLASSES, n_docs).astype(np.uint64)
     packed = values << U64(2) | level
-    cuts = np.searchsorted(_ranges(values, n_buckets, _HASH_BITS), np.arange(n_buckets + 1))
-    rows = [(b, _pack6(packed[cuts[b] : cuts[b + 1]])) for b in range(n_buckets) if cuts[b] < cuts[b + 1]]
+    rows = [(b, _pack6(packed[lo:hi])) for b, lo, hi in _spans(_ranges(values, n_buckets, _HASH_BITS))]
     number = table.column("batch")[0].as_py()
     return pa.table({"batch": pa.array([number] * len(rows), pa.int64()), "bucket": pa.array([x[0] for x in rows], pa.int64()), "anchors": pa.array([x[1] for x in rows], pa.binary())})
 
@@ -212,7 +248,7 @@ def _judge_anchors(table: pa.Table, p: Repeats) -> pa.Table:
 
 @dataclass
 class _Stretches:
-    """Distinct stretches of a batch in the order of their buckets, and for each use of one: the stretch and where it starts."""
+    """Distinct stretches of a batch in the order of their buckets; for each use of one, in the order of documents, its number by first use and where it starts; and the places of these numbers in the order of buckets."""
 
     keys: np.ndarray
     texts: list[bytes]
@@ -220,16 +256,15 @@ class _Stretches:
     bucket: np.ndarray
     use: np.ndarray
     use_start: np.ndarray
+    place: np.ndarray
 
 
 def _stretches(batch: _Batch, replies: list[tuple[int, bytes]], p: Repeats, n_buckets: int) -> _Stretches:
     values, _, inverse = _distinct(batch)
-    cuts = np.searchsorted(_ranges(values, n_buckets, _HASH_BITS), np.arange(n_buckets + 1))
     flag = np.zeros(len(values), np.uint8)
-    for bucket, reply in replies:
-        size = cuts[bucket + 1] - cuts[bucket]
-        bits = np.unpackbits(np.frombuffer(reply, np.uint8))[: 2 * size].reshape(-1, 2)
-        flag[cuts[bucket] : cuts[bucket + 1]] = bits[:, 0] * 2 + bits[:, 1]
+    for (_, lo, hi), (_, reply) in zip(_spans(_ranges(values, n_buckets, _HASH_BITS)), replies, strict=True):
+        bits = np.unpackbits(np.frombuffer(reply, np.uint8))[: 2 * (hi - lo)].reshape(-1, 2)
+        flag[lo:hi] = bits[:, 0] * 2 + bits[:, 1]
     kind = flag[inverse] if len(inverse) else np.zeros(0, np.uint8)
     some = np.flatnonzero(kind == 1)
     many = np.flatnonzero(kind == 2)
@@ -270,7 +305,7 @@ def _stretches(batch: _Batch, replies: list[tuple[int, bytes]], p: Repeats, n_bu
     order = np.argsort(bucket, kind="stable")
     back = np.empty(len(order), np.int64)
     back[order] = np.arange(len(order))
-    return _Stretches(keys[order], [texts[i] for i in order], docs[order], bucket[order], back[use] if len(use) else use, starts)
+    return _Stretches(keys[order], [texts[i] for i in order], docs[order], bucket[order], use, starts, back)
 
 
 def _sorted_replies(table: pa.Table, kind: int) -> list[tuple[int, bytes]]:
@@ -279,36 +314,31 @@ def _sorted_replies(table: pa.Table, kind: int) -> list[tuple[int, bytes]]:
 
 
 #: What a row of the second round holds: stretches of a batch for a bucket, or where the batch uses its stretches.
-_PIECES = "batch long, bucket long, uses boolean, keys binary, sizes binary, docs binary, bytes binary"
+_PIECES = "batch long, bucket long, uses boolean, packed binary"
 
 
 def _tell_stretches(docs: pa.Table, replies: pa.Table, p: Repeats, n_buckets: int) -> pa.Table:
-    rows: dict[str, list] = {"batch": [], "bucket": [], "uses": [], "keys": [], "sizes": [], "docs": [], "bytes": []}
-
-    def add(*values) -> None:
-        for column, value in zip(rows.values(), values):
-            column.append(value)
-
+    rows: list[tuple[int, int, bool, bytes]] = []
     if len(docs):
         found = _stretches(_load(docs, p), _sorted_replies(replies, 0), p, n_buckets)
         number = docs.column("batch")[0].as_py()
-        cuts = np.searchsorted(found.bucket, np.arange(n_buckets + 1))
-        sizes = np.array([len(x) for x in found.texts], np.int32)
-        for b in np.unique(found.bucket).tolist():
-            lo, hi = cuts[b], cuts[b + 1]
-            add(number, b, False, found.keys[lo:hi].tobytes(), sizes[lo:hi].tobytes(), found.docs[lo:hi].tobytes(), zstandard.compress(b"".join(found.texts[lo:hi]), 1))
+        sizes = np.array([len(x) for x in found.texts], np.uint16)
+        spans = _spans(found.bucket)
+        for b, lo, hi in spans:
+            rows.append((number, b, False, _packed(found.keys[lo:hi], sizes[lo:hi], found.docs[lo:hi], b"".join(found.texts[lo:hi]))))
+        counts = np.array([hi - lo for _, lo, hi in spans], np.int32)
         steps = np.diff(found.use_start, prepend=0).astype(np.int32)
-        add(number, number % n_buckets, True, np.diff(cuts).astype(np.int32).tobytes(), sizes.astype(np.uint16).tobytes(), steps.tobytes(), found.use.astype(np.int32).tobytes())
+        jumps = np.diff(found.use, prepend=0).astype(np.int32)
+        rows.append((number, number % n_buckets, True, _packed(counts, sizes, steps, jumps, found.place.astype(np.int32))))
     release()
-    kinds = [pa.int64(), pa.int64(), pa.bool_(), *[pa.binary()] * 4]
-    return pa.table({k: pa.array(v, t) for (k, v), t in zip(rows.items(), kinds)})
+    kinds = [pa.int64(), pa.int64(), pa.bool_(), pa.binary()]
+    return pa.table([pa.array([r[i] for r in rows], kind) for i, kind in enumerate(kinds)], names=["batch", "bucket", "uses", "packed"])
 
 
 def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
     """For each stretch sent, the smallest doc_id of each of its strings over all documents. Rows of uses go back as they came."""
     carried = table.filter(table.column("uses"))
     table = table.filter(pc.invert(table.column("uses")))
-    passed = [b"".join(len(x).to_bytes(4, "little") + x for x in row) for row in zip(*[carried.column(c).to_pylist() for c in ("keys", "sizes", "docs", "bytes")])]
     batches = table.column("batch").to_pylist()
     buckets = table.column("bucket").to_pylist()
     seen: dict[tuple[int, bytes], int] = {}
@@ -316,9 +346,10 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
     keys: list[int] = []
     docs: list[int] = []
     uses: list[np.ndarray] = []
-    for k, s, d, b in zip(*[table.column(c).to_pylist() for c in ("keys", "sizes", "docs", "bytes")]):
-        at, use, b = 0, [], zstandard.decompress(b)
-        for key, size, doc in zip(np.frombuffer(k, np.uint64).tolist(), np.frombuffer(s, np.int32).tolist(), np.frombuffer(d, np.int64).tolist()):
+    for row in table.column("packed"):
+        k, s, d, b = _unpacked(row.as_py(), np.uint64, np.uint16, np.int64, None)
+        at, use = 0, []
+        for key, size, doc in zip(k.tolist(), s.tolist(), d.tolist()):
             piece = b[at : at + size]
             at += size
             j = seen.get((key, piece))
@@ -352,14 +383,14 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
     for use in uses:
         lines = [owners.get(j) for j in use.tolist()]
         many = np.array([x is not None for x in lines], bool)
-        replies.append(least[use].tobytes() + np.packbits(many).tobytes() + b"".join(x.tobytes() for x in lines if x is not None))
+        replies.append(_packed(least[use], np.packbits(many), np.concatenate([x for x in lines if x is not None]) if many.any() else np.zeros(0, np.int64)))
     release()
     return pa.table(
         {
             "batch": pa.array(batches + carried.column("batch").to_pylist(), pa.int64()),
-            "kind": pa.array([1] * len(batches) + [2] * len(passed), pa.int32()),
+            "kind": pa.array([1] * len(batches) + [2] * len(carried), pa.int32()),
             "bucket": pa.array(buckets + carried.column("bucket").to_pylist(), pa.int64()),
-            "reply": pa.array(replies + passed, pa.binary()),
+            "reply": pa.array(replies + carried.column("packed").to_pylist(), pa.binary()),
         }
     )
 
@@ -390,31 +421,21 @@ def _least_by_string(of: np.ndarray, texts: list[bytes], block: np.ndarray, leas
         owners[j] = by_start[begins[i] : begins[i] + sizes[i] - length + 1]
 
 
-def _parts(blob: bytes) -> list[bytes]:
-    out, at = [], 0
-    while at < len(blob):
-        size = int.from_bytes(blob[at : at + 4], "little")
-        out.append(blob[at + 4 : at + 4 + size])
-        at += 4 + size
-    return out
-
-
 def _covered(docs: np.ndarray, offsets: np.ndarray, replies: pa.Table, p: Repeats) -> np.ndarray:
     """Which bytes of a batch go."""
     cover = np.zeros(int(offsets[-1]) + 1, np.int64)
     for _, blob in _sorted_replies(replies, 2):
-        counts, sizes, steps, use = [np.frombuffer(x, kind) for x, kind in zip(_parts(blob), (np.int32, np.uint16, np.int32, np.int32))]
-        sizes, start = sizes.astype(np.int64), np.cumsum(steps, dtype=np.int64)
-        cuts = np.concatenate([[0], np.cumsum(counts)])
+        counts, sizes, steps, jumps, place = _unpacked(blob, np.int32, np.uint16, np.int32, np.int32, np.int32)
+        sizes, start, use = sizes.astype(np.int64), np.cumsum(steps, dtype=np.int64), place[np.cumsum(jumps)]
+        cuts = np.cumsum(counts)
         least = np.zeros(len(sizes), np.int64)
         split = np.zeros(len(sizes), bool)
         strings: list[np.ndarray] = []
-        for b, reply in _sorted_replies(replies, 1):
-            lo, hi = cuts[b], cuts[b + 1]
-            n = int(hi - lo)
-            least[lo:hi] = np.frombuffer(reply, np.int64, n)
-            split[lo:hi] = np.unpackbits(np.frombuffer(reply, np.uint8, (n + 7) // 8, 8 * n))[:n]
-            strings.append(np.frombuffer(reply[8 * n + (n + 7) // 8 :], np.int64))
+        for hi, n, (_, reply) in zip(cuts.tolist(), counts.tolist(), _sorted_replies(replies, 1), strict=True):
+            smallest, bits, flat = _unpacked(reply, np.int64, np.uint8, np.int64)
+            least[hi - n : hi] = smallest
+            split[hi - n : hi] = np.unpackbits(bits)[:n]
+            strings.append(flat)
         mine = docs[np.searchsorted(offsets, start, "right") - 1]
         even = np.flatnonzero(~split[use] & (least[use] < mine))
         n = len(cover)
@@ -467,11 +488,11 @@ def _exchanged(docs: DataFrame, p: Repeats, fields: list[tuple[str, pa.DataType]
     hashed = docs.filter(F.col("doc_id").isNotNull()).withColumn("text_hash", F.xxhash64(F.coalesce("text", F.lit(""))))
     by_text = staged(hashed.groupBy("text_hash").agg(F.sum(F.coalesce(F.octet_length("text"), F.lit(0)).cast("long")).alias("n")), "sizes")
     total = by_text.agg(F.sum("n").alias("n")).first()["n"] or 0
-    n_batches = max(1, -(-total // p.batch_bytes))
-    n_buckets = max(1, -(-total // p.bucket_bytes))
-    room = max(p.batch_bytes, total // 65536)
-    large = by_text.filter(F.col("n") > room).select("text_hash", F.ceil(F.col("n") / room).alias("parts")).collect()
-    spread = docs.sparkSession.createDataFrame(large, "text_hash long, parts long")
+    batch_bytes, bucket_bytes = p.sizes(total)
+    n_batches = max(1, -(-total // batch_bytes))
+    n_buckets = max(1, -(-total // bucket_bytes))
+    # fewer rows than batches: each stands for more than a batch's bytes
+    spread = by_text.filter(F.col("n") > batch_bytes).select("text_hash", F.ceil(F.col("n") / batch_bytes).alias("parts"))
     shift = F.pmod(F.xxhash64("doc_id"), F.coalesce("parts", F.lit(1)))
     dealt = hashed.join(F.broadcast(spread), "text_hash", "left").select(*docs.columns, F.pmod(F.col("text_hash") + shift, F.lit(n_batches)).alias("batch"))
     told = dealt.groupBy("batch").applyInArrow(lambda t: _tell_anchors(t, p, n_buckets), "batch long, bucket long, anchors binary")

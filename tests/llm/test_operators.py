@@ -86,7 +86,7 @@ def brute_repeats(rows, length=50):
 
 @pytest.mark.parametrize("crowd", [1, 4, 512])
 def test_repeats_against_brute_force(hard, crowd):
-    p = suffix_dedup.Repeats(crowd=crowd, batch_bytes=1 << 13, bucket_bytes=1 << 14)
+    p = suffix_dedup.Repeats(crowd=crowd, batch_bytes=1 << 13, row_bytes=1)
     found = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffix_dedup.remove_repeats(hard, p).collect()}
     assert found == brute_repeats(texts(hard))
 
