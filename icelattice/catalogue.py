@@ -5,12 +5,12 @@ from __future__ import annotations
 from collections.abc import Callable, Sequence
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import cells as cell_functions
-from .operators import arraycube, bottomup, encode, kernel, naive, prefixtree, query
-from .operators.factorized import Coded, iceberg_cube
+from .operators import arraycube, bottomup, dense, encode, naive, prefixtree, query
+from .operators.factorized import Coded, iceberg_cube, work_report
 from .plans import costs, lattice, majors
 from .plans.spec import CubeSpec, variant
 from .plans.sqltext import cube_sql, grouping_sets_sql
@@ -70,55 +70,91 @@ _cube("array_chunks_w1", W1, 60, arraycube.cube, chunk_cells=2000)
 # ---------------------------------------------------------------- experiments: cells for each value of a parameter
 
 
-def _sweep(name: str, parameter: str, runs: Sequence[tuple[float, Relation, int]], method: Callable[..., DataFrame] = iceberg_cube, with_sql: bool = True) -> None:
+#: A prime below 2 ** 31 and the base of the cells' hash in both engines; dimensions of the experiments are whole numbers.
+_PRIME, _BASE = 2147483647, 409
+
+
+def _cell_hash(dims: Sequence[str]) -> Column:
+    h = F.col("gid") + 1
+    for d in dims:
+        h = (h * _BASE + F.coalesce(F.col(d).cast("long"), F.lit(-1)) + 2) % _PRIME
+    return h * F.col("cnt") % _PRIME
+
+
+def _cell_hash_sql(dims: Sequence[str]) -> str:
+    h = "(gid + 1)"
+    for d in dims:
+        h = f"(({h} * {_BASE} + coalesce(CAST({d} AS BIGINT), -1) + 2) % {_PRIME})"
+    return f"{h} * cnt % {_PRIME}"
+
+
+def _digest(cells: DataFrame, parameter: str, p: float | str, dims: Sequence[str]) -> DataFrame:
+    """One row for a whole cube: its cells, their counts' sum, and a sum of hashes of all cells with their counts."""
+    value = F.lit(p if isinstance(p, str) else float(p)).alias(parameter)
+    return cells.agg(value, F.count(F.lit(1)).alias("cells"), F.sum("cnt").cast("long").alias("covered"), F.sum(_cell_hash(dims)).cast("long").alias("digest"))
+
+
+def _digest_sql(r: Relation, m: int, parameter: str, p: float | str) -> str:
+    value = f"'{p}'" if isinstance(p, str) else f"CAST({float(p)} AS DOUBLE)"
+    return f"SELECT {value} AS {parameter}, CAST(count(*) AS BIGINT) AS cells, CAST(sum(cnt) AS BIGINT) AS covered, CAST(sum({_cell_hash_sql(r.dims)}) AS BIGINT) AS digest FROM ({cube_sql(r.sql, r.dims, m)})"
+
+
+def _sweep(name: str, parameter: str, runs: Sequence[tuple[float, Relation, int]], method: Callable[..., DataFrame] = iceberg_cube) -> None:
+    """A cube for each value of a parameter. Relations of several points are made once."""
+
     def run(s: SparkSession, d: str) -> DataFrame:
-        parts = []
+        tables, made, parts = WorkTables(s), {}, []
         for p, r, m in runs:
-            cells = method(r.load(s, d), CubeSpec(r.dims, m))
-            parts.append(cells.agg(F.lit(float(p)).alias(parameter), F.count(F.lit(1)).alias("cells"), F.sum("cnt").cast("long").alias("covered")))
+            if r.name not in made:
+                made[r.name] = tables.keep(r.load(s, d))
+            parts.append(_digest(method(made[r.name], CubeSpec(r.dims, m)), parameter, p, r.dims))
         return reduce(DataFrame.unionByName, parts)
 
-    sql = " UNION ALL ".join(f"SELECT CAST({float(p)} AS DOUBLE) AS {parameter}, CAST(count(*) AS BIGINT) AS cells, CAST(sum(cnt) AS BIGINT) AS covered FROM ({cube_sql(r.sql, r.dims, m)})" for p, r, m in runs)
-    _add(name, run, sql if with_sql else None)
+    _add(name, run, " UNION ALL ".join(_digest_sql(r, m, parameter, p) for p, r, m in runs))
 
 
-_sweep("exp_full_cube", "cardinality", [(5, zipf(5, 5, 0), 1)])
-_sweep("exp_full_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 1) for c in (5, 10, 20)])
-_sweep("exp_full_vs_dims", "dims", [(d, zipf(d, 10, 0), 1) for d in (3, 4, 5, 6)])
-_sweep("exp_iceberg_vs_cardinality", "cardinality", [(c, zipf(7, c, 0), 6) for c in (5, 25, 100)])
-_sweep("exp_iceberg_vs_min_sup", "min_sup", [(m, zipf(8, 10, 0), m) for m in (6, 30, 60)])
-_sweep("exp_iceberg_vs_dims", "dims", [(d, zipf(d, 100, 1), 60) for d in (3, 5, 7)])
-_sweep("exp_skew", "exponent", [(s, zipf(8, 10, s), 60) for s in (0, 1, 2, 3, 5)])
+#: Cardinalities of the mixed relation: its range is given, the values between are ours.
 MIXED = (25, 50, 75, 100, 150, 200, 250, 300, 400)
-_sweep("exp_mixed_skew", "exponent", [(s, zipf(9, MIXED, s), 60) for s in (0, 1, 2)])
-# Figs. 8 to 10 at their printed sizes, thresholds scaled to sf0.01; tested by brute force, as ten dimensions are slow in SQL
-_sweep("exp_iceberg_vs_min_sup_d10", "min_sup", [(m, zipf(10, 10, 0), m) for m in (3, 6, 12, 30, 60)], with_sql=False)
-_sweep("exp_iceberg_vs_dims_d10", "dims", [(d, zipf(d, 100, 1), 60) for d in (3, 4, 5, 6, 7, 8, 9, 10)], with_sql=False)
-_sweep("exp_skew_d10", "exponent", [(s, zipf(10, 10, s), 6) for s in (0, 0.5, 1, 1.5, 2, 3, 4, 5)], with_sql=False)
+_SKEWS = (0, 0.5, 1, 1.5, 2, 3, 4, 5)
+_Z10 = zipf(10, 10, 0)
+# every point of SURVEY 2.7; thresholds are scaled to the 60,000 tuples of sf0.01. Long sweeps are dealt over several queries.
+_sweep("exp_full_cube", "cardinality", [(5, zipf(5, 5, 0), 1)])
+_sweep("exp_full_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 1) for c in (5, 10, 15)])
+_sweep("exp_full_vs_cardinality_high", "cardinality", [(c, zipf(5, c, 0), 1) for c in (20, 30)])
+_sweep("exp_full_vs_dims", "dims", [(d, zipf(d, 10, 0), 1) for d in (3, 4, 5)])
+_sweep("exp_full_vs_dims_high", "dims", [(d, zipf(d, 10, 0), 1) for d in (6, 7)])
+_sweep("exp_iceberg_vs_cardinality", "cardinality", [(c, zipf(7, c, 0), 6) for c in (5, 10, 25)])
+_sweep("exp_iceberg_vs_cardinality_high", "cardinality", [(c, zipf(7, c, 0), 6) for c in (50, 100, 200)])
+_sweep("exp_iceberg_vs_cardinality_m60", "cardinality", [(c, zipf(7, c, 0), 60) for c in (5, 10, 25)])
+_sweep("exp_iceberg_vs_cardinality_m60_high", "cardinality", [(c, zipf(7, c, 0), 60) for c in (50, 100, 200)])
+_sweep("exp_iceberg_vs_min_sup", "min_sup", [(m, _Z10, m) for m in (30, 60)])
+_sweep("exp_iceberg_vs_min_sup_middle", "min_sup", [(12, _Z10, 12)])
+_sweep("exp_iceberg_vs_min_sup_low", "min_sup", [(m, _Z10, m) for m in (3, 6)])
+_sweep("exp_iceberg_vs_dims", "dims", [(d, zipf(d, 100, 1), 60) for d in (3, 4, 5, 6)])
+_sweep("exp_iceberg_vs_dims_high", "dims", [(d, zipf(d, 100, 1), 60) for d in (7, 8)])
+_sweep("exp_iceberg_vs_dims_highest", "dims", [(d, zipf(d, 100, 1), 60) for d in (9, 10)])
+for _part, _some in (("low", _SKEWS[:2]), ("", _SKEWS[2:4]), ("high", _SKEWS[4:6]), ("highest", _SKEWS[6:])):
+    _sweep("exp_skew" + (_part and f"_{_part}"), "exponent", [(s, zipf(10, 10, s), 6) for s in _some])
+    _sweep("exp_mixed_skew" + (_part and f"_{_part}"), "exponent", [(s, zipf(9, MIXED, s), 60) for s in _some])
 _sweep("exp_bottomup_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 6) for c in (5, 25)], bottomup.cube)
 _sweep("exp_prefixtree_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 6) for c in (5, 25)], prefixtree.cube)
+_sweep("exp_array_vs_cardinality", "cardinality", [(c, zipf(5, c, 0), 1) for c in (5, 10)], arraycube.cube)
 
+ZMIXED = zipf(9, MIXED, 1)
+VERSIONS = ("v1.0", "v1.2", "v1.21", "v1.22", "v1.3")
+for _v in VERSIONS:  # the versions on the mixed relation, each by the whole engine
+    _add(f"exp_versions_{_v.replace('.', '')}", lambda s, d, v=_v: _digest(iceberg_cube(ZMIXED.load(s, d), CubeSpec(ZMIXED.dims, 60), v), "version", v, ZMIXED.dims), _digest_sql(ZMIXED, 60, "version", _v))
 
-def _versions(s: SparkSession, d: str) -> DataFrame:
-    """Work of each version on the mixed, skewed relation: calls, depth, tuples and table cells, from one run of the kernel over a bounded number of coded tuples."""
-    r = zipf(9, MIXED, 1)
-    coded = Coded(r.load(s, d), CubeSpec(r.dims, 60), WorkTables(s))
-    names = [f"c{i}" for i in range(len(r.dims))]
-
-    def run(t):
-        import numpy as np
-        import pyarrow as pa
-
-        codes = np.stack([t.column(c).to_numpy() for c in names], 1).astype(np.int64)
-        rows = []
-        for v in ("v1.0", "v1.2", "v1.21", "v1.22", "v1.3", "sparse_only"):
-            report = kernel.Report()
-            cells, _ = kernel.solve(np.zeros(len(codes), np.int64), codes, t.column("w").to_numpy(), np.zeros((1, len(names)), np.int64), 60, variant(v), report)
-            rows.append((v, len(cells), sum(report.calls), len(report.calls), report.touches, report.table_cells))
-        kinds = (pa.string(), *[pa.int64()] * 5)
-        return pa.table([pa.array([x[i] for x in rows], k) for i, k in enumerate(kinds)], names=["version", "cells", "calls", "levels", "touches", "table_cells"])
 
-    return coded.rows.groupBy(F.lit(0).alias("all")).applyInArrow(run, "version string, cells long, calls long, levels long, touches long, table_cells long")
+def _versions(s: SparkSession, d: str) -> DataFrame:
+    """Work of each version on the mixed, skewed relation: calls below the root, levels, values looked at and table cells, all calls of a version in one job. The cells are the same for all."""
+    base = WorkTables(s).keep(ZMIXED.load(s, d))
+    parts = []
+    for v in VERSIONS:
+        report = work_report(base, CubeSpec(ZMIXED.dims, 60), v)
+        calls = F.sum(F.when(F.col("depth") > 0, F.col("calls"))).alias("calls")
+        parts.append(report.agg(F.lit(v).alias("version"), F.sum("cells").alias("cells"), calls, F.count(F.lit(1)).alias("levels"), F.sum("touches").alias("touches"), F.sum("table_cells").alias("table_cells")))
+    return reduce(DataFrame.unionByName, parts)
 
 
 _add("exp_versions_work", _versions)
@@ -128,7 +164,7 @@ _add("exp_versions_work", _versions)
 _DIM_COUNTS = " UNION ALL ".join(f"SELECT '{d}' AS dim, CAST({d} AS VARCHAR) AS value, CAST(count(*) AS BIGINT) AS cnt FROM ({{base}}) GROUP BY 2 HAVING count(*) >= {{m}}" for d in W5.dims)
 _COUNTS5 = _DIM_COUNTS.format(base=W5.sql, m=50)
 _add("count_and_sort_w5", lambda s, d: encode.count_and_sort(W5.load(s, d), W5.dims, 50), f"SELECT dim, value, cnt, CAST(row_number() OVER (PARTITION BY dim ORDER BY cnt DESC, value ASC NULLS FIRST) AS BIGINT) AS rank FROM ({_COUNTS5})")
-_add("compress_w5", lambda s, d: W5.load(s, d).groupBy(*W5.dims).agg(F.count(F.lit(1)).alias("w")), f"SELECT {', '.join(W5.dims)}, CAST(count(*) AS BIGINT) AS w FROM ({W5.sql}) GROUP BY ALL")
+_add("compress_w5", lambda s, d: encode.compress(W5.load(s, d)), f"SELECT {', '.join(W5.dims)}, CAST(count(*) AS BIGINT) AS w FROM ({W5.sql}) GROUP BY ALL")
 
 
 def _example(s: SparkSession, _: str) -> DataFrame:
@@ -137,18 +173,54 @@ def _example(s: SparkSession, _: str) -> DataFrame:
 
 
 _add("shared_array_example", _example, "SELECT * FROM (VALUES (CAST(4 AS BIGINT), CAST(2 AS INTEGER), CAST(3 AS BIGINT), '2 5 8 9'), (3, 1, 0, '1 3 4')) AS t(cnt, value, \"offset\", tuples)")
-_add("dense_cells_w1", lambda s, d: iceberg_cube(W1.load(s, d), CubeSpec(W1.dims, 60), parts="dense"), cube_sql(W1.sql, W1.dims, 60))
-_add("sparse_cells_w5", lambda s, d: iceberg_cube(W5.load(s, d), CubeSpec(W5.dims, 10), "sparse_only", parts="sparse"), f"SELECT * FROM ({cube_sql(W5.sql, W5.dims, 10)}) WHERE gid < 15")
+
+
+def _split_sql(r: Relation, m: int, mc: Sequence[int]) -> str:
+    """The cube with a column `minors`: how many values of a cell are not among the mc most frequent ones of their dimension (of equal counts, the lowest)."""
+    n = len(r.dims)
+    tops = ", ".join(f"t{i} AS (SELECT {d} AS v FROM (SELECT {d}, row_number() OVER (ORDER BY count(*) DESC, {d} ASC NULLS FIRST) AS place FROM base GROUP BY {d}) WHERE place <= {c})" for i, (d, c) in enumerate(zip(r.dims, mc)))
+    stars = " + ".join(f"((gid >> {n - 1 - i}) % 2 = 0 AND t{i}.v IS NULL AND NOT ({d} IS NULL AND EXISTS (SELECT 1 FROM t{i} x WHERE x.v IS NULL)))::INT" for i, d in enumerate(r.dims))
+    joins = " ".join(f"LEFT JOIN t{i} ON c.{d} = t{i}.v" for i, d in enumerate(r.dims))
+    return f"WITH base AS ({r.sql}), {tops}, cells AS ({cube_sql('SELECT * FROM base', r.dims, m)}) SELECT c.*, {stars} AS minors FROM cells c {joins}"
+
+
+#: Majors given by number, so that both halves of the cube are far from empty.
+_MC1, _MC5 = (2, 1, 4, 6, 3), (3, 12, 5, 8)
+for _r, _mc in ((W1, _MC1), (W5, _MC5)):
+    _columns = ", ".join((*_r.dims, "gid", "cnt"))
+    for _half, _which in (("dense", "= 0"), ("sparse", "> 0")):
+        _add(f"{_half}_cells_{_r.name}", lambda s, d, r=_r, mc=_mc, half=_half: iceberg_cube(r.load(s, d), CubeSpec(r.dims, SUPPORT[r.name]), majors_of_root=list(mc), parts=half), f"SELECT {_columns} FROM ({_split_sql(_r, SUPPORT[_r.name], _mc)}) WHERE minors {_which}")
+_cube("fact_all_sparse_w5", W5, 10, iceberg_cube, version="sparse_only")
+_cube("fact_ids_w5", W5, 10, iceberg_cube, carry="ids", majors_of_root=list(_MC5))
+_cube("fact_unmasked_w5", W5, 10, iceberg_cube, masking=False, majors_of_root=list(_MC5))
 
 
 def _chosen(s: SparkSession, d: str) -> DataFrame:
-    """Majors of each dimension at the root."""
+    """Majors of each dimension at the root, for a small table."""
     coded = Coded(W5.load(s, d), CubeSpec(W5.dims, 10), WorkTables(s))
-    mc = majors.select(coded.heads(65536), coded.tuples, "v1.0")
-    return s.createDataFrame([(dim, m, sum(c[:m])) for dim, m, c in zip(W5.dims, mc, coded.heads(65536))], "dim string, majors long, tuples long")
+    v = variant("v1.0").with_limit(MAJOR_CELLS)
+    mc = majors.select(coded.heads(MAJOR_CELLS), coded.tuples, v)
+    return s.createDataFrame([(dim, m, sum(c[:m])) for dim, m, c in zip(W5.dims, mc, coded.heads(MAJOR_CELLS))], "dim string, majors long, tuples long")
 
 
-_add("major_values_w5", _chosen)
+#: Cells of the table in the queries that show the choice of majors.
+MAJOR_CELLS = 4096
+
+
+def _greedy_sql(counts: str, tuples: str, limit: int, factor: float) -> str:
+    """The greedy choice in SQL. counts: (call, dim, cnt, rank); tuples: (call, tuples). A value's turn is the least weight on the way to it; the first that does not fit ends its call."""
+    weight = f"cnt / (1 + (sum(cnt) OVER w - cnt) / tuples::DOUBLE) * rank * CASE WHEN rank = 1 THEN {factor} ELSE 1 END"
+    return (
+        f"WITH weighed AS (SELECT *, {weight} AS weight FROM ({counts}) JOIN ({tuples}) USING (call) WINDOW w AS (PARTITION BY call, dim ORDER BY rank)), "
+        "turns AS (SELECT *, min(weight) OVER (PARTITION BY call, dim ORDER BY rank) AS turn FROM weighed), "
+        "sizes AS (SELECT *, round(exp(sum(ln((rank + 1) / rank::DOUBLE)) OVER (PARTITION BY call ORDER BY turn DESC, dim, rank ROWS UNBOUNDED PRECEDING))) AS size FROM turns), "
+        f"chosen AS (SELECT *, bool_and(size <= greatest(1, {limit})) OVER (PARTITION BY call ORDER BY turn DESC, dim, rank ROWS UNBOUNDED PRECEDING) AS major FROM sizes) "
+    )
+
+
+_RANKED5 = " UNION ALL ".join(f"SELECT 0 AS call, {i} AS dim, count(*) AS cnt, row_number() OVER (ORDER BY count(*) DESC, {d}) AS rank FROM ({W5.sql}) GROUP BY {d} HAVING count(*) >= 10" for i, d in enumerate(W5.dims))
+_NAMES5 = "CASE dim " + " ".join(f"WHEN {i} THEN '{d}'" for i, d in enumerate(W5.dims)) + " END"
+_add("major_values_w5", _chosen, _greedy_sql(_RANKED5, f"SELECT 0 AS call, count(*) AS tuples FROM ({W5.sql})", MAJOR_CELLS, 1.0) + f"SELECT {_NAMES5} AS dim, CAST(count(*) FILTER (major) AS BIGINT) AS majors, CAST(coalesce(sum(cnt) FILTER (major), 0) AS BIGINT) AS tuples FROM chosen GROUP BY 1")
 
 
 def _dictionary(s: SparkSession, d: str) -> DataFrame:
@@ -165,14 +237,13 @@ def _select_all(s: SparkSession, d: str) -> DataFrame:
     rows = W5.load(s, d)
     pairs = F.explode(F.array(*[F.struct(F.lit(i).alias("dim"), F.col(c).cast("string").alias("code")) for i, c in enumerate(W5.dims[:3])])).alias("p")
     counts = rows.select(F.col("hour").alias("call"), pairs).groupBy("call", "p.dim", "p.code").agg(F.count(F.lit(1)).alias("cnt")).filter("cnt >= 3")
-    from pyspark.sql import Window
-
     ranked = counts.withColumn("rank", F.row_number().over(Window.partitionBy("call", "dim").orderBy(F.desc("cnt"), "code")))
     chosen = majors.select_all(ranked, rows.groupBy(F.col("hour").alias("call")).agg(F.count(F.lit(1)).alias("tuples")), "v1.3")
     return chosen.groupBy("call", "dim").agg(F.sum(F.col("major").cast("long")).alias("majors"), F.count(F.lit(1)).alias("values"))
 
 
-_add("select_all_w5", _select_all)
+_RANKED_HOURS = " UNION ALL ".join(f"SELECT hour AS call, {i} AS dim, count(*) AS cnt, row_number() OVER (PARTITION BY hour ORDER BY count(*) DESC, CAST({d} AS VARCHAR)) AS rank FROM ({W5.sql}) GROUP BY hour, {d} HAVING count(*) >= 3" for i, d in enumerate(W5.dims[:3]))
+_add("select_all_w5", _select_all, _greedy_sql(_RANKED_HOURS, f"SELECT hour AS call, count(*) AS tuples FROM ({W5.sql}) GROUP BY 1", "least(greatest(tuples, 64), 65536)", 0.5) + "SELECT call, CAST(dim AS INTEGER) AS dim, CAST(count(*) FILTER (major) AS BIGINT) AS majors, CAST(count(*) AS BIGINT) AS values FROM chosen GROUP BY 1, 2")
 
 # ---------------------------------------------------------------- lattice
 
@@ -197,8 +268,14 @@ def _reordered(s: SparkSession, _: str) -> DataFrame:
 
 
 _add("reordered_partition_3", _reordered, "SELECT * FROM (VALUES (0, 'M* * M*', 2, 4), (1, 'MI* I MI*', 3, 9), (2, 'I * MI*', 2, 3), (3, 'M* * I', 2, 2)) AS t(subspace, pattern, dims, nodes)")
-for _kind in ("bottom_up", "top_down", "integrated"):
-    _add(f"lattice_tree_{_kind}", lambda s, _, k=_kind: lattice.lattice_tree(s, 4, k).select("child", (F.bit_count("parent") - F.bit_count("child")).cast("int").alias("step")), f"SELECT CAST(c AS BIGINT) AS child, CAST({-1 if _kind == 'bottom_up' else 1} AS INTEGER) AS step FROM range({1 if _kind == 'bottom_up' else 0}, {16 if _kind == 'bottom_up' else 15}) t(c)")
+#: A parent by its rule: without the last dimension kept, with the last one given up, with the first one given up (bits: the first dimension is the highest).
+_PARENTS = {
+    "bottom_up": ("(SELECT c - min(1 << b) FROM range(4) x(b) WHERE (c >> b) % 2 = 1)", "c > 0"),
+    "top_down": ("(SELECT c + max(1 << b) FROM range(4) x(b) WHERE (c >> b) % 2 = 0)", "c < 15"),
+    "integrated": ("(SELECT c + min(1 << b) FROM range(4) x(b) WHERE (c >> b) % 2 = 0)", "c < 15"),
+}
+for _kind, (_parent, _which) in _PARENTS.items():
+    _add(f"lattice_tree_{_kind}", lambda s, _, k=_kind: lattice.lattice_tree(s, 4, k), f"SELECT CAST({_parent} AS BIGINT) AS parent, c AS child FROM (SELECT CAST(c AS INTEGER) AS c FROM range(16) t(c)) WHERE {_which}".replace("c AS child", "CAST(c AS BIGINT) AS child"))
 _add("contributing_cells", lambda s, _: s.createDataFrame([(d, lattice.contributing_cells(d), lattice.lattice_size([9] * d)) for d in range(1, 6)], "d int, cells long, lattice long"), "SELECT CAST(d AS INTEGER) AS d, CAST(2 ** d AS BIGINT) AS cells, CAST(10 ** d AS BIGINT) AS lattice FROM range(1, 6) t(d)")
 
 
@@ -210,7 +287,13 @@ def _labelled_cells(s: SparkSession, d: str) -> DataFrame:
     return lattice.cell_subspace(cells, W5.dims, classes).groupBy("subspace").agg(F.count(F.lit(1)).alias("cells"))
 
 
-_add("cells_by_subspace_w5", _labelled_cells)
+_TOP5 = " UNION ALL ".join(f"SELECT '{d}' AS dim, CAST({d} AS VARCHAR) AS value, row_number() OVER (ORDER BY count(*) DESC, CAST({d} AS VARCHAR) ASC NULLS FIRST) AS k FROM ({W5.sql}) GROUP BY {d}" for d in W5.dims)
+_FIRST_MINOR = "CASE " + " ".join(f"WHEN (gid >> {3 - i}) % 2 = 0 AND NOT EXISTS (SELECT 1 FROM top WHERE dim = '{d}' AND k <= 20 AND value = CAST(c.{d} AS VARCHAR)) THEN {i + 1}" for i, d in enumerate(W5.dims)) + " ELSE 0 END"
+_add("cells_by_subspace_w5", _labelled_cells, f"WITH top AS ({_TOP5}) SELECT CAST({_FIRST_MINOR} AS INTEGER) AS subspace, CAST(count(*) AS BIGINT) AS cells FROM ({cube_sql(W5.sql, W5.dims, 10)}) c GROUP BY 1")
+_add("naive_matrix_w4", lambda s, d: lattice.naive_matrix(W4.load(s, d), W4.dims, 5), f"SELECT CAST(sum(cnt) / 32 AS BIGINT) AS tuples, CAST(32 AS BIGINT) AS row_sum, CAST(sum(cnt) AS BIGINT) AS ones, CAST(count(*) AS BIGINT) AS columns, CAST(count(*) FILTER (cnt < 5) AS BIGINT) AS useless FROM ({cube_sql(W4.sql, W4.dims, 1)})")
+_CARDS1 = " UNION ALL ".join(f"SELECT {i} AS i, '{x}' AS dim, count(DISTINCT {x}) AS c FROM lineitem" for i, x in enumerate(W1.dims))
+_add("array_scan_w1", lambda s, d: arraycube.scan_plan(W1.load(s, d), W1.dims, 2 ** 5), f"SELECT CAST(row_number() OVER (ORDER BY c, i) - 1 AS INTEGER) AS place, dim, CAST(c AS BIGINT) AS cardinality, CAST(1 AS BIGINT) AS length, CAST(coalesce(product(c) OVER (ORDER BY c, i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 1) AS BIGINT) AS kept FROM ({_CARDS1})")
+_add("prefix_tree_plan_5", lambda s, _: s.createDataFrame(prefixtree.plan(5), "removed long, shared int"), "SELECT CAST(m AS BIGINT) AS removed, CAST((SELECT count(*) FROM range(5) x(e) WHERE m > 0 AND e < (SELECT max(b) FROM range(5) y(b) WHERE (m >> b) % 2 = 1) AND (m >> e) % 2 = 0) AS INTEGER) AS shared FROM (SELECT CAST(m AS INTEGER) AS m FROM range(32) t(m))")
 
 # ---------------------------------------------------------------- measures
 
@@ -221,12 +304,26 @@ def _rows(kinds: str, make: Callable[[SparkSession, str], list[tuple]]) -> Query
 
 def _work(s: SparkSession, d: str) -> list[tuple]:
     coded = Coded(W1.load(s, d), CubeSpec(W1.dims, 60), WorkTables(s))
-    mc = majors.select(coded.heads(65536), coded.tuples, "v1.0")
-    sums = [sum(c[:m]) for c, m in zip(coded.heads(65536), mc)]
-    return [(coded.tuples, costs.table_size(mc), float(costs.work_done(coded.tuples, sums)), float(costs.actual_dense_work(coded.rows, mc)), costs.naive_work(coded.tuples, len(mc)), float(costs.residual_work(coded.tuples, sums)))]
-
-
-_add("work_w1", _rows("tuples long, table_size long, work_done double, actual double, naive long, residual double", _work), "SELECT CAST(t AS BIGINT) AS tuples, CAST(11520 AS BIGINT) AS table_size, CAST(t * 32 AS DOUBLE) AS work_done, CAST(t * 32 AS DOUBLE) AS actual, CAST(t * 32 AS BIGINT) AS naive, CAST(0 AS DOUBLE) AS residual FROM (SELECT count(*) AS t FROM lineitem)")
+    sums = [sum(c[:m]) for c, m in zip(coded.heads(65536), _MC1)]
+    actual = costs.actual_dense_work(coded.rows, _MC1)
+    emitted = dense.collapse(dense.base_cells(coded.rows, _MC1), _MC1, 60).count()
+    stats = costs.table_stats(costs.table_size(_MC1), emitted)
+    return [(coded.tuples, costs.table_size(_MC1), float(costs.work_done(coded.tuples, sums)), float(actual), costs.naive_work(coded.tuples, len(_MC1)), float(costs.residual_work(coded.tuples, sums)), int(stats["emitted"]), int(stats["pruned"]), float(costs.selection_steps(_MC1, heap=False)))]
+
+
+def _work_sql() -> str:
+    held = {d: f"{d} IN (SELECT {d} FROM lineitem GROUP BY 1 ORDER BY count(*) DESC, 1 LIMIT {m})" for d, m in zip(W1.dims, _MC1)}
+    sums = ", ".join(f"sum(({h})::INT) AS s{i}" for i, h in enumerate(held.values()))
+    actual = " * ".join(f"(1 + ({h})::INT)" for h in held.values())
+    done = "t * " + " * ".join(f"(1 + s{i} / t::DOUBLE)" for i in range(5))
+    size = 1
+    for m in _MC1:
+        size *= m + 1
+    emitted = f"(SELECT count(*) FROM ({_split_sql(W1, 60, _MC1)}) WHERE minors = 0)"
+    return f"SELECT CAST(t AS BIGINT) AS tuples, CAST({size} AS BIGINT) AS table_size, round({done}, 3) AS work_done, CAST(actual AS DOUBLE) AS actual, CAST(t * 32 AS BIGINT) AS naive, round(t * 32 - {done}, 3) AS residual, CAST({emitted} AS BIGINT) AS emitted, CAST({size} - {emitted} AS BIGINT) AS pruned, CAST({5 * sum(_MC1)} AS DOUBLE) AS steps FROM (SELECT count(*) AS t, sum({actual}) AS actual, {sums} FROM lineitem)"
+
+
+_add("work_w1", lambda s, d: _rows("tuples long, table_size long, work_done double, actual double, naive long, residual double, emitted long, pruned long, steps double", _work)(s, d).withColumn("work_done", F.round("work_done", 3)).withColumn("residual", F.round("residual", 3)), _work_sql())
 _add("memory_model", _rows("lists double, relative double, on_disk long, base double", lambda *_: [(m["lists"], m["relative"], m["on_disk"], m["base"]) for m in [costs.memory_model(1024, 8, [0.5**k for k in range(40)])]]), "SELECT CAST(16384 AS DOUBLE) - CAST(power(2, -26) AS DOUBLE) * 0.5 * 2 AS lists, CAST(3 AS DOUBLE) - CAST(power(2, -39) AS DOUBLE) AS relative, CAST(10240 AS BIGINT) AS on_disk, CAST(8192 AS DOUBLE) AS base")
 _add("density_w5", _rows("tuples long, space double, density double", lambda s, d: [(x["tuples"], float(x["space"]), float(x["density"])) for x in [costs.density(W5.load(s, d), W5.dims)]]), f"SELECT CAST(t AS BIGINT) AS tuples, CAST(c AS DOUBLE) AS space, CAST(t AS DOUBLE) / c AS density FROM (SELECT count(*) AS t, CAST({' * '.join(f'count(DISTINCT {x})' for x in W5.dims)} AS DOUBLE) AS c FROM ({W5.sql}))")
 _add("cells_per_cuboid_w4", lambda s, d: costs.cells_per_cuboid(iceberg_cube(W4.load(s, d), CubeSpec(W4.dims, 5))), f"SELECT gid, CAST(count(*) AS BIGINT) AS cells, CAST(sum(cnt) AS BIGINT) AS covered FROM ({cube_sql(W4.sql, W4.dims, 5)}) GROUP BY gid")
@@ -251,13 +348,18 @@ _on4("cuboid", lambda c: query.cuboid(c, W4.dims, ["lang", "toxic"]), f"SELECT *
 _on4("top_k_cells_per_cuboid", lambda c: query.top_k_per_cuboid(c, W4.dims, 3), f"SELECT * FROM (SELECT *, CAST(row_number() OVER (PARTITION BY gid ORDER BY cnt DESC, {', '.join(f'{d} ASC NULLS FIRST' for d in W4.dims)}) AS BIGINT) AS place FROM ({_C4})) WHERE place <= 3")
 
 
-def _parents_sql(condition: str, select: str) -> str:
-    same = " AND ".join(f"((p.gid >> {4 - i}) % 2 = 1 OR p.{d} IS NOT DISTINCT FROM c.{d})" for i, d in enumerate(W4.dims))
-    return f"WITH cells AS ({_C4}) SELECT {select} FROM cells p JOIN cells c ON (p.gid & c.gid) = c.gid AND bit_count(p.gid) = bit_count(c.gid) + 1 AND {same} AND {condition}"
+def _parents_sql() -> str:
+    """Each pair of a cell and a cell that gives up one of its values: equi-joins, one dimension after the other."""
+    pairs = []
+    for i, d in enumerate(W4.dims):
+        bit = 1 << (4 - i)
+        same = " AND ".join(f"p.{e} IS NOT DISTINCT FROM c.{e}" for e in W4.dims if e != d)
+        pairs.append(f"SELECT p.*, '{d}' AS along, c.cnt AS child_cnt FROM cells p JOIN (SELECT *, gid + {bit} AS up FROM cells WHERE (gid >> {4 - i}) % 2 = 0) c ON p.gid = c.up AND {same}")
+    return f"WITH cells AS ({_C4}), pairs AS ({' UNION ALL '.join(pairs)}) "
 
 
-_on4("closed_cells", lambda c: query.closed_cells(c, W4.dims), f"SELECT * FROM ({_C4}) EXCEPT SELECT * FROM ({_parents_sql('p.cnt = c.cnt', 'p.*')})")
-_on4("gradient_pairs", lambda c: query.gradient_pairs(c, W4.dims, 0.9), _parents_sql("c.cnt >= 0.9 * p.cnt", "p.*, CASE p.gid - c.gid " + " ".join(f"WHEN {1 << (4 - i)} THEN '{d}'" for i, d in enumerate(W4.dims)) + " END AS along, c.cnt AS child_cnt"))
+_on4("closed_cells", lambda c: query.closed_cells(c, W4.dims), f"SELECT * FROM ({_C4}) EXCEPT SELECT * FROM ({_parents_sql()} SELECT {_D4}, gid, cnt FROM pairs WHERE cnt = child_cnt)")
+_on4("gradient_pairs", lambda c: query.gradient_pairs(c, W4.dims, 0.9), _parents_sql() + "SELECT * FROM pairs WHERE child_cnt >= 0.9 * cnt")
 _add("cube_diff", lambda s, d: query.cube_diff(iceberg_cube(W4.load(s, d), CubeSpec(W4.dims, 5)), naive.native_cube(W4.load(s, d), CubeSpec(W4.dims, 20))), f"SELECT * FROM ({_C4}) EXCEPT ALL SELECT * FROM ({cube_sql(W4.sql, W4.dims, 20)})")
 _add("cube_common", lambda s, d: query.cube_common(iceberg_cube(W4.load(s, d), CubeSpec(W4.dims, 5)), naive.native_cube(W4.load(s, d), CubeSpec(W4.dims, 20))), f"SELECT * FROM ({_C4}) INTERSECT SELECT * FROM ({cube_sql(W4.sql, W4.dims, 20)})")
 _on4("share_of_cuboid", lambda c: query.share_of_total(c).select("gid", "cnt", "place", F.round("share", 9).alias("share")), f"SELECT gid, cnt, CAST(rank() OVER (PARTITION BY gid ORDER BY cnt DESC) AS BIGINT) AS place, round(CAST(cnt AS DOUBLE) / sum(cnt) OVER (PARTITION BY gid), 9) AS share FROM ({_C4})")
@@ -270,7 +372,8 @@ _add(
 )
 _SETS = (("lang", "source"), ("lang",), ("quality", "toxic"), ("len_band",), ())
 _add("partial_cube", lambda s, d: query.partial_cube(W4.load(s, d), CubeSpec(W4.dims, 5), _SETS), grouping_sets_sql(W4.sql, W4.dims, _SETS, 5))
-_add("approximate_cube", lambda s, d: query.approximate_cube(table(s, d, "documents"), CubeSpec(("lang", "source"), 10), 25, F.col("doc_id")))
+_add("sum_cube_w1", lambda s, d: query.sum_cube(table(s, d, "lineitem"), CubeSpec(("l_returnflag", "l_linestatus", "l_linenumber", "l_discount", "l_tax"), 2000), "l_quantity"), f"SELECT {', '.join(W1.dims)}, CAST(grouping({', '.join(W1.dims)}) AS BIGINT) AS gid, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS total FROM lineitem GROUP BY CUBE({', '.join(W1.dims)}) HAVING sum(CAST(l_quantity AS BIGINT)) >= 2000")
+_add("approximate_cube", lambda s, d: query.approximate_cube(table(s, d, "documents"), CubeSpec(("lang", "source"), 10), 25, F.col("doc_id")), "WITH sample AS (SELECT * FROM documents WHERE ('0x' || substr(md5(CAST(doc_id AS VARCHAR)), 1, 8))::BIGINT % 100 < 25) SELECT lang, source, CAST(grouping(lang, source) AS BIGINT) AS gid, CAST(round(count(*) * 100 / 25.0) AS BIGINT) AS cnt FROM sample GROUP BY CUBE(lang, source) HAVING round(count(*) * 100 / 25.0) >= 10")
 _add("prefix_tree_nodes_w6", lambda s, d: prefixtree.tree(W6.load(s, d), W6.dims), f"SELECT role, turn, CAST(2 - bit_count(grouping(role, turn)) AS INTEGER) AS depth, CAST(count(*) AS BIGINT) AS cnt FROM ({W6.sql}) GROUP BY ROLLUP(role, turn)")
 
 # ---------------------------------------------------------------- operators around it
@@ -278,8 +381,8 @@ _add("prefix_tree_nodes_w6", lambda s, d: prefixtree.tree(W6.load(s, d), W6.dims
 _add("events_as_of", lambda s, d: query.events_as_of(table(s, d, "events").filter("event_type = 'error'").select("user_id", "ts", "event_id"), table(s, d, "events").filter("event_type = 'click'").select("user_id", "ts", F.col("event_id").alias("click")), "user_id", "ts").select("event_id", F.col("e_click").alias("click")), "SELECT e.event_id, c.event_id AS click FROM (SELECT * FROM events WHERE event_type = 'error') e ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'click') c ON e.user_id = c.user_id AND e.ts >= c.ts")
 _BANDS = [(0, 200, 0), (200, 1000, 1), (1000, 5000, 2), (5000, 1000000, 3)]
 _add("range_join_bands", lambda s, d: query.in_intervals(table(s, d, "documents").select("doc_id", "n_chars"), "n_chars", s.createDataFrame(_BANDS, "lo long, hi long, band int"), 1000), f"SELECT doc_id, n_chars, band FROM documents JOIN (VALUES {', '.join(map(str, _BANDS))}) AS t(lo, hi, band) ON n_chars >= lo AND n_chars < hi")
-_add("surviving_rows_w5", lambda s, d: (lambda r: r.join(r.groupBy("user_id").count().filter("count >= 70").select("user_id"), "user_id", "left_semi").groupBy("event_type").agg(F.count(F.lit(1)).alias("n")))(W5.load(s, d)), f"SELECT event_type, CAST(count(*) AS BIGINT) AS n FROM ({W5.sql}) WHERE user_id IN (SELECT user_id FROM ({W5.sql}) GROUP BY 1 HAVING count(*) >= 70) GROUP BY 1")
-_add("pruned_values_w5", lambda s, d: (lambda r: r.select("user_id").distinct().join(r.groupBy("user_id").count().filter("count >= 70").select("user_id"), "user_id", "left_anti"))(W5.load(s, d)), f"SELECT user_id FROM ({W5.sql}) GROUP BY 1 HAVING count(*) < 70")
+_add("surviving_rows_w5", lambda s, d: query.surviving(W5.load(s, d), "user_id", 70).groupBy("event_type").agg(F.count(F.lit(1)).alias("n")), f"SELECT event_type, CAST(count(*) AS BIGINT) AS n FROM ({W5.sql}) WHERE user_id IN (SELECT user_id FROM ({W5.sql}) GROUP BY 1 HAVING count(*) >= 70) GROUP BY 1")
+_add("pruned_values_w5", lambda s, d: query.pruned_values(W5.load(s, d), "user_id", 70), f"SELECT user_id FROM ({W5.sql}) GROUP BY 1 HAVING count(*) < 70")
 _add("hosts_cube", lambda s, d: naive.native_cube(table(s, d, "pages").select(cell_functions.url_host(F.col("url")).alias("host")), CubeSpec(("host",), 2)), cube_sql("SELECT regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#:@]+)', 1) AS host FROM pages", ("host",), 2))
 _add("embedding_signs_cube", lambda s, d: naive.native_cube(table(s, d, "embeddings").select("label", cell_functions.sign_bucket(F.col("embedding"), (0, 1, 2)).alias("signs")), CubeSpec(("label", "signs"), 5)), cube_sql("SELECT label, CAST((embedding[1] >= 0)::INT + 2 * (embedding[2] >= 0)::INT + 4 * (embedding[3] >= 0)::INT AS INTEGER) AS signs FROM embeddings", ("label", "signs"), 5))
 _add("price_buckets", lambda s, d: table(s, d, "orders").select(cell_functions.width_bucket(F.col("o_totalprice"), 0, 500000, 10).alias("bucket"), cell_functions.edges_bucket(F.col("o_totalprice"), (1000, 50000, 200000)).alias("band")).groupBy("bucket", "band").agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(CASE WHEN o_totalprice < 0 THEN 0 WHEN o_totalprice >= 500000 THEN 11 ELSE floor(o_totalprice * 10 / 500000) + 1 END AS INTEGER) AS bucket, CAST((o_totalprice >= 1000)::INT + (o_totalprice >= 50000)::INT + (o_totalprice >= 200000)::INT AS INTEGER) AS band, CAST(count(*) AS BIGINT) AS n FROM orders GROUP BY 1, 2")

@@ -1,9 +1,10 @@
 """Array aggregation baseline: the base cuboid in chunks of a dense array, all cuboids in one pass over each.
 
-A tuple's codes give its chunk and its place in the chunk. A task holds one chunk as an array with a
-slot for the star on each axis, and sums along one axis after the other: every cuboid's part of the
-chunk comes from a parent that is already summed. Parts of cells from different chunks are added in
-the end. Where the product of cardinalities is too large, the method is refused, as it does not
+A tuple's codes give its chunk and its place in the chunk. Chunks are numbered in the order of
+`plan_order`, the last dimension of which changes slowest. A task holds one chunk as an array with a
+slot for the star on each axis, and sums along one axis after the other, the largest first: every
+cuboid's part of the chunk then comes from its smallest parent (`parent_tree`). Parts of cells from
+different chunks are added in the end. Where the product of cardinalities is too large, the method is refused, as it does not
 suit sparse data.
 """
 
@@ -31,16 +32,20 @@ def plan_order(cards: Sequence[int]) -> list[int]:
     return sorted(range(len(cards)), key=lambda d: (cards[d], d))
 
 
-def memory_cells(cards: Sequence[int], lens: Sequence[int], order: Sequence[int]) -> int:
-    """Cells kept while chunks are scanned in an order (first dimension fastest), for the cuboids that drop one dimension."""
-    total = 0
+def planes(cards: Sequence[int], lens: Sequence[int], order: Sequence[int]) -> list[int]:
+    """Cells kept while chunks are scanned in an order (first dimension fastest), for each cuboid that drops one dimension of it."""
+    out = []
     for k in range(len(order)):
         plane = 1
         for j, d in enumerate(order):
             if j != k:
                 plane *= cards[d] if j < k else min(lens[d], cards[d])
-        total += plane
-    return total
+        out.append(plane)
+    return out
+
+
+def memory_cells(cards: Sequence[int], lens: Sequence[int], order: Sequence[int]) -> int:
+    return sum(planes(cards, lens, order))
 
 
 def parent_tree(cards: Sequence[int]) -> dict[int, int]:
@@ -59,13 +64,29 @@ def chunk_lengths(cards: Sequence[int], cells: int = CHUNK_CELLS) -> list[int]:
     return lens
 
 
+def scan_plan(df: DataFrame, dims: Sequence[str], chunk_cells: int = CHUNK_CELLS) -> DataFrame:
+    """The order in which axes are scanned: place, dimension, cardinality, a chunk's length, and the cells kept for the cuboid that drops it."""
+    cards = list(df.agg(*[F.count_distinct(F.col(f"`{d}`")) for d in dims]).first())
+    lens, order = chunk_lengths(cards, chunk_cells), plan_order(cards)
+    rows = [(k, dims[i], cards[i], lens[i], kept) for k, (i, kept) in enumerate(zip(order, planes(cards, lens, order)))]
+    return df.sparkSession.createDataFrame(rows, "place int, dim string, cardinality long, length long, kept long")
+
+
+def sum_axes(array: np.ndarray, cards: Sequence[int]) -> None:
+    """Fill slot 0 of each axis, the star's, in place. The axis of least cardinality comes last, so what has a star there is summed from the smallest parent."""
+    for axis in reversed(plan_order(cards)):
+        index: list = [slice(None)] * array.ndim
+        index[axis] = 0
+        array[tuple(index)] = array.sum(axis=axis)
+
+
 def chunk(rows: DataFrame, cards: Sequence[int], lens: Sequence[int]) -> DataFrame:
     """(chunk, offset, n): tuples as places in chunks; only places with tuples are kept."""
     number, place = F.lit(0).cast("long"), F.lit(0).cast("long")
-    for i, (c, length) in enumerate(zip(cards, lens)):
-        at = F.col(f"c{i}").cast("long") - 1
-        number = number * F.lit(-(-max(c, 1) // length)) + F.floor(at / length)
-        place = place * F.lit(length) + at % length
+    for i, length in enumerate(lens):
+        place = place * F.lit(length) + (F.col(f"c{i}").cast("long") - 1) % length
+    for i in reversed(plan_order(cards)):
+        number = number * F.lit(-(-max(cards[i], 1) // lens[i])) + F.floor((F.col(f"c{i}").cast("long") - 1) / lens[i])
     return rows.select(number.cast("long").alias("chunk"), place.cast("long").alias("offset"), "w").groupBy("chunk", "offset").agg(F.sum("w").alias("n"))
 
 
@@ -83,16 +104,13 @@ def cube(df: DataFrame, spec: CubeSpec, chunk_cells: int = CHUNK_CELLS) -> DataF
     def run(table: pa.Table) -> pa.Table:
         number = table.column("chunk")[0].as_py()
         base = [0] * n
-        for i in range(n - 1, -1, -1):
+        for i in plan_order(cards):
             base[i] = number % counts[i] * lens[i]
             number //= counts[i]
         array = np.zeros([length + 1 for length in lens], np.int64)
         at = np.unravel_index(table.column("offset").to_numpy(), lens)
         array[tuple(x + 1 for x in at)] = table.column("n").to_numpy()
-        for axis in range(n):
-            index = [slice(None)] * n
-            index[axis] = 0
-            array[tuple(index)] = array.sum(axis=axis)
+        sum_axes(array, cards)
         some = np.nonzero(array)
         codes = [np.where(x > 0, x + base[i], 0).astype(np.int32) for i, x in enumerate(some)]
         return pa.table([*[pa.array(c) for c in codes], pa.array(array[some])], names=[*[f"c{i}" for i in range(n)], "n"])

@@ -39,8 +39,8 @@ def base_cells(rows: DataFrame, mc: Sequence[int]) -> DataFrame:
 def collapse(cells: DataFrame, mc: Sequence[int], min_sup: int) -> DataFrame:
     """c0, c1, ..., cnt of the dense subspace's iceberg cells.
 
-    The base cells, at most a table's limit of them, meet in one task, which keeps them in one array
-    of the table's size.
+    The base cells are counted to the end by all tasks; only then do they, at most a table's limit of
+    them, meet in one task, which keeps them in one array of the table's size.
     """
     n, size, shape = len(mc), table_size(mc), [1 + m for m in mc]
 
@@ -60,7 +60,7 @@ def collapse(cells: DataFrame, mc: Sequence[int], min_sup: int) -> DataFrame:
         yield pa.RecordBatch.from_arrays([*[pa.array(x.astype(np.int32)) for x in digits], pa.array(table[full])], names=[*[f"c{i}" for i in range(n)], "cnt"])
 
     schema = ", ".join(f"c{i} int" for i in range(n)) + ", cnt long"
-    return cells.coalesce(1).mapInArrow(run, schema)
+    return cells.repartition(1).mapInArrow(run, schema)
 
 
 def collapse_relational(cells: DataFrame, keys: list[str], n_dims: int, min_sup: int) -> DataFrame:

@@ -7,6 +7,7 @@ code: tuples hold 0 there.
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
@@ -45,18 +46,18 @@ def with_codes(placed: DataFrame) -> DataFrame:
     return placed.join(F.broadcast(before), "part").select((F.col("before") + F.col("place") + 1).cast("int").alias("code"), "value", "cnt")
 
 
-def encode(df: DataFrame, dims: tuple[str, ...], dictionaries: list[DataFrame]) -> DataFrame:
-    """c0, c1, ...: codes of each tuple, 0 for a value without one. One left join for each dimension; adaptive execution broadcasts small dictionaries by their measured size."""
-    out = df.select(*[F.col(f"`{d}`").alias(f"v{i}") for i, d in enumerate(dims)])
+def encode(df: DataFrame, dims: Sequence[str], dictionaries: list[DataFrame], more: Sequence[str] = ()) -> DataFrame:
+    """more columns as they are, and c0, c1, ...: codes of each tuple, 0 for a value without one. One left join for each dimension; adaptive execution broadcasts small dictionaries by their measured size."""
+    out = df.select(*[F.col(f"`{d}`").alias(f"v{i}") for i, d in enumerate(dims)], *more)
     for i, d in enumerate(dictionaries):
         right = d.select(F.col("value").alias(f"k{i}"), F.col("code").alias(f"c{i}"))
         out = out.join(right, out[f"v{i}"].eqNullSafe(right[f"k{i}"]), "left").drop(f"v{i}", f"k{i}")
-    return out.select(*[F.coalesce(f"c{i}", F.lit(0)).alias(f"c{i}") for i in range(len(dims))])
+    return out.select(*[F.coalesce(f"c{i}", F.lit(0)).alias(f"c{i}") for i in range(len(dims))], *more)
 
 
-def compress(codes: DataFrame) -> DataFrame:
-    """Equal coded tuples become one, with their number as w."""
-    return codes.groupBy(*codes.columns).agg(F.count(F.lit(1)).alias("w"))
+def compress(codes: DataFrame, names: Sequence[str] | None = None, weight: Column | None = None) -> DataFrame:
+    """Equal coded tuples become one, with their number (or the sum of their weights) as w."""
+    return codes.groupBy(*(names or codes.columns)).agg(F.sum(F.lit(1).cast("long") if weight is None else weight).alias("w"))
 
 
 def shared_array(df: DataFrame, id_col: str, value_col: str, min_sup: int) -> DataFrame:

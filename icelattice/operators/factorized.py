@@ -19,10 +19,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans import majors
+from ..plans import costs, majors
 from ..plans.spec import CubeSpec, Variant, variant
 from ..sources.work import WorkTables
 from . import dense, encode, kernel, sparse
@@ -37,6 +37,10 @@ BUCKET_ROWS = 400_000
 SMALL_DICTIONARIES = 100_000
 
 
+#: Combinations of codes that are merged without a look at how many occur: each task sends so many rows at most.
+FEW_COMBINATIONS = 100_000
+
+
 def _computed(df: DataFrame) -> bool:
     """Whether a relation is more than columns of a table: joins, aggregates or expressions."""
     plan = df._jdf.queryExecution().optimizedPlan().toString().strip()
@@ -46,34 +50,53 @@ def _computed(df: DataFrame) -> bool:
 class Coded:
     """A relation in codes: dictionaries (code, value, cnt), tuples with weights, and what is known of the counts."""
 
-    def __init__(self, df: DataFrame, spec: CubeSpec, tables: WorkTables, compress: bool = True, small: int = SMALL_DICTIONARIES):
-        self.spec = spec
-        base = df.select(*[F.col(f"`{d}`") for d in spec.dims])
-        if _computed(base):  # read twice, so computed once
-            base = tables.keep(base.toDF(*[f"d{i}" for i in range(spec.n)])).toDF(*spec.dims)
+    def __init__(self, df: DataFrame, spec: CubeSpec, tables: WorkTables, compress: bool = True, small: int = SMALL_DICTIONARIES, weight: str | None = None):
+        self.spec, self.tables = spec, tables
+        #: what a tuple counts for: one, or a measure of it (nothing where that is null)
+        self.weight = F.lit(1).cast("long") if weight is None else F.coalesce(F.col("_w"), F.lit(0).cast("long"))
+        given = [F.col(f"`{weight}`").cast("long").alias("_w")] if weight is not None else []
+        names = [f"d{i}" for i in range(spec.n)]
+        base = df.select(*[F.col(f"`{d}`").alias(c) for d, c in zip(spec.dims, names)], *given)
+        if _computed(df.select(*[F.col(f"`{d}`") for d in spec.dims], *given)):  # read twice, so computed once
+            base = tables.keep(base)
         self.small = self._rank_here(base, small)
         if not self.small:
-            self.dictionaries = [tables.keep(encode.with_codes(tables.keep(encode.dictionary(base, d, spec.min_sup)))) for d in spec.dims]
-        coded = encode.encode(base, spec.dims, self.dictionaries)
-        self.rows = tables.keep(encode.compress(coded) if compress else coded.withColumn("w", F.lit(1).cast("long")))
+            full = (1 << spec.n) - 1
+            each = [self.counted.filter(F.col("gid") == (full ^ (1 << (spec.n - 1 - i)))).select(F.col(f"d{i}").alias("value"), "cnt") for i in range(spec.n)]
+            self.dictionaries = [tables.keep(encode.with_codes(tables.keep(encode.ranked(counts)))) for counts in each]
+        coded = encode.encode(base, names, self.dictionaries, ("_w",) if given else ())
+        self.compressed = compress and self._repeats(coded)
+        codes = [f"c{i}" for i in range(spec.n)]
+        self.rows = tables.keep(encode.compress(coded, codes, self.weight) if self.compressed else coded.select(*codes, self.weight.alias("w")))
         seen = self.rows.agg(F.coalesce(F.sum("w"), F.lit(0)).alias("t"), F.count(F.lit(1)).alias("n")).first()
         self.tuples, self.distinct = int(seen["t"]), int(seen["n"])
 
+    def _repeats(self, coded: DataFrame) -> bool:
+        """Whether merging equal tuples pays for its exchange: where codes have few combinations, or half of the tuples repeat by a sketch of one pass."""
+        space = 1.0
+        for found, _ in self.survivors():
+            space *= found + 1
+        if self.small and space <= FEW_COMBINATIONS:
+            return True
+        row = coded.agg(F.approx_count_distinct(F.xxhash64(*[f"c{i}" for i in range(self.spec.n)])).alias("n"), F.count(F.lit(1)).alias("t")).first()
+        return 2 * row["n"] <= row["t"]
+
     def _rank_here(self, base: DataFrame, small: int) -> bool:
         """One pass counts all dimensions; where the survivors are few (by their measured number) they are ranked on the driver."""
         n, spark = self.spec.n, base.sparkSession
         names = [f"d{i}" for i in range(n)]
-        each = base.toDF(*names)
-        counts = each.groupingSets([[F.col(c)] for c in names], *names).agg(F.grouping_id().alias("gid"), F.count(F.lit(1)).alias("cnt")).filter(F.col("cnt") >= self.spec.min_sup)
-        found = counts.limit(small + 1).collect()
+        each = base
+        counts = each.groupingSets([[F.col(c)] for c in names], *names).agg(F.grouping_id().alias("gid"), F.sum(self.weight).alias("cnt")).filter(F.col("cnt") >= self.spec.min_sup)
+        order = [F.desc("cnt"), *[F.asc_nulls_first(c) for c in names]]
+        found = counts.limit(small + 1).sortWithinPartitions(*order).collect()  # a limit has one partition
         if len(found) > small:
+            self.counted = self.tables.keep(counts)  # ranked from here by range partitions
             return False
         self.counts: list[list[int]] = []
         self.dictionaries = []
         full = (1 << n) - 1
         for i, name in enumerate(names):
             rows = [(r["cnt"], r[name]) for r in found if r["gid"] == full ^ (1 << (n - 1 - i))]
-            rows.sort(key=lambda r: (-r[0], repr(r[1])))
             kind = each.schema[name].dataType.simpleString()
             self.counts.append([r[0] for r in rows])
             self.dictionaries.append(F.broadcast(spark.createDataFrame([(k + 1, value, cnt) for k, (cnt, value) in enumerate(rows)], f"code int, value {kind}, cnt long")))
@@ -104,40 +127,58 @@ def buckets(spark, rows: int, bucket_rows: int) -> int:
     return max(-(-rows // bucket_rows), min(spark.sparkContext.defaultParallelism, -(-rows // 10_000)))
 
 
-def _finish(calls: DataFrame, n: int, min_sup: int, v: Variant, n_buckets: int) -> DataFrame:
-    """Cells of calls (key, c0.., w) that fit in a task, bucket by bucket."""
+#: What a bucket's run of the kernel did.
+REPORT = "depth int, calls long, tuples long, touches long, table_cells long, cells long"
+
+
+def _finish(calls: DataFrame, n: int, min_sup: int, v: Variant, n_buckets: int, report: bool = False) -> DataFrame:
+    """Cells of calls (key, c0.., w) that fit in a task, bucket by bucket; or (report) what it took to find them, a row for each level."""
     names = [f"c{i}" for i in range(n)]
 
     def run(table: pa.Table) -> pa.Table:
         key = np.stack(table.column("key").combine_chunks().flatten().to_numpy().reshape(-1, n)).astype(np.int64)
         codes = np.stack([table.column(c).to_numpy() for c in names], 1).astype(np.int64)
         fixed, call = np.unique(key, axis=0, return_inverse=True)
-        cells, counts = kernel.solve(call.ravel(), codes, table.column("w").to_numpy(), fixed, min_sup, v)
+        did = kernel.Report() if report else None
+        cells, counts = kernel.solve(call.ravel(), codes, table.column("w").to_numpy(), fixed, min_sup, v, did)
+        if did is not None:
+            first = [1] + [0] * (len(did.calls) - 1)
+            columns = [range(1, len(did.calls) + 1), did.calls, did.tuples, [did.touches * x for x in first], [did.table_cells * x for x in first], [did.emitted * x for x in first]]
+            return pa.table([pa.array(c, k) for c, k in zip(columns, [pa.int32(), *[pa.int64()] * 5])], names=["depth", "calls", "tuples", "touches", "table_cells", "cells"])
         return pa.table([*[pa.array(cells[:, i].astype(np.int32)) for i in range(n)], pa.array(counts)], names=[*names, "cnt"])
 
     bucketed = calls.withColumn("bucket", F.pmod(F.xxhash64("key"), F.lit(max(1, n_buckets))))
-    return bucketed.groupBy("bucket").applyInArrow(run, ", ".join(f"{c} int" for c in names) + ", cnt long")
+    return bucketed.groupBy("bucket").applyInArrow(run, REPORT if report else ", ".join(f"{c} int" for c in names) + ", cnt long")
 
 
 def _level(calls: DataFrame, n: int, min_sup: int, v: Variant, tables: WorkTables) -> tuple[DataFrame, DataFrame, DataFrame]:
     """One level of calls too large for a task: their dense cells, and the rows of the next level with the tuples of each call.
 
-    Ranks and majors are found anew inside each call, by windows over the counts of its values.
+    Ranks and majors are found anew inside each call, by windows over the counts of its values; every
+    option of the version holds here too.
     """
-    v = v if v.weight is None and not v.low_cardinality and not v.skip else Variant(low=v.low, high=v.high, reorder=v.reorder)
     calls = tables.keep(calls)
     tuples = calls.groupBy(F.col("key").alias("call")).agg(F.sum("w").alias("tuples"))
     pairs = F.explode(F.array(*[F.struct(F.lit(d).alias("dim"), F.col(f"c{d}").alias("code")) for d in range(n)])).alias("p")
-    counts = calls.select(F.col("key").alias("call"), pairs, "w").filter("p.code > 0").groupBy("call", "p.dim", "p.code").agg(F.sum("w").alias("cnt")).filter(F.col("cnt") >= min_sup)
-    from pyspark.sql import Window
-
+    counts = calls.select(F.col("key").alias("call"), pairs, "w").filter("p.code > 0").groupBy("call", "p.dim", "p.code").agg(F.sum("w").alias("cnt"))
+    cards = None
+    if v.low_cardinality:
+        counts = tables.keep(counts)
+        cards = counts.groupBy("call", "dim").agg(F.count(F.lit(1)).alias("card"))
+    counts = counts.filter(F.col("cnt") >= min_sup)
     ranked = counts.withColumn("rank", F.row_number().over(Window.partitionBy("call", "dim").orderBy(F.desc("cnt"), "code")))
-    classes = tables.keep(majors.select_all(ranked, tuples, v))
-    held = classes.filter("major").groupBy(F.col("call").alias("key")).agg(F.collect_set("dim").alias("with_majors"))
+    classes = tables.keep(majors.select_all(ranked, tuples, v, cards))
+    by_dim = classes.groupBy(F.col("call").alias("key"), "dim").agg(F.max("major").alias("has"), F.sum(F.when(F.col("major"), 0).otherwise(F.col("cnt"))).alias("mass"))
+    # one small row for each call: which dimensions have majors, and the tuples under minors of each
+    held = by_dim.groupBy("key").agg(F.collect_list(F.when(F.col("has"), F.col("dim"))).alias("with_majors"), F.map_from_entries(F.collect_list(F.struct("dim", "mass"))).alias("mass"))
     rows = calls.join(held, "key", "left").withColumn("with_majors", F.coalesce("with_majors", F.array().cast("array<int>")))
+    spread = F.xxhash64(*[F.col(f"c{e}") for e in range(n)])
     for d in range(n):
-        mine = classes.filter(F.col("dim") == d).select(F.col("call").alias("key"), F.col("code").alias(f"c{d}"), F.col("major").alias(f"k{d}"))
-        rows = rows.join(mine, ["key", f"c{d}"], "left")
+        # codes that are pruned, masked or fixed meet no class: they are dealt out, not gathered under one key
+        rows = rows.withColumn("at", F.when(F.col(f"c{d}") > 0, F.col(f"c{d}").cast("long")).otherwise(-1 - F.pmod(spread, F.lit(1 << 20))))
+        mine = classes.filter(F.col("dim") == d).select(F.col("call").alias("key"), F.col("code").cast("long").alias("at"), F.col("major").alias(f"k{d}"))
+        rows = rows.join(mine, ["key", "at"], "left")
+    rows = rows.drop("at")
     for d in range(n):
         code, known = F.col(f"c{d}"), F.col(f"k{d}")
         rows = rows.withColumn(f"m{d}", F.when(known, code).otherwise(F.lit(0))).withColumn(f"g{d}", F.coalesce(~known, F.lit(False)))
@@ -148,15 +189,23 @@ def _level(calls: DataFrame, n: int, min_sup: int, v: Variant, tables: WorkTable
     cells = cells.select(*[F.when(F.col(f"m{d}") > 0, F.col(f"m{d}")).otherwise(F.element_at("key", d + 1)).alias(f"c{d}") for d in range(n)], F.col("n").alias("cnt"))
     plain = v.reorder == "none"
     has = [F.array_contains("with_majors", d) for d in range(n)]
-    # e before d: without majors first, then by number
-    before = [[F.lit(e < d) if plain else (~has[e] & has[d]) | ((has[e] == has[d]) & F.lit(e < d)) for d in range(n)] for e in range(n)]
+    # e before d: without majors first, then (if wanted) by the tuples under minors, then by number
+    mass = [F.coalesce(F.element_at("mass", F.lit(d)), F.lit(0).cast("long")) for d in range(n)]
+
+    def ahead(e: int, d: int) -> Column:
+        if plain:
+            return F.lit(e < d)
+        tie = (mass[e] > mass[d]) | ((mass[e] == mass[d]) & F.lit(e < d)) if v.reorder == "minor_mass" else F.lit(e < d)
+        return (~has[e] & has[d]) | ((has[e] == has[d]) & tie)
+
+    before = [[ahead(e, d) for d in range(n)] for e in range(n)]
     below = tables.keep(sparse.expand(rows, n, before))
     sizes = below.groupBy("key").agg(F.sum("w").alias("tuples"))
     return tables.keep(cells), below, sizes
 
 
-def iceberg_codes(coded: Coded, v: Variant, tables: WorkTables, local_rows: int = LOCAL_ROWS, bucket_rows: int = BUCKET_ROWS, mc: list[int] | None = None, parts: str = "all") -> DataFrame:
-    """c0, c1, ..., cnt. parts: all, dense or sparse."""
+def iceberg_codes(coded: Coded, v: Variant, tables: WorkTables, local_rows: int = LOCAL_ROWS, bucket_rows: int = BUCKET_ROWS, mc: list[int] | None = None, parts: str = "all", carry: str = "rows", masking: bool = True) -> DataFrame:
+    """c0, c1, ..., cnt. parts: all, dense or sparse. carry, masking: see sparse.expand_root; without masks a cell is found once for each minor it has, and equal cells are merged in the end."""
     spec, n = coded.spec, coded.spec.n
     limit = v.limit(coded.tuples)
     heads = coded.heads(limit)
@@ -170,7 +219,12 @@ def iceberg_codes(coded: Coded, v: Variant, tables: WorkTables, local_rows: int
         survivors = coded.survivors()
         mass = [t - sum(h[:m]) for (_, t), h, m in zip(survivors, heads, mc)]
         if any(found > m for (found, _), m in zip(survivors, mc)):
-            children = sparse.expand_root(coded.rows, mc, sparse.root_order(mc, v.reorder, mass))
+            order = sparse.root_order(mc, v.reorder, mass)
+            if carry == "ids":
+                numbered = tables.keep(coded.rows.withColumn("id", F.monotonically_increasing_id()))
+                children = sparse.fetch(sparse.expand_ids(numbered, mc), numbered, mc, order)
+            else:
+                children = sparse.expand_root(coded.rows, mc, order, masking)
             # codes are ranks: minors with more than local_rows tuples are those up to a rank
             big = coded.above(local_rows)
             key = F.array(*[F.when(F.col("dim") == i, F.col("code")).otherwise(F.lit(0)) for i in range(n)]).alias("key")
@@ -195,12 +249,64 @@ def iceberg_codes(coded: Coded, v: Variant, tables: WorkTables, local_rows: int
     cells = out[0]
     for more in out[1:]:
         cells = cells.unionByName(more)
-    return cells
+    return cells if masking else cells.distinct()
+
 
+def work_report(df: DataFrame, spec: CubeSpec, version: str | Variant = "v1.3", bucket_rows: int = BUCKET_ROWS) -> DataFrame:
+    """What a cube takes, by depth of the recursion (0: the root): calls, their tuples, values looked at, table cells allocated, cells emitted.
 
-def iceberg_cube(df: DataFrame, spec: CubeSpec, version: str | Variant = "v1.3", table_limit: int | None = None, local_rows: int = LOCAL_ROWS, bucket_rows: int = BUCKET_ROWS, compress: bool = True, majors_of_root: list[int] | None = None, parts: str = "all") -> DataFrame:
+    Calls are finished in tasks, whatever their size; sums over a bucket's levels are on its first.
+    """
+    v, tables = variant(version), WorkTables(df.sparkSession)
+    coded = Coded(df, spec, tables)
+    n = spec.n
+    heads, survivors = coded.heads(v.limit(coded.tuples)), coded.survivors()
+    mc = majors.select(heads, coded.tuples, v, [found for found, _ in survivors] if v.low_cardinality else None)
+    mass = [t - sum(h[:m]) for (_, t), h, m in zip(survivors, heads, mc)]
+    touched = sum(((F.col(f"c{i}") > 0).cast("long") for i in range(n)), F.lit(0).cast("long"))
+    dense_cells = dense.collapse(dense.base_cells(coded.rows, mc), mc, spec.min_sup).agg(F.count(F.lit(1)).alias("cells"))
+    root = coded.rows.agg(F.lit(0).alias("depth"), F.lit(1).cast("long").alias("calls"), F.sum("w").alias("tuples"), F.sum(touched).alias("touches"), F.lit(majors.table_size(mc)).cast("long").alias("table_cells")).crossJoin(dense_cells)  # one row each
+    children = sparse.expand_root(coded.rows, mc, sparse.root_order(mc, v.reorder, mass))
+    key = F.array(*[F.when(F.col("dim") == i, F.col("code")).otherwise(F.lit(0)) for i in range(n)]).alias("key")
+    calls = children.select(key, *[f"c{i}" for i in range(n)], "w")
+    below = _finish(calls, n, spec.min_sup, v, buckets(df.sparkSession, sum(min(m, coded.distinct) for m in mass), bucket_rows), report=True)
+    sums = [F.sum(c).alias(c) for c in ("calls", "tuples", "touches", "table_cells", "cells")]
+    return root.unionByName(below).groupBy("depth").agg(*sums)
+
+
+def explain(df: DataFrame, spec: CubeSpec, version: str | Variant = "v1.3", local_rows: int = LOCAL_ROWS) -> dict:
+    """What a cube will do: counts, majors of each dimension, table size, work of the dense pass by the estimate and as counted, work left, rows handed to the next level, calls too large for a task, and Spark's plan."""
+    v, tables = variant(version), WorkTables(df.sparkSession)
+    coded = Coded(df, spec, tables)
+    heads, survivors = coded.heads(v.limit(coded.tuples)), coded.survivors()
+    mc = majors.select(heads, coded.tuples, v, [found for found, _ in survivors] if v.low_cardinality else None)
+    sums = [sum(h[:m]) for h, m in zip(heads, mc)]
+    large = sum(max(0, above - m) for above, m in zip(coded.above(local_rows), mc))
+    plan = iceberg_codes(coded, v, tables, local_rows)._jdf.queryExecution().explainString(df.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
+    return {
+        "version": v.name,
+        "tuples": coded.tuples,
+        "rows": coded.distinct,
+        "compressed": coded.compressed,
+        "values": {d: found for d, (found, _) in zip(spec.dims, survivors)},
+        "majors": dict(zip(spec.dims, mc)),
+        "table_size": majors.table_size(mc),
+        "work_done": costs.work_done(coded.tuples, sums),
+        "work_counted": costs.actual_dense_work(coded.rows, mc),
+        "residual": costs.residual_work(coded.tuples, sums),
+        "next_level_tuples": sum(t for _, t in survivors) - sum(sums),
+        "large_calls": large,
+        "path": "tasks" if not large else "levels",
+        "plan": plan,
+    }
+
+
+def iceberg_cube(df: DataFrame, spec: CubeSpec, version: str | Variant = "v1.3", table_limit: int | None = None, local_rows: int = LOCAL_ROWS, bucket_rows: int = BUCKET_ROWS, compress: bool = True, majors_of_root: list[int] | None = None, parts: str = "all", carry: str = "rows", masking: bool = True, weight: str | None = None) -> DataFrame:
     """The cells of spec with at least min_sup tuples: dims, gid, cnt.
 
+    weight: a column of whole numbers, none negative; cnt is then its sum and min_sup the least sum. As
+    no cell has a larger sum than the cells it lies in, all pruning holds.
+
     Edges: an empty relation and a min_sup above the number of tuples have no cells; null is a value;
     NaN equals NaN and -0.0 equals 0.0; equal tuples count each.
     """
@@ -208,8 +314,10 @@ def iceberg_cube(df: DataFrame, spec: CubeSpec, version: str | Variant = "v1.3",
     if table_limit is not None:
         v = v.with_limit(table_limit)
     tables = WorkTables(df.sparkSession)
-    coded = Coded(df, spec, tables, compress)
+    if weight is not None and df.filter(F.col(f"`{weight}`").cast("long") < 0).limit(1).count():
+        raise ValueError(f"{weight} has negative values: sums of a part may exceed the whole's")
+    coded = Coded(df, spec, tables, compress, weight=weight)
     empty = coded.tuples < spec.min_sup
-    cells = iceberg_codes(coded, v, tables, local_rows, bucket_rows, majors_of_root, parts)
+    cells = iceberg_codes(coded, v, tables, local_rows, bucket_rows, majors_of_root, parts, carry, masking)
     decoded = encode.decode(cells, spec.dims, coded.dictionaries)
     return decoded.limit(0) if empty else decoded

@@ -109,6 +109,23 @@ def measures_cube(df: DataFrame, spec: CubeSpec, measures: Mapping[str, Column])
     return df.cube(*[F.col(f"`{d}`") for d in spec.dims]).agg(F.grouping_id().alias("gid"), F.count(F.lit(1)).alias("cnt"), *[m.alias(k) for k, m in measures.items()]).filter(F.col("cnt") >= spec.min_sup).select(*[F.col(f"`{d}`") for d in spec.dims], "gid", "cnt", *measures)
 
 
+def sum_cube(df: DataFrame, spec: CubeSpec, measure: str, name: str = "total") -> DataFrame:
+    """Cells whose sum of a measure (whole numbers, none negative) reaches spec.min_sup: dims, gid and the sum, by the factorized method."""
+    from .factorized import iceberg_cube
+
+    return iceberg_cube(df, spec, weight=measure).withColumnRenamed("cnt", name)
+
+
+def surviving(df: DataFrame, d: str, min_sup: int) -> DataFrame:
+    """Rows whose value in a dimension reaches min_sup: none of the others is in an iceberg cell with a value there."""
+    return df.join(df.groupBy(d).agg(F.count(F.lit(1)).alias("_n")).filter(F.col("_n") >= min_sup).select(d), d, "left_semi")
+
+
+def pruned_values(df: DataFrame, d: str, min_sup: int) -> DataFrame:
+    """The values of a dimension that do not reach min_sup."""
+    return df.groupBy(d).agg(F.count(F.lit(1)).alias("_n")).filter(F.col("_n") < min_sup).select(d)
+
+
 def partial_cube(df: DataFrame, spec: CubeSpec, sets: Sequence[Sequence[str]]) -> DataFrame:
     """Chosen cuboids only, from one scan."""
     groups = [[F.col(f"`{d}`") for d in s] for s in sets]
@@ -117,7 +134,8 @@ def partial_cube(df: DataFrame, spec: CubeSpec, sets: Sequence[Sequence[str]]) -
 
 def approximate_cube(df: DataFrame, spec: CubeSpec, percent: int, key: Column) -> DataFrame:
     """Counts scaled up from the rows whose key hashes below a percentage: a sampling operator."""
-    sample = df.filter(F.pmod(F.crc32(key.cast("string").cast("binary")), F.lit(100)) < percent)
+    number = F.conv(F.substring(F.md5(key.cast("string").cast("binary")), 1, 8), 16, 10).cast("long")
+    sample = df.filter(number % 100 < percent)
     cells = sample.cube(*[F.col(f"`{d}`") for d in spec.dims]).agg(F.grouping_id().alias("gid"), F.count(F.lit(1)).alias("n"))
     return cells.select(*[F.col(f"`{d}`") for d in spec.dims], "gid", F.round(F.col("n") * 100 / percent).cast("long").alias("cnt")).filter(F.col("cnt") >= spec.min_sup)
 

@@ -17,7 +17,22 @@ def root_order(mc: Sequence[int], reorder: str, minor_mass: Sequence[int] | None
     return sorted(range(len(mc)), key=lambda d: (mc[d] > 0, d))
 
 
-def expand_root(rows: DataFrame, mc: Sequence[int], order: Sequence[int]) -> DataFrame:
+def expand_ids(rows: DataFrame, mc: Sequence[int]) -> DataFrame:
+    """(dim, code, id): the same rows as expand_root, without the tuple's codes: two numbers and a dimension for each minor value of a tuple."""
+    children = [F.when(F.col(f"c{d}") > m, F.struct(F.lit(d).alias("dim"), F.col(f"c{d}").alias("code"))) for d, m in enumerate(mc)]
+    return rows.select(F.explode(F.filter(F.array(*children), lambda x: x.isNotNull())).alias("call"), "id").select("call.dim", "call.code", "id")
+
+
+def fetch(children: DataFrame, rows: DataFrame, mc: Sequence[int], order: Sequence[int]) -> DataFrame:
+    """The codes of expand_ids' rows from the table that holds them, masked as in expand_root."""
+    n = len(mc)
+    place = F.array(*[F.lit(order.index(d)) for d in range(n)])
+    mine = F.element_at(place, F.col("dim") + 1)
+    inside = [F.when((F.col("dim") == d) | ((F.col(f"c{d}") > m) & (F.lit(order.index(d)) < mine)), F.lit(-1)).otherwise(F.col(f"c{d}")).alias(f"c{d}") for d, m in enumerate(mc)]
+    return children.join(rows, "id").select("dim", "code", *inside, "w")
+
+
+def expand_root(rows: DataFrame, mc: Sequence[int], order: Sequence[int], masking: bool = True) -> DataFrame:
     """(dim, code, c0.., w): a row for each minor value of a tuple.
 
     In the subspace of a dimension, the minors of dimensions earlier in the order are masked (-1), so
@@ -30,7 +45,7 @@ def expand_root(rows: DataFrame, mc: Sequence[int], order: Sequence[int]) -> Dat
     minor = [c > m for c, m in zip(codes, mc)]
     children = []
     for d in range(n):
-        inside = [F.lit(-1) if e == d else F.when(minor[e], F.lit(-1)).otherwise(codes[e]) if place[e] < place[d] else codes[e] for e in range(n)]
+        inside = [F.lit(-1) if e == d else F.when(minor[e], F.lit(-1)).otherwise(codes[e]) if masking and place[e] < place[d] else codes[e] for e in range(n)]
         children.append(F.when(minor[d], F.struct(F.lit(d).alias("dim"), codes[d].alias("code"), *[x.alias(f"c{e}") for e, x in enumerate(inside)])))
     each = F.explode(F.filter(F.array(*children), lambda x: x.isNotNull())).alias("call")
     return rows.select(each, "w").select("call.dim", "call.code", *[f"call.c{i}" for i in range(n)], "w")

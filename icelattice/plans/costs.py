@@ -5,12 +5,12 @@ from __future__ import annotations
 import time
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .majors import table_size, work_done
 
-__all__ = ["actual_dense_work", "cells_per_cuboid", "density", "diff", "memory_model", "naive_work", "residual_work", "selection_steps", "table_size", "table_stats", "timed", "work_done"]
+__all__ = ["Gauges", "actual_dense_work", "cells_per_cuboid", "density", "diff", "memory_model", "naive_work", "residual_work", "selection_steps", "table_size", "table_stats", "timed", "work_done"]
 
 
 def naive_work(tuples: int, d: int) -> int:
@@ -73,6 +73,39 @@ def diff(cells: DataFrame, oracle: DataFrame, dims: Sequence[str]) -> dict[str,
     return {k: int(row[k] or 0) for k in ("missing", "extra", "wrong")}
 
 
+class Gauges:
+    """What Spark did inside a with block: jobs, stages, tasks, bytes shuffled and spilled, rows read, by its own counters."""
+
+    def __init__(self, spark: SparkSession):
+        self.store = spark.sparkContext._jsc.sc().statusStore()
+        self.jvm = spark._jvm
+        self.found: dict[str, int] = {}
+
+    def _stages(self) -> list:
+        none = self.jvm.java.util.ArrayList()
+        every = self.store.stageList(none, False, False, self.store.stageList_default_4() if hasattr(self.store, "stageList_default_4") else [], none)
+        return [every.apply(i) for i in range(every.size())]
+
+    def __enter__(self) -> Gauges:
+        self.before = {(s.stageId(), s.attemptId()) for s in self._stages()}
+        self.jobs = self.store.jobsList(None).size()
+        self.began = time.perf_counter()
+        return self
+
+    def __exit__(self, *_) -> None:
+        mine = [s for s in self._stages() if (s.stageId(), s.attemptId()) not in self.before]
+        self.found = {
+            "seconds": round(time.perf_counter() - self.began, 3),
+            "jobs": self.store.jobsList(None).size() - self.jobs,
+            "stages": len(mine),
+            "tasks": sum(s.numCompleteTasks() for s in mine),
+            "shuffle_bytes": sum(s.shuffleWriteBytes() for s in mine),
+            "shuffle_records": sum(s.shuffleWriteRecords() for s in mine),
+            "spilled_bytes": sum(s.diskBytesSpilled() for s in mine),
+            "input_records": sum(s.inputRecords() for s in mine),
+        }
+
+
 def timed(df: DataFrame) -> float:
     """Seconds to compute all rows."""
     began = time.perf_counter()

@@ -117,6 +117,13 @@ def lattice_size(cardinalities: Sequence[int]) -> int:
     return size
 
 
+def naive_matrix(df: DataFrame, dims: Sequence[str], min_sup: int) -> DataFrame:
+    """Sums of the matrix of tuples by cells: tuples, ones in each row, ones altogether, columns that hold any, and those among them whose sum is below min_sup."""
+    columns = df.cube(*[F.col(f"`{d}`") for d in dims]).agg(F.grouping_id().alias("gid"), F.count(F.lit(1)).alias("n"))
+    ones = F.lit(contributing_cells(len(dims))).cast("long")
+    return columns.agg((F.sum("n") / ones).cast("long").alias("tuples"), ones.alias("row_sum"), F.sum("n").alias("ones"), F.count(F.lit(1)).alias("columns"), F.sum((F.col("n") < min_sup).cast("long")).alias("useless"))
+
+
 def cell_subspace(cells: DataFrame, dims: Sequence[str], classes: DataFrame) -> DataFrame:
     """Each cell with the root subspace it belongs to. classes: (dim, value as text, cls M or I)."""
     out, n = cells, len(dims)

@@ -11,6 +11,7 @@ import heapq
 from collections.abc import Sequence
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -89,6 +90,8 @@ def select_arrays(call: np.ndarray, dim: np.ndarray, rank: np.ndarray, count: np
     n = len(call)
     if n == 0:
         return np.zeros(0, bool)
+    if v.skip:
+        return _in_turn(call, dim, count, tuples, v, cardinality)
     head = np.ones(n, bool)
     head[1:] = (call[1:] != call[:-1]) | (dim[1:] != dim[:-1])
     start = np.maximum.accumulate(np.where(head, np.arange(n), 0))
@@ -149,25 +152,70 @@ def _low_cardinality(call: np.ndarray, dim: np.ndarray, head: np.ndarray, cardin
     return np.repeat(ok, np.diff(np.concatenate([rows, [len(call)]])))
 
 
-def select_all(stats: DataFrame, tuples: DataFrame, v: str | Variant = "v1.3") -> DataFrame:
+def _in_turn(call: np.ndarray, dim: np.ndarray, count: np.ndarray, tuples: np.ndarray, v: Variant, cardinality: np.ndarray | None) -> np.ndarray:
+    """select() for one call after the other: where candidates are passed over, what fits depends on every choice before it."""
+    out = np.zeros(len(call), bool)
+    cuts = np.concatenate([[0], np.flatnonzero(call[1:] != call[:-1]) + 1, [len(call)]])
+    for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+        dims, first = np.unique(dim[lo:hi], return_index=True)
+        ends = [*first[1:].tolist(), hi - lo]
+        counts = [count[lo + a : lo + b].tolist() for a, b in zip(first.tolist(), ends)]
+        cards = [int(cardinality[lo + a]) for a in first] if cardinality is not None else None
+        for a, m in zip(first.tolist(), select(counts, int(tuples[call[lo]]), v, cards)):
+            out[lo + a : lo + a + m] = True
+    return out
+
+
+def _skipping(stats: DataFrame, tuples: DataFrame, v: Variant) -> DataFrame:
+    """select_all() where candidates are passed over: each call's ranks up to the table's limit, all that could be major, are chosen from in a task."""
+    names = ["call", "dim", "code", "cnt", "rank"]
+    joined = stats.join(tuples, "call")
+    able = joined.filter(F.col("rank") <= v.high)
+
+    def run(t: pa.Table) -> pa.Table:
+        t = t.sort_by([("dim", "ascending"), ("rank", "ascending")])
+        one = np.zeros(len(t), np.int64)
+        dims = t.column("dim").to_numpy(zero_copy_only=False)
+        number = np.unique(dims, return_inverse=True)[1]
+        major = _in_turn(one, number, t.column("cnt").to_numpy(), t.column("tuples").to_numpy()[:1], v, t.column("card").to_numpy() if "card" in t.column_names else None)
+        return t.select(names).append_column("major", pa.array(major))
+
+    kinds = ", ".join(f"`{c}` {joined.schema[c].dataType.simpleString()}" for c in names)
+    chosen = able.groupBy("call").applyInArrow(run, f"{kinds}, major boolean")
+    return chosen.unionByName(joined.filter(F.col("rank") > v.high).select(*names, F.lit(False).alias("major")))
+
+
+def select_all(stats: DataFrame, tuples: DataFrame, v: str | Variant = "v1.3", cards: DataFrame | None = None) -> DataFrame:
     """stats (call, dim, code, cnt, rank from 1) with a column major, for all calls in one job.
 
-    tuples: (call, tuples). The same order as select(), by windows that spill: running sums and
-    minima inside (call, dim), then a running sum of the table's growth inside call. Every value up
-    to the first that fails is major.
+    tuples: (call, tuples); cards: (call, dim, card), the values of each dimension before the threshold,
+    for versions that look at low cardinalities only. The same order as select(), by windows that
+    spill: running sums and minima inside (call, dim), then a running sum of the table's growth inside
+    call. Every value up to the first that fails is major. Another weight is applied to columns.
     """
     v = variant(v)
-    if v.weight is not None or v.low_cardinality or v.skip:
-        raise ValueError("only weights, limits and the marginal rule are chosen by windows")
+    limit = F.greatest(F.lit(1), F.least(F.greatest(F.col("tuples"), F.lit(v.low)), F.lit(v.high)))
+    if v.low_cardinality:
+        if cards is None:
+            raise ValueError("this version wants the cardinalities")
+        if not v.skip:
+            ordered = Window.partitionBy("call").orderBy("card", "dim").rowsBetween(Window.unboundedPreceding, -1)
+            reached = F.coalesce(F.sum(F.log("card")).over(ordered), F.lit(0.0))
+            cards = cards.join(tuples, "call").select("call", "dim", (reached < F.log(limit) - 1e-9).alias("usable"))
+        stats = stats.join(cards, ["call", "dim"])
+    else:
+        stats = stats.withColumn("usable", F.lit(True))
+    if v.skip:
+        return _skipping(stats, tuples, v)
     by = Window.partitionBy("call", "dim").orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
     s = stats.join(tuples, "call").withColumn("before", F.sum("cnt").over(by) - F.col("cnt"))
     r = F.col("rank") - 1
     factor = F.when(r == 0, F.lit(float(v.first_factor))).otherwise(F.lit(1.0))
-    s = s.withColumn("weight", F.col("cnt") / (1 + F.col("before") / F.col("tuples")) * (r + 1) * factor).withColumn("low", F.min("weight").over(by))
-    order = Window.partitionBy("call").orderBy(F.desc("low"), "dim", "rank").rowsBetween(Window.unboundedPreceding, 0)
+    gain_of = v.weight(F.col("cnt"), F.col("before"), F.col("tuples"), r) if v.weight else F.col("cnt") / (1 + F.col("before") / F.col("tuples")) * (r + 1)
+    s = s.withColumn("weight", gain_of * factor).withColumn("low", F.min("weight").over(by))
+    order = Window.partitionBy("call").orderBy(F.desc("usable"), F.desc("low"), "dim", "rank").rowsBetween(Window.unboundedPreceding, 0)
     s = s.withColumn("size", F.round(F.exp(F.sum(F.log((r + 2.0) / (r + 1.0))).over(order))))
-    limit = F.greatest(F.lit(1), F.least(F.greatest(F.col("tuples"), F.lit(v.low)), F.lit(v.high)))
-    ok = F.col("size") <= limit
+    ok = (F.col("size") <= limit) & F.col("usable")
     if v.marginal is not None:
         gain = F.log(1 + F.col("cnt") / (F.col("tuples") + F.col("before")))
         work = F.exp(F.sum(gain).over(order)) * F.col("tuples")

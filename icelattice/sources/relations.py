@@ -123,7 +123,13 @@ def _value(slot: Column, c: int, s: float) -> Column:
         for t in cuts:
             total = total + (slot >= t).cast("int")
         return total.cast("int")
-    return F.size(F.filter(F.array(*[F.lit(t).cast("long") for t in cuts]), lambda t: t <= slot)).cast("int")
+    # one value for each slot, folded into a literal: a lookup, not a search
+    values, v = [], 0
+    for u in range(SLOTS):
+        while v < len(cuts) and u >= cuts[v]:
+            v += 1
+        values.append(str(v))
+    return F.get(F.split(F.lit(",".join(values)), ",").cast("array<int>"), slot.cast("int"))
 
 
 def _value_sql(slot: str, c: int, s: float) -> str:

@@ -12,10 +12,12 @@ _OWN: dict[str, str] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir as the session has it; where it is unset, one of our own."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
+    """spark.checkpoint.dir as the session has it; where it is unset, one of our own, on one machine only."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir is unset: driver and executors need a folder they share")
     if "dir" not in _OWN:
         _OWN["dir"] = tempfile.mkdtemp(prefix="icelattice-work-")
     return f"file://{_OWN['dir']}"

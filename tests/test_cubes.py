@@ -114,6 +114,96 @@ def test_partitions(spark):
     assert [lattice.subspace_dims(x) for x in reordered] == [2, 3, 2, 2]
 
 
+@pytest.mark.parametrize("version", ["v1.22", "skip", "minor_mass", "marginal"])
+def test_versions_hold_at_distributed_levels(spark, sf, version):
+    df, spec = W5.load(spark, sf), CubeSpec(W5.dims, 3)
+    assert rows(iceberg_cube(df, spec, version, table_limit=6, local_rows=40)) == rows(naive.native_cube(df, spec))
+
+
+def test_many_calls_choose_as_one_call(spark, sf):
+    import dataclasses
+
+    from icelattice.plans import majors
+    from icelattice.plans.spec import variant
+
+    coded = Coded(W5.load(spark, sf), CubeSpec(W5.dims, 2), WorkTables(spark))
+    stats = spark.createDataFrame([(0, d, k + 1, c, k + 1) for d, counts in enumerate(coded.counts) for k, c in enumerate(counts)], "call int, dim int, code int, cnt long, rank int")
+    tuples = spark.createDataFrame([(0, coded.tuples)], "call int, tuples long")
+    cards = spark.createDataFrame([(0, d, len(c)) for d, c in enumerate(coded.counts)], "call int, dim int, card long")
+    other = dataclasses.replace(variant("v1.0"), weight=lambda count, before, tuples, majors_: count * 1.0)
+    for v in ("v1.0", "v1.22", "v1.3", "skip", "marginal", other):
+        for limit in (8, 60, 500):
+            chosen = variant(v).with_limit(limit)
+            found = majors.select_all(stats, tuples, chosen, cards).filter("major").groupBy("dim").count().collect()
+            expected = majors.select(coded.counts, coded.tuples, chosen, [len(c) for c in coded.counts])
+            assert [dict(map(tuple, found)).get(d, 0) for d in range(4)] == expected
+
+
+def test_sums_are_pruned_as_counts(spark):
+    df = spark.createDataFrame([("a", 1, 5), ("a", 2, None), ("b", 1, 0), ("b", None, 7), (None, 1, 3), ("a", 1, 4)], "x string, y int, q long")
+    for least in (1, 4, 9, 100):
+        found = rows(query.sum_cube(df, CubeSpec(("x", "y"), least), "q"))
+        assert found == rows(df.cube("x", "y").agg(F.grouping_id().alias("gid"), F.sum("q").alias("total")).filter(F.col("total") >= least).select("x", "y", "gid", "total"))
+    with pytest.raises(ValueError):
+        query.sum_cube(df.withColumn("q", F.lit(-1)), CubeSpec(("x", "y"), 1), "q")
+
+
+def test_carried_ids_and_no_masks(spark, sf):
+    df, spec = W5.load(spark, sf), CubeSpec(W5.dims, 3)
+    expected = rows(naive.native_cube(df, spec))
+    assert rows(iceberg_cube(df, spec, carry="ids", majors_of_root=[1, 4, 2, 3])) == expected
+    assert rows(iceberg_cube(df, spec, masking=False, majors_of_root=[1, 4, 2, 3])) == expected
+
+
+def test_explain_and_gauges(spark, sf):
+    from icelattice.operators.factorized import explain
+
+    with costs.Gauges(spark) as gauges:
+        told = explain(W5.load(spark, sf), CubeSpec(W5.dims, 3))
+    assert told["path"] == "tasks" and told["tuples"] == 1000 and "Physical Plan" in told["plan"]
+    assert told["work_counted"] <= 1000 * 16 and told["next_level_tuples"] >= 0
+    assert gauges.found["jobs"] > 0 and gauges.found["stages"] >= gauges.found["jobs"] - 1 and gauges.found["input_records"] > 0
+
+
+def test_axes_are_summed_from_the_smallest_parent():
+    import numpy as np
+
+    cards = [4, 2, 3]
+    array = np.zeros([c + 1 for c in cards], np.int64)
+    array[1:, 1:, 1:] = np.arange(24).reshape(4, 2, 3)
+    whole = array[1:, 1:, 1:].copy()
+    arraycube.sum_axes(array, cards)
+    for at in np.ndindex(*array.shape):
+        part = whole[tuple(slice(None) if x == 0 else slice(x - 1, x) for x in at)]
+        assert array[at] == part.sum()
+    order = arraycube.plan_order(cards)
+    for kept, parent in arraycube.parent_tree(cards).items():
+        gone = [d for d in order if not kept >> d & 1]
+        assert parent == kept | 1 << gone[0]
+    assert arraycube.memory_cells(cards, [1, 1, 1], order) == 1 + 2 + 6
+
+
+def test_bottom_up_against_brute_force():
+    import random
+    from collections import Counter
+    from itertools import combinations
+
+    import numpy as np
+
+    rng = random.Random(3)
+    for _ in range(20):
+        n, t, m = rng.randint(1, 4), rng.randint(1, 60), rng.randint(1, 5)
+        base = [[rng.randint(0, 4) for _d in range(n)] for _t in range(t)]
+        cells, counts = bottomup.partitions(np.zeros(t, np.int64), np.array(base), np.ones(t, np.int64), np.zeros((1, n), np.int64), m)
+        found = Counter()
+        for row in base:
+            for k in range(n + 1):
+                for c in combinations(range(n), k):
+                    if all(row[d] for d in c):
+                        found[tuple(row[d] if d in c else 0 for d in range(n))] += 1
+        assert dict(zip(map(tuple, cells.tolist()), counts.tolist())) == {k: v for k, v in found.items() if v >= m}
+
+
 def test_prefix_plan_visits_each_cuboid_once():
     for d in range(1, 7):
         masks = [m for m, _ in prefixtree.plan(d)]
@@ -158,5 +248,4 @@ def test_experiments_at_printed_sizes(spark, sf, tmp_path):
     base = [tuple(r) for r in zipf(9, catalogue.MIXED, 1).load(spark, str(tmp_path)).collect()]
     counts = Counter((c, tuple(t[i] for i in c)) for t in base for k in range(10) for c in combinations(range(9), k))
     found = catalogue.queries()["exp_versions_work"](spark, str(tmp_path)).collect()
-    assert len(found) == 6 and {r["cells"] for r in found} == {sum(n >= 60 for n in counts.values())}
-    assert {"exp_iceberg_vs_min_sup_d10", "exp_iceberg_vs_dims_d10", "exp_skew_d10"} <= set(catalogue.queries())
+    assert len(found) == 5 and {r["cells"] for r in found} == {sum(n >= 60 for n in counts.values())}
