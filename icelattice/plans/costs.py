@@ -79,11 +79,12 @@ class Gauges:
     def __init__(self, spark: SparkSession):
         self.store = spark.sparkContext._jsc.sc().statusStore()
         self.jvm = spark._jvm
+        self.quantiles = spark.sparkContext._gateway.new_array(spark._jvm.double, 0)
         self.found: dict[str, int] = {}
 
     def _stages(self) -> list:
         none = self.jvm.java.util.ArrayList()
-        every = self.store.stageList(none, False, False, self.store.stageList_default_4() if hasattr(self.store, "stageList_default_4") else [], none)
+        every = self.store.stageList(none, False, False, self.quantiles, none)
         return [every.apply(i) for i in range(every.size())]
 
     def __enter__(self) -> Gauges:
