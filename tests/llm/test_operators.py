@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import time
 import zlib
 
 import duckdb
@@ -319,6 +320,8 @@ def test_quality_edges(spark, hard, empty):
 def test_pieces_equal_the_library(hard, empty):
     import sentencepiece
 
+    import sentencepiece
+
     sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
     t = piece_transducer.transducer(PIECES)
     rng = random.Random(3)
@@ -333,6 +336,32 @@ def test_pieces_equal_the_library(hard, empty):
     assert piece_transducer.encoded(empty, PIECES).collect() == []
 
 
+def test_very_long_words():
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
+    t = piece_transducer.transducer(PIECES)
+    rng = random.Random(8)
+    given = ["x" + " " * n + "y" for n in (1, 2, 255, 256, 257, 1000, 5003)]
+    given += ["ab" * 1000, "abc" * 900, "a" * 3001, "\n" * 1500, "ha" * 777 + " " * 900 + "x", "".join(rng.choice("abcde") for _ in range(5000)), "你好" * 400, "word" * 300 + "😀" * 300, "▁" * 700, "a" + "▁ " * 500]
+    given += ["".join(rng.choice(["  ", "   ", "ing", "ab", "a", "▁", "== "]) for _ in range(900)) for _ in range(20)]
+    ids, at = piece_transducer.encode(t, given)
+    for text, a, b in zip(given, at[:-1], at[1:]):
+        assert ids[a:b].tolist() == sp.encode(text)
+    began = time.perf_counter()
+    for text in ("x" + " " * 10**6 + "y", "a" * 10**6, "".join(rng.choice("abcdefgh") for _ in range(200_000))):
+        ids, _ = piece_transducer.encode(t, [text])
+        assert piece_transducer.decode(t, ids) == text
+    assert time.perf_counter() - began < 60  # linear: seconds here, hours if it were quadratic
+
+
+def test_squeezed_spaces():
+    m = piece_transducer.PieceModel(("<unk>", "▁", "a", "b", "▁a"), (0.0, -1.0, -1.0, -1.0, -1.5), (2, 1, 1, 1, 1), piece_transducer.UNIGRAM, True, True)
+    t = piece_transducer.compile_model(m)
+    points, at = piece_transducer.normal(t, ["  a   b ", "", "   ", "a", " b"])
+    assert ["".join(map(chr, points[i:j])) for i, j in zip(at[:-1], at[1:])] == ["▁a▁b", "", "", "▁a", "▁b"]
+
+
 def test_unigram_paths():
     rng = random.Random(5)
     pieces = ["<unk>", "▁", "a", "b", "c", "ab", "bc", "abc", "▁a", "▁ab", "ca", "cab"]
@@ -349,6 +378,14 @@ def test_unigram_paths():
         ids, _at = piece_transducer.encode(t, [text])
         assert sum(cost[pieces[i]] for i in ids) == pytest.approx(best[-1])
         assert "".join(pieces[i] for i in ids) == whole
+    text = "".join(rng.choice("abc") for _ in range(4000))
+    word = np.array([ord(c) for c in "▁" + text], np.int64)
+    found = piece_transducer.long_path(t, word)
+    whole, _ = piece_transducer.shortest_paths(t, word, np.array([0]), np.array([len(word)]))
+    assert sum(cost[pieces[i]] for i in found) == pytest.approx(sum(cost[pieces[i]] for i in whole))
+    assert "".join(pieces[i] for i in found) == "▁" + text
+    ids, _at = piece_transducer.encode(t, ["az"])  # a character without a piece
+    assert [pieces[i] for i in ids][-1] == "<unk>"
 
 
 # ---------------------------------------------------------------- 10
@@ -425,6 +462,8 @@ def test_pipeline_against_brute_force(spark):
     items = bench.collect()
     held = {d for d, *_ in template_leaks.find(pa.array([t for _, t in cut]), template_leaks.index_items([r["item_id"] for r in items], [r["text"] for r in items], p), p)}
     rows = [r for i, r in enumerate(cut) if i not in held]
+    import sentencepiece
+
     sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
     expected = {d: sp.encode(t) for d, t in rows}
     found = {r["doc_id"]: r["ids"] for r in corpus_pipeline.run(spark, sf).collect()}
