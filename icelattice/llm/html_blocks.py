@@ -18,7 +18,7 @@ Edges: null and empty pages give an empty text, as do pages without content bloc
 stray tags are repaired as a stack allows (a head without end tag ends where a tag or text that it cannot
 hold begins, drawings end at a tag of text, a noscript that is never closed hides nothing; what follows
 an unclosed iframe, object, canvas, audio or video is its content in HTML too, and stays hidden); very long pages are read whole; equal pages give equal
-texts. Other columns are ignored.
+texts, repeated rows each their own; a null page_id or url stays null. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -328,8 +328,18 @@ def training_pages(n: int, seed: int) -> list[tuple[str, list[str]]]:
     def words(low: int, high: int) -> str:
         return " ".join(word() for _ in range(int(rng.integers(low, high + 1))))
 
+    # words of menus and notices also occur in articles, so no word alone tells
+    topics = "comment comments cookie cookies copyright advert advertising sponsored subscribe newsletter menu login search related share privacy terms footer header rights reserved follow sign consent policy © 2024".split()
+
+    def sentence() -> str:
+        text = words(1, 14).split(" ")
+        if chance(0.25):
+            for _ in range(int(rng.integers(1, 4))):
+                text.insert(int(rng.integers(len(text) + 1)), pick(*topics))
+        return " ".join(text).capitalize() + pick(".", ".", ".", "!", "?")
+
     def sentences(low: int, high: int) -> str:
-        return " ".join(words(1, 14).capitalize() + pick(".", ".", ".", "!", "?") for _ in range(int(rng.integers(low, high + 1))))
+        return " ".join(sentence() for _ in range(int(rng.integers(low, high + 1))))
 
     def prose() -> str:
         return sentences(1, 8) if chance(0.75) else words(1, 4).capitalize() + pick(".", "")
@@ -386,7 +396,29 @@ def training_pages(n: int, seed: int) -> list[tuple[str, list[str]]]:
                 return "<p>" + " ".join([*cut[:k], f'<a href="/z">{cut[k]}</a>', *cut[k + 1 :]]) + "</p>"
             if kind < 0.33:
                 return f"<blockquote>{text}</blockquote>"
-            return f"<p>{text}</p>"
+            if in_divs or kind < 0.38:
+                return f"<div{pick('', '', attributes('text', 'paragraph', 'body', 'lead', word()))}>{text}</div>"
+            return f"<p{pick('', '', '', attributes('text', 'lead', 'intro', word()))}>{text}</p>"
+
+        def kept(tag: str, text: str) -> str:
+            main.append(text)
+            return f"<{tag}>{text}</{tag.split()[0]}>"
+
+        def table() -> str:
+            rows = ["".join(kept(pick("td", "td", "th") if r else "th", words(1, 6)) for _c in range(wide)) for wide in (int(rng.integers(1, 5)),) for r in range(int(rng.integers(2, 6)))]
+            return f"<table{attributes('data', 'wikitable', word())}>" + "".join(f"<tr>{r}</tr>" for r in rows) + "</table>"
+
+        def listing() -> str:
+            main.append("\n".join(words(1, 6) for _l in range(int(rng.integers(1, 7)))))
+            return f"<pre{pick('', '><code')}>{main[-1]}</{pick('pre', 'pre')}>"
+
+        def terms() -> str:
+            return "<dl>" + "".join(kept("dt", words(1, 3)) + kept("dd", prose()) for _t in range(int(rng.integers(1, 5)))) + "</dl>"
+
+        def picture() -> str:
+            return f"<figure{attributes('image', 'photo', 'wp-caption')}><img src='/{word()}.png'>" + (kept("figcaption", prose()) if chance(0.8) else "") + "</figure>"
+
+        in_divs = chance(0.2)
 
         def heading(level: str) -> str:
             text = words(1, 8).capitalize() + pick(".", "", "")
@@ -396,8 +428,10 @@ def training_pages(n: int, seed: int) -> list[tuple[str, list[str]]]:
         inner = [heading(pick("h1", "h1", "h2"))] if chance(0.9) else []
         for _k in range(int(rng.integers(1, 16))):
             kind = rng.random()
-            if kind < 0.8:
+            if kind < 0.66:
                 inner.append(paragraph())
+            elif kind < 0.8:
+                inner.append(pick(table, listing, terms, picture, picture)())
             elif kind < 0.88:
                 inner.append(heading(pick("h2", "h3")))
             elif kind < 0.93:
@@ -406,11 +440,16 @@ def training_pages(n: int, seed: int) -> list[tuple[str, list[str]]]:
                 inner.append(pick("<ul>", "<ol>") + "".join(f"<li>{i}</li>" for i in items) + "</ul>")
             elif chance(0.5):
                 inner.append(f'<{pick("div", "aside", "figure")} class="{pick("ad", "ads", "advert", "promo", "related", "newsletter")}">{prose()}</{pick("div", "aside")}>')
-        holder = pick("article", "article", "article", "main", "div class='content'", "div id='main'", "div class='post'", "section class='entry'")
+        holder = pick("article", "article", "article", "main", "div class='content'", "div id='main'", "div class='post'", "section class='entry'", "div class='content'", "div class='story-text'", "div id='body'")
+        nested = chance(0.25)
         name = holder.split()[0]
         around = pick("", "", "<div class='wrap'>", "<main>")
         head = [extra() for _k in range(int(rng.integers(0, 4)))]
         tail = [extra() for _k in range(int(rng.integers(0, 4)))]
+        if nested:  # parts of an article in sections of their own
+            cuts = sorted(int(rng.integers(len(inner) + 1)) for _k in range(2))
+            part = pick("section", "div", "div class='section'", "div class='row'")
+            inner = [f"<{part}>", *inner[: cuts[0]], f"</{part.split()[0]}>", *inner[cuts[0] : cuts[1]], f"<{part}>", *inner[cuts[1] :], f"</{part.split()[0]}>"]
         body = [*head, f"{around}<{holder}>", *inner, f"</{name}>", *([around.replace("<", "</").split(" ")[0].rstrip(">") + ">"] if around else []), *tail, footer() if chance(0.92) else ""]
         page = f"<!DOCTYPE html><html><head><meta charset='utf-8'><title>{words(1, 8)}</title><style>p{{margin:0}}</style><script>var t='</p>';</script></head><body>{''.join(body)}" + ("</body></html>" if chance(0.85) else "")
         made.append((page, [_WHITE.sub(" ", x).strip() for x in main]))
@@ -428,7 +467,7 @@ def _targets(blocks: list[Block], main: list[str]) -> np.ndarray:
     return y
 
 
-def train(n_pages: int = 1600, hidden: int = 24, size: int = 32, rounds: int = 8, seed: int = 7) -> Labeller:
+def train(n_pages: int = 2200, hidden: int = 24, size: int = 32, rounds: int = 8, seed: int = 7) -> Labeller:
     """Adam over batches of pages; the same seed gives the same weights."""
     rng = np.random.default_rng(seed)
     data = []

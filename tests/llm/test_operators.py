@@ -406,6 +406,63 @@ def test_page_labels_held_out():
     assert np.mean([t == "\n\n".join(m) for t, (_, m) in zip(found, made)]) > 0.9
 
 
+PAGES = {
+    "divs in a div": ("<html><head><title>t</title></head><body><nav><a href='/'>Home</a> <a href='/n'>News</a></nav><div class='content'><div>The first part of the story tells how it began.</div><div>The second part says how it went on, and who came.</div></div><footer>Copyright 2024 Site</footer></body></html>", ["The first part of the story tells how it began.", "The second part says how it went on, and who came."]),
+    "words of notices in an article": ("<html><body><header>Site</header><article><h1>Law</h1><p>Comments on copyright law.</p><p>Some more on cookies and the policy of the court, which was long.</p></article><footer><p>All rights reserved</p></footer></body></html>", ["Law", "Comments on copyright law.", "Some more on cookies and the policy of the court, which was long."]),
+    "a caption": ("<html><body><nav><ul><li><a href='/'>Home</a></li></ul></nav><article><h1>A trip</h1><p>We went to the mountains in May.</p><figure><img src='x.png'><figcaption>The lake at dawn.</figcaption></figure><p>It was cold.</p></article><footer>&copy; x</footer></body></html>", ["A trip", "We went to the mountains in May.", "The lake at dawn.", "It was cold."]),
+    "table, listing and terms": ("<html><body><article><h1>Data</h1><table><tr><th>Name</th><th>Size</th></tr><tr><td>Oslo</td><td>700</td></tr></table><pre>x = 1\ny = 2</pre><dl><dt>Term</dt><dd>What it means here.</dd></dl></article><div class='comments'><p>Nice post!</p></div></body></html>", ["Data", "Name", "Size", "Oslo", "700", "x = 1 y = 2", "Term", "What it means here."]),
+}
+
+
+@pytest.mark.parametrize("page", PAGES)
+def test_layouts_of_articles(page):
+    html, blocks = PAGES[page]
+    assert html_blocks.extract([html], html_blocks.trained()) == ["\n\n".join(blocks)]
+
+
+def test_pages_of_another_making():
+    """Layouts written by hand, with English words: not by the generator that the network is trained on."""
+    rng = random.Random(12)
+    vocabulary = "the river town council a new bridge was opened on monday and people said that it had taken long enough to build while others thought the price too high for what they got".split()
+
+    def line(n):
+        return " ".join(rng.choice(vocabulary) for _ in range(n)).capitalize() + "."
+
+    def blog(body):
+        return f"<!doctype html><html lang=en><head><meta charset=utf-8><title>Blog</title></head><body><header id='masthead'><a href='/'>Our blog</a></header><nav class='main-navigation'><ul><li><a href='/a'>About</a><li><a href='/c'>Contact</a></ul></nav><main><article class='post hentry'>{body}</article></main><aside class='widget-area'><h2>Recent posts</h2><ul><li><a href='/1'>{line(4)}</a></ul></aside><section id='comments'><h2>2 comments</h2><div class='comment-body'><p>{line(6)}</p></div></section><footer class='site-footer'><p>&copy; 2023 Our blog. All rights reserved.</p></footer></body></html>"
+
+    def news(body):
+        return f"<html><body><div class='cookie-notice'><p>We use cookies. <button>Accept</button></p></div><div class='topnav'><a href='/w'>World</a> | <a href='/s'>Sport</a></div><div id='main'><div class='article-text'>{body}</div><div class='ad'>{line(5)}</div></div><div class='footer'><a href='/t'>Terms</a> <a href='/p'>Privacy</a></div></body></html>"
+
+    def manual(body):
+        return f"<html><body><nav class='sidebar'><ul><li><a href='/i'>Install</a></li><li><a href='/u'>Use</a></li></ul></nav><main role='main'>{body}</main><form class='search'><label>Search</label><input name=q></form><footer><p>Made with care</p></footer></body></html>"
+
+    right, total, kept, wanted = 0, 0, 0, 0
+    for k in range(90):
+        main, body = [], []
+        for j in range(rng.randint(2, 9)):
+            text = line(rng.randint(8, 60)) + (" " + line(12) if rng.random() < 0.4 else "")
+            tag = "h1" if j == 0 else rng.choice(["p", "p", "p", "p", "blockquote", "h2", "li"])
+            text = line(rng.randint(3, 7))[:-1] if tag[0] == "h" else text
+            main.append(text)
+            body.append(f"<ul><li>{text}</li></ul>" if tag == "li" else f"<{tag}>{text}</{tag}>")
+        page = (blog, news, manual)[k % 3]("".join(body))
+        found = html_blocks.extract([page], html_blocks.trained())[0].split("\n\n")
+        right += found == main
+        total += 1
+        kept += sum(x in found for x in main)
+        wanted += len(main)
+        assert not any("cookies" in x or "rights reserved" in x or x in ("World | Sport", "Install", "Use", "Search") for x in found)
+    assert kept / wanted > 0.97 and right / total > 0.8
+
+
+def test_long_and_repeated_pages(spark):
+    long_page = "<article>" + "".join(f"<p>Line {i} of a very long page.</p>" for i in range(20_000)) + "</article>"
+    pages = spark.createDataFrame([(1, "u", long_page), (1, "u", long_page), (None, "u", "<article><p>No number here.</p></article>")], "page_id long, url string, html string")
+    found = html_blocks.main_text(pages).collect()
+    assert sorted((r["page_id"] or 0, r["text"].count("Line")) for r in found) == [(0, 0), (1, 20_000), (1, 20_000)]
+
+
 def test_every_word_of_a_block_is_read():
     block = html_blocks.Block("word " * 200 + "末尾", ("p",), (), 0)
     other = html_blocks.Block("word " * 200 + "另外", ("p",), (), 0)
