@@ -7,15 +7,20 @@ with other numbers or names still meets its item. A document then holds an item
 match cover at least 80 percent of the item's tokens, counting only windows whose slots agree: one
 value of the item stands for one value in the document throughout.
 
-How it scales. Documents are read once and stay where they are: each Arrow batch is tokenised in
-numpy and its windows looked up in the sorted windows of the benchmark. The benchmark is a stated
-set of queries, taken in blocks of at most `block_bytes` of item text; each block's windows go to the
-executors with the function, and all documents are read against each block.
+How it scales. Windows of documents are rows (hash, place, hashes of the slots' values) and meet the
+windows of the benchmark by a hash join; Spark broadcasts the benchmark's side where its measured size
+is within the session's threshold, and exchanges both sides otherwise. Before the join, windows whose
+hash is in no window of the benchmark are left out by a bitmap of the benchmark's hashes, which is made
+only where the benchmark has at most `bitmap_windows` windows (it is then at most 16 MB); without it the
+join does the same. What matched is dealt by document and item into parts of about `part_hits` matches,
+in which slots are checked. Documents are read once (a second time where they are filtered), whatever
+the size of the benchmark, and their texts are not moved.
 
 Edges: null and empty texts hold nothing; items of fewer than five tokens are one window of their
 own length; windows of placeholders alone, and of one word alone, are not used, so an item made of
 them only is never found; repeated items are each reported; rows with a null doc_id are searched
-like others in a filter and left out of reports; other columns are ignored.
+like others in a filter and left out of reports; rows that repeat are each reported; an empty table, or
+an empty benchmark, gives no reports and filters nothing; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, U64, _STEPS, mix, plain, slices, span_hashes, text_buffer
+from .common import LOWER, U64, _STEPS, mix, plain, slices, span_hashes, staged, text_buffer
 
 # Words taken as units where they follow a number.
 UNITS = tuple("mm cm m km in ft yd mi mile miles meter meters metre metres inch inches foot feet mg g kg lb lbs oz gram grams kilogram kilograms pound pounds ton tons tonne tonnes ml l liter liters litre litres gallon gallons s sec second seconds min minute minutes h hr hour hours day days week weeks month months year years percent cent cents dollar dollars euro euros usd eur gbp k c f degree degrees hz khz mhz ghz w kw kwh v a mph kmh kph".split())
@@ -42,7 +47,8 @@ _PLACE = mix(np.array([11, 22, 33, 44], np.uint64))
 class Leaks:
     window: int = 5
     at_least: float = 0.8
-    block_bytes: int = 16 << 20
+    bitmap_windows: int = 4_000_000
+    part_hits: int = 500_000
     slice_bytes: int = 1 << 20
 
 
@@ -56,6 +62,7 @@ class Tokens:
     kind: np.ndarray
     value: np.ndarray
     owner: np.ndarray
+    own: np.ndarray  # hash of the token as it stands, in lower case
 
 
 _DIGIT = np.zeros(256, bool)
@@ -82,7 +89,7 @@ def tokens(column: pa.Array | pa.ChunkedArray) -> Tokens:
     n = len(raw)
     none = np.zeros(0, np.int64)
     if n == 0:
-        return Tokens(raw, none, none, none, np.zeros(0, np.uint64), none)
+        return Tokens(raw, none, none, none, np.zeros(0, np.uint64), none, np.zeros(0, np.uint64))
     data = LOWER[raw]
     capital = (raw >= 65) & (raw < 91)
     second = np.flatnonzero((raw[1:] >= 0x80) & (raw[1:] <= 0x9E) & (raw[1:] != 0x97) & (raw[:-1] == 0xC3)) + 1
@@ -101,7 +108,7 @@ def tokens(column: pa.Array | pa.ChunkedArray) -> Tokens:
     live = kind[starts] > 0
     starts, ends = starts[live], ends[live]
     if not len(starts):
-        return Tokens(raw, none, none, none, np.zeros(0, np.uint64), none)
+        return Tokens(raw, none, none, none, np.zeros(0, np.uint64), none, np.zeros(0, np.uint64))
     owner = np.searchsorted(offsets, starts, "right") - 1
     value = span_hashes(data, starts, ends)
     number = kind[starts] == 2
@@ -117,7 +124,7 @@ def tokens(column: pa.Array | pa.ChunkedArray) -> Tokens:
     prior = np.where(inside, before[np.maximum(starts - 1, 0)], -1)
     name &= inside & (prior >= offsets[owner]) & ~_STOP[raw[np.maximum(prior, 0)]]
     sort = np.where(number, NUMBER, np.where(unit, UNIT, np.where(name, NAME, WORD)))
-    return Tokens(raw, starts, ends, sort, np.where(sort == WORD, value, _PLACE[sort]), owner)
+    return Tokens(raw, starts, ends, sort, np.where(sort == WORD, value, _PLACE[sort]), owner, value)
 
 
 def windows(t: Tokens, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -135,7 +142,7 @@ def windows(t: Tokens, size: int) -> tuple[np.ndarray, np.ndarray]:
 
 @dataclass
 class Items:
-    """A block of the benchmark: tokens of its items, and its windows sorted by hash with their first tokens."""
+    """Some items in memory: their tokens, and their windows sorted by hash with their first tokens."""
 
     ids: list[int]
     tokens: Tokens
@@ -175,42 +182,60 @@ def _hits(t: Tokens, items: Items) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return tuple(np.concatenate([x[i] for x in out]) if out else none for i in range(3))
 
 
-def _word(t: Tokens, i: int) -> bytes:
-    return t.data[t.starts[i] : t.ends[i]].tobytes().lower()
+def _slots(t: Tokens, at: np.ndarray, size: int) -> np.ndarray:
+    """For windows of one size, a row of hashes of their slots' values; 0 for words."""
+    places = at[:, None] + np.arange(size)
+    return np.where(t.kind[places] == WORD, U64(0), t.own[places])
 
 
 def find(column: pa.Array | pa.ChunkedArray, items: Items, p: Leaks) -> list[tuple[int, int, int, int, bool]]:
-    """(text number, item number, tokens of the item, tokens covered, whether slots differ) for each item held."""
+    """(text number, item number, tokens of the item, tokens covered, whether slots differ) for each item held: the same for a few items in memory, without Spark."""
     t = tokens(column)
     if not len(t.starts) or not items.sizes:
         return []
     here, there, size = _hits(t, items)
     if not len(here):
         return []
-    doc, item = t.owner[here], items.tokens.owner[there]
+    parts = []
+    for k in np.unique(size).tolist():
+        mine = size == k
+        parts.append((np.flatnonzero(mine), list(zip(_slots(t, here[mine], k).tolist(), _slots(items.tokens, there[mine], k).tolist()))))
+    pairs: list = [None] * len(here)
+    for at, found in parts:
+        for i, pair in zip(at.tolist(), found):
+            pairs[i] = pair
+    item = items.tokens.owner[there]
+    return judge(t.owner[here], item, here, there - items.first[item], size, items.count[item], pairs, p)
+
+
+def judge(doc: np.ndarray, item: np.ndarray, here: np.ndarray, there: np.ndarray, size: np.ndarray, count: np.ndarray, pairs: list, p: Leaks) -> list[tuple[int, int, int, int, bool]]:
+    """What matches amount to, for each document and item: the item's tokens, those covered by windows whose slots agree, and whether these slots differ from the item's; only where they are enough."""
     order = np.lexsort((there, item, doc))
-    here, there, size, doc, item = (x[order] for x in (here, there, size, doc, item))
+    here, there, size, doc, item, count = (x[order] for x in (here, there, size, doc, item, count))
     head = np.flatnonzero(np.concatenate([[True], (doc[1:] != doc[:-1]) | (item[1:] != item[:-1])]))
+    enough = np.add.reduceat(size, head) >= p.at_least * count[head] - 1e-9
+    ends = np.concatenate([head[1:], [len(here)]])
     out = []
-    for a, b in zip(head.tolist(), [*head[1:].tolist(), len(here)]):
-        n = int(items.count[item[a]])
+    for a, b in zip(head[enough].tolist(), ends[enough].tolist()):
+        n = int(count[a])
         need = p.at_least * n - 1e-9
-        covered = _cover(there[a:b] - items.first[item[a]], size[a:b], n)
+        covered = _cover(there[a:b], size[a:b], n)
         if covered < need:
             continue
-        slots = [[(_word(items.tokens, j + d), _word(t, i + d)) for d in range(k) if t.kind[i + d] != WORD] for i, j, k in zip(here[a:b].tolist(), there[a:b].tolist(), size[a:b].tolist())]
-        best, differs = _fullest(here[a:b] - there[a:b], there[a:b] - items.first[item[a]], size[a:b], slots, n, covered, need)
+        slots = [[(x, y) for y, x in zip(*pairs[k]) if y or x] for k in order[a:b].tolist()]
+        best, differs = _fullest(here[a:b] - there[a:b], there[a:b], size[a:b], slots, n, covered, need)
         if best >= need:
             out.append((int(doc[a]), int(item[a]), n, best, differs))
     return out
 
 
-Slots = list[tuple[bytes, bytes]]
+#: Hashes of an item's value and of the document's value in its place.
+Slots = list[tuple[int, int]]
 
 
-def _stands(slots: Iterable[Slots]) -> dict[bytes, bytes]:
+def _stands(slots: Iterable[Slots]) -> dict[int, int]:
     """The value that each value of the item stands for most often."""
-    votes: dict[bytes, Counter] = {}
+    votes: dict[int, Counter] = {}
     for mine in slots:
         for x, y in mine:
             votes.setdefault(x, Counter())[y] += 1
@@ -253,54 +278,107 @@ def _cover(at: np.ndarray, size: np.ndarray, n: int) -> int:
     return int(np.count_nonzero(np.cumsum(marks[:-1])))
 
 
-def _blocks(benchmark: DataFrame, p: Leaks) -> Iterator[Items]:
-    """The benchmark in blocks of bounded size; only one is on the driver at a time."""
-    items = plain(benchmark, item_id="long", text="string")
-    total = items.select(F.sum(F.octet_length("text")).alias("n")).first()["n"] or 0
-    n = max(1, -(-total // p.block_bytes))
-    for k in range(n):
-        part = items if n == 1 else items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == k)
-        rows = sorted(part.collect(), key=lambda r: (r["item_id"] is None, r["item_id"] or 0, r["text"] or ""))
-        yield index_items([r["item_id"] for r in rows], [r["text"] for r in rows], p)
+_ITEM_WINDOWS = "size int, hash long, item long, item_id long, there int, n_tokens int, item_slots binary"
+_WINDOWS = "row long, doc_id {kind}, size int, hash long, here int, slots binary"
+
+
+def _item_windows(benchmark: DataFrame, p: Leaks) -> DataFrame:
+    """The used windows of all items, each with the item's number and its place in the item."""
+    items = plain(benchmark, item_id="long", text="string").withColumn("item", F.monotonically_increasing_id())
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, "text", p.slice_bytes):
+                t = tokens(part.column("text"))
+                count = np.bincount(t.owner, minlength=len(part))
+                first = np.cumsum(count) - count
+                for size in sorted({min(p.window, int(c)) for c in count if c}):
+                    h, used = windows(t, size)
+                    at = np.flatnonzero(used & (np.minimum(count[t.owner[: len(h)]], p.window) == size))
+                    if len(at):
+                        own = t.owner[at]
+                        slots = _slots(t, at, size)
+                        columns = [pa.array(np.full(len(at), size, np.int32)), pa.array(h[at].view(np.int64)), part.column("item").take(pa.array(own)), part.column("item_id").take(pa.array(own)), pa.array((at - first[own]).astype(np.int32)), pa.array(count[own].astype(np.int32)), _binary(slots)]
+                        yield pa.RecordBatch.from_arrays(columns, names=[x.split()[0] for x in _ITEM_WINDOWS.split(", ")])
+
+    return items.mapInArrow(run, _ITEM_WINDOWS)
+
+
+def _binary(rows: np.ndarray) -> pa.Array:
+    """A row of 64-bit numbers as bytes, for each row."""
+    n, width = rows.shape
+    offsets = pa.py_buffer((np.arange(n + 1) * (8 * width)).astype(np.int32))
+    return pa.Array.from_buffers(pa.binary(), n, [None, offsets, pa.py_buffer(np.ascontiguousarray(rows, np.uint64).tobytes())])
+
+
+def _doc_windows(docs: DataFrame, sizes: list[int], bits: np.ndarray | None, p: Leaks, kind: str) -> DataFrame:
+    """Windows of docs (row, doc_id, text) of the sizes given; bits: the hashes' first bits that a window may have."""
+    shift = U64(64 - int(np.log2(8 * len(bits)))) if bits is not None else U64(0)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, "text", p.slice_bytes):
+                t = tokens(part.column("text"))
+                for size in sizes:
+                    h, used = windows(t, size)
+                    if bits is not None and len(h):
+                        place = h >> shift
+                        used &= (bits[(place >> U64(3)).astype(np.int64)] >> (place & U64(7)).astype(np.uint8) & 1).astype(bool)
+                    at = np.flatnonzero(used)
+                    if len(at):
+                        own = pa.array(t.owner[at])
+                        columns = [part.column("row").take(own), part.column("doc_id").take(own), pa.array(np.full(len(at), size, np.int32)), pa.array(h[at].view(np.int64)), pa.array(at.astype(np.int32)), _binary(_slots(t, at, size))]
+                        yield pa.RecordBatch.from_arrays(columns, names=[x.split()[0] for x in _WINDOWS.split(", ")])
+
+    return docs.mapInArrow(run, _WINDOWS.format(kind=kind))
+
+
+def _bitmap(items: DataFrame, n: int) -> np.ndarray:
+    """32 bits for each of the n windows, at least 1 KB and at most 16 MB."""
+    size = min(max(10, (4 * n).bit_length()), 24)
+    marks = np.zeros(8 << size, bool)
+    rows = items.select((F.shiftrightunsigned("hash", 64 - 3 - size)).alias("at")).distinct().toArrow()
+    marks[rows.column("at").to_numpy()] = True
+    return np.packbits(marks, bitorder="little")
+
+
+_FOUND = "row long, doc_id {kind}, item_id long, n_tokens long, covered long, coverage double, reparameterised boolean"
+
+
+def _found(docs: DataFrame, benchmark: DataFrame, p: Leaks, kind: str = "long") -> DataFrame:
+    """Reports for docs (row, doc_id of the kind given, text)."""
+    items = staged(_item_windows(benchmark, p), "item_windows")
+    sizes = {r["size"]: r["n"] for r in items.groupBy("size").agg(F.count(F.lit(1)).alias("n")).collect()}
+    if not sizes:
+        return docs.sparkSession.createDataFrame([], _FOUND.format(kind=kind))
+    n = sum(sizes.values())
+    bits = _bitmap(items, n) if n <= p.bitmap_windows else None
+    hits = staged(_doc_windows(docs, sorted(sizes), bits, p, kind).join(items, ["size", "hash"]).drop("hash"), "hits")
+    parts = max(1, -(-hits.count() // p.part_hits), int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+    def run(t: pa.Table) -> pa.Table:
+        rows, items_ = t.column("row").to_numpy(), t.column("item").to_numpy()
+        size = t.column("size").to_numpy().astype(np.int64)
+        pairs = list(zip((np.frombuffer(x, np.uint64).tolist() for x in t.column("slots").to_pylist()), (np.frombuffer(x, np.uint64).tolist() for x in t.column("item_slots").to_pylist())))
+        kept = judge(rows, items_, t.column("here").to_numpy().astype(np.int64), t.column("there").to_numpy().astype(np.int64), size, t.column("n_tokens").to_numpy().astype(np.int64), pairs, p)
+        docs_, ids = dict(zip(rows.tolist(), t.column("doc_id").to_pylist())), dict(zip(items_.tolist(), t.column("item_id").to_pylist()))
+        out = [(r, docs_[r], ids[i], n, c, c / n, d) for r, i, n, c, d in kept]
+        kinds = (pa.int64(), pa.int64() if kind == "long" else pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.bool_())
+        return pa.table([pa.array([x[k] for x in out], own) for k, own in enumerate(kinds)], names=[x.split()[0] for x in _FOUND.split(", ")])
+
+    part = F.pmod(F.xxhash64("row", "item"), F.lit(parts))
+    return hits.withColumn("part", part).groupBy("part").applyInArrow(lambda t: run(t.drop_columns(["part"])), _FOUND.format(kind=kind))
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, params: Leaks = Leaks()) -> DataFrame:
     """doc_id, item_id, n_tokens of the item, covered, coverage and reparameterised for each item a document holds."""
-    p = params
-    docs = plain(docs, doc_id="long", text="string").filter(F.col("doc_id").isNotNull())
-
-    def against(items: Items):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for part in slices(batch, "text", p.slice_bytes):
-                    ids = part.column("doc_id").to_pylist()
-                    rows = [(ids[d], items.ids[i], n, c, c / n, r) for d, i, n, c, r in find(part.column("text"), items, p)]
-                    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.bool_())
-                    yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], kind) for k, kind in enumerate(kinds)], names=["doc_id", "item_id", "n_tokens", "covered", "coverage", "reparameterised"])
-
-        return docs.mapInArrow(run, "doc_id long, item_id long, n_tokens long, covered long, coverage double, reparameterised boolean")
-
-    out = None
-    for items in _blocks(benchmark, p):
-        found = against(items)
-        out = found if out is None else out.unionByName(found)
-    return out
+    given = plain(docs, doc_id="long", text="string").filter(F.col("doc_id").isNotNull()).withColumn("row", F.monotonically_increasing_id())
+    return _found(given, benchmark, params).drop("row")
 
 
 def without_leaks(docs: DataFrame, benchmark: DataFrame, params: Leaks = Leaks()) -> DataFrame:
-    """The documents that hold no item, all columns as they were; texts are not moved."""
-    p = params
-
-    def free_of(items: Items):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for part in slices(batch, "text", p.slice_bytes):
-                    keep = np.ones(len(part), bool)
-                    keep[[d for d, *_ in find(part.column("text"), items, p)]] = False
-                    yield part.filter(pa.array(keep))
-
-        return run
-
-    for items in _blocks(benchmark, p):
-        docs = docs.mapInArrow(free_of(items), docs.schema)
-    return docs
+    """The documents that hold no item, all columns as they were. Whether a document holds one depends on its text alone, so those that do are known by their texts' digests."""
+    digest = F.sha2(F.col("text").cast("string"), 256)
+    given = plain(docs, text="string").withColumn("doc_id", F.sha2("text", 256)).withColumn("row", F.monotonically_increasing_id())
+    held = _found(given, benchmark, params, "string").select(F.col("doc_id").alias("_held")).distinct()
+    return docs.join(held, digest == F.col("_held"), "left_anti")

@@ -240,7 +240,7 @@ def test_leaks(spark, hard, empty, sf):
     found = {(r["doc_id"], r["item_id"]): r["reparameterised"] for r in template_leaks.leaks(docs, bench).collect()}
     assert found == {(0, 1): True, (2, 2): False}
     assert sorted(r["doc_id"] for r in template_leaks.without_leaks(docs, bench).collect()) == [1, 3, 4, 5]
-    small = template_leaks.Leaks(block_bytes=40)
+    small = template_leaks.Leaks(bitmap_windows=0, part_hits=3, slice_bytes=40)
     assert {(r["doc_id"], r["item_id"]) for r in template_leaks.leaks(docs, bench, small).collect()} == set(found)
     assert template_leaks.leaks(empty, bench).collect() == [] and template_leaks.leaks(hard, bench.limit(0)).collect() == []
     given, items = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
@@ -248,6 +248,78 @@ def test_leaks(spark, hard, empty, sf):
     assert whole <= {(r["doc_id"], r["item_id"]) for r in template_leaks.leaks(given, items).collect()}
 
 
+def brute_leaks(docs, items):
+    """Windows, slots and cover by plain loops over characters, for texts that hold an item once at most."""
+
+    def read(text):
+        out = []
+        for m in re.finditer(r"[0-9]+(?:[.,][0-9]+)*|[A-Za-z]+", text):
+            raw, before = m[0], text[: m.start()].rstrip(" \t\r'")
+            inside = bool(before) and before[-1] not in ".!?:;\"\n(|"
+            if raw[0].isdigit():
+                out.append(("#", raw))
+            elif out and out[-1][0] == "#" and raw.lower() in template_leaks.UNITS:
+                out.append(("unit", raw.lower()))
+            elif raw[0].isupper() and inside:
+                out.append(("name", raw.lower()))
+            else:
+                out.append((raw.lower(), None))
+        return out
+
+    def shape(w):
+        return tuple(t if v is None else "\0" + t for t, v in w)
+
+    found = set()
+    for i, item in items:
+        b = read(item)
+        k = min(5, len(b))
+        for d, text in docs:
+            a = read(text)
+            pairs = [(x, y) for x in range(len(a) - k + 1) for y in range(len(b) - k + 1) if shape(a[x : x + k]) == shape(b[y : y + k]) and sum(v is None for _, v in a[x : x + k]) >= min(2, k)]
+            votes = {}
+            for x, y in pairs:
+                for (_, v), (_, w) in zip(a[x : x + k], b[y : y + k]):
+                    if w is not None:
+                        votes.setdefault(w, []).append(v)
+            stands = {w: max(sorted(set(v)), key=v.count) for w, v in votes.items()}
+            good = [(x, y) for x, y in pairs if all(w is None or stands[w] == v for (_, v), (_, w) in zip(a[x : x + k], b[y : y + k]))]
+            covered = {j for _, y in good for j in range(y, y + k)}
+            if b and len(covered) >= 0.8 * len(b) - 1e-9:
+                found.add((d, i))
+    return found
+
+
+def test_leaks_against_brute_force(spark):
+    rng = random.Random(9)
+    names, things, units = ["Tom", "Ann", "Bob", "Eve"], "apples pears plums nuts".split(), ["kg", "lb", "miles"]
+    items, docs = [], []
+    for i in range(25):
+        a, b = rng.sample(names, 2)
+        items.append((i, f"On the way {a} finds {rng.randint(2, 99)} {rng.choice(things)} and gives {rng.randint(2, 9)} {rng.choice(units)} of {rng.choice(things)} to {b} who lives {words(rng, 6, 50)} far away"))
+    for d in range(160):
+        _, text = rng.choice(items)
+        kind = d % 4
+        if kind:
+            text = re.sub(r"[0-9]+", lambda m: str(rng.randint(100, 999)), text)
+        if kind >= 2:
+            parts = text.split(" ")
+            for _ in range(rng.randint(0, 9)):
+                parts[rng.randrange(len(parts))] = f"z{'abcdefgh'[rng.randrange(8)]}"
+            text = " ".join(parts)
+        docs.append((d, f"so it was said: {words(rng, rng.randint(0, 30), 30)} then {text} and {words(rng, 9, 30)}"))
+    docs += [(500, ""), (501, None), (500, docs[0][1]), (502, words(rng, 30_000)), (None, docs[0][1])]
+    frame = spark.createDataFrame([(d, t, None, 0, "", 0.0) for d, t in docs], KIND)
+    bench = spark.createDataFrame([*items, (90, None), (91, ""), (3, items[3][1])], "item_id long, text string")
+    expected = brute_leaks([(d, t) for d, t in docs if t and len(t) < 5000 and d is not None], items)
+    for p in (template_leaks.Leaks(), template_leaks.Leaks(bitmap_windows=0, part_hits=100)):
+        assert {(r["doc_id"], r["item_id"]) for r in template_leaks.leaks(frame, bench, p).collect()} == expected
+    each = sorted({t for _, t in docs if t and len(t) < 5000})
+    held = {each[k] for k, _ in brute_leaks(list(enumerate(each)), items)}
+    kept = sorted(repr((r["doc_id"], r["text"])) for r in template_leaks.without_leaks(frame, bench).collect())
+    assert kept == sorted(repr((d, t)) for d, t in docs if t not in held)
+    assert template_leaks.without_leaks(frame, bench).columns == frame.columns
+
+
 def test_leaks_by_occurrence():
     item = "If Tom has 5 apples and Ann has 9 pears then Tom buys 4 more apples from Ann"
 
