@@ -5,12 +5,17 @@ numpy across blocks: blocks do not depend on each other, so one step treats the
 every block. Decoded speech is resampled to the target rate by a windowed-sinc polyphase filter
 and can be stored as 16-bit PCM.
 
-The stored form is a RIFF/WAVE file. Its data chunk holds 8-bit mu-law codes as they came, so
-storing loses nothing, whatever the bytes are; PCM is what reading gives.
+The stored form is a RIFF/WAVE file. Its data chunk holds the bytes as they came, as 8-bit mu-law or
+A-law codes or as ADPCM blocks, so storing loses nothing, whatever the bytes are; PCM is what reading
+gives. Which format a payload is stored in follows from its own checksum, so equal payloads are stored
+alike and every format is met in any table. `store` writes the files as a Parquet table; `read_back`
+reads that table again and takes all its columns from there: digests, features, and the resampled
+speech as 16-bit PCM files, which are stored wherever its result is written.
 
 Edges: null and empty payloads make files with an empty data chunk unless they are padded first;
 files that are cut short, or of a format not listed, raise ValueError with the reason. Rows that
-repeat are stored each on its own, with equal bytes.
+repeat are stored each on its own, with equal bytes; a null doc_id stays null; an empty table stores no
+files; other columns are ignored. Texts are stored whole, up to the 2 GB that an Arrow cell may have.
 """
 
 from __future__ import annotations
@@ -25,7 +30,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import plain, slices, text_buffer
+from .common import plain, slices, text_buffer, work_path
 
 PCM, ALAW, MULAW, IMA_ADPCM = 1, 6, 7, 17
 
@@ -155,12 +160,12 @@ def resample(samples: np.ndarray, rate: int, to: int) -> np.ndarray:
     return np.clip(np.rint(out), -32768, 32767).astype(np.int16)
 
 
-def wav(data: bytes, code: int, rate: int, bits: int, block_align: int) -> bytes:
-    """A mono RIFF/WAVE file."""
+def wav(data: bytes, code: int, rate: int, bits: int, block_align: int, note: bytes = b"") -> bytes:
+    """A mono RIFF/WAVE file; a note goes into a chunk of its own, which players pass over."""
     extra = struct.pack("<HH", 2, 1 + 2 * (block_align - 4)) if code == IMA_ADPCM else b"" if code == PCM else struct.pack("<H", 0)
     speed = rate * block_align // (1 + 2 * (block_align - 4)) if code == IMA_ADPCM else rate * block_align
     form = struct.pack("<HHIIHH", code, 1, rate, speed, block_align, bits) + extra
-    body = b"WAVE" + b"fmt " + struct.pack("<I", len(form)) + form + b"data" + struct.pack("<I", len(data)) + data + b"\x00" * (len(data) % 2)
+    body = b"WAVE" + b"fmt " + struct.pack("<I", len(form)) + form + (b"size" + struct.pack("<I", len(note)) + note if note else b"") + b"data" + struct.pack("<I", len(data)) + data + b"\x00" * (len(data) % 2)
     return b"RIFF" + struct.pack("<I", len(body)) + body
 
 
@@ -184,6 +189,14 @@ def read_wav(file: bytes) -> tuple[int, int, int, bytes]:
     raise ValueError("no fmt and data chunks")
 
 
+def payload_size(file: bytes) -> int:
+    """Bytes of the payload before it was filled up, as the file tells."""
+    at = file.find(b"size", 12, 64)
+    if at < 0:
+        raise ValueError("the file does not tell its payload's size")
+    return struct.unpack("<Q", file[at + 8 : at + 16])[0]
+
+
 def decode(file: bytes) -> tuple[np.ndarray, int]:
     """16-bit samples and rate of a file in any of the formats above."""
     code, rate, block, data = read_wav(file)
@@ -209,34 +222,64 @@ def features(samples: np.ndarray, frame: int = 160) -> str:
     return f"n={len(x)};rms={np.sqrt((x**2).mean()):.3f};mean={x.mean():.3f};peak={int(np.abs(x).max())};zc={crossings};db=" + ",".join(f"{b:.2f}" for b in bands)
 
 
-_OUT = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+_STORED = "doc_id long, media binary"
+_OUT = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, codec string, feature string, pcm binary"
+
+#: Formats of the stored files and their block sizes. The unit of payloads is a multiple of each.
+CODECS = ((MULAW, 1), (ALAW, 1), (IMA_ADPCM, 64))
+_NAMES = {MULAW: "mu-law", ALAW: "a-law", IMA_ADPCM: "ima-adpcm"}
 
 
-def store_payloads(docs: DataFrame, unit: int = 576, rate: int = 8000, to: int = 16000, column: str = "text", keep_media: bool = False, slice_bytes: int = 1 << 20) -> DataFrame:
-    """Each text's bytes, filled up with 255 to a positive multiple of `unit`, as a mu-law file; what is read back, and features of the PCM resampled to rate `to`.
+def packed(raw: bytes, unit: int, rate: int) -> bytes:
+    """The file of a payload: its bytes filled up with 255, behind a chunk that tells how many they were."""
+    padded = raw + b"\xff" * (max(unit, -(-len(raw) // unit) * unit) - len(raw))
+    code, block = CODECS[zlib.crc32(padded) % len(CODECS)]
+    return wav(padded, code, rate, 4 if code == IMA_ADPCM else 8, block, struct.pack("<Q", len(raw)))
 
-    With keep_media the file (media) and the resampled 16-bit PCM file (pcm) are columns too.
-    """
+
+def stored(docs: DataFrame, unit: int = 576, rate: int = 8000, column: str = "text", slice_bytes: int = 1 << 20) -> DataFrame:
+    """doc_id and the file (media) of each text's bytes."""
+    if any(unit % block for _, block in CODECS):
+        raise ValueError(f"payloads of multiples of {unit} bytes do not fill ADPCM blocks")
     docs = plain(docs, doc_id="long", **{column: "string"})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, column, slice_bytes):
                 data, offsets = text_buffer(part.column(column))
-                rows: list[list] = [[] for _ in range(7 + 2 * keep_media)]
-                for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist()):
-                    raw = data[a:b].tobytes()
-                    padded = raw + b"\xff" * (max(unit, -(-len(raw) // unit) * unit) - len(raw))
-                    media = wav(padded, MULAW, rate, 8, 1)
-                    back = read_wav(media)[3]
-                    samples, had = decode(media)
-                    pcm = resample(samples, had, to)
-                    values = [len(raw), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-unit:]), len(media), hashlib.sha256(media).hexdigest(), features(pcm, to // 50)]
-                    values += [media, wav(pcm.tobytes(), PCM, to, 16, 2)] if keep_media else []
-                    for column_, value in zip(rows, values):
-                        column_.append(value)
-                kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary(), pa.binary()]
-                names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "media", "pcm"]
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), *[pa.array(v, k) for v, k in zip(rows, kinds)]], names=names[: 8 + 2 * keep_media])
-
-    return docs.mapInArrow(run, _OUT + (", media binary, pcm binary" if keep_media else ""))
+                media = [packed(data[a:b].tobytes(), unit, rate) for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(media, pa.binary())], names=["doc_id", "media"])
+
+    return docs.mapInArrow(run, _STORED)
+
+
+def read_back(files: DataFrame, unit: int = 576, to: int = 16000, slice_bytes: int = 1 << 19) -> DataFrame:
+    """What stored files hold, from the files alone: the payload's digests and the file's, and the speech resampled to rate `to` with its features."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, "media", slice_bytes):
+                rows: list[tuple] = []
+                for cell in part.column("media"):
+                    media = cell.as_py()
+                    code, _, _, back = read_wav(media)
+                    samples, rate = decode(media)
+                    pcm = wav(resample(samples, rate, to).tobytes(), PCM, to, 16, 2)
+                    rows.append((payload_size(media), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-unit:]), len(media), hashlib.sha256(media).hexdigest(), _NAMES[code], features(decode(pcm)[0], to // 50), pcm))
+                kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.binary()]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), *[pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)]], names=[x.split()[0] for x in _OUT.split(", ")])
+
+    return files.mapInArrow(run, _OUT)
+
+
+def store(docs: DataFrame, path: str, **options) -> None:
+    """Write the files of docs below path."""
+    stored(docs, **options).write.option("compression", "zstd").parquet(path)
+
+
+def store_payloads(docs: DataFrame, unit: int = 576, to: int = 16000, **options) -> DataFrame:
+    """Store the files of docs in the shared folder and read them back."""
+    spark = docs.sparkSession
+    path = work_path(spark, "media")
+    store(docs, path, unit=unit, **options)
+    return read_back(spark.read.schema(_STORED).parquet(path), unit, to)

@@ -122,15 +122,64 @@ def test_licence_forms(spark, hard, empty):
 # ---------------------------------------------------------------- 3
 
 
-def test_media_round_trip(hard, empty):
-    for r in telephony.store_payloads(hard, keep_media=True).collect():
-        raw = (next(x[1] for x in hard_rows() if x[0] == r["doc_id"]) or "").encode()
+def test_media_round_trip(spark, hard, empty, tmp_path):
+    given = hard.unionByName(spark.createDataFrame([(None, "no id", "b", 1, None, 0.5), (3, hard_rows()[3][1], "b", 1, None, 0.5)], KIND))
+    telephony.store(given, f"file://{tmp_path}/media")
+    files = spark.read.parquet(f"file://{tmp_path}/media")
+    seen, formats = {}, set()
+    for r in files.collect():
+        seen.setdefault(r["doc_id"], []).append(bytes(r["media"]))
+    found = telephony.store_payloads(given).collect()
+    assert len(found) == len(hard_rows()) + 2
+    for r in found:
+        raw = (next((x[1] for x in hard_rows() if x[0] == r["doc_id"]), "no id") or "").encode()
         padded = raw + b"\xff" * (max(576, -(-len(raw) // 576) * 576) - len(raw))
-        assert telephony.read_wav(bytes(r["media"]))[3] == padded
+        media, pcm = seen[r["doc_id"]][0], bytes(r["pcm"])
+        assert telephony.read_wav(media)[3] == padded
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(raw), len(padded), hashlib.sha256(padded).hexdigest(), zlib.crc32(padded[-576:]))
-        assert r["media_sha256"] == hashlib.sha256(bytes(r["media"])).hexdigest()
-        assert len(telephony.decode(bytes(r["pcm"]))[0]) == 2 * len(padded)
+        assert (r["media_bytes"], r["media_sha256"]) == (len(media), hashlib.sha256(media).hexdigest())
+        samples, rate = telephony.decode(media)
+        up = telephony.resample(samples, rate, 16000)
+        assert len(up) == 2 * len(samples) and (telephony.decode(pcm)[0] == up).all()
+        assert r["feature"] == brute_features(up)
+        formats.add(r["codec"])
+    assert formats == {"mu-law", "a-law", "ima-adpcm"}
     assert telephony.store_payloads(empty).collect() == []
+    with pytest.raises(ValueError):
+        telephony.stored(empty, unit=100)
+
+
+def brute_features(samples):
+    """Sample by sample, without numpy's help."""
+    import math
+
+    x = [int(v) for v in samples]
+    levels = sorted(10 * math.log10(sum(v * v for v in x[i : i + 320]) / 320 + 1) for i in range(0, len(x), 320))
+
+    def at(q):
+        k = (len(levels) - 1) * q / 100
+        low = int(k)
+        return levels[low] + (levels[min(low + 1, len(levels) - 1)] - levels[low]) * (k - low)
+
+    crossings = sum((a < 0) != (b < 0) for a, b in zip(x, x[1:]))
+    return f"n={len(x)};rms={math.sqrt(sum(v * v for v in x) / len(x)):.3f};mean={sum(x) / len(x):.3f};peak={max(map(abs, x))};zc={crossings};db=" + ",".join(f"{at(q):.2f}" for q in (0, 10, 25, 50, 75, 90, 100))
+
+
+def test_adpcm_against_a_plain_decoder():
+    rng = random.Random(6)
+    for size in (64, 128, 200):
+        block = bytes(rng.randrange(256) for _ in range(size))
+        sample = int.from_bytes(block[:2], "little", signed=True)
+        index = min(block[2], 88)
+        expected = [sample]
+        for byte in block[4:]:
+            for code in (byte & 15, byte >> 4):
+                step = int(telephony._STEPS[index])
+                size_ = (step >> 3) + (step if code & 4 else 0) + (step >> 1 if code & 2 else 0) + (step >> 2 if code & 1 else 0)
+                sample = max(-32768, min(32767, sample - size_ if code & 8 else sample + size_))
+                index = max(0, min(88, index + (-1, -1, -1, -1, 2, 4, 6, 8)[code & 7]))
+                expected.append(sample)
+        assert telephony.decode_adpcm(block, size).tolist() == expected
 
 
 def test_codecs():
@@ -171,14 +220,46 @@ def test_url_rules_and_model(spark, empty):
         url_filter.train([("http://a/", 1)])
 
 
-def test_url_model_held_out():
-    rows = random.Random(1).sample(url_filter.labelled_urls(), len(url_filter.labelled_urls()))
-    model = url_filter.train(rows[::2])
-    held = rows[1::2]
-    pairs = [url_filter._split(u) for u, _ in held]
+def url_scores(model, urls):
+    pairs = [url_filter._split(u) for u in urls]
     slots, owner, n = url_filter._grams([pa.array([p[i] for p in pairs]) for i in (0, 1)], model.bits, model.sizes)
-    right = (url_filter._logits(slots, owner, n, model.weights, model.bias) > 0) == np.array([y for _, y in held])
-    assert right.mean() > 0.9
+    return 1 / (1 + np.exp(-url_filter._logits(slots, owner, n, model.weights, model.bias)))
+
+
+@pytest.mark.parametrize("half", [0, 1])
+def test_url_model_on_words_it_has_not_seen(half):
+    model = url_filter.train(url_filter.labelled_urls(url_filter.BAD[half::2], url_filter.GOOD[half::2], seed=1))
+    held = url_filter.labelled_urls(url_filter.BAD[1 - half :: 2], url_filter.GOOD[1 - half :: 2], n=2000, seed=2)
+    blocked, bad = url_scores(model, [u for u, _ in held]) >= 0.25, np.array([y for _, y in held]) == 1
+    assert blocked[bad].mean() > 0.7 and bad[blocked].mean() > 0.9 and (blocked == bad).mean() > 0.88
+
+
+def test_url_scores_against_a_plain_sum(spark):
+    model = url_filter.train(url_filter.labelled_urls(n=600))
+    urls = ["http://casino-win.example.org/free", "https://museum.example.com/en/12", None, "", "x://é/ü?q", "http://a/" + "long/" * 30_000]
+
+    def plain_score(url):
+        total, count = 0.0, 0
+        for field, text in enumerate(url_filter._split(url)):
+            raw = b"\1" + text.encode() + b"\1"
+            for size in model.sizes:
+                for i in range(len(raw) - size + 1):
+                    h = 0
+                    for byte in raw[i : i + size]:
+                        h = (h * 257 + byte) % 2**64
+                    h = (h * 64 + 8 * field + size) % 2**64
+                    for shift, by in ((33, 0xFF51AFD7ED558CCD), (33, 0xC4CEB9FE1A85EC53)):
+                        h = (h ^ h >> shift) * by % 2**64
+                    h ^= h >> 33
+                    total, count = total + float(model.weights[h >> (64 - model.bits)]), count + 1
+        return 1 / (1 + np.exp(-(total / np.sqrt(max(count, 1)) + model.bias)))
+
+    pages = spark.createDataFrame([*enumerate(urls), (None, urls[0]), (0, urls[0])], "page_id long, url string")
+    found = url_filter.judge(pages, (), model).collect()
+    assert len(found) == 8
+    for r in found:
+        expected = plain_score(urls[r["page_id"] or 0])
+        assert r["score"] == pytest.approx(expected) and r["verdict"] == ("block" if expected >= 0.25 else "allow")
 
 
 # ---------------------------------------------------------------- 5
