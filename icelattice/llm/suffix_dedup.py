@@ -50,7 +50,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import U64, _powers, mix, plain, release, slices, staged, text_buffer
+from .common import U64, _powers, mix, plain, release, staged, text_buffer
 from .lyndon import suffix_arrays
 
 _HASH_BITS = 46
@@ -70,6 +70,7 @@ class Repeats:
     row_bytes: int = 6000
     slice_bytes: int = 1 << 17
     sort_bytes: int = 1 << 18
+    part_bytes: int = 1 << 20
 
     def sizes(self, total: int) -> tuple[int, int]:
         """Bytes of text of a batch, and those whose anchors a bucket holds."""
@@ -155,13 +156,13 @@ def _load(table: pa.Table, p: Repeats) -> _Batch:
     table = table.take(pa.array(np.unique(same)))
     docs = table.column("doc_id").to_numpy()
     data, offsets = text_buffer(table.column("text"))
-    parts, row = [], 0
-    for piece in slices(table, "text", p.slice_bytes):
-        d, o = text_buffer(piece.column("text"))
-        h, s, e, r = _anchors(d, o, p)
-        shift = offsets[row]
-        parts.append((h >> U64(64 - _HASH_BITS), s + shift, e + shift, r + row))
-        row += len(piece)
+    parts = []
+    # a window of strings at a time, whatever the texts' lengths; a run that is cut in two names its anchor twice
+    for begin in range(0, len(data), p.slice_bytes):
+        end = min(len(data), begin + p.slice_bytes + p.length - 1)
+        low, high = int(np.searchsorted(offsets, begin, "right")) - 1, int(np.searchsorted(offsets, end, "left"))
+        h, s, e, r = _anchors(data[begin:end], np.clip(offsets[low : high + 1], begin, end) - begin, p)
+        parts.append((h >> U64(64 - _HASH_BITS), s + begin, e + begin, r + low))
     joined = [np.concatenate([x[i] for x in parts]) if parts else np.zeros(0, np.int64) for i in range(4)]
     return _Batch(docs, data, offsets, joined[0].astype(np.uint64), *joined[1:])
 
@@ -336,33 +337,68 @@ def _tell_stretches(docs: pa.Table, replies: pa.Table, p: Repeats, n_buckets: in
 
 
 def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
-    """For each stretch sent, the smallest doc_id of each of its strings over all documents. Rows of uses go back as they came."""
+    """For each stretch sent, the smallest doc_id of each of its strings over all documents. Rows of uses go back as they came.
+
+    Rows stay packed; the stretches of a part of the bucket's hashes, about p.part_bytes of them, are unpacked and compared at a time.
+    """
     carried = table.filter(table.column("uses"))
     table = table.filter(pc.invert(table.column("uses")))
-    batches = table.column("batch").to_pylist()
-    buckets = table.column("bucket").to_pylist()
-    seen: dict[tuple[int, bytes], int] = {}
-    texts: list[bytes] = []
-    keys: list[int] = []
-    docs: list[int] = []
-    uses: list[np.ndarray] = []
-    for row in table.column("packed"):
-        k, s, d, b = _unpacked(row.as_py(), np.uint64, np.uint16, np.int64, None)
-        at, use = 0, []
-        for key, size, doc in zip(k.tolist(), s.tolist(), d.tolist()):
-            piece = b[at : at + size]
-            at += size
-            j = seen.get((key, piece))
-            if j is None:
-                j = seen[key, piece] = len(texts)
-                texts.append(piece)
-                keys.append(key)
-                docs.append(doc)
-            elif doc < docs[j]:
-                docs[j] = doc
-            use.append(j)
-        uses.append(np.array(use, np.int64))
-    key, least = np.array(keys, np.uint64), np.array(docs, np.int64)
+    rows = table.column("packed").to_pylist()
+    n_parts = max(1, -(-sum(zstandard.frame_content_size(x) for x in rows) // p.part_bytes))
+    least: list[list[np.ndarray]] = [[] for _ in rows]
+    places: list[list[np.ndarray]] = [[] for _ in rows]
+    lines: list[list[tuple[int, np.ndarray]]] = [[] for _ in rows]
+    for part in range(n_parts):
+        texts: list[bytes] = []
+        seen: dict[tuple[int, bytes], int] = {}
+        keys: list[int] = []
+        docs: list[int] = []
+        uses: list[list[int]] = []
+        for i, row in enumerate(rows):
+            k, s, d, b = _unpacked(row, np.uint64, np.uint16, np.int64, None)
+            # low bits: a bucket's hashes share their high ones
+            mine = np.flatnonzero(mix(k) % U64(n_parts) == part) if n_parts > 1 else np.arange(len(k))
+            ends = np.cumsum(s, dtype=np.int64)[mine]
+            use = []
+            for key, start, end, doc in zip(k[mine].tolist(), (ends - s[mine]).tolist(), ends.tolist(), d[mine].tolist()):
+                piece = b[start:end]
+                j = seen.get((key, piece))
+                if j is None:
+                    j = seen[key, piece] = len(texts)
+                    texts.append(piece)
+                    keys.append(key)
+                    docs.append(doc)
+                elif doc < docs[j]:
+                    docs[j] = doc
+                use.append(j)
+            places[i].append(mine)
+            uses.append(use)
+        del seen
+        smallest, owners = _compare(texts, np.array(keys, np.uint64), np.array(docs, np.int64), p)
+        for i, use in enumerate(uses):
+            least[i].append(smallest[use] if use else np.zeros(0, np.int64))
+            lines[i] += [(at, owners[j]) for at, j in zip(places[i][-1].tolist(), use) if j in owners]
+    replies = []
+    for mine, found, own in zip(places, least, lines):
+        back = np.argsort(np.concatenate(mine), kind="stable")
+        many = np.zeros(len(back), bool)
+        many[[at for at, _ in own]] = True
+        own.sort(key=lambda x: x[0])
+        replies.append(_packed(np.concatenate(found)[back], np.packbits(many), np.concatenate([x for _, x in own]) if own else np.zeros(0, np.int64)))
+        own.clear()
+    release()
+    return pa.table(
+        {
+            "batch": pa.array(table.column("batch").to_pylist() + carried.column("batch").to_pylist(), pa.int64()),
+            "kind": pa.array([1] * len(rows) + [2] * len(carried), pa.int32()),
+            "bucket": pa.array(table.column("bucket").to_pylist() + carried.column("bucket").to_pylist(), pa.int64()),
+            "reply": pa.array(replies + carried.column("packed").to_pylist(), pa.binary()),
+        }
+    )
+
+
+def _compare(texts: list[bytes], key: np.ndarray, least: np.ndarray, p: Repeats) -> tuple[np.ndarray, dict[int, np.ndarray]]:
+    """The smallest doc_id of stretches that are alone under their key, and for the others that of each of their strings."""
     sizes = np.array([len(x) for x in texts], np.int64)
     _, block, inside = np.unique(key, return_inverse=True, return_counts=True)
     owners: dict[int, np.ndarray] = {}
@@ -379,20 +415,7 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
             stop += 1
         _least_by_string(crowd[start:stop], texts, block, least, p.length, owners)
         start = stop
-    replies = []
-    for use in uses:
-        lines = [owners.get(j) for j in use.tolist()]
-        many = np.array([x is not None for x in lines], bool)
-        replies.append(_packed(least[use], np.packbits(many), np.concatenate([x for x in lines if x is not None]) if many.any() else np.zeros(0, np.int64)))
-    release()
-    return pa.table(
-        {
-            "batch": pa.array(batches + carried.column("batch").to_pylist(), pa.int64()),
-            "kind": pa.array([1] * len(batches) + [2] * len(carried), pa.int32()),
-            "bucket": pa.array(buckets + carried.column("bucket").to_pylist(), pa.int64()),
-            "reply": pa.array(replies + carried.column("packed").to_pylist(), pa.binary()),
-        }
-    )
+    return least, owners
 
 
 def _least_by_string(of: np.ndarray, texts: list[bytes], block: np.ndarray, least: np.ndarray, length: int, owners: dict[int, np.ndarray]) -> None:
@@ -423,7 +446,7 @@ def _least_by_string(of: np.ndarray, texts: list[bytes], block: np.ndarray, leas
 
 def _covered(docs: np.ndarray, offsets: np.ndarray, replies: pa.Table, p: Repeats) -> np.ndarray:
     """Which bytes of a batch go."""
-    cover = np.zeros(int(offsets[-1]) + 1, np.int64)
+    cover = np.zeros(int(offsets[-1]) + 1, np.int32)
     for _, blob in _sorted_replies(replies, 2):
         counts, sizes, steps, jumps, place = _unpacked(blob, np.int32, np.uint16, np.int32, np.int32, np.int32)
         sizes, start, use = sizes.astype(np.int64), np.cumsum(steps, dtype=np.int64), place[np.cumsum(jumps)]
@@ -438,8 +461,8 @@ def _covered(docs: np.ndarray, offsets: np.ndarray, replies: pa.Table, p: Repeat
             strings.append(flat)
         mine = docs[np.searchsorted(offsets, start, "right") - 1]
         even = np.flatnonzero(~split[use] & (least[use] < mine))
-        n = len(cover)
-        cover += np.bincount(start[even], minlength=n) - np.bincount(start[even] + sizes[use[even]], minlength=n)
+        np.add.at(cover, start[even], 1)
+        np.add.at(cover, start[even] + sizes[use[even]], -1)
         inside = np.where(split, sizes - p.length + 1, 0)
         first = np.cumsum(inside) - inside
         odd = np.flatnonzero(split[use])
@@ -448,8 +471,9 @@ def _covered(docs: np.ndarray, offsets: np.ndarray, replies: pa.Table, p: Repeat
         flat = np.concatenate(strings) if strings else np.zeros(0, np.int64)
         hit = flat[np.repeat(first[use[odd]], times) + step] < np.repeat(mine[odd], times)
         at = (np.repeat(start[odd], times) + step)[hit]
-        cover += np.bincount(at, minlength=n) - np.bincount(at + p.length, minlength=n)
-    return np.cumsum(cover[:-1]) > 0
+        np.add.at(cover, at, 1)
+        np.add.at(cover, at + p.length, -1)
+    return np.cumsum(cover[:-1], dtype=np.int32) > 0
 
 
 def _cut(table: pa.Table, replies: pa.Table, p: Repeats, schema: pa.Schema) -> pa.Table:

@@ -87,7 +87,7 @@ def brute_repeats(rows, length=50):
 
 @pytest.mark.parametrize("crowd", [1, 4, 512])
 def test_repeats_against_brute_force(hard, crowd):
-    p = suffix_dedup.Repeats(crowd=crowd, batch_bytes=1 << 13, row_bytes=1)
+    p = suffix_dedup.Repeats(crowd=crowd, batch_bytes=1 << 13, row_bytes=1, slice_bytes=999, part_bytes=2000)
     found = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffix_dedup.remove_repeats(hard, p).collect()}
     assert found == brute_repeats(texts(hard))
 
@@ -119,6 +119,33 @@ def test_licence_forms(spark, hard, empty):
     assert license_scan.scan(hard).count() == hard.count() and license_scan.scan(empty).collect() == []
 
 
+def test_licences_with_titles_and_holders(spark):
+    texts_ = dict(license_scan.KNOWN)
+    rows = []
+    for name, titles in license_scan.TITLES.items():
+        for title in titles:
+            for holder in ("Copyright (c) 2020 Someone", "Copyright © 2024 Some One", "Copyright Some One 2024", "© 2023 One", "   Copyright 1999-2003, The Authors. All rights reserved."):
+                rows.append((name, f"{title}\n\n{holder}\n\n{texts_[name]}\n"))
+    rows += [("BSD-2-Clause", texts_["BSD-2-Clause"].replace("the above copyright", "the above\ncopyright"))]
+    docs = spark.createDataFrame([(i, t) for i, (_, t) in enumerate(rows)] + [(None, rows[0][1]), (0, "x\nReleased under the MIT License.")], "doc_id long, text string")
+    found = license_scan.scan(docs).collect()
+    assert sorted((r["doc_id"], r["license_id"] or "", r["line_licenses"]) for r in found if r["doc_id"] is not None) == sorted([(i, name, "" if t == rows[-1][1] else name) for i, (name, t) in enumerate(rows)] + [(0, "", "MIT-notice")])
+    assert [r["license_id"] for r in found if r["doc_id"] is None] == ["MIT"]
+
+
+def test_long_licences_as_published(spark):
+    from pathlib import Path
+
+    folder = Path("/usr/share/common-licenses")
+    files = {"GPL-2.0": "GPL-2", "GPL-3.0": "GPL-3", "LGPL-2.1": "LGPL-2.1", "Apache-2.0": "Apache-2.0", "MPL-2.0": "MPL-2.0", "CC0-1.0": "CC0-1.0"}
+    if not all((folder / f).exists() for f in files.values()):
+        pytest.skip("no licence files on this machine")
+    given = [(i, (folder / f).read_text(encoding="utf-8")) for i, f in enumerate(files.values())]
+    wrapped = [(100 + i, " ".join(t.split()).upper()) for i, t in given if "(C)" not in t.upper()[:600]]  # in one line
+    found = {r["doc_id"]: r["license_id"] for r in license_scan.scan(spark.createDataFrame(given + wrapped, "doc_id long, text string")).collect()}
+    assert [found[i] for i in range(len(files))] == list(files)
+
+
 # ---------------------------------------------------------------- 3
 
 
