@@ -154,8 +154,10 @@ def resample(samples: np.ndarray, rate: int, to: int) -> np.ndarray:
             at = np.arange(first, n, up)
             centre = at * down // up
             acc = np.zeros(len(at), np.float32)
-            for j in range(bank.shape[1]):
-                acc += bank[phase, j] * x[centre + j]
+            for j in np.flatnonzero(np.abs(bank[phase]) > 1e-7).tolist():  # the phase that meets the samples has one tap
+                start = int(centre[0]) + j
+                taken = x[start : start + down * (len(at) - 1) + 1 : down] if len(at) > 1 else x[start : start + 1]
+                acc += bank[phase, j] * taken
             out[first::up] = acc
     return np.clip(np.rint(out), -32768, 32767).astype(np.int16)
 
@@ -197,29 +199,56 @@ def payload_size(file: bytes) -> int:
     return struct.unpack("<Q", file[at + 8 : at + 16])[0]
 
 
-def decode(file: bytes) -> tuple[np.ndarray, int]:
-    """16-bit samples and rate of a file in any of the formats above."""
-    code, rate, block, data = read_wav(file)
+def decode_all(heads: list[tuple[int, int, int, bytes]]) -> list[np.ndarray]:
+    """16-bit samples of several files as read_wav gives them; whole ADPCM blocks of all files of one block size are decoded together."""
+    out: list[np.ndarray | None] = [None] * len(heads)
+    together: dict[int, list[int]] = {}
+    for i, (code, rate, block, data) in enumerate(heads):
+        if code == IMA_ADPCM and len(data) % block == 0:
+            together.setdefault(block, []).append(i)
+        else:
+            out[i] = samples_of(code, block, data)
+    for block, mine in together.items():
+        per = 1 + 2 * (block - 4)
+        every = decode_adpcm(b"".join(heads[i][3] for i in mine), block)
+        ends = np.cumsum([len(heads[i][3]) // block * per for i in mine])
+        for i, x in zip(mine, np.split(every, ends[:-1])):
+            out[i] = x
+    return out
+
+
+def samples_of(code: int, block: int, data: bytes) -> np.ndarray:
     if code in (MULAW, ALAW):
-        return expand(data, code), rate
+        return expand(data, code)
     if code == IMA_ADPCM:
-        return decode_adpcm(data, block), rate
+        return decode_adpcm(data, block)
     if code == PCM and block == 2:
-        return np.frombuffer(data, "<i2"), rate
+        return np.frombuffer(data, "<i2")
     raise ValueError(f"format {code} with blocks of {block} bytes is not read")
 
 
+def decode(file: bytes) -> tuple[np.ndarray, int]:
+    """16-bit samples and rate of a file in any of the formats above."""
+    code, rate, block, data = read_wav(file)
+    return samples_of(code, block, data), rate
+
+
 def features(samples: np.ndarray, frame: int = 160) -> str:
     """Duration, level and zero crossings of decoded speech, and the loudness of its frames in eight bands, as one string."""
     if not len(samples):
         return "n=0"
-    x = samples.astype(np.float64)
-    n = -(-len(x) // frame)
-    frames = np.pad(x, (0, n * frame - len(x))).reshape(n, frame)
-    level = 10 * np.log10((frames**2).mean(1) + 1)
-    crossings = int(np.count_nonzero((samples[1:] < 0) != (samples[:-1] < 0)))
-    bands = np.percentile(level, [0, 10, 25, 50, 75, 90, 100])
-    return f"n={len(x)};rms={np.sqrt((x**2).mean()):.3f};mean={x.mean():.3f};peak={int(np.abs(x).max())};zc={crossings};db=" + ",".join(f"{b:.2f}" for b in bands)
+    n = -(-len(samples) // frame)
+    frames = np.zeros((n, frame))
+    frames.ravel()[: len(samples)] = samples
+    energy = np.einsum("ij,ij->i", frames, frames)
+    level = np.sort(10 * np.log10(energy / frame + 1))
+    negative = samples < 0
+    crossings = int(np.count_nonzero(negative[1:] != negative[:-1]))
+    at = (n - 1) * np.array([0, 10, 25, 50, 75, 90, 100]) / 100
+    low = at.astype(np.int64)
+    bands = level[low] + (level[np.minimum(low + 1, n - 1)] - level[low]) * (at - low)
+    peak = max(int(samples.max()), -int(samples.min()))
+    return f"n={len(samples)};rms={np.sqrt(energy.sum() / len(samples)):.3f};mean={int(samples.sum(dtype=np.int64)) / len(samples):.3f};peak={peak};zc={crossings};db=" + ",".join(f"{b:.2f}" for b in bands)
 
 
 _STORED = "doc_id long, media binary"
@@ -259,13 +288,13 @@ def read_back(files: DataFrame, unit: int = 576, to: int = 16000, slice_bytes: i
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, "media", slice_bytes):
+                files_ = part.column("media").to_pylist()
+                heads = [read_wav(media) for media in files_]
+                speech = decode_all(heads)
                 rows: list[tuple] = []
-                for cell in part.column("media"):
-                    media = cell.as_py()
-                    code, _, _, back = read_wav(media)
-                    samples, rate = decode(media)
-                    pcm = wav(resample(samples, rate, to).tobytes(), PCM, to, 16, 2)
-                    rows.append((payload_size(media), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-unit:]), len(media), hashlib.sha256(media).hexdigest(), _NAMES[code], features(decode(pcm)[0], to // 50), pcm))
+                for media, (code, rate, _, back), samples in zip(files_, heads, speech):
+                    pcm = resample(samples, rate, to)
+                    rows.append((payload_size(media), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-unit:]), len(media), hashlib.sha256(media).hexdigest(), _NAMES[code], features(pcm, to // 50), wav(pcm.tobytes(), PCM, to, 16, 2)))
                 kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.binary()]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), *[pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)]], names=[x.split()[0] for x in _OUT.split(", ")])
 
