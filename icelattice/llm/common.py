@@ -34,11 +34,14 @@ _MIX2 = U64(0xC4CEB9FE1A85EC53)
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors and the driver share: spark.checkpoint.dir, as the session has it.
 
-    Only where it is unset (tests on one machine) a temporary folder is made and set.
+    Only where it is unset (tests on one machine) a temporary folder is made and set; with a master
+    that is not local ValueError is raised, as other machines would not see that folder.
     """
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir is unset: driver and executors need a folder they share")
     made = _LOCAL.get("dir")
     if made is None:
         made = _LOCAL["dir"] = tempfile.mkdtemp(prefix="icelattice-")
@@ -146,12 +149,17 @@ def _powers(base: np.uint64, n: int) -> np.ndarray:
     return np.multiply.accumulate(p)
 
 
-def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """A 64-bit hash of each span of bytes, by one pass of prefix sums of a polynomial."""
+_SECOND = U64(0xD1342543DE82EF95)
+_SECOND_INVERSE = U64(pow(0xD1342543DE82EF95, -1, 1 << 64))
+_SECOND_BYTE = mix(np.arange(70001, 70257, dtype=np.uint64))
+
+
+def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, second: bool = False) -> np.ndarray:
+    """A 64-bit hash of each span of bytes, by one pass of prefix sums of a polynomial; second: another one, with another base and other values of bytes."""
     n = len(data)
     sums = np.zeros(n + 1, np.uint64)
-    np.cumsum(_BYTE[data] * _powers(BASE, n), out=sums[1:])
-    inverse = _powers(_BASE_INVERSE, n + 1)
+    np.cumsum((_SECOND_BYTE if second else _BYTE)[data] * _powers(_SECOND if second else BASE, n), out=sums[1:])
+    inverse = _powers(_SECOND_INVERSE if second else _BASE_INVERSE, n + 1)
     return mix((sums[ends] - sums[starts]) * inverse[starts] + (ends - starts).astype(np.uint64))
 
 

@@ -11,12 +11,15 @@ in ascending doc_id order: shards are ranges of doc_id, chunks follow within the
 
 How it scales. One exchange moves ids (2 bytes each) from where texts are encoded to the shard
 that holds their range of doc_id; counts of ids over all documents and the files are both made
-from that one exchange. Counts meet as at most one row for each id and task. Shards are bounded
-by the number of documents between two quantiles of doc_id; there are at most `most_shards`.
+from that one exchange. Counts meet as at most one row for each id and task. Shards are bounded by
+bytes: sizes of texts are sorted by doc_id, 16 bytes a document, and a shard ends where the next
+document would take it beyond `shard_bytes` (only documents of one doc_id are never parted). From
+8 TB of text on, shards grow, so that there are never more than about a million bounds.
 
 Speed of encoding: pieces of text between single spaces never share a token with what is before
-them, so distinct pieces are encoded once for as long as a worker remembers them. Texts where that
-does not hold (a space after other white space, the special token's own characters, a zero byte)
+them, so distinct pieces are encoded once for as long as a worker remembers them, known by two 64-bit
+hashes of different polynomials; where the first one agrees and the second does not, the text is
+encoded whole. Texts where pieces do not hold (a space after other white space, the special token's own characters, a zero byte)
 are encoded whole. Both ways use the tokenizers library and give the same ids.
 
 Edges: null and empty texts have the end id only; rows with a null doc_id are left out; rows that
@@ -45,7 +48,6 @@ class TokenFiles:
     tokenizer: str
     end_id: int = 2
     shard_bytes: int = 8 << 20
-    most_shards: int = 65536
     chunk_ids: int = 1 << 18
     remember: int = 2_500_000
 
@@ -54,7 +56,7 @@ class TokenFiles:
 
 
 class PieceEncoder:
-    """Ids of whole texts, with memory for pieces between single spaces: 64-bit hashes and ids in arrays, about 50 bytes a piece."""
+    """Ids of whole texts, with memory for pieces between single spaces: 64-bit hashes and ids in arrays, about 60 bytes a piece."""
 
     def __init__(self, path: str, remember: int):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # cores belong to Spark's tasks
@@ -74,7 +76,7 @@ class PieceEncoder:
         self._forget()
 
     def _forget(self) -> None:
-        self.known, self.flat, self.sizes = IntMap(), np.zeros(0, np.uint16), np.zeros(0, np.int64)
+        self.known, self.flat, self.sizes, self.second = IntMap(), np.zeros(0, np.uint16), np.zeros(0, np.int64), np.zeros(0, np.uint64)
 
     def encode(self, texts: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
         """16-bit ids of all texts in a row, and n + 1 offsets."""
@@ -90,6 +92,7 @@ class PieceEncoder:
         starts, ends, owner = starts[use], ends[use], owner[use]
         h = span_hashes(data, starts, ends).view(np.int64)
         h[h == -1] = 0
+        again = span_hashes(data, starts, ends, second=True)
         if len(self.sizes) > self.remember:
             self._forget()
         piece = self.known.get(h)
@@ -98,8 +101,9 @@ class PieceEncoder:
             distinct, where = np.unique(h[new], return_index=True)
             where = new[where]
             raw = data.tobytes()
-            self._learn(distinct, [raw[a:b].decode() for a, b in zip(starts[where].tolist(), ends[where].tolist())])
+            self._learn(distinct, [raw[a:b].decode() for a, b in zip(starts[where].tolist(), ends[where].tolist())], again[where])
             piece[new] = self.known.get(h[new])
+        odd[owner[self.second[piece] != again]] = True
         begins = np.cumsum(self.sizes) - self.sizes
         counts = self.sizes[piece]
         total = np.concatenate([[0], np.cumsum(counts)])
@@ -110,7 +114,7 @@ class PieceEncoder:
         parts = [np.array(self.whole.encode(t, add_special_tokens=False).ids, np.uint16) if o else ids[a:b] for t, o, a, b in zip(strings, odd.tolist(), cuts[:-1].tolist(), cuts[1:].tolist())]
         return np.concatenate(parts), np.concatenate([[0], np.cumsum([len(x) for x in parts])])
 
-    def _learn(self, hashes: np.ndarray, pieces: list[str]) -> None:
+    def _learn(self, hashes: np.ndarray, pieces: list[str], second: np.ndarray) -> None:
         n = len(self.sizes)
         flat, sizes = [self.flat], [self.sizes]
         for at in range(0, len(pieces), 20_000):
@@ -120,6 +124,7 @@ class PieceEncoder:
             sizes.append(np.diff(np.concatenate([[-1], cuts, [len(ids)]])) - 1)
             flat.append(np.delete(ids, cuts))
         self.flat, self.sizes = np.concatenate(flat), np.concatenate(sizes)
+        self.second = np.concatenate([self.second, second])
         self.known.put(hashes, np.arange(n, n + len(hashes)))
 
 
@@ -209,16 +214,29 @@ def _write_shard(table: pa.Table, ranks: pa.Table, p: TokenFiles) -> pa.Table:
     return pa.table({k: pa.array(v, t) for (k, v), t in zip(rows.items(), kinds)})
 
 
+def _bounds(docs: DataFrame, shard_bytes: int) -> np.ndarray:
+    """The first doc_id of each shard. One for each shard and each task of the sort goes to the driver."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, last = shard_bytes + 1, None
+        for batch in batches:
+            cuts = []
+            for doc, n in zip(batch.column("doc_id").to_pylist(), batch.column("n").to_pylist()):
+                if held + n > shard_bytes and doc != last:
+                    cuts.append(doc)
+                    held = 0
+                held, last = held + n, doc
+            yield pa.RecordBatch.from_arrays([pa.array(cuts, pa.int64())], names=["bound"])
+
+    sizes = docs.select("doc_id", F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("n")).repartitionByRange("doc_id").sortWithinPartitions("doc_id")
+    return np.unique(sizes.mapInArrow(run, "bound long").toArrow().column("bound").to_numpy())
+
+
 def write(docs: DataFrame, path: str, p: TokenFiles) -> None:
     """Encode all documents and write their files below path."""
     docs = plain(docs, doc_id="long", text="string").filter(F.col("doc_id").isNotNull())
-    n_shards = int(max(1, min(p.most_shards, -(-text_bytes(docs) // p.shard_bytes))))
-    bounds = np.zeros(0, np.int64)
-    if n_shards > 1:
-        # quantiles of doc_id, and evenly spaced ids between neighbouring quantiles
-        n = min(n_shards, 1000)
-        found = docs.select(F.percentile_approx("doc_id", [i / n for i in range(n + 1)], 10000).alias("q")).first()["q"]
-        bounds = np.unique(np.interp(np.arange(1, n_shards) * n / n_shards, np.arange(n + 1), np.array(found, float)).astype(np.int64))
+    total = text_bytes(docs)
+    bounds = _bounds(docs, max(p.shard_bytes, total >> 20)) if total > p.shard_bytes else np.zeros(0, np.int64)
     ids = docs.mapInArrow(_encoding(p, bounds), "shard long, doc_id long, ids binary")
     counts = ids.groupBy("shard").applyInArrow(_count_ids, "id int, n long").groupBy("id").agg(F.sum("n").alias("n"))
     # one row: the ids of the vocabulary that occur, most frequent first

@@ -462,6 +462,31 @@ def test_token_files(spark, hard, empty):
     assert token_files.encoded(empty, p).collect() == []
 
 
+def test_shards_are_bounded_by_bytes(spark):
+    rng = random.Random(7)
+    rows = [(i * i, "x" * (rng.randrange(2000) if i % 50 else 30_000)) for i in range(400)] + [(400, "y" * 900)] * 30
+    bounds = token_files._bounds(spark.createDataFrame(rows, "doc_id long, text string").repartition(5), 8000)
+    held, texts_ = {}, {}
+    for d, t in rows:
+        shard = int(np.searchsorted(bounds, d, "right"))
+        held[shard] = held.get(shard, 0) + len(t)
+        texts_.setdefault(shard, set()).add(d)
+    assert len(held) > 40 and all(n <= 8000 or len(texts_[s]) == 1 for s, n in held.items())
+
+
+def test_pieces_with_one_hash_are_told_apart(monkeypatch):
+    from tokenizers import Tokenizer
+
+    whole = token_files.span_hashes
+    monkeypatch.setattr(token_files, "span_hashes", lambda data, a, b, second=False: whole(data, a, b, True) if second else whole(data, a, b) % np.uint64(5))
+    given = ["one two three", "four five six seven", "one eight", "", "nine ten one two"]
+    encoder = token_files.PieceEncoder(BPE, 1000)
+    for _ in range(2):
+        ids, cuts = encoder.encode(pa.array(given))
+        t = Tokenizer.from_file(BPE)
+        assert [ids[a:b].tolist() for a, b in zip(cuts[:-1], cuts[1:])] == [t.encode(x, add_special_tokens=False).ids for x in given]
+
+
 def test_variable_length_coding():
     rng = np.random.default_rng(1)
     for n in (0, 1, 3, 4, 5, 1000):
