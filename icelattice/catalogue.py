@@ -8,6 +8,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from . import sqlapi
 from .functions import cells as cell_functions
 from .operators import arraycube, bottomup, dense, encode, naive, prefixtree, query
 from .operators.factorized import Coded, iceberg_cube, work_report
@@ -62,6 +63,10 @@ _cube("fact_anti", anticorrelated(6, 10, 2), 60, iceberg_cube)
 for _key, _method in (("naive", naive.hash_cube), ("native", naive.native_cube), ("union", naive.cuboid_union), ("array", arraycube.cube), ("bottomup", bottomup.cube), ("prefixtree", prefixtree.cube)):
     for _r in (W1, W4, W5):
         _cube(f"{_key}_{_r.name}", _r, SUPPORT[_r.name], _method)
+for _r in (RELATIONS["w2"], RELATIONS["w3"]):  # beside the method's own runs
+    _cube(f"native_{_r.name}", _r, SUPPORT[_r.name], naive.native_cube)
+for _s in (0, 2):
+    _cube(f"native_zipf_s{_s}", zipf(7, 10, _s), 60, naive.native_cube)
 _cube("bottomup_full_w1", W1, 1, bottomup.cube)
 _cube("bottomup_by_cardinality_w5", W5, 10, bottomup.cube, dim_order=("user_id", "k", "hour", "event_type"))
 _cube("prefixtree_unpruned_w5", W5, 10, prefixtree.cube, star=False, prune=False)
@@ -414,7 +419,8 @@ def _zoneless(df: DataFrame, column: str) -> DataFrame:
     return df.withColumn(column, F.col(column).cast("timestamp_ntz"))
 
 
-_add("stream_cube_tumbling", lambda s, d: _zoneless(_streamed(s, lambda e: streams.windowed_cube(e, ["event_type"], "1 day"), d, "complete"), "window_start"), _window_sql("date_trunc('day', ts)"))
+_DAYS = _window_sql("date_trunc('day', ts)")
+_add("stream_cube_tumbling", lambda s, d: _zoneless(_streamed(s, lambda e: streams.windowed_cube(e, ["event_type"], "1 day"), d, "complete"), "window_start"), _DAYS)
 _add("stream_cube_sliding", lambda s, d: _zoneless(_streamed(s, lambda e: streams.windowed_cube(e, ["event_type"], "2 days", "1 day"), d, "complete"), "window_start"), _window_sql("unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY])"))
 _add(
     "stream_sessions",
@@ -435,6 +441,48 @@ def _incremental(s: SparkSession, d: str) -> DataFrame:
 _add("stream_incremental", _incremental, cube_sql("SELECT event_type, user_id FROM events", ("event_type", "user_id"), 10))
 
 
+def _running(s: SparkSession, d: str) -> DataFrame:
+    """Counts of a stateful operator, as of the end of the stream: each batch writes the keys it changed."""
+    updates = _streamed(s, lambda e: streams.running_counts(e, "user_id"), d, "update")
+    return updates.groupBy(F.col("key").alias("user_id")).agg(F.max("cnt").alias("cnt"))
+
+
+_add("stream_running_counts", _running, "SELECT user_id, CAST(count(*) AS BIGINT) AS cnt FROM events GROUP BY 1")
+# with a watermark, and rows only for windows that no late event can change any more
+_add("stream_cube_append", lambda s, d: _zoneless(_streamed(s, lambda e: streams.windowed_cube(e, ["event_type"], "1 day", late="1 day"), d, "append"), "window_start"), f"SELECT * FROM ({_DAYS}) WHERE window_start + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 DAY")
+
+
+def _compacted(s: SparkSession, d: str) -> DataFrame:
+    import uuid
+
+    root = f"{shared_folder(s)}/stream-{uuid.uuid4().hex[:10]}"
+    source = s.readStream.schema(table(s, d, "events").schema).parquet(f"{d}/events*.parquet")
+    streams.incremental(source, ["event_type", "user_id"], f"{root}/state", f"{root}/checkpoint").awaitTermination()
+    streams.compact(s, f"{root}/state", f"{root}/whole", ["event_type", "user_id"])
+    return streams.read_incremental(s, f"{root}/whole", CubeSpec(("event_type", "user_id"), 10))
+
+
+_add("stream_compacted", _compacted, _SQL["stream_incremental"])
+
+# ---------------------------------------------------------------- SQL text
+
+
+def _by_view(s: SparkSession, d: str) -> DataFrame:
+    W4.load(s, d).createOrReplaceTempView("labelled_documents")
+    sqlapi.iceberg_cube(s, "labelled_documents", W4.dims, 5, "document_cells")
+    return s.sql("SELECT lang, source, gid, cnt FROM document_cells WHERE gid % 8 = 7")
+
+
+def _functions(s: SparkSession, text: str) -> DataFrame:
+    sqlapi.register(s)
+    return s.sql(text)
+
+
+_add("sql_cube_view", _by_view, f"SELECT lang, source, gid, cnt FROM ({_C4}) WHERE gid % 8 = 7")
+_add("sql_lattice_masks", lambda s, _: _functions(s, "SELECT gid, kept FROM lattice_masks(5)"), "SELECT CAST(m AS BIGINT) AS gid, CAST(5 - bit_count(m) AS INTEGER) AS kept FROM range(32) t(m)")
+_add("sql_contributing_cells", lambda s, _: _functions(s, "SELECT gid, cell FROM contributing_cells(array('A', 'B'))"), "SELECT * FROM (VALUES (CAST(0 AS BIGINT), '(A,B)'), (1, '(A,*)'), (2, '(*,B)'), (3, '(*,*)')) AS t(gid, cell)")
+
+
 def queries() -> dict[str, Query]:
     return dict(_QUERIES)
 

@@ -249,3 +249,46 @@ def test_experiments_at_printed_sizes(spark, sf, tmp_path):
     counts = Counter((c, tuple(t[i] for i in c)) for t in base for k in range(10) for c in combinations(range(9), k))
     found = catalogue.queries()["exp_versions_work"](spark, str(tmp_path)).collect()
     assert len(found) == 5 and {r["cells"] for r in found} == {sum(n >= 60 for n in counts.values())}
+
+
+def test_late_events_and_updates(spark, tmp_path):
+    """Events that come after the watermark are dropped from windows, and counts of a stateful operator grow from batch to batch."""
+    from icelattice.streaming import cubes as streams
+
+    schema = "ts timestamp, kind string"
+    days = [["2024-01-01 10:00:00", "2024-01-01 11:00:00"], ["2024-01-05 10:00:00"], ["2024-01-05 11:00:00"], ["2024-01-01 12:00:00"], ["2024-01-09 10:00:00"]]
+    for k, batch in enumerate(days):
+        spark.createDataFrame([(t, "a") for t in batch], "ts string, kind string").select(F.col("ts").cast("timestamp").alias("ts"), "kind").coalesce(1).write.parquet(f"{tmp_path}/in/part={k}")
+    import glob
+    import os
+    import shutil
+
+    (tmp_path / "flat").mkdir()
+    for k in range(len(days)):
+        shutil.copy(glob.glob(f"{tmp_path}/in/part={k}/*.parquet")[0], f"{tmp_path}/flat/{k}.parquet")
+        os.utime(f"{tmp_path}/flat/{k}.parquet", (1_700_000_000 + 60 * k,) * 2)  # files are read oldest first
+
+    def replay(make, mode, name):
+        source = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"file://{tmp_path}/flat")
+        out = make(source)
+        out.writeStream.outputMode(mode).foreachBatch(lambda b, n: b.write.mode("overwrite").parquet(f"file://{tmp_path}/{name}/batch={n}")).option("checkpointLocation", f"file://{tmp_path}/{name}-check").trigger(availableNow=True).start().awaitTermination()
+        return spark.read.schema(out.schema).parquet(f"file://{tmp_path}/{name}/*")
+
+    cells = replay(lambda e: streams.windowed_cube(e, ["kind"], "1 day", late="1 day"), "append", "cube").filter("gid = 0")
+    assert {(str(r["window_start"])[:10], r["cnt"]) for r in cells.collect()} == {("2024-01-01", 2), ("2024-01-05", 2)}
+    counts = replay(lambda e: streams.running_counts(e, "kind"), "update", "counts")
+    assert sorted(r["cnt"] for r in counts.collect()) == [2, 3, 4, 5, 6]
+
+
+def test_gradients_by_plain_loops(spark):
+    df = spark.createDataFrame([("a", 1), ("a", 1), ("a", None), ("b", 1), (None, 1)], "x string, y int")
+    cells = {(r["x"], r["y"], r["gid"]): r["cnt"] for r in naive.native_cube(df, CubeSpec(("x", "y"), 1)).collect()}
+    expected = set()
+    for (x, y, gid), cnt in cells.items():
+        for bit, along in ((2, "x"), (1, "y")):
+            if not gid & bit:
+                parent = (None if bit == 2 else x, None if bit == 1 else y, gid | bit)
+                if cnt >= 0.6 * cells[parent]:
+                    expected.add((*parent, cells[parent], along, cnt))
+    found = query.gradient_pairs(naive.native_cube(df, CubeSpec(("x", "y"), 1)), ("x", "y"), 0.6)
+    assert set(map(tuple, found.collect())) == expected
