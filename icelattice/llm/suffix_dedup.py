@@ -28,7 +28,7 @@ themselves are compared byte by byte. Every exchange is keyed by batch or by has
 batches of step 1, 3 and 5 are one exchange of the texts, reused. A batch sends a row to each bucket,
 so batches and buckets both grow with the square root of the input: rows keep their size (about
 `row_bytes` before compression) and the number of rows grows with the input, not with its square.
-Batches stop growing at `most_bytes` (reached at some 180 GB of text); beyond, rows shrink, and texts
+Batches stop growing at `most_bytes` (reached at some 400 GB of text); beyond, rows shrink, and texts
 of many TB want a larger `most_bytes` and tasks with memory of about 30 times that.
 
 Edges: a null or empty text has 0 bytes and nothing removed; texts under `length` bytes keep
@@ -67,10 +67,10 @@ class Repeats:
     crowd: int = 512
     batch_bytes: int = 1 << 20
     most_bytes: int = 32 << 20
-    row_bytes: int = 6000
+    row_bytes: int = 2500
     slice_bytes: int = 1 << 17
     sort_bytes: int = 1 << 18
-    part_bytes: int = 1 << 20
+    part_bytes: int = 2 << 20
 
     def sizes(self, total: int) -> tuple[int, int]:
         """Bytes of text of a batch, and those whose anchors a bucket holds."""
