@@ -23,7 +23,7 @@ encoded whole. Texts where pieces do not hold (a space after other white space,
 are encoded whole. Both ways use the tokenizers library and give the same ids.
 
 Edges: null and empty texts have the end id only; rows with a null doc_id are left out; rows that
-repeat a doc_id follow each other, the smaller text first, and are each a row of the result; other
+repeat a doc_id follow each other in the order of their ids' bytes, and are each a row of the result; other
 columns are ignored. An empty table makes no files' rows and an empty result.
 """
 

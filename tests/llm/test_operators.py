@@ -92,6 +92,28 @@ def test_repeats_against_brute_force(hard, crowd):
     assert found == brute_repeats(texts(hard))
 
 
+def test_repeats_of_one_doc_id(spark):
+    """Rows of one doc_id are parts of one document: they never remove each other's bytes, and each is measured on its own."""
+    rng = random.Random(2)
+    a, b, c = (words(rng, 40) for _ in range(3))
+    rows = [(5, a), (5, a), (5, b + a), (7, a), (7, c + b), (7, c + b), (6, c), (6, None)]
+    first = {}
+    for d, t in rows:
+        raw = (t or "").encode()
+        for i in range(len(raw) - 49):
+            first[raw[i : i + 50]] = min(d, first.get(raw[i : i + 50], d))
+    expected = []
+    for d, t in rows:
+        raw = (t or "").encode()
+        gone = bytearray(len(raw))
+        for i in range(len(raw) - 49):
+            if first[raw[i : i + 50]] < d:
+                gone[i : i + 50] = b"\1" * 50
+        expected.append((d, len(raw), sum(gone), hashlib.sha256(bytes(x for x, g in zip(raw, gone) if not g)).hexdigest()))
+    found = suffix_dedup.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), suffix_dedup.Repeats(batch_bytes=200, row_bytes=1))
+    assert sorted((r["doc_id"], r["n_bytes"], r["n_removed"], r["kept_sha256"]) for r in found.collect()) == sorted(expected)
+
+
 def test_repeats_stage_keeps_columns(spark, hard, empty):
     out = suffix_dedup.without_repeats(hard.union(spark.createDataFrame([(None, "no id", "b", 1, None, 0.1)], KIND)))
     assert out.columns == hard.columns
@@ -519,14 +541,37 @@ def test_quality_edges(spark, hard, empty):
     assert compress_quality.judged(empty, labels).collect() == []
 
 
+def test_quality_filter(spark, hard, empty):
+    sf = "/root/testdata/sf0.001"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = compress_quality.fit_model(docs, labels)
+    given = hard.unionByName(spark.createDataFrame([(None, "no id at all", None, None, None, None), (None, None, "b", 1, "r", 0.5), (3, "another text of that id", "b", 1, "r", 0.5)], KIND))
+    kept = compress_quality.filtered(given, model)
+    assert kept.columns == given.columns
+    rows = given.collect()
+    scores = compress_quality.score_texts([(r["text"] or "").encode() for r in rows], model)
+    assert sorted(map(repr, kept.collect())) == sorted(repr(r) for r, x in zip(rows, scores) if x >= 0.3)
+    assert compress_quality.filtered(empty, model).collect() == []
+    judged = compress_quality.judged(given, labels).collect()
+    assert len(judged) == len(rows) and all(not r["held_out"] for r in judged if r["doc_id"] is None)
+    one = [r["score"] for r in compress_quality.judged(docs.filter("doc_id < 20"), labels.limit(0)).collect()]
+    assert set(one) == {0.5}
+
+
+def test_quality_model_is_the_same_at_any_parallelism(spark):
+    sf = "/root/testdata/sf0.001"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    texts_ = [b"", b"a", b"word " * 300, "é ü".encode() * 50]
+    one, other = (compress_quality.score_texts(texts_, compress_quality.fit_model(d, x)) for d, x in ((docs, labels), (docs.repartition(7), labels.repartition(3))))
+    assert (one == other).all()
+
+
 # ---------------------------------------------------------------- 9
 
 
 def test_pieces_equal_the_library(hard, empty):
     import sentencepiece
 
-    import sentencepiece
-
     sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
     t = piece_transducer.transducer(PIECES)
     rng = random.Random(3)
