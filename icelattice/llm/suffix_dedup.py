@@ -70,7 +70,7 @@ class Repeats:
     row_bytes: int = 2500
     slice_bytes: int = 1 << 17
     sort_bytes: int = 1 << 18
-    part_bytes: int = 2 << 20
+    part_bytes: int = 8 << 20
 
     def sizes(self, total: int) -> tuple[int, int]:
         """Bytes of text of a batch, and those whose anchors a bucket holds."""
