@@ -282,7 +282,7 @@ def stored(docs: DataFrame, unit: int = 576, rate: int = 8000, column: str = "te
     return docs.mapInArrow(run, _STORED)
 
 
-def read_back(files: DataFrame, unit: int = 576, to: int = 16000, slice_bytes: int = 1 << 19) -> DataFrame:
+def read_back(files: DataFrame, to: int = 16000, slice_bytes: int = 1 << 19) -> DataFrame:
     """What stored files hold, from the files alone: the payload's digests and the file's, and the speech resampled to rate `to` with its features."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -294,7 +294,7 @@ def read_back(files: DataFrame, unit: int = 576, to: int = 16000, slice_bytes: i
                 rows: list[tuple] = []
                 for media, (code, rate, _, back), samples in zip(files_, heads, speech):
                     pcm = resample(samples, rate, to)
-                    rows.append((payload_size(media), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-unit:]), len(media), hashlib.sha256(media).hexdigest(), _NAMES[code], features(pcm, to // 50), wav(pcm.tobytes(), PCM, to, 16, 2)))
+                    rows.append((payload_size(media), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-32:]), len(media), hashlib.sha256(media).hexdigest(), _NAMES[code], features(pcm, to // 50), wav(pcm.tobytes(), PCM, to, 16, 2)))
                 kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.binary()]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), *[pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)]], names=[x.split()[0] for x in _OUT.split(", ")])
 
@@ -311,4 +311,4 @@ def store_payloads(docs: DataFrame, unit: int = 576, to: int = 16000, **options)
     spark = docs.sparkSession
     path = work_path(spark, "media")
     store(docs, path, unit=unit, **options)
-    return read_back(spark.read.schema(_STORED).parquet(path), unit, to)
+    return read_back(spark.read.schema(_STORED).parquet(path), to)

@@ -185,7 +185,7 @@ def test_media_round_trip(spark, hard, empty, tmp_path):
         padded = raw + b"\xff" * (max(576, -(-len(raw) // 576) * 576) - len(raw))
         media, pcm = seen[r["doc_id"]][0], bytes(r["pcm"])
         assert telephony.read_wav(media)[3] == padded
-        assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(raw), len(padded), hashlib.sha256(padded).hexdigest(), zlib.crc32(padded[-576:]))
+        assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(raw), len(padded), hashlib.sha256(padded).hexdigest(), zlib.crc32(padded[-32:]))
         assert (r["media_bytes"], r["media_sha256"]) == (len(media), hashlib.sha256(media).hexdigest())
         samples, rate = telephony.decode(media)
         up = telephony.resample(samples, rate, 16000)
@@ -198,6 +198,13 @@ def test_media_round_trip(spark, hard, empty, tmp_path):
         telephony.stored(empty, unit=100)
 
 
+def test_tail_is_the_last_32_bytes(spark):
+    rows = [(1, None), (2, "z" * 575), (3, "é" * 288), (4, "y" * 577)]
+    found = {r["doc_id"]: r["tail_crc32"] for r in telephony.store_payloads(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    filled = zlib.crc32(b"\xff" * 32)
+    assert found == {1: filled, 2: zlib.crc32(b"z" * 31 + b"\xff"), 3: zlib.crc32("é".encode() * 16), 4: filled}
+
+
 def brute_features(samples):
     """Sample by sample, without numpy's help."""
     import math
