@@ -43,7 +43,7 @@ class Rule:
 
 
 # The rules of the query.
-RULES = (Rule("block", "com", "/en/"), Rule("allow", "example.com", "/en/7"), Rule("block", "net", "/de/"), Rule("allow", "example.net", "/de/8"), Rule("block", "org", "/es/"))
+RULES = (Rule("block", "com", "/en/"), Rule("allow", "example.com", "/en/7"), Rule("allow", "net", "/de/"), Rule("block", "example.net", "/de/8"), Rule("block", "org", "/es/"))
 
 #: More rules than this belong in a table that is joined by host suffix, not in an expression.
 MOST_RULES = 500
