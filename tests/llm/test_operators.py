@@ -507,6 +507,23 @@ def test_shards_are_bounded_by_bytes(spark):
     assert len(held) > 40 and all(n <= 8000 or len(texts_[s]) == 1 for s, n in held.items())
 
 
+def test_shards_do_not_follow_the_number_of_tasks(spark):
+    """Many small tasks of the sort make as many shards, and so rows of counts, as a few do."""
+    docs = spark.createDataFrame([(i, "x" * 100) for i in range(2000)], "doc_id long, text string")
+    before = {k: spark.conf.get(k) for k in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.enabled")}
+    try:
+        found = []
+        spark.conf.set("spark.sql.adaptive.enabled", "false")
+        for tasks in (2, 40):
+            spark.conf.set("spark.sql.shuffle.partitions", str(tasks))
+            found.append(len(token_files._bounds(docs, 50_000)))
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    assert found[0] <= 5 and found[1] <= 8
+    assert len(token_files._bounds(docs.limit(0), 50_000)) == 0
+
+
 def test_pieces_with_one_hash_are_told_apart(monkeypatch):
     from tokenizers import Tokenizer
 
