@@ -1,6 +1,7 @@
 """All methods against Spark's CUBE and DuckDB, with hard cases."""
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -103,6 +104,27 @@ def test_refusals(spark):
         arraycube.cube(big, CubeSpec(tuple(big.columns), 1))
 
 
+@pytest.mark.parametrize("chunk_cells", [40, 3000, arraycube.CHUNK_CELLS])
+def test_large_arrays(spark, sf, monkeypatch, chunk_cells):
+    """More cells than are always allowed, but fewer than a chunk for each tuple: chunks as arrays and as lists of places."""
+    monkeypatch.setattr(arraycube, "MOST_CELLS", 100)
+    for r, m in ((W5, 3), (W4, 1)):
+        df, spec = r.load(spark, sf), CubeSpec(r.dims, m)
+        assert rows(arraycube.cube(df, spec, chunk_cells)) == rows(naive.native_cube(df, spec))
+
+
+def test_places_equal_arrays():
+    rng = np.random.default_rng(2)
+    lens, cards = [3, 5, 2, 4], [9, 5, 2, 7]
+    at = np.unravel_index(rng.choice(120, 30, replace=False), lens)
+    at, n = [x + 1 for x in at], rng.integers(1, 9, 30)
+    array = np.zeros([x + 1 for x in lens], np.int64)
+    array[tuple(at)] = n
+    arraycube.sum_axes(array, cards)
+    some, sums = arraycube.sum_places(at, n, lens, cards)
+    assert all((a == b).all() for a, b in zip(some, np.nonzero(array))) and (sums == array[np.nonzero(array)]).all()
+
+
 def test_partitions(spark):
     for d in (3, 4, 5):
         p = lattice.ordered_partition(d)
