@@ -5,6 +5,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from icelattice import catalogue
 from icelattice.operators import arraycube, bottomup, encode, naive, prefixtree, query
 from icelattice.operators.factorized import Coded, iceberg_cube
 from icelattice.plans import costs, lattice
@@ -314,3 +315,25 @@ def test_gradients_by_plain_loops(spark):
                     expected.add((*parent, cells[parent], along, cnt))
     found = query.gradient_pairs(naive.native_cube(df, CubeSpec(("x", "y"), 1)), ("x", "y"), 0.6)
     assert set(map(tuple, found.collect())) == expected
+
+
+LATTICE = ["lattice_nodes_3", "ordered_partition_3", "ordered_partition_4", "ordered_partition_5", "cyclic_partition_3", "reordered_partition_3", "lattice_tree_bottom_up", "lattice_tree_top_down", "lattice_tree_integrated", "contributing_cells", "prefix_tree_plan_5", "memory_model"]
+
+
+@pytest.fixture(scope="module")
+def few_lines(spark, tmp_path_factory):
+    """A lineitem table of few rows, unlike the given one."""
+    sf = str(tmp_path_factory.mktemp("few"))
+    rows_ = [("A" if i % 3 else None, "F" if i % 5 else "O", i % 4, i % 7 / 100, 0.01 * (i % 2)) for i in range(90)]
+    spark.createDataFrame(rows_, ", ".join(f"{d} {k}" for d, k in zip(W1.dims, ("string", "string", "int", "double", "double")))).coalesce(1).write.parquet(f"{sf}/lineitem.parquet")
+    return sf
+
+
+@pytest.mark.parametrize("name", LATTICE)
+def test_lattice_queries_read_their_table(spark, few_lines, sf, name):
+    run, sql = catalogue.queries()[name], catalogue.oracle_sql()[name]
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{few_lines}/lineitem.parquet/*.parquet'")
+    found = rows(run(spark, few_lines))
+    assert found == sorted(map(repr, con.execute(sql).fetchall()))
+    assert found != rows(run(spark, sf))
