@@ -354,6 +354,15 @@ def test_near_duplicates_against_brute_force(hard, options):
     assert found == brute_groups(texts(hard), p.k)
 
 
+def test_near_duplicates_leave_one_small_table(spark, hard, monkeypatch, tmp_path):
+    """Work tables go when the result is known: what a later step finds in the shared folder is the result alone."""
+    monkeypatch.setattr(minmax_dedup, "work_path", lambda spark, name: f"file://{tmp_path}/{name}")
+    found = minmax_dedup.near_duplicates(hard, minmax_dedup.MinMax(k=4))
+    left = [p for p in (tmp_path / "tables").iterdir() if p.is_dir()]
+    assert len(left) == 1 and spark.read.parquet(f"file://{left[0]}").columns == ["doc_id", "n_shingles", "component_id", "kept"]
+    assert found.count() == len(hard_rows())
+
+
 def test_near_duplicate_stage(spark, hard, empty):
     more = hard.union(spark.createDataFrame([(None, "no id", "b", 1, None, 0.1), (3, hard_rows()[3][1], "b", 1, None, 0.5)], KIND))
     out = minmax_dedup.without_near_duplicates(more)
