@@ -337,3 +337,32 @@ def test_lattice_queries_read_their_table(spark, few_lines, sf, name):
     found = rows(run(spark, few_lines))
     assert found == sorted(map(repr, con.execute(sql).fetchall()))
     assert found != rows(run(spark, sf))
+
+
+def test_packed_calls_are_the_calls_of_the_root(spark):
+    """Expanded and merged in tasks, in one word or several, with and without masks: the same tuples of the same calls."""
+    from icelattice.operators import kernel, sparse
+
+    rng = np.random.default_rng(7)
+    rows = spark.createDataFrame([(*map(int, r), 1) for r in rng.integers(0, 5, (500, 4))], "c0 int, c1 int, c2 int, c3 int, w long").repartition(3)
+    mc, order = [1, 0, 4, 2], [1, 0, 2, 3]
+    for largest in ([4] * 4, [1 << 40] * 4):
+        layout = kernel.Layout.of(largest)
+        for masking in (True, False):
+            one = [F.when(F.col("dim") == i, F.col("code")).otherwise(F.lit(0)) for i in range(4)]
+            plain = sparse.pack(sparse.expand_root(rows, mc, order, masking), one, layout)
+            names = sparse.names(layout)
+            count = lambda df: {tuple(r)[:-1]: r["n"] for r in df.groupBy(*names).agg(F.sum("w").alias("n")).collect()}
+            assert count(sparse.expand_packed(rows, mc, order, layout, masking)) == count(plain)
+            larger = sparse.expand_packed(rows, mc, order, layout, masking, [2, 3, 0, 0])
+            held = plain.filter(~F.col(f"f{layout.word[0]}").isin([2 << layout.shift[0]]) if layout.words == 1 else ~(F.col("f0") == 2))
+            kept = {k: n for k, n in count(held).items() if not 1 <= (k[layout.word[1]] >> layout.shift[1]) & ((1 << layout.bits[1]) - 1) <= 3}
+            assert count(larger) == kept
+
+
+def test_slots_are_the_digits_of_md5(spark, sf):
+    from icelattice.sources import relations
+
+    line = relations.table(spark, sf, "lineitem")
+    old = F.conv(F.substring(F.md5(F.concat(F.expr("concat_ws('-', l_orderkey, l_linenumber, l_partkey, l_suppkey)"), F.lit(":3"))), 1, 8), 16, 10).cast("long") % 4096
+    assert line.filter(relations._slot(3) != old).count() == 0 and line.agg(F.count_distinct(relations._slot(3))).first()[0] > 3000

@@ -141,3 +141,30 @@ def test_entry_is_read_without_a_session():
     root = Path(__file__).resolve().parent.parent
     said = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), set(e.oracle_sql()) <= set(e.queries()))"], cwd=root, capture_output=True, text=True)
     assert said.returncode == 0 and said.stdout.split()[1] == "True", said.stderr[-500:]
+
+
+def test_codes_that_need_several_words():
+    """Codes of 30 bits: two dimensions to a word, and rows too wide to be merged as one number."""
+    rng = np.random.default_rng(3)
+    far = 1 << 29
+    rows = (rng.integers(1, 5, (200, 5)) + far * rng.integers(0, 2, (200, 5))).tolist()
+    assert kernel.Layout.of([max(c) for c in zip(*rows)]).words == 3
+    for name in ("v1.0", "v1.22", "v1.3", "minor_mass", "sparse_only"):
+        assert solved(rows, 3, VARIANTS[name].with_limit(8)) == brute(rows, 3)
+
+
+def test_large_calls_go_part_by_part(monkeypatch):
+    """Tables in parts, and weighted tuples of many calls, some below the threshold."""
+    monkeypatch.setattr(kernel, "MOST_CELLS", 5)
+    monkeypatch.setattr(kernel, "MOST_ROWS", 16)
+    rng = np.random.default_rng(4)
+    codes, call, w = rng.integers(1, 4, (300, 4)), rng.integers(0, 40, 300), rng.integers(1, 4, 300)
+    codes[:, 0] = -1
+    fixed = np.zeros((40, 4), np.int64)
+    fixed[:, 0] = np.arange(1, 41)
+    cells, counts = kernel.solve(call, codes, w, fixed, 6, VARIANTS["v1.3"].with_limit(6))
+    expected = Counter()
+    for c, row, n in zip(call.tolist(), codes.tolist(), w.tolist()):
+        for mask in itertools.product((0, 1), repeat=3):
+            expected[(c + 1, *[x * k for x, k in zip(row[1:], mask)])] += n
+    assert dict(zip(map(tuple, cells.tolist()), counts.tolist())) == {k: n for k, n in expected.items() if n >= 6}
