@@ -12,7 +12,7 @@ from icelattice.plans import costs, lattice
 from icelattice.plans.spec import CubeSpec
 from icelattice.plans.sqltext import cube_sql
 from icelattice.sources import io
-from icelattice.sources.relations import W1, W4, W5, zipf
+from icelattice.sources.relations import RELATIONS, W1, W4, W5, zipf
 from icelattice.sources.work import WorkTables
 
 
@@ -54,6 +54,16 @@ CASES = {
 }
 
 
+@pytest.mark.parametrize("last_dims", [1, 2])
+def test_native_by_steps(spark, sf, last_dims):
+    """CUBE by one dimension after the other is CUBE; cells below the threshold have no rows in later steps."""
+    for df, spec in ((W5.load(spark, sf), CubeSpec(W5.dims, 3)), (spark.createDataFrame(CASES["nulls"] + CASES["floats"], "`select` string, `n` int, `x y` double"), CubeSpec(("select", "n", "x y"), 1))):
+        assert rows(naive.native_cube_by_steps(df, spec, one_cube=0, last_dims=last_dims)) == rows(naive.native_cube(df, spec))
+    assert rows(catalogue.queries()["native_w2"](spark, sf)) == rows(naive.native_cube(RELATIONS["w2"].load(spark, sf), CubeSpec(RELATIONS["w2"].dims, 60)))
+    plan = catalogue.queries()["native_w2"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert max(x.count("], [") + 1 for x in plan.split("\n") if "Expand" in x) <= 2**naive.LAST_DIMS  # not 2 ** 7 rows for each tuple
+
+
 @pytest.mark.parametrize("case", CASES)
 @pytest.mark.parametrize("min_sup", [1, 2, 100])
 def test_hard_cases(spark, case, min_sup):
