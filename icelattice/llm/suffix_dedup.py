@@ -54,6 +54,8 @@ from .common import U64, _powers, mix, plain, release, staged, text_buffer
 from .lyndon import suffix_arrays
 
 _HASH_BITS = 46
+#: Cases of where a string has its anchor, when stretches that cannot share one are told.
+_THIRDS = 3
 _ROLL = U64(0x2545F4914F6CDD1D)
 _TABLE = mix(np.arange(1000, 1256, dtype=np.uint64))
 
@@ -69,13 +71,13 @@ class Repeats:
     most_bytes: int = 32 << 20
     row_bytes: int = 2500
     slice_bytes: int = 1 << 17
-    sort_bytes: int = 1 << 18
-    part_bytes: int = 8 << 20
+    sort_bytes: int = 1 << 20
+    part_bytes: int = 16 << 20
 
     def sizes(self, total: int) -> tuple[int, int]:
         """Bytes of text of a batch, and those whose anchors a bucket holds."""
         batch = min(max(self.batch_bytes, math.isqrt(total * self.row_bytes)), max(self.batch_bytes, self.most_bytes))
-        return batch, 2 * batch
+        return batch, 8 * batch
 
 
 def _rolling(data: np.ndarray, k: int) -> np.ndarray:
@@ -98,11 +100,11 @@ def _rolling(data: np.ndarray, k: int) -> np.ndarray:
         width *= 2
 
 
-def _anchors(data: np.ndarray, offsets: np.ndarray, p: Repeats) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Runs of strings that name one anchor: hash of the anchor, first and last start in data, text number."""
+def _anchors(data: np.ndarray, offsets: np.ndarray, p: Repeats) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Runs of strings that name one anchor: hash of the anchor, first and last start in data, text number, where the anchor is."""
     none = np.zeros(0, np.int64)
     if len(data) < p.length:
-        return np.zeros(0, np.uint64), none, none, none
+        return np.zeros(0, np.uint64), none, none, none, none
     window = p.length - p.gram + 1
     h = _rolling(data, p.gram)
     best, at, width = h, np.arange(len(h), dtype=np.int32), 1
@@ -121,11 +123,11 @@ def _anchors(data: np.ndarray, offsets: np.ndarray, p: Repeats) -> tuple[np.ndar
     head &= valid
     starts = np.flatnonzero(head)
     if not len(starts):
-        return np.zeros(0, np.uint64), none, none, none
+        return np.zeros(0, np.uint64), none, none, none, none
     tail = np.ones(len(at), bool)
     tail[:-1] = head[1:] | ~valid[1:]
     lasts = np.flatnonzero(tail & valid)
-    return h[at[starts]], starts, lasts, owner[starts].astype(np.int64)
+    return h[at[starts]], starts, lasts, owner[starts].astype(np.int64), at[starts].astype(np.int64)
 
 
 def _ordered(table: pa.Table) -> tuple[pa.Table, np.ndarray]:
@@ -149,6 +151,7 @@ class _Batch:
     first: np.ndarray
     last: np.ndarray
     row: np.ndarray
+    at: np.ndarray
 
 
 def _load(table: pa.Table, p: Repeats) -> _Batch:
@@ -161,9 +164,10 @@ def _load(table: pa.Table, p: Repeats) -> _Batch:
     for begin in range(0, len(data), p.slice_bytes):
         end = min(len(data), begin + p.slice_bytes + p.length - 1)
         low, high = int(np.searchsorted(offsets, begin, "right")) - 1, int(np.searchsorted(offsets, end, "left"))
-        h, s, e, r = _anchors(data[begin:end], np.clip(offsets[low : high + 1], begin, end) - begin, p)
-        parts.append((h >> U64(64 - _HASH_BITS), s + begin, e + begin, r + low))
-    joined = [np.concatenate([x[i] for x in parts]) if parts else np.zeros(0, np.int64) for i in range(4)]
+        h, s, e, r, at = _anchors(data[begin:end], np.clip(offsets[low : high + 1], begin, end) - begin, p)
+        # anchors have the smallest hashes of their strings: mixed again, so that ranges hold like numbers of them
+        parts.append((mix(h ^ _ROLL) >> U64(64 - _HASH_BITS), s + begin, e + begin, r + low, at + begin))
+    joined = [np.concatenate([x[i] for x in parts]) if parts else np.zeros(0, np.int64) for i in range(5)]
     return _Batch(docs, data, offsets, joined[0].astype(np.uint64), *joined[1:])
 
 
@@ -249,10 +253,11 @@ def _judge_anchors(table: pa.Table, p: Repeats) -> pa.Table:
 
 @dataclass
 class _Stretches:
-    """Distinct stretches of a batch in the order of their buckets; for each use of one, in the order of documents, its number by first use and where it starts; and the places of these numbers in the order of buckets."""
+    """Distinct stretches of a batch in the order of their buckets, with where in each its anchor is; for each use of one, in the order of documents, its number by first use and where it starts; and the places of these numbers in the order of buckets."""
 
     keys: np.ndarray
     texts: list[bytes]
+    at: np.ndarray
     docs: np.ndarray
     bucket: np.ndarray
     use: np.ndarray
@@ -276,8 +281,9 @@ def _stretches(batch: _Batch, replies: list[tuple[int, bytes]], p: Repeats, n_bu
     ends = np.concatenate([batch.last[some], alone]) + p.length
     rows = np.concatenate([batch.row[some], np.repeat(batch.row[many], counts)])
     keys = np.concatenate([batch.anchor[some] << U64(1), np.zeros(len(alone), np.uint64)])
+    inner = np.concatenate([batch.at[some] - batch.first[some], np.zeros(len(alone), np.int64)]).astype(np.uint16)
     order = np.argsort(rows, kind="stable")  # ascending doc_id: the first use of a stretch has its smallest
-    starts, ends, rows, keys = starts[order], ends[order], rows[order], keys[order]
+    starts, ends, rows, keys, inner = starts[order], ends[order], rows[order], keys[order], inner[order]
     raw = batch.data.tobytes()
     seen: dict[bytes, int] = {}
     use = np.empty(len(starts), np.int64)
@@ -293,7 +299,7 @@ def _stretches(batch: _Batch, replies: list[tuple[int, bytes]], p: Repeats, n_bu
             fresh.append(i)
         use[i] = j
     fresh = np.array(fresh, np.int64)
-    keys = keys[fresh]
+    keys, inner = keys[fresh], inner[fresh]
     lone = np.flatnonzero(keys == 0)
     if len(lone):
         block = np.frombuffer(b"".join(texts[i] for i in lone), np.uint8).reshape(len(lone), p.length)
@@ -306,7 +312,7 @@ def _stretches(batch: _Batch, replies: list[tuple[int, bytes]], p: Repeats, n_bu
     order = np.argsort(bucket, kind="stable")
     back = np.empty(len(order), np.int64)
     back[order] = np.arange(len(order))
-    return _Stretches(keys[order], [texts[i] for i in order], docs[order], bucket[order], use, starts, back)
+    return _Stretches(keys[order], [texts[i] for i in order], inner[order], docs[order], bucket[order], use, starts, back)
 
 
 def _sorted_replies(table: pa.Table, kind: int) -> list[tuple[int, bytes]]:
@@ -326,7 +332,7 @@ def _tell_stretches(docs: pa.Table, replies: pa.Table, p: Repeats, n_buckets: in
         sizes = np.array([len(x) for x in found.texts], np.uint16)
         spans = _spans(found.bucket)
         for b, lo, hi in spans:
-            rows.append((number, b, False, _packed(found.keys[lo:hi], sizes[lo:hi], found.docs[lo:hi], b"".join(found.texts[lo:hi]))))
+            rows.append((number, b, False, _packed(found.keys[lo:hi], sizes[lo:hi], found.at[lo:hi], found.docs[lo:hi], b"".join(found.texts[lo:hi]))))
         counts = np.array([hi - lo for _, lo, hi in spans], np.int32)
         steps = np.diff(found.use_start, prepend=0).astype(np.int32)
         jumps = np.diff(found.use, prepend=0).astype(np.int32)
@@ -353,14 +359,15 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
         seen: dict[tuple[int, bytes], int] = {}
         keys: list[int] = []
         docs: list[int] = []
+        inner: list[int] = []
         uses: list[list[int]] = []
         for i, row in enumerate(rows):
-            k, s, d, b = _unpacked(row, np.uint64, np.uint16, np.int64, None)
+            k, s, a, d, b = _unpacked(row, np.uint64, np.uint16, np.uint16, np.int64, None)
             # low bits: a bucket's hashes share their high ones
             mine = np.flatnonzero(mix(k) % U64(n_parts) == part) if n_parts > 1 else np.arange(len(k))
             ends = np.cumsum(s, dtype=np.int64)[mine]
             use = []
-            for key, start, end, doc in zip(k[mine].tolist(), (ends - s[mine]).tolist(), ends.tolist(), d[mine].tolist()):
+            for key, start, end, doc, at in zip(k[mine].tolist(), (ends - s[mine]).tolist(), ends.tolist(), d[mine].tolist(), a[mine].tolist()):
                 piece = b[start:end]
                 j = seen.get((key, piece))
                 if j is None:
@@ -368,13 +375,14 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
                     texts.append(piece)
                     keys.append(key)
                     docs.append(doc)
+                    inner.append(at)
                 elif doc < docs[j]:
                     docs[j] = doc
                 use.append(j)
             places[i].append(mine)
             uses.append(use)
         del seen
-        smallest, owners = _compare(texts, np.array(keys, np.uint64), np.array(docs, np.int64), p)
+        smallest, owners = _compare(texts, np.array(keys, np.uint64), np.array(inner, np.int64), np.array(docs, np.int64), p)
         for i, use in enumerate(uses):
             least[i].append(smallest[use] if use else np.zeros(0, np.int64))
             lines[i] += [(at, owners[j]) for at, j in zip(places[i][-1].tolist(), use) if j in owners]
@@ -397,12 +405,39 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
     )
 
 
-def _compare(texts: list[bytes], key: np.ndarray, least: np.ndarray, p: Repeats) -> tuple[np.ndarray, dict[int, np.ndarray]]:
-    """The smallest doc_id of stretches that are alone under their key, and for the others that of each of their strings."""
+def _may_meet(texts: list[bytes], block: np.ndarray, at: np.ndarray, p: Repeats) -> np.ndarray:
+    """Which stretches may share a string with another of their block.
+
+    A string names its anchor, so where two stretches share one, they agree around their anchors. By
+    how many bytes of the string are before the anchor there are _THIRDS cases; in each, so many
+    bytes around the anchor are in every string. A stretch that has none of these in common with
+    another shares nothing. Bytes are compared by hash: a collision costs time only.
+    """
+    slack = p.length - p.gram
+    cuts = [slack * i // _THIRDS for i in range(_THIRDS + 1)]
+    sizes = np.array([len(x) for x in texts], np.int64)
+    begins = np.cumsum(sizes) - sizes
+    data = np.frombuffer(b"".join(texts), np.uint8)
+    salt, may = mix(block.astype(np.uint64)), np.zeros(len(texts), bool)
+    for lo, hi in zip(cuts[:-1], cuts[1:]):
+        width = p.length - (hi - lo)
+        # lo to hi bytes before the anchor: from lo before it to where a string with hi before it ends
+        fits = np.flatnonzero((at >= lo) & (at - lo + width <= sizes))
+        if len(fits):
+            h = _rolling(data, width)[begins[fits] + at[fits] - lo] ^ salt[fits]
+            _, back, times = np.unique(h, return_inverse=True, return_counts=True)
+            may[fits[times[back] > 1]] = True
+    return may
+
+
+def _compare(texts: list[bytes], key: np.ndarray, at: np.ndarray, least: np.ndarray, p: Repeats) -> tuple[np.ndarray, dict[int, np.ndarray]]:
+    """The smallest doc_id of stretches that share no string with others under their key, and for the others that of each of their strings."""
     sizes = np.array([len(x) for x in texts], np.int64)
     _, block, inside = np.unique(key, return_inverse=True, return_counts=True)
     owners: dict[int, np.ndarray] = {}
     crowd = np.flatnonzero(inside[block] > 1)
+    if len(crowd):
+        crowd = crowd[_may_meet([texts[i] for i in crowd.tolist()], block[crowd], at[crowd], p)]
     crowd = crowd[np.argsort(block[crowd], kind="stable")]
     weight = np.bincount(block[crowd], weights=sizes[crowd] + 1, minlength=len(inside))
     # blocks of like size are sorted together, about p.sort_bytes at a time

@@ -92,6 +92,23 @@ def test_repeats_against_brute_force(hard, crowd):
     assert found == brute_repeats(texts(hard))
 
 
+def test_repeats_sorted_where_they_may_meet(monkeypatch):
+    """Buckets get like numbers of anchors, though these have the smallest hashes; stretches that agree in their anchor only are not sorted."""
+    rng = random.Random(4)
+    p = suffix_dedup.Repeats()
+    same, anchor = words(rng, 12), "an anchor of 20 byte"
+    table = pa.table({"doc_id": pa.array(range(400), pa.int64()), "text": [words(rng, 60) for _ in range(400)]})
+    counts = np.bincount(suffix_dedup._ranges(suffix_dedup._load(table, p).anchor, 8, suffix_dedup._HASH_BITS), minlength=8)
+    assert counts.min() > 0.5 * counts.max()
+    pieces = [(f"{k:030d}".encode() + anchor.encode() + f"{k:x<30d}".encode(), 30) for k in range(5)]
+    pieces += [(same.encode()[:30] + anchor.encode() + f"{k:y<30d}".encode(), 30) for k in range(2)]
+    seen = []
+    monkeypatch.setattr(suffix_dedup, "suffix_arrays", lambda data, offsets, f=suffix_dedup.suffix_arrays: seen.append(len(data)) or f(data, offsets))
+    texts_, at = [x[0] for x in pieces], np.array([x[1] for x in pieces])
+    least, owners = suffix_dedup._compare(texts_, np.full(7, 6, np.uint64), at, np.arange(7), p)
+    assert sorted(owners) == [5, 6] and seen == [162] and owners[6][0] == 5 and least.tolist() == list(range(7))
+
+
 def test_repeats_of_one_doc_id(spark):
     """Rows of one doc_id are parts of one document: they never remove each other's bytes, and each is measured on its own."""
     rng = random.Random(2)
