@@ -284,6 +284,12 @@ def test_experiments_at_printed_sizes(spark, sf, tmp_path):
     assert len(found) == 5 and {r["cells"] for r in found} == {sum(n >= 60 for n in counts.values())}
 
 
+def test_versions_run_one_after_the_other(spark, sf):
+    """The work of each version is stored when the next one starts: no plan holds the exchanges of all."""
+    plan = catalogue.queries()["exp_versions_work"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" not in plan and plan.count("parquet") == len(catalogue.VERSIONS)
+
+
 def test_late_events_and_updates(spark, tmp_path):
     """Events that come after the watermark are dropped from windows, and counts of a stateful operator grow from batch to batch."""
     from icelattice.streaming import cubes as streams
