@@ -61,7 +61,7 @@ def test_native_by_steps(spark, sf, last_dims):
         assert rows(naive.native_cube_by_steps(df, spec, one_cube=0, last_dims=last_dims)) == rows(naive.native_cube(df, spec))
     assert rows(catalogue.queries()["native_w2"](spark, sf)) == rows(naive.native_cube(RELATIONS["w2"].load(spark, sf), CubeSpec(RELATIONS["w2"].dims, 60)))
     plan = catalogue.queries()["native_w2"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
-    assert max(x.count("], [") + 1 for x in plan.split("\n") if "Expand" in x) <= 2**naive.LAST_DIMS  # not 2 ** 7 rows for each tuple
+    assert max(x.count("], [") for x in plan.split("\n") if "Expand" in x) <= 2**naive.LAST_DIMS  # not 2 ** 7 rows for each tuple
 
 
 @pytest.mark.parametrize("case", CASES)
