@@ -550,6 +550,23 @@ def test_shards_do_not_follow_the_number_of_tasks(spark):
     assert len(token_files._bounds(docs.limit(0), 50_000)) == 0
 
 
+def test_token_memory_is_bounded():
+    """Two workers share 3,000 MB with a heap of 1,800: what one remembers stays below 40 MB, and frequent pieces stay known."""
+    assert 80 * token_files.TokenFiles(BPE).remember <= 40 << 20
+    encoder = token_files.PieceEncoder(BPE, 2000)
+    for k in range(12):
+        texts = [f"the of and the of and x{k}y{i} z{i % 7}" for i in range(1000)]
+        ids, cuts = encoder.encode(pa.array(texts))
+        for i in (0, 500, 999):
+            assert ids[cuts[i] : cuts[i + 1]].tolist() == encoder.whole.encode(texts[i], add_special_tokens=False).ids
+        assert len(encoder.sizes) == len(encoder.second) == len(encoder.used) == encoder.known.n <= 2000 + 1100
+        assert encoder.sizes.sum() == len(encoder.flat)
+    encoder._forget()
+    data = np.frombuffer(b"the of and", np.uint8)
+    common = token_files.span_hashes(data, np.array([0, 3, 6]), np.array([3, 6, 10])).view(np.int64)
+    assert (encoder.known.get(common) >= 0).all() and len(encoder.sizes) <= 1000
+
+
 def test_pieces_with_one_hash_are_told_apart(monkeypatch):
     from tokenizers import Tokenizer
 
