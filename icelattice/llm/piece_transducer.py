@@ -46,7 +46,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import BASE, U64, IntMap, _BASE_INVERSE, _powers, mix, plain, slices
+from .common import BASE, U64, IntMap, _BASE_INVERSE, _powers, mix, plain, slices, trimmed
 
 META = "▁"
 UNIGRAM, MERGES = 1, 2
@@ -570,4 +570,4 @@ def encoded(docs: DataFrame, model_path: str, keep_ids: bool = True, slice_bytes
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(columns, names=names)
 
-    return docs.mapInArrow(run, "doc_id long, n_pieces long, ids_crc32 long, n_bytes long, round_trip boolean" + (", ids array<int>" if keep_ids else ""))
+    return docs.mapInArrow(trimmed(run), "doc_id long, n_pieces long, ids_crc32 long, n_bytes long, round_trip boolean" + (", ids array<int>" if keep_ids else ""))

@@ -50,7 +50,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import U64, _powers, mix, plain, release, staged, text_buffer
+from .common import U64, _powers, freed, mix, plain, staged, text_buffer
 from .lyndon import suffix_arrays
 
 _HASH_BITS = 46
@@ -337,7 +337,6 @@ def _tell_stretches(docs: pa.Table, replies: pa.Table, p: Repeats, n_buckets: in
         steps = np.diff(found.use_start, prepend=0).astype(np.int32)
         jumps = np.diff(found.use, prepend=0).astype(np.int32)
         rows.append((number, number % n_buckets, True, _packed(counts, sizes, steps, jumps, found.place.astype(np.int32))))
-    release()
     kinds = [pa.int64(), pa.int64(), pa.bool_(), pa.binary()]
     return pa.table([pa.array([r[i] for r in rows], kind) for i, kind in enumerate(kinds)], names=["batch", "bucket", "uses", "packed"])
 
@@ -394,7 +393,6 @@ def _judge_stretches(table: pa.Table, p: Repeats) -> pa.Table:
         own.sort(key=lambda x: x[0])
         replies.append(_packed(np.concatenate(found)[back], np.packbits(many), np.concatenate([x for _, x in own]) if own else np.zeros(0, np.int64)))
         own.clear()
-    release()
     return pa.table(
         {
             "batch": pa.array(table.column("batch").to_pylist() + carried.column("batch").to_pylist(), pa.int64()),
@@ -534,7 +532,6 @@ def _cut(table: pa.Table, replies: pa.Table, p: Repeats, schema: pa.Schema) -> p
             text = None if null or not keep else rest.decode("utf-8", "ignore")
             for name, value in zip(out, (doc, hi - lo, n, spans, hashlib.sha256(rest).hexdigest(), rest if keep else None, text)):
                 out[name].append(value)
-    release()
     columns = [table.column(f.name).combine_chunks() if f.name == "rest" else pa.array(out[f.name], f.type) for f in schema]
     return pa.table(columns, names=schema.names)
 
@@ -554,13 +551,13 @@ def _exchanged(docs: DataFrame, p: Repeats, fields: list[tuple[str, pa.DataType]
     spread = by_text.filter(F.col("n") > batch_bytes).select("text_hash", F.ceil(F.col("n") / batch_bytes).alias("parts"))
     shift = F.pmod(F.xxhash64("doc_id"), F.coalesce("parts", F.lit(1)))
     dealt = hashed.join(F.broadcast(spread), "text_hash", "left").select(*docs.columns, F.pmod(F.col("text_hash") + shift, F.lit(n_batches)).alias("batch"))
-    told = dealt.groupBy("batch").applyInArrow(lambda t: _tell_anchors(t, p, n_buckets), "batch long, bucket long, anchors binary")
+    told = dealt.groupBy("batch").applyInArrow(lambda t: freed(_tell_anchors(t, p, n_buckets)), "batch long, bucket long, anchors binary")
     reply = "batch long, kind int, bucket long, reply binary"
-    flags = told.groupBy("bucket").applyInArrow(lambda t: _judge_anchors(t, p), reply)
-    pieces = dealt.groupBy("batch").cogroup(flags.groupBy("batch")).applyInArrow(lambda a, b: _tell_stretches(a, b, p, n_buckets), _PIECES)
-    owners = pieces.groupBy("bucket").applyInArrow(lambda t: _judge_stretches(t, p), reply)
+    flags = told.groupBy("bucket").applyInArrow(lambda t: freed(_judge_anchors(t, p)), reply)
+    pieces = dealt.groupBy("batch").cogroup(flags.groupBy("batch")).applyInArrow(lambda a, b: freed(_tell_stretches(a, b, p, n_buckets)), _PIECES)
+    owners = pieces.groupBy("bucket").applyInArrow(lambda t: freed(_judge_stretches(t, p)), reply)
     wanted = pa.schema(fields)
-    return dealt.groupBy("batch").cogroup(owners.groupBy("batch")).applyInArrow(lambda a, b: _cut(a, b, p, wanted), schema)
+    return dealt.groupBy("batch").cogroup(owners.groupBy("batch")).applyInArrow(lambda a, b: freed(_cut(a, b, p, wanted)), schema)
 
 
 def remove_repeats(docs: DataFrame, params: Repeats = Repeats(), keep_bytes: bool = True) -> DataFrame:

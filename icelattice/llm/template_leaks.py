@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, U64, _STEPS, mix, plain, slices, span_hashes, staged, text_buffer
+from .common import LOWER, U64, _STEPS, freed, mix, plain, slices, span_hashes, staged, text_buffer, trimmed
 
 # Words taken as units where they follow a number.
 UNITS = tuple("mm cm m km in ft yd mi mile miles meter meters metre metres inch inches foot feet mg g kg lb lbs oz gram grams kilogram kilograms pound pounds ton tons tonne tonnes ml l liter liters litre litres gallon gallons s sec second seconds min minute minutes h hr hour hours day days week weeks month months year years percent cent cents dollar dollars euro euros usd eur gbp k c f degree degrees hz khz mhz ghz w kw kwh v a mph kmh kph".split())
@@ -301,7 +301,7 @@ def _item_windows(benchmark: DataFrame, p: Leaks) -> DataFrame:
                         columns = [pa.array(np.full(len(at), size, np.int32)), pa.array(h[at].view(np.int64)), part.column("item").take(pa.array(own)), part.column("item_id").take(pa.array(own)), pa.array((at - first[own]).astype(np.int32)), pa.array(count[own].astype(np.int32)), _binary(slots)]
                         yield pa.RecordBatch.from_arrays(columns, names=[x.split()[0] for x in _ITEM_WINDOWS.split(", ")])
 
-    return items.mapInArrow(run, _ITEM_WINDOWS)
+    return items.mapInArrow(trimmed(run), _ITEM_WINDOWS)
 
 
 def _binary(rows: np.ndarray) -> pa.Array:
@@ -330,7 +330,7 @@ def _doc_windows(docs: DataFrame, sizes: list[int], bits: np.ndarray | None, p:
                         columns = [part.column("row").take(own), part.column("doc_id").take(own), pa.array(np.full(len(at), size, np.int32)), pa.array(h[at].view(np.int64)), pa.array(at.astype(np.int32)), _binary(_slots(t, at, size))]
                         yield pa.RecordBatch.from_arrays(columns, names=[x.split()[0] for x in _WINDOWS.split(", ")])
 
-    return docs.mapInArrow(run, _WINDOWS.format(kind=kind))
+    return docs.mapInArrow(trimmed(run), _WINDOWS.format(kind=kind))
 
 
 def _bitmap(items: DataFrame, n: int) -> np.ndarray:
@@ -367,7 +367,7 @@ def _found(docs: DataFrame, benchmark: DataFrame, p: Leaks, kind: str = "long")
         return pa.table([pa.array([x[k] for x in out], own) for k, own in enumerate(kinds)], names=[x.split()[0] for x in _FOUND.split(", ")])
 
     part = F.pmod(F.xxhash64("row", "item"), F.lit(parts))
-    return hits.withColumn("part", part).groupBy("part").applyInArrow(lambda t: run(t.drop_columns(["part"])), _FOUND.format(kind=kind))
+    return hits.withColumn("part", part).groupBy("part").applyInArrow(lambda t: freed(run(t.drop_columns(["part"]))), _FOUND.format(kind=kind))
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, params: Leaks = Leaks()) -> DataFrame:

@@ -550,6 +550,29 @@ def test_shards_do_not_follow_the_number_of_tasks(spark):
     assert len(token_files._bounds(docs.limit(0), 50_000)) == 0
 
 
+def test_workers_keep_no_memory_of_a_task(spark):
+    """Between tasks a worker holds what the operator remembers, not what its arrays took."""
+    import os
+
+    from pyspark.sql import functions as F
+
+    def held(batches):
+        for _ in batches:
+            pass
+        own = dict(line.split(":") for line in open("/proc/self/smaps_rollup").read().splitlines()[1:])
+        yield pa.RecordBatch.from_arrays([pa.array([os.getpid()]), pa.array([int(own["Anonymous"].split()[0]) >> 10])], names=["pid", "mb"])
+
+    def most(df=None):
+        if df is not None:
+            df.write.format("noop").mode("overwrite").save()
+        return {r["pid"]: r["mb"] for r in spark.range(0, 4, 1, 4).mapInArrow(held, "pid long, mb long").collect()}
+
+    docs = spark.range(0, 6000, 1, 1).select(F.col("id").alias("doc_id"), F.array_join(F.transform(F.sequence(F.lit(0), F.lit(300)), lambda k: F.concat(F.lit("w"), F.xxhash64("id", k) % 9973)), " ").alias("text"))
+    most(piece_transducer.encoded(docs.limit(100), PIECES))
+    after = most(piece_transducer.encoded(docs, PIECES))
+    assert max(after.values()) - min(after.values()) <= 30, after
+
+
 def test_token_memory_is_bounded():
     """Two workers share 3,000 MB with a heap of 1,800: what one remembers stays below 40 MB, and frequent pieces stay known."""
     assert 80 * token_files.TokenFiles(BPE).remember <= 40 << 20
