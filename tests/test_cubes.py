@@ -1,12 +1,15 @@
 """All methods against Spark's CUBE and DuckDB, with hard cases."""
 
+import random
+from collections import Counter
+
 import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from icelattice import catalogue
-from icelattice.operators import arraycube, bottomup, encode, naive, prefixtree, query
+from icelattice.operators import arraycube, bottomup, encode, kernel, naive, prefixtree, query, sparse
 from icelattice.operators.factorized import Coded, iceberg_cube
 from icelattice.plans import costs, lattice
 from icelattice.plans.spec import CubeSpec
@@ -382,3 +385,48 @@ def test_slots_are_the_digits_of_md5(spark, sf):
     line = relations.table(spark, sf, "lineitem")
     old = F.conv(F.substring(F.md5(F.concat(F.expr("concat_ws('-', l_orderkey, l_linenumber, l_partkey, l_suppkey)"), F.lit(":3"))), 1, 8), 16, 10).cast("long") % 4096
     assert line.filter(relations._slot(3) != old).count() == 0 and line.agg(F.count_distinct(relations._slot(3))).first()[0] > 3000
+
+
+def test_parcels_hold_the_rows_of_calls(spark):
+    """One of Spark's rows for all rows that a task has for a bucket; opened they are those that go one by one."""
+    rng = random.Random(5)
+    data = [(*[rng.randint(0, m) for m in (3, 9, 700, 2)], 1 + (i % 5 == 0)) for i in range(3000)]
+    rows = spark.createDataFrame(data, "c0 int, c1 int, c2 int, c3 int, w long").repartition(3)
+    counts = [[sum(r[d] == k for r in data) for k in range(1, m + 1)] for d, m in enumerate((3, 9, 700, 2))]
+    mc, order, larger = [1, 0, 3, 2], [1, 0, 2, 3], [2, 0, 5, 2]
+    for layout in (kernel.Layout.of([3, 9, 700, 2]), kernel.Layout((0, 1, 2, 2), (0, 0, 0, 20), (5, 30, 12, 5))):
+        names = [*sparse.names(layout), "w"]
+        want = Counter()
+        for r in sparse.expand_packed(rows, mc, order, layout, True, larger).collect():
+            want[tuple(r[c] for c in names[:-1])] += r["w"]
+        for known in (counts, None):
+            sent = sparse.expand_packed(rows, mc, order, layout, True, larger, 7, known).collect()
+            assert len(sent) <= 3 * 4 * 7
+            got, where = Counter(), {}
+            for r in sent:
+                call, words, w, fixed = sparse.opened([r["rows"]], layout)
+                assert 0 <= r["bucket"] < 7
+                w = np.ones(len(call), int) if w is None else w
+                for i in range(len(call)):
+                    f = tuple(int(x[call[i]]) for x in fixed)
+                    assert where.setdefault(f, r["bucket"]) == r["bucket"]
+                    got[(*f, *[int(x[i]) for x in words])] += int(w[i])
+            assert got == want
+
+
+def test_known_whole_numbers_need_no_join(spark):
+    data = [(i % 4 if i % 9 else None, 5 - i % 3, 2**62 if i == 7 else -(i % 2)) for i in range(300)]
+    df = spark.createDataFrame(data, "a int, b long, c long")
+    spec = CubeSpec(("a", "b", "c"), 20)
+    cells = iceberg_cube(df, spec)
+    assert "Join" not in cells._jdf.queryExecution().optimizedPlan().toString()
+    assert Counter(map(tuple, cells.collect())) == Counter(map(tuple, naive.native_cube(df, spec).collect()))
+
+
+def test_hashed_relations_are_those_of_columns(spark, sf):
+    from icelattice.sources import relations
+
+    for d, c, s in ((10, 10, 1.5), (2, [300, 1], 0)):
+        cards = [c] * d if isinstance(c, int) else c
+        plain = relations._controlled("plain", d, lambda j: relations._slot(j + 1), lambda j: relations._slot_sql(j + 1), cards, s).load(spark, sf)
+        assert Counter(map(tuple, relations.zipf(d, c, s).load(spark, sf).collect())) == Counter(map(tuple, plain.collect()))

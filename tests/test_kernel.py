@@ -168,3 +168,28 @@ def test_large_calls_go_part_by_part(monkeypatch):
         for mask in itertools.product((0, 1), repeat=3):
             expected[(c + 1, *[x * k for x, k in zip(row[1:], mask)])] += n
     assert dict(zip(map(tuple, cells.tolist()), counts.tolist())) == {k: n for k, n in expected.items() if n >= 6}
+
+
+def test_slots_of_many_texts_are_those_of_md5():
+    import hashlib
+
+    from icelattice.sources import hashing
+
+    texts = [b"", b"7", *[b"x" * n for n in (50, 51, 52, 53, 54, 55, 56, 64, 200)], *[f"{i}-{i % 7}-{i * i}".encode() for i in range(9000)]]
+    ends = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
+    salts = [b":10", b":1", b"", b":2"]
+    got = hashing.md5_slots(np.frombuffer(b"".join(texts), np.uint8), ends, salts)
+    for salt, slots in zip(salts, got):
+        assert slots.tolist() == [int(hashlib.md5(t + salt).hexdigest()[:8], 16) % 4096 for t in texts]
+
+
+def test_cells_go_out_before_the_run_ends():
+    rng = np.random.default_rng(3)
+    codes = rng.integers(1, 11, (4000, 6))
+    layout = kernel.Layout.of([10] * 6)
+    done = kernel.Report()
+    cells = kernel.stream(np.zeros(4000, np.int64), layout.pack(codes), None, layout.pack(np.zeros((1, 6), int)), layout, 2, variant("v1.3"), done)
+    next(cells)
+    before = done.emitted
+    rest = sum(len(n) for _, n in cells)
+    assert rest > 0 and before + rest == done.emitted
