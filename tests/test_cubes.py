@@ -430,3 +430,23 @@ def test_hashed_relations_are_those_of_columns(spark, sf):
         cards = [c] * d if isinstance(c, int) else c
         plain = relations._controlled("plain", d, lambda j: relations._slot(j + 1), lambda j: relations._slot_sql(j + 1), cards, s).load(spark, sf)
         assert Counter(map(tuple, relations.zipf(d, c, s).load(spark, sf).collect())) == Counter(map(tuple, plain.collect()))
+
+
+@pytest.mark.parametrize("masking", [True, False])
+def test_large_calls_are_cubes_of_their_own(spark, monkeypatch, masking):
+    """Calls too large for a task, and those inside them, without the way level by level."""
+    from icelattice.operators import factorized
+
+    rng = random.Random(8)
+    data = [tuple(min(int(rng.expovariate(0.6)), 9) if rng.random() < 0.95 else None for _ in range(4)) for _ in range(1500)]
+    df, spec = spark.createDataFrame(data, "a int, b long, c int, d int"), CubeSpec(("a", "b", "c", "d"), 5)
+    split = []
+    make = factorized._split
+    monkeypatch.setattr(factorized, "_split", lambda *a: split.append(len(a[1])) or make(*a))
+    monkeypatch.setattr(factorized, "_level", None)
+    monkeypatch.setattr(factorized, "MOST_SPLIT", 10**6)
+    for version in ("v1.3", "v1.22"):
+        split.clear()
+        cells = iceberg_cube(df, spec, version, table_limit=20, local_rows=100, masking=masking)
+        assert Counter(map(tuple, cells.collect())) == Counter(map(tuple, naive.native_cube(df, spec).collect()))
+        assert len(split) > 1, "a call inside a call"
